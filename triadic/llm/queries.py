@@ -33,6 +33,14 @@ def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return report(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .language_id import predict, remainder, train
+
+    docs = table(spark, sf_dir, "documents")
+    out = predict(docs, train(docs, remainder(4) != 2))
+    return out.select("doc_id", F.coalesce(remainder(4) == 2, F.lit(False)).alias("held_out"), "lang_pred", "score")
+
+
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .bpe import decode, encode
 
@@ -52,6 +60,7 @@ QUERIES: dict[str, Query] = {
     "op2_token_store": op2_token_store,
     "op4_mixing": op4_mixing,
     "op5_near_duplicates": op5_near_duplicates,
+    "op6_language_id": op6_language_id,
     "op10_byte_bpe": op10_byte_bpe,
 }
 
