@@ -105,7 +105,10 @@ class Network:
     def fresh(cls, languages: list[str], hidden: int, window: int, rnd: np.random.Generator) -> Network:
         def one() -> Direction:
             w = lambda a, b, s: (rnd.standard_normal((a, b)) * s).astype(np.float32)
-            return Direction(w(257, 3 * hidden, 0.5), w(hidden, 2 * hidden, hidden**-0.5), w(hidden, hidden, hidden**-0.5))
+            emb = w(257, 3 * hidden, 0.5)
+            emb[256] = 0
+            emb[256, :hidden] = 50  # padding keeps the state
+            return Direction(emb, w(hidden, 2 * hidden, hidden**-0.5), w(hidden, hidden, hidden**-0.5))
 
         return cls(languages, one(), one(), np.zeros((2 * hidden + 1, len(languages)), np.float32), window)
 
@@ -151,7 +154,7 @@ class Network:
         w = self.window
         size = np.array([len(t) for t in texts])
         n_win = -(-size // w)
-        raw = np.frombuffer(b"".join(texts), np.uint8)
+        raw = np.frombuffer(b"".join(texts), np.uint8).astype(np.int16)  # 256 is padding
         begin = np.append(0, np.cumsum(size))[:-1]
         owner = np.repeat(np.arange(len(texts)), n_win)
         first = np.append(0, np.cumsum(n_win))[:-1]

@@ -102,8 +102,8 @@ class Words:
         return np.arange(len(self.starts)) - np.repeat(self.first[:-1], self.counts)
 
 
-def _hash_words(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool, base: int) -> np.ndarray:
-    """Polynomial hashes of the byte ranges, piece by piece through prefix sums."""
+def hash_ranges(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool, base: int) -> np.ndarray:
+    """Polynomial hashes of byte ranges in ascending order, piece by piece through prefix sums."""
     table, out = _LOWER if lower else _PLAIN, np.zeros(len(starts), np.uint64)
     at = 0
     while at < len(starts):
@@ -128,13 +128,17 @@ def _hash_words(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: b
     return mix(out)
 
 
-def words(column: pa.Array, lower: bool = False, hashed: bool = True, base: int = BASES[0]) -> Words:
+#: Separators for runs of letters and digits: every other ASCII byte.
+NOT_ALNUM = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
+
+
+def words(column: pa.Array, lower: bool = False, hashed: bool = True, base: int = BASES[0], separators: np.ndarray = _SEP) -> Words:
     offsets, data = buffers(column)
     n = len(data)
     if n == 0:
         e = np.zeros(0, np.int64)
         return Words(offsets, data, e, e, np.zeros(len(offsets), np.int64), np.zeros(0, np.uint64) if hashed else None)
-    inside = ~_SEP[data]
+    inside = ~separators[data]
     edge = np.zeros(n + 1, bool)
     edge[offsets] = True
     begin = inside.copy()
@@ -143,7 +147,7 @@ def words(column: pa.Array, lower: bool = False, hashed: bool = True, base: int
     stop[:-1] &= ~inside[1:] | edge[1:n]
     starts, ends = np.flatnonzero(begin), np.flatnonzero(stop) + 1
     first = np.searchsorted(starts, offsets)
-    return Words(offsets, data, starts, ends, first, _hash_words(data, starts, ends, lower, base) if hashed else None)
+    return Words(offsets, data, starts, ends, first, hash_ranges(data, starts, ends, lower, base) if hashed else None)
 
 
 def grams(h: np.ndarray, n: int, base: int = BASES[1]) -> np.ndarray:
