@@ -74,10 +74,13 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MO
     return t.select("source", "source_size", "w", F.coalesce(F.least(cap, F.col("rate") * F.col("w")), cap).alias("target"))
 
 
-def sized(docs: DataFrame, part_bytes: int = 8 << 20) -> DataFrame:
-    """docs with size and part: a class of at most a few thousand documents of a source."""
+def parts_for(docs: DataFrame, part_bytes: int = 8 << 20) -> int:
     n = input_bytes(docs)
-    parts = 16 if n is None else max(4, min(1 << 20, -(-n // part_bytes)))
+    return 16 if n is None else max(8, min(1 << 20, -(-n // part_bytes)))
+
+
+def sized(docs: DataFrame, parts: int) -> DataFrame:
+    """docs with size and part: a class of at most a few thousand documents of a source."""
     return docs.withColumn("size", size_of(F.col("text"))).withColumn("part", F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(parts)).cast("int"))
 
 
@@ -91,7 +94,7 @@ def placed(docs: DataFrame) -> DataFrame:
     return d.join(sums, d["source"].eqNullSafe(sums["_s"]) & (d["part"] == sums["_p"])).withColumn("start", F.col("start") + F.col("part_start")).drop("_s", "_p", "part_start", "part")
 
 
-def slots(plan: DataFrame, block: int, shard_slots: int, seed: int, most: int = MOST) -> DataFrame:
+def slots(plan: DataFrame, block: int, shard_slots: int, seed: int, most: int = MOST, tasks: int = 16) -> DataFrame:
     """plan(source, source_size, target) -> source, shard, pass, block_no: one row for each slot of the mix."""
     everything = Window.partitionBy(F.lit(0))
     p = plan.filter("target > 0").withColumn("n_blocks", F.ceil(F.col("source_size") / block))
@@ -124,6 +127,8 @@ def slots(plan: DataFrame, block: int, shard_slots: int, seed: int, most: int =
     counts = counts.join(key, counts["source"].eqNullSafe(key["_s"])).drop("_s")
     # a source's slots end with its last pass
     counts = counts.withColumn("end", F.least(F.col("end"), F.col("n_blocks") * most)).filter("begin < end")
+    # the rows are few and small but each stands for many slots: deal them out before they unfold
+    counts = counts.select("source", "shard", "n_blocks", "begin", "end").repartition(tasks, "shard", "source")
     out = counts.select("source", "shard", "n_blocks", F.explode(F.sequence(F.col("begin"), F.col("end") - 1)).alias("k"))
     turn = F.floor(F.col("k") / F.col("n_blocks")).cast("long")
     return out.select("source", "shard", turn.alias("pass"), permuted(F.col("k") % F.col("n_blocks"), F.col("n_blocks"), [seed, F.coalesce("source", F.lit("")), turn]).alias("block_no"))
@@ -140,10 +145,12 @@ def pieces(placed_docs: DataFrame, block: int) -> DataFrame:
 
 def mix(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(documents with size, start and target; slots; how often each document's piece of a block is taken)."""
-    rows = staged(sized(docs.select("doc_id", "source", "text")).drop("text").withColumn("row", F.monotonically_increasing_id()), "sizes")
+    docs = docs.select("doc_id", "source", "text")
+    parts = parts_for(docs)
+    rows = staged(sized(docs, parts).drop("text").withColumn("row", F.monotonically_increasing_id()), "sizes")
     plan = targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")))
     plan = staged(plan.coalesce(1), "targets")
-    drawn = slots(plan, block, shard_slots, seed)
+    drawn = slots(plan, block, shard_slots, seed, tasks=parts)
     times = drawn.groupBy("source", "block_no").agg(F.count(F.lit(1)).alias("times"))
     where = placed(rows)
     return where.join(plan.select(F.col("source").alias("_s"), "source_size", "target"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s"), drawn, times
