@@ -38,6 +38,7 @@ COVERS = {3: (0, 1), 7: (0, 1, 3), 13: (0, 1, 3, 9), 21: (0, 1, 4, 14, 16)}
 
 KEY_BYTES = 6
 _ENTRIES = "kind int, bucket int, doc_ids binary, keys binary, starts binary"
+_BACK_DDL = "home int, doc_ids binary, counts binary, values binary"
 _SECOND_BASE = 0x165667B19E3779F9
 
 
@@ -53,6 +54,36 @@ def _rows(schema: pa.Schema, rows: list[tuple]) -> pa.RecordBatch:
 
 _OUT = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("doc_ids", pa.binary()), ("keys", pa.binary()), ("starts", pa.binary())])
 _MARKS = pa.schema([("doc_id", pa.int64()), ("marks", pa.binary())])
+_BACK = pa.schema([("home", pa.int32()), ("doc_ids", pa.binary()), ("counts", pa.binary()), ("values", pa.binary())])
+
+
+def _home(doc: np.ndarray, n_buckets: int) -> np.ndarray:
+    return (T.mix(doc.astype(np.int64).view(np.uint64)) % np.uint64(n_buckets)).astype(np.int64)
+
+
+def _pack_back(doc: np.ndarray, value: np.ndarray, n_buckets: int) -> Iterator[tuple[int, bytes, bytes, bytes]]:
+    """(doc, value) pairs for the way back: one row for each class of documents, whatever their number."""
+    home = _home(doc, n_buckets)
+    order = np.lexsort((value, doc, home))
+    doc, value, home = doc[order], value[order], home[order]
+    for h, s in _by_bucket(home):
+        edges = T.runs(doc[s])
+        yield h, T.pack_ints(doc[s][edges[:-1]]), T.pack_ints(np.diff(edges)), T.pack_ints(value[s])
+
+
+def _unpack_home(table: pa.Table) -> pa.Table:
+    """All of a class's pairs: one row for each document, its distinct values packed."""
+    docs, values = [], []
+    for d, c, v in zip(*(table.column(x).to_pylist() for x in ("doc_ids", "counts", "values")), strict=True):
+        docs.append(np.repeat(T.unpack_ints(d), T.unpack_ints(c)))
+        values.append(T.unpack_ints(v))
+    doc, value = np.concatenate(docs), np.concatenate(values)
+    order = np.lexsort((value, doc))
+    doc, value = doc[order], value[order]
+    edges = T.runs(doc, value)[:-1]
+    doc, value = doc[edges], value[edges]
+    edges = T.runs(doc)
+    return pa.Table.from_arrays([pa.array(doc[edges[:-1]]), pa.array([T.pack_ints(value[a:b]) for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary())], schema=_MARKS)
 
 
 def _cover_positions(pos: np.ndarray, room: np.ndarray, period: int, length: int, window: int, counts: np.ndarray) -> np.ndarray:
@@ -91,13 +122,8 @@ def _anchors(n_buckets: int, period: int, window: int):
             # a run within the slice is shared; its entry only tells other slices, hence no document
             rows: list[tuple] = []
             twice = np.repeat(size > 1, size)
-            if twice.any():
-                d, k = doc[twice], key[twice]
-                by = np.argsort(d, kind="stable")
-                d, k = d[by], k[by]
-                for doc_id, s in _by_bucket(d):
-                    mark = np.unique(k[s])
-                    rows.append((1, int(T.mix(np.array([doc_id], np.int64).view(np.uint64))[0] % np.uint64(n_buckets)), np.int64(doc_id).tobytes(), mark.tobytes(), None))
+            for h, *back in _pack_back(doc[twice], _low(key[twice]).view(np.int64), n_buckets):
+                rows.append((1, h, *back))
             k, d, once = key[lead], doc[lead], size == 1
             bucket = (k >> shift).astype(np.int64) if shift is not None else np.zeros(len(k), np.int64)
             for b, s in _by_bucket(bucket):
@@ -111,29 +137,29 @@ def _anchors(n_buckets: int, period: int, window: int):
     return run
 
 
-def _meet_anchors(table: pa.Table) -> pa.Table:
+def _meet_anchors(n_buckets: int):
     """One bucket: entries whose key another slice has as well go back to their documents as marks."""
-    rows: list[tuple] = []
-    docs, keys = [], []
-    for kind, d, k in zip(*(table.column(c).to_pylist() for c in ("kind", "doc_ids", "keys")), strict=True):
-        if kind == 1:
-            rows.append((int(np.frombuffer(d, np.int64)[0]), k))
-            continue
-        kk, dd = T.unpack_keys(k, KEY_BYTES), T.unpack_ints(d)
-        keys.append(kk)
-        docs.append(np.concatenate([dd, np.full(len(kk) - len(dd), np.iinfo(np.int64).min)]))
-    if keys:
-        key, doc = np.concatenate(keys), np.concatenate(docs)
-        order = np.argsort(key, kind="stable")
-        key, doc = key[order], doc[order]
-        size = np.diff(T.runs(key))
-        hit = np.repeat(size > 1, size) & (doc != np.iinfo(np.int64).min)
-        key, doc = key[hit], doc[hit]
-        order = np.argsort(doc, kind="stable")
-        key, doc = key[order], doc[order]
-        for doc_id, s in _by_bucket(doc):
-            rows.append((doc_id, key[s].tobytes()))
-    return pa.Table.from_batches([_rows(_MARKS, rows)])
+
+    def run(table: pa.Table) -> pa.Table:
+        rows: list[tuple] = []
+        docs, keys = [], []
+        for kind, bucket, d, k, v in zip(*(table.column(c).to_pylist() for c in ("kind", "bucket", "doc_ids", "keys", "starts")), strict=True):
+            if kind == 1:
+                rows.append((bucket, d, k, v))
+                continue
+            kk, dd = T.unpack_keys(k, KEY_BYTES), T.unpack_ints(d)
+            keys.append(kk)
+            docs.append(np.concatenate([dd, np.full(len(kk) - len(dd), np.iinfo(np.int64).min)]))
+        if keys:
+            key, doc = np.concatenate(keys), np.concatenate(docs)
+            order = np.argsort(key, kind="stable")
+            key, doc = key[order], doc[order]
+            size = np.diff(T.runs(key))
+            hit = np.repeat(size > 1, size) & (doc != np.iinfo(np.int64).min)
+            rows += _pack_back(doc[hit], key[hit].view(np.int64), n_buckets)
+        return pa.Table.from_batches([_rows(_BACK, rows)])
+
+    return run
 
 
 def _low(key: np.ndarray) -> np.ndarray:
@@ -144,11 +170,11 @@ def _extend(n_buckets: int, period: int, window: int):
     shift = np.uint64(64 - (n_buckets.bit_length() - 1)) if n_buckets > 1 else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in T.slices(batches, "text"):
+        for part in T.slices((b.filter(b.column("marks").is_valid()) for b in batches), "text"):
             ids = part.column("doc_id").to_numpy(zero_copy_only=False)
             w = T.words(part.column("text"))
             at, key = _anchor_keys(w, period, window)
-            known = np.unique(_low(np.frombuffer(b"".join(b"".join(x) for x in part.column("marks").to_pylist()), np.uint64)))
+            known = np.unique(np.concatenate([T.unpack_ints(x) for x in part.column("marks").to_pylist()]).view(np.uint64))
             if not len(known) or not len(at):
                 continue
             low = _low(key)
@@ -169,50 +195,43 @@ def _extend(n_buckets: int, period: int, window: int):
             edges = T.runs(h1, h2)
             lead = np.repeat(edges[:-1], np.diff(edges))
             later = (doc != doc[lead]) | (start != start[lead])
-            rows = _removals(doc[later], start[later], n_buckets)
+            rows = [(1, *back) for back in _pack_back(doc[later], start[later], n_buckets)]
             lead = edges[:-1]
             h1, h2, doc, start = h1[lead], h2[lead], doc[lead], start[lead]
             bucket = (h1 >> shift).astype(np.int64) if shift is not None else np.zeros(len(h1), np.int64)
             for b, s in _by_bucket(bucket):
                 by = np.argsort(doc[s], kind="stable")
-                rows.append((0, b, T.pack_ints(doc[s][by]), np.concatenate([h1[s][by], h2[s][by]]).tobytes(), T.pack_ints(start[s][by])))
+                rows.append((0, b, T.pack_ints(doc[s][by]), T.pack_keys(h1[s][by], 8) + T.pack_keys(h2[s][by], 4), T.pack_ints(start[s][by])))
             yield _rows(_OUT, rows)
 
     return run
 
 
-def _removals(doc: np.ndarray, start: np.ndarray, n_buckets: int) -> list[tuple]:
-    order = np.lexsort((start, doc))
-    doc, start = doc[order], start[order]
-    rows = []
-    for doc_id, s in _by_bucket(doc):
-        b = int(T.mix(np.array([doc_id], np.int64).view(np.uint64))[0] % np.uint64(n_buckets))
-        rows.append((1, b, np.int64(doc_id).tobytes(), None, T.pack_ints(start[s])))
-    return rows
+def _meet_windows(n_buckets: int):
+    """One bucket: of each window the first (doc_id, start) stays; the others become marks."""
 
+    def run(table: pa.Table) -> pa.Table:
+        rows: list[tuple] = []
+        docs, starts, k1, k2 = [], [], [], []
+        for kind, bucket, d, k, s in zip(*(table.column(c).to_pylist() for c in ("kind", "bucket", "doc_ids", "keys", "starts")), strict=True):
+            if kind == 1:
+                rows.append((bucket, d, k, s))
+                continue
+            docs.append(T.unpack_ints(d))
+            starts.append(T.unpack_ints(s))
+            k1.append(T.unpack_keys(k[: 8 * len(docs[-1])], 8))
+            k2.append(T.unpack_keys(k[8 * len(docs[-1]) :], 4))
+        if docs:
+            doc, start, h1, h2 = map(np.concatenate, (docs, starts, k1, k2))
+            order = np.lexsort((start, doc, h2, h1))
+            doc, start, h1, h2 = doc[order], start[order], h1[order], h2[order]
+            edges = T.runs(h1, h2)
+            lead = np.repeat(edges[:-1], np.diff(edges))
+            later = (doc != doc[lead]) | (start != start[lead])
+            rows += _pack_back(doc[later], start[later], n_buckets)
+        return pa.Table.from_batches([_rows(_BACK, rows)])
 
-def _meet_windows(table: pa.Table) -> pa.Table:
-    """One bucket: of each window the first (doc_id, start) stays; the others become marks."""
-    rows: list[tuple] = []
-    docs, starts, k1, k2 = [], [], [], []
-    for kind, d, k, s in zip(*(table.column(c).to_pylist() for c in ("kind", "doc_ids", "keys", "starts")), strict=True):
-        if kind == 1:
-            rows.append((int(np.frombuffer(d, np.int64)[0]), s))
-            continue
-        both = np.frombuffer(k, np.uint64)
-        docs.append(T.unpack_ints(d))
-        starts.append(T.unpack_ints(s))
-        k1.append(both[: len(both) // 2])
-        k2.append(both[len(both) // 2 :])
-    if docs:
-        doc, start, h1, h2 = map(np.concatenate, (docs, starts, k1, k2))
-        order = np.lexsort((start, doc, h2, h1))
-        doc, start, h1, h2 = doc[order], start[order], h1[order], h2[order]
-        edges = T.runs(h1, h2)
-        lead = np.repeat(edges[:-1], np.diff(edges))
-        later = (doc != doc[lead]) | (start != start[lead])
-        rows += [(int(np.frombuffer(r[2], np.int64)[0]), r[4]) for r in _removals(doc[later], start[later], 1)]
-    return pa.Table.from_batches([_rows(_MARKS, rows)])
+    return run
 
 
 def _cut(window: int, schema: pa.Schema):
@@ -224,7 +243,7 @@ def _cut(window: int, schema: pa.Schema):
                 found = (text.as_py() or "").encode("utf-8", "surrogatepass").split()
                 gone = 0
                 if marks[i]:
-                    starts = np.concatenate([T.unpack_ints(m) for m in marks[i]])
+                    starts = T.unpack_ints(marks[i])
                     diff = np.zeros(len(found) + 1, np.int64)
                     np.add.at(diff, starts, 1)
                     np.add.at(diff, starts + window, -1)
@@ -249,10 +268,12 @@ def repeated_windows(docs: DataFrame, window: int = 20, period: int = 13, bucket
         raise ValueError(f"period must be one of {sorted(COVERS)} and at most the window")
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     n = buckets(texts, bucket_bytes)
-    met = texts.mapInArrow(_anchors(n, period, window), _ENTRIES).groupBy("bucket").applyInArrow(_meet_anchors, "doc_id long, marks binary")
-    shared = met.groupBy("doc_id").agg(F.collect_list("marks").alias("marks"))
-    found = texts.join(shared.hint("merge"), "doc_id").mapInArrow(_extend(n, period, window), _ENTRIES)
-    marks = found.groupBy("bucket").applyInArrow(_meet_windows, "doc_id long, marks binary").groupBy("doc_id").agg(F.collect_list("marks").alias("marks"))
+    shared = texts.mapInArrow(_anchors(n, period, window), _ENTRIES).groupBy("bucket").applyInArrow(_meet_anchors(n), _BACK_DDL)
+    shared = shared.groupBy("home").applyInArrow(_unpack_home, "doc_id long, marks binary")
+    # a left join, as the last one: equal plans share the shuffled texts
+    found = texts.join(shared.hint("merge"), "doc_id", "left").mapInArrow(_extend(n, period, window), _ENTRIES)
+    marks = found.groupBy("bucket").applyInArrow(_meet_windows(n), _BACK_DDL)
+    marks = marks.groupBy("home").applyInArrow(_unpack_home, "doc_id long, marks binary")
     return texts, marks
 
 
