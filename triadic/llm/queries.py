@@ -62,6 +62,13 @@ def op8_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
 
 
+def op9_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .backoff_lm import scores
+    from .language_id import remainder
+
+    return scores(table(spark, sf_dir, "documents").select("doc_id", "text"), remainder(7) != 2, remainder(7) == 2)
+
+
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .bpe import decode, encode
 
@@ -85,6 +92,7 @@ QUERIES: dict[str, Query] = {
     "op6_language_id": op6_language_id,
     "op7_toxicity": op7_toxicity,
     "op8_top_k": op8_top_k,
+    "op9_backoff_lm": op9_backoff_lm,
     "op10_byte_bpe": op10_byte_bpe,
 }
 
