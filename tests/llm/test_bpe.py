@@ -2,6 +2,7 @@ import base64
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import tiktoken
 
@@ -22,8 +23,9 @@ def test_equals_library(pair):
     own, lib = pair
     rnd = random.Random(3)
     texts = HARD + ["".join(rnd.choice("ab \n\t'é1.— \x85s") for _ in range(rnd.randrange(60))) for _ in range(3000)]
-    for t, b in zip(texts, own.encode_all(texts), strict=True):
-        ids = np.frombuffer(b, "<u4").tolist()
+    flat, at = own.encode(pa.array(texts))
+    for t, a, b in zip(texts, at[:-1], at[1:], strict=True):
+        ids = flat[a:b].tolist()
         assert ids == lib.encode_ordinary(t), repr(t)
         assert own.decode(ids) == t.encode()
 

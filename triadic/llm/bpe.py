@@ -3,7 +3,7 @@
 A piece (one match of the pattern) that is a whole vocabulary entry is resolved by a minimal perfect hash of the
 vocabulary with the entry's bytes compared; any other piece is merged: its bytes form a linked list, a heap holds the
 adjacent pairs that have a rank, and the lowest (rank, position) merges first, in O(n log n) for a piece of n bytes,
-however long. Packed ids of pieces already seen in a task stay in a bounded cache.
+however long. Ids of units already seen stay in a bounded cache (see ``units``).
 
 Defined cases: a null or empty text has no ids and decodes to empty bytes; null and repeated doc_ids are
 rows of their own; extra columns are ignored. Decoding yields bytes: any run of ids has one, valid UTF-8 or not.
@@ -12,85 +12,112 @@ rows of their own; extra columns are ignored. Decoding yields bytes: any run of
 from __future__ import annotations
 
 import base64
-import heapq
 from collections.abc import Iterator
 from functools import lru_cache
+from heapq import heapify, heappop, heappush
 
 import numpy as np
 import pyarrow as pa
 import regex
-import xxhash
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from . import textkit as T
 from .perfect_hash import PerfectHash
-from .units import Memo, cut
+from .staging import carried, named
+from .units import UnitEncoder
 
-CACHED_PIECES = 250_000
+CACHED_UNITS = 400_000
+CACHED_PIECES = 150_000  # merged ones: units that differ by punctuation share them
+
+
+_SIDE = 20  # bits of an id in a pair
+_PLACE = 40  # bits of a place in a heap entry
+_AT = (1 << _PLACE) - 1
+
+
+def _hashes(pieces: list[bytes]) -> np.ndarray:
+    ends = np.cumsum([len(p) for p in pieces], dtype=np.int64)
+    data = np.frombuffer(b"".join(pieces), np.uint8)
+    return T.hash_ranges(data, np.append(0, ends)[:-1], ends, False, T.BASES[0])
 
 
 class Codec:
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.ranks, self.pattern = ranks, regex.compile(pattern)
         entries = list(ranks.items())
-        keys = np.array([xxhash.xxh3_64_intdigest(b) for b, _ in entries], np.uint64)
+        keys = _hashes([b for b, _ in entries])
         self.hash = PerfectHash.build(keys)
-        slot = self.hash.find_many(keys)
         self.slots: list[tuple[bytes, int]] = [(b"", -1)] * len(entries)
-        for (b, i), s in zip(entries, slot.tolist(), strict=True):
-            self.slots[s] = (b, i)
+        for e, slot in zip(entries, self.hash.find_many(keys).tolist(), strict=True):
+            self.slots[slot] = e
         self.bytes_of = [b""] * (1 + max(ranks.values(), default=-1))
         for b, i in entries:
             self.bytes_of[i] = b
-        self.memo = Memo(CACHED_PIECES)
-
-    def whole(self, piece: bytes) -> int | None:
-        """The first tier: the id of a piece that is an entry."""
-        found, i = self.slots[self.hash.find(xxhash.xxh3_64_intdigest(piece))]
-        return i if found == piece else None
+        self.width = np.array([len(b) for b in self.bytes_of])
+        self.single = [ranks.get(bytes([b])) for b in range(256)]
+        # what two adjacent symbols merge to: every split of an entry into two entries
+        self.pairs = {left << _SIDE | right: i for b, i in entries for k in range(1, len(b)) if (left := ranks.get(b[:k])) is not None and (right := ranks.get(b[k:])) is not None}
+        self.seen: dict[bytes, list[int]] = {}
+        self.encode = UnitEncoder(self._joined, self._alone, most=CACHED_UNITS).encode
+
+    def whole(self, pieces: list[bytes]) -> list[int]:
+        """The first tier: the id of each piece that is an entry, else -1."""
+        out = []
+        for p, s in zip(pieces, self.hash.find_many(_hashes(pieces)).tolist(), strict=True):
+            found, i = self.slots[s]
+            out.append(i if found == p else -1)
+        return out
 
     def merged(self, piece: bytes) -> list[int]:
-        """The second tier: merges by rank, leftmost first among equals."""
-        n = len(piece)
-        rank, nil = self.ranks.get, n
-        end = list(range(1, n + 1))  # a symbol starts at its index and ends where the next one starts
-        before = list(range(-1, n - 1))
-        alive = [True] * n
-        heap = [(r, i, i + 2) for i in range(n - 1) if (r := rank(piece[i : i + 2])) is not None]
-        heapq.heapify(heap)
+        """The second tier: the pair of least rank merges first, the leftmost among equals."""
+        n, pair = len(piece), self.pairs.get
+        symbol = [self.single[b] for b in piece]
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        heap = [r << _PLACE | i for i in range(n - 1) if (r := pair(symbol[i] << _SIDE | symbol[i + 1])) is not None]
+        heapify(heap)
         while heap:
-            _, i, stop = heapq.heappop(heap)
-            j = end[i] if alive[i] else nil
-            if j >= nil or end[j] != stop:  # the pair has changed since
+            top = heappop(heap)
+            r, i = top >> _PLACE, top & _AT
+            j = after[i]
+            # the entry holds if its place still starts a symbol and the pair there merges to r
+            if symbol[i] < 0 or j >= n or pair(symbol[i] << _SIDE | symbol[j]) != r:
                 continue
-            alive[j] = False
-            end[i] = stop
-            if stop < nil:
-                before[stop] = i
-                if (r := rank(piece[i : end[stop]])) is not None:
-                    heapq.heappush(heap, (r, i, end[stop]))
+            symbol[i], symbol[j] = r, -1
+            k = after[i] = after[j]
+            if k < n:
+                before[k] = i
+                if (q := pair(r << _SIDE | symbol[k])) is not None:
+                    heappush(heap, q << _PLACE | i)
             h = before[i]
-            if h >= 0 and (r := rank(piece[h:stop])) is not None:
-                heapq.heappush(heap, (r, h, stop))
-        out, i = [], 0
-        while i < n:
-            out.append(self.ranks[piece[i : end[i]]])
-            i = end[i]
-        return out
+            if h >= 0 and (q := pair(symbol[h] << _SIDE | r)) is not None:
+                heappush(heap, q << _PLACE | h)
+        return [x for x in symbol if x >= 0]
+
+    def _ids(self, pieces: list[str]) -> np.ndarray:
+        raw = [p.encode("utf-8", "surrogatepass") for p in pieces]
+        out: list[int] = []
+        if len(self.seen) > CACHED_PIECES:
+            self.seen = {}
+        seen = self.seen
+        for p, i in zip(raw, self.whole(raw), strict=True):
+            if i >= 0:
+                out.append(i)
+                continue
+            ids = seen.get(p)
+            if ids is None:
+                ids = self.merged(p)
+                if len(p) <= 64:
+                    seen[p] = ids
+            out += ids
+        return np.array(out, np.int64)
 
-    def _packed(self, piece: str) -> bytes:
-        raw = piece.encode("utf-8", "surrogatepass")
-        i = self.whole(raw)
-        return np.array([i] if i is not None else self.merged(raw), "<u4").tobytes()
+    def _joined(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        ids = self._ids([p for x in texts for p in self.pattern.findall(x)])
+        return ids, self.width[ids]
 
-    def encode_all(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text as packed little-endian 32-bit integers."""
-        pieces, cuts = self.pattern.findall, [cut(x) for x in texts]
-        cuts = [c if c is not None else pieces(x) for c, x in zip(cuts, texts, strict=True)]
-        for u in self.memo.missing(set().union(*cuts)):
-            self.memo.new[u] = b"".join([self._packed(p) for p in pieces(u)])
-        get = self.memo.new.__getitem__
-        return [b"".join(map(get, c)) for c in cuts]
+    def _alone(self, text: str) -> np.ndarray:
+        return self._ids(self.pattern.findall(text)).astype(np.uint32)
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join([self.bytes_of[i] for i in ids])
@@ -114,31 +141,29 @@ def public(name: str = "byte_bpe_multi_50k.tiktoken") -> tuple[str, str]:
     return _tokenizer_assets.path(name), _tokenizer_assets.PATTERN
 
 
-def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
-    """doc_id, ids (array of int), one row for each row of docs."""
+def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, ids (array of int) and the columns to carry, one row for each row of docs."""
     if path is None or pattern is None:
         path, pattern = public()
-    schema = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32()))])
+    more, ddl, fields = carried(docs, carry)
+    schema = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32())), *fields])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = load(path, pattern)
-        for part in T.slices(batches, "text", 4 << 20):
-            packed = codec.encode_all([x or "" for x in part.column("text").to_pylist()])
-            offsets = np.append(0, np.cumsum([len(b) // 4 for b in packed])).astype(np.int32)
-            values = np.frombuffer(b"".join(packed), np.int32)
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets), pa.array(values))], schema=schema)
-
-    from pyspark.sql import functions as F
+        for part in T.slices(batches, "text", 1 << 20):
+            ids, offsets = codec.encode(part.column("text"))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(ids.astype(np.int32))), *(part.column(c).cast(t) for c, t in fields)], schema=schema)
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, ids array<int>")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *more)
+    return named(rows.mapInArrow(run, "doc_id long, ids array<int>" + ddl), carry)
 
 
-def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
-    """doc_id, ids, decoded (binary), one row for each row of encoded; null ids decode to null."""
+def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, ids, decoded (binary) and the columns to carry, one row for each row of encoded; null ids decode to null."""
     if path is None or pattern is None:
         path, pattern = public()
-    schema = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded", pa.binary())])
+    more, ddl, fields = carried(encoded, carry)
+    schema = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded", pa.binary()), *fields])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = load(path, pattern)
@@ -146,6 +171,6 @@ def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = No
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
                 out = [codec.decode(x.values.to_pylist()) if x.is_valid else None for x in part.column("ids")]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("ids").cast(pa.list_(pa.int32())), pa.array(out, pa.binary())], schema=schema)
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("ids").cast(pa.list_(pa.int32())), pa.array(out, pa.binary()), *(part.column(c).cast(t) for c, t in fields)], schema=schema)
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, ids array<int>, decoded binary")
+    return named(encoded.select("doc_id", "ids", *more).mapInArrow(run, "doc_id long, ids array<int>, decoded binary" + ddl), carry)

@@ -5,7 +5,22 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
+
+
+def carried(df: DataFrame, carry: tuple[str, ...]) -> tuple[list, str, list[tuple[str, pa.DataType]]]:
+    """For operators that hand columns on unchanged: the columns under private names, their DDL and their Arrow fields."""
+    cols = [F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)]
+    kinds = df.select(*cols).schema.fields if cols else []
+    ddl = "".join(f", _c{i} {f.dataType.simpleString()}" for i, f in enumerate(kinds))
+    return cols, ddl, [(f"_c{i}", to_arrow_type(f.dataType)) for i, f in enumerate(kinds)]
+
+
+def named(df: DataFrame, carry: tuple[str, ...]) -> DataFrame:
+    return df.withColumnsRenamed({f"_c{i}": c for i, c in enumerate(carry)})
 
 
 def shared_folder(spark: SparkSession) -> str:
