@@ -27,6 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textkit as T
+from .staging import carried, named
 
 _LETTER = regex.compile(r"\p{L}")
 UNKNOWN = "und"
@@ -223,9 +224,11 @@ def train(docs: DataFrame, learn: Column, per_language: int = 250, **options) ->
     return fit([(r.text.encode("utf-8", "replace"), r.lang) for r in got], **options)
 
 
-def predict(docs: DataFrame, net: Network | None) -> DataFrame:
-    """doc_id, lang_pred, score, lang_probs (a probability for each learned language), one row for each row of docs."""
-    schema = pa.schema([("doc_id", pa.int64()), ("lang_pred", pa.string()), ("score", pa.float64()), ("lang_probs", pa.list_(pa.float64()))])
+def predict(docs: DataFrame, net: Network | None, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, lang_pred, score, lang_probs (a probability for each learned language) and the columns to carry, one row
+    for each row of docs."""
+    more, ddl, fields = carried(docs, carry)
+    schema = pa.schema([("doc_id", pa.int64()), ("lang_pred", pa.string()), ("score", pa.float64()), ("lang_probs", pa.list_(pa.float64())), *fields])
     model = docs.sparkSession.sparkContext.broadcast(net)  # some tens of kilobytes, whatever the input
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -239,10 +242,10 @@ def predict(docs: DataFrame, net: Network | None) -> DataFrame:
                 best = p.argmax(axis=1)
                 for k, i in enumerate(live):
                     pred[i], score[i], probs[i] = model.value.languages[best[k]], min(1.0, p[k, best[k]]), p[k].tolist()
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(pred), pa.array(score), pa.array(probs, pa.list_(pa.float64()))], schema=schema)
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(pred), pa.array(score), pa.array(probs, pa.list_(pa.float64())), *(part.column(c).cast(t) for c, t in fields)], schema=schema)
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id long, lang_pred string, score double, lang_probs array<double>")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *more)
+    return named(rows.mapInArrow(run, "doc_id long, lang_pred string, score double, lang_probs array<double>" + ddl), carry)
 
 
 def remainder(mod: int) -> Column:

@@ -75,15 +75,11 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MO
 
 
 def parts_for(docs: DataFrame, part_bytes: int = 8 << 20) -> int:
+    """Hash classes of documents, so that one of a source holds at most a few thousand."""
     n = input_bytes(docs)
     return 16 if n is None else max(8, min(1 << 20, -(-n // part_bytes)))
 
 
-def sized(docs: DataFrame, parts: int) -> DataFrame:
-    """docs with size and part: a class of at most a few thousand documents of a source."""
-    return docs.withColumn("size", size_of(F.col("text"))).withColumn("part", F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(parts)).cast("int"))
-
-
 def placed(docs: DataFrame) -> DataFrame:
     """docs(doc_id, source, size, part, ...) with ``start``, the number of the document's first word in its source's stream."""
     sums = docs.groupBy("source", "part").agg(F.sum("size").alias("part_size"))
@@ -143,23 +139,45 @@ def pieces(placed_docs: DataFrame, block: int) -> DataFrame:
     return p.withColumn("from_word", a - F.col("start")).withColumn("n_words", b - a)
 
 
-def mix(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(documents with size, start and target; slots; how often each document's piece of a block is taken)."""
-    docs = docs.select("doc_id", "source", "text")
+def mix(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11, carry: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(rows, where, times): docs staged with a row number; each row's size, start and target; how often the mix takes
+    each block of a source."""
     parts = parts_for(docs)
-    rows = staged(sized(docs, parts).drop("text").withColumn("row", F.monotonically_increasing_id()), "sizes")
-    plan = targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")))
-    plan = staged(plan.coalesce(1), "targets")
-    drawn = slots(plan, block, shard_slots, seed, tasks=parts)
-    times = drawn.groupBy("source", "block_no").agg(F.count(F.lit(1)).alias("times"))
-    where = placed(rows)
-    return where.join(plan.select(F.col("source").alias("_s"), "source_size", "target"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s"), drawn, times
+    rows = docs.select("doc_id", "source", size_of(F.col("text")).alias("size"), F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(parts)).cast("int").alias("part"), *[F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)])
+    rows = staged(rows.withColumn("row", F.monotonically_increasing_id()), "sizes")
+    plan = staged(targets(rows.groupBy("source").agg(F.sum("size").alias("source_size"))).coalesce(1), "targets")
+    times = slots(plan, block, shard_slots, seed, tasks=parts).groupBy("source", "block_no").agg(F.count(F.lit(1)).alias("times"))
+    where = placed(rows.select("row", "doc_id", "source", "size", "part"))
+    where = where.join(plan.select(F.col("source").alias("_s"), "source_size", "target"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
+    return rows, where, times
 
 
-def taken(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11) -> DataFrame:
-    """doc_id, source, size, source_size, target, taken: one row for each row of docs."""
-    where, _, times = mix(docs, block, shard_slots, seed)
+def _pieces_taken(where: DataFrame, times: DataFrame, block: int) -> DataFrame:
     cut = pieces(where.select("row", "source", "start", "size"), block)
     t = times.select(F.col("source").alias("_s"), F.col("block_no").alias("_b"), "times")
-    got = cut.join(t, (cut["block_no"] == t["_b"]) & cut["source"].eqNullSafe(t["_s"])).groupBy("row").agg(F.sum(F.col("n_words") * F.col("times")).alias("taken"))
+    return cut.join(t, (cut["block_no"] == t["_b"]) & cut["source"].eqNullSafe(t["_s"]))
+
+
+def taken(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11) -> DataFrame:
+    """doc_id, source, size, source_size, target, taken: one row for each row of docs."""
+    _, where, times = mix(docs, block, shard_slots, seed)
+    got = _pieces_taken(where, times, block).groupBy("row").agg(F.sum(F.col("n_words") * F.col("times")).alias("taken"))
     return where.join(got, "row", "left").select("doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
+
+
+def mixed_documents(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11) -> DataFrame:
+    """The mix as documents: docs with the text that each pass takes of them, so that a document is there as often as its most
+    taken block, three times at most. A pass that takes all of a document has its text unchanged, another the words of
+    the blocks it takes, joined by single spaces. Documents of which nothing is taken are left out."""
+    carry = tuple(docs.columns)
+    rows, where, times = mix(docs, block, shard_slots, seed, carry)
+    piece = F.struct("from_word", "n_words", "times")
+    got = _pieces_taken(where, times, block).groupBy("row").agg(F.array_sort(F.collect_list(piece)).alias("pieces"))
+    out = rows.join(got, "row").withColumn("pass", F.explode(F.sequence(F.lit(1).cast("long"), F.array_max(F.transform("pieces", lambda p: p["times"])))))
+    mine = F.filter("pieces", lambda p: p["times"] >= F.col("pass"))
+    out = out.withColumn("mine", mine).withColumn("n_mine", F.aggregate("mine", F.lit(0).cast("long"), lambda a, p: a + p["n_words"]))
+    text = F.col(f"_c{carry.index('text')}")
+    words = F.regexp_extract_all(text, F.lit(WORD), F.lit(0))
+    some = F.array_join(F.flatten(F.transform("mine", lambda p: F.slice(words, (p["from_word"] + 1).cast("int"), p["n_words"].cast("int")))), " ")
+    out = out.withColumn("_text", F.when(F.col("n_mine") == F.col("size"), text).otherwise(some))
+    return out.select(*[F.col("_text").alias("text") if c == "text" else F.col(f"_c{i}").alias(c) for i, c in enumerate(carry)])

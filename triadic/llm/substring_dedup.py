@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textkit as T
-from .staging import buckets
+from .staging import buckets, carried, named
 
 # Perfect difference sets; every residue is a difference of two members.
 COVERS = {3: (0, 1), 7: (0, 1, 3), 13: (0, 1, 3, 9), 21: (0, 1, 4, 14, 16)}
@@ -234,7 +234,7 @@ def _meet_windows(n_buckets: int):
     return run
 
 
-def _cut(window: int, schema: pa.Schema):
+def _cut(window: int, schema: pa.Schema, more: list[str]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in T.slices(batches, "text"):
             texts, marks = part.column("text"), part.column("marks").to_pylist()
@@ -256,19 +256,19 @@ def _cut(window: int, schema: pa.Schema):
                 n_removed.append(gone)
                 kept.append(b" ".join(left))
             yield pa.RecordBatch.from_arrays(
-                [part.column("doc_id"), pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(kept, pa.binary()).cast(pa.string())], schema=schema)
+                [part.column("doc_id"), pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(kept, pa.binary()).cast(pa.string()), *(part.column(c) for c in more)], schema=schema)
 
     return run
 
 
-def repeated_windows(docs: DataFrame, window: int = 20, period: int = 13, bucket_bytes: int = 2 << 20) -> tuple[DataFrame, DataFrame]:
-    """(texts, marks): the documents' doc_id and text dealt by doc_id, and for each document with repeats the packed
+def repeated_windows(docs: DataFrame, window: int = 20, period: int = 13, bucket_bytes: int = 2 << 20, more: tuple = ()) -> tuple[DataFrame, DataFrame]:
+    """(texts, marks): the documents' doc_id and text (and more columns) dealt by doc_id, and for each document with repeats the packed
     starts of its windows whose words also start earlier."""
     if period not in COVERS or window < period:
         raise ValueError(f"period must be one of {sorted(COVERS)} and at most the window")
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *more)
     n = buckets(texts, bucket_bytes)
-    shared = texts.mapInArrow(_anchors(n, period, window), _ENTRIES).groupBy("bucket").applyInArrow(_meet_anchors(n), _BACK_DDL)
+    shared = texts.select("doc_id", "text").mapInArrow(_anchors(n, period, window), _ENTRIES).groupBy("bucket").applyInArrow(_meet_anchors(n), _BACK_DDL)
     shared = shared.groupBy("home").applyInArrow(_unpack_home, "doc_id long, marks binary")
     # a left join, as the last one: equal plans share the shuffled texts
     found = texts.join(shared.hint("merge"), "doc_id", "left").mapInArrow(_extend(n, period, window), _ENTRIES)
@@ -277,11 +277,14 @@ def repeated_windows(docs: DataFrame, window: int = 20, period: int = 13, bucket
     return texts, marks
 
 
-def remove_repeats(docs: DataFrame, window: int = 20, period: int = 13, bucket_bytes: int = 2 << 20) -> DataFrame:
-    """doc_id, n_words, n_removed, kept (the words left, joined by single spaces), one row per row of docs."""
-    texts, marks = repeated_windows(docs, window, period, bucket_bytes)
-    schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept", pa.string())])
-    return texts.join(marks.hint("merge"), "doc_id", "left").mapInArrow(_cut(window, schema), "doc_id long, n_words long, n_removed long, kept string")
+def remove_repeats(docs: DataFrame, window: int = 20, period: int = 13, bucket_bytes: int = 2 << 20, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_words, n_removed, kept (the words left, joined by single spaces) and the columns to carry, one row per
+    row of docs."""
+    more, ddl, fields = carried(docs, carry)
+    texts, marks = repeated_windows(docs, window, period, bucket_bytes, tuple(more))
+    schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept", pa.string()), *fields])
+    cut = _cut(window, schema, [f for f, _ in fields])
+    return named(texts.join(marks.hint("merge"), "doc_id", "left").mapInArrow(cut, "doc_id long, n_words long, n_removed long, kept string" + ddl), carry)
 
 
 def brute_force(rows: list[tuple[int | None, str | None]], window: int = 20) -> dict[int, tuple[int, int, str]]:
