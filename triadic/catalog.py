@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLE: dict = {}
+from .queries import core
+
+QUERIES = {**core.QUERIES}
+ORACLE = {**core.ORACLE}
