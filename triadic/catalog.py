@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .queries import core
+from .queries import core, relational
 
-QUERIES = {**core.QUERIES}
-ORACLE = {**core.ORACLE}
+QUERIES = {**core.QUERIES, **relational.QUERIES}
+ORACLE = {**core.ORACLE, **relational.ORACLE}

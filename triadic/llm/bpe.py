@@ -124,14 +124,16 @@ class Codec:
 
 
 @lru_cache(maxsize=2)
-def load(path: str, pattern: str) -> Codec:
-    ranks = {}
+def entries(path: str) -> list[bytes]:
+    """The bytes of each id: all that decoding needs."""
     with open(path, "rb") as f:
-        for line in f:
-            if line.strip():
-                token, rank = line.split()
-                ranks[base64.b64decode(token)] = int(rank)
-    return Codec(ranks, pattern)
+        found = {int(rank): base64.b64decode(token) for token, rank in (line.split() for line in f if line.strip())}
+    return [found.get(i, b"") for i in range(1 + max(found, default=-1))]
+
+
+@lru_cache(maxsize=2)
+def load(path: str, pattern: str) -> Codec:
+    return Codec({b: i for i, b in enumerate(entries(path)) if b}, pattern)
 
 
 def public(name: str = "byte_bpe_multi_50k.tiktoken") -> tuple[str, str]:
@@ -158,19 +160,19 @@ def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None,
     return named(rows.mapInArrow(run, "doc_id long, ids array<int>" + ddl), carry)
 
 
-def decode(encoded: DataFrame, path: str | None = None, pattern: str | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
+def decode(encoded: DataFrame, path: str | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, ids, decoded (binary) and the columns to carry, one row for each row of encoded; null ids decode to null."""
-    if path is None or pattern is None:
-        path, pattern = public()
+    if path is None:
+        path = public()[0]
     more, ddl, fields = carried(encoded, carry)
     schema = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded", pa.binary()), *fields])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = load(path, pattern)
+        table = entries(path)
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                out = [codec.decode(x.values.to_pylist()) if x.is_valid else None for x in part.column("ids")]
+                out = [b"".join([table[i] for i in x.values.to_pylist()]) if x.is_valid else None for x in part.column("ids")]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("ids").cast(pa.list_(pa.int32())), pa.array(out, pa.binary()), *(part.column(c).cast(t) for c, t in fields)], schema=schema)
 
     return named(encoded.select("doc_id", "ids", *more).mapInArrow(run, "doc_id long, ids array<int>, decoded binary" + ddl), carry)

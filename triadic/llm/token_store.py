@@ -9,8 +9,8 @@ one fingerprint and one offset, whatever the shard's size.
 *Writing.* Rows are dealt to ranges of the key, sorted within each, encoded and cut into shards of at most
 ``shard_tokens`` ids (or one document), so the shards in (part, shard) order hold the keys in ascending order.
 
-*Encoding.* Pieces between cuts at which the pattern always cuts are encoded by the tokenizers library once and kept in a bounded cache;
-texts without such cuts, or with an added token's string, go to the library whole.
+*Encoding.* Units between cuts that the pattern always makes are encoded by the tokenizers library and kept in a bounded
+cache; other texts go to the library whole (see ``units``).
 
 Defined cases: a null or empty text has only the end id. Null keys come first, are stored, but can't be looked up. Rows with
 a repeated key follow one another, ordered by a hash of the text; a lookup by the key finds the first of them in its shard. Extra columns are ignored.
@@ -32,9 +32,9 @@ from pyspark.sql.window import Window
 from . import textkit as T
 from .perfect_hash import PerfectHash
 from .staging import buckets, staged
-from .units import Memo, cut
+from .units import UnitEncoder
 
-CACHED_PIECES = 250_000
+CACHED_UNITS = 400_000
 SHARD = "part int, shard int, first_key long, last_key long, n_docs int, n_tokens long, payload binary, hash binary, prints binary, keys binary, offsets binary, lengths binary, doc_keys binary, doc_lengths binary, n_null int"
 _SHARD = pa.schema(
     [("part", pa.int32()), ("shard", pa.int32()), ("first_key", pa.int64()), ("last_key", pa.int64()), ("n_docs", pa.int32()), ("n_tokens", pa.int64())]
@@ -49,21 +49,18 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
-        self.memo = Memo(CACHED_PIECES)
-
-    def encode_all(self, texts: list[str]) -> list[bytes]:
-        """Packed ids of each text, as the library gives them without special tokens."""
-        cuts = [None if any(a in x for a in self.added) else cut(x) for x in texts]
-        units: set[str] = set().union(*[c for c in cuts if c])
-        new = self.memo.missing(units)
-        whole = [x for x, c in zip(texts, cuts, strict=True) if c is None]
-        done = self.library.encode_batch_fast(new + whole, add_special_tokens=False)
-        for u, e in zip(new, done, strict=False):
-            self.memo.new[u] = np.array(e.ids, "<u4").tobytes()
-        rest = iter(done[len(new) :])
-        get = self.memo.new.__getitem__
-        return [np.array(next(rest).ids, "<u4").tobytes() if c is None else b"".join(map(get, c)) for c in cuts]
+        # a byte-level token's string has a character for each byte; added tokens never meet the joined path
+        self.width = np.zeros(self.library.get_vocab_size(), np.int64)
+        for token, i in self.library.get_vocab().items():
+            self.width[i] = len(token)
+        self.encode = UnitEncoder(self._joined, self._alone, [t.content for t in self.library.get_added_tokens_decoder().values()], CACHED_UNITS).encode
+
+    def _joined(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        ids = np.concatenate([np.array(e.ids, np.int64) for e in self.library.encode_batch_fast(texts, add_special_tokens=False)])
+        return ids, self.width[ids]
+
+    def _alone(self, text: str) -> np.ndarray:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, np.uint32)
 
 
 @lru_cache(maxsize=2)
@@ -108,8 +105,11 @@ def _write(path: str, end_id: int, shard_tokens: int):
             row = make_shard(part, number, keys, packed)
             return pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(row, _SHARD, strict=True)], schema=_SHARD)
 
-        for s in T.slices(batches, "text", 4 << 20):
-            for k, b in zip(s.column("doc_id").to_pylist(), enc.encode_all([x or "" for x in s.column("text").to_pylist()]), strict=True):
+        for s in T.slices(batches, "text", 1 << 20):
+            ids, offsets = enc.encode(s.column("text"))
+            raw, offsets = ids.astype("<u4").tobytes(), (4 * offsets).tolist()
+            for i, k in enumerate(s.column("doc_id").to_pylist()):
+                b = raw[offsets[i] : offsets[i + 1]]
                 n = len(b) // 4 + 1
                 if keys and held + n > shard_tokens:
                     yield flush()
@@ -123,7 +123,7 @@ def _write(path: str, end_id: int, shard_tokens: int):
     return run
 
 
-def write(docs: DataFrame, path: str | None = None, tokenizer: str | None = None, end_id: int = 0, shard_tokens: int = 1 << 20, range_bytes: int = 16 << 20) -> DataFrame:
+def write(docs: DataFrame, path: str | None = None, tokenizer: str | None = None, end_id: int = 0, shard_tokens: int = 1 << 18, range_bytes: int = 16 << 20) -> DataFrame:
     """Write the store and return it as read back from its files. path None: a staged folder."""
     if tokenizer is None:
         from triadic import _tokenizer_assets
@@ -195,7 +195,8 @@ def documents(store: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1).to_pylist()[0]
                 s = Shard(row)
                 keys, n = T.unpack_ints(row["doc_keys"]), T.unpack_ints(row["doc_lengths"])
                 at = np.append(0, np.cumsum(n))[:-1]
