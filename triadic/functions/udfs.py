@@ -7,11 +7,12 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.graph import FACTOR, MODULUS, OFFSET
 
 
-@F.arrow_udf("int")
+@F.arrow_udf(T.IntegerType())
 def sorted_intersect_size(a: pa.Array, b: pa.Array) -> pa.Array:
     """How many elements two sorted arrays of distinct numbers share: the twin of size(array_intersect)."""
     out = []
@@ -25,7 +26,7 @@ def sorted_intersect_size(a: pa.Array, b: pa.Array) -> pa.Array:
     return pa.array(out, pa.int32())
 
 
-@F.udtf(returnType="a int, b int, c int")
+@F.udtf(returnType=T.StructType([T.StructField(c, T.IntegerType()) for c in "abc"]))
 class PartTriples:
     """part_triples(i, j, rho): the triples of parts that hold i and j."""
 
@@ -41,7 +42,7 @@ class PartTriples:
                     yield tuple(sorted((i, p, q)))
 
 
-@F.pandas_udf("array<bigint>")
+@F.pandas_udf(T.ArrayType(T.LongType()))
 def edge_reservoir(code: pd.Series) -> list:
     """Up to eight edge codes of a group, those with the smallest hashes: a repeatable sample."""
     c = np.sort(code.to_numpy(np.int64))

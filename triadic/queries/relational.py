@@ -102,8 +102,8 @@ def _seconds(spark, sf):
     return tables.load(spark, sf, "events", ["event_id", "user_id", "ts", "event_type"]).withColumn("at", F.unix_timestamp("ts"))
 
 
-_EV = "(SELECT event_id, user_id, event_type, ts, value, floor(epoch(ts))::BIGINT AS at FROM events) ev"
-add("j_interval_pairs", lambda s, d: R.interval_pairs(_seconds(s, d), "event_id", "at", 60).groupBy("a").agg(F.count(F.lit(1)).alias("pairs")), f"SELECT p.event_id AS a, count(*)::BIGINT AS pairs FROM {_EV.replace(' ev', ' p')} JOIN {_EV.replace(' ev', ' q')} ON q.at BETWEEN p.at AND p.at + 60 AND (p.at < q.at OR p.event_id < q.event_id) GROUP BY 1")
+_EV = "(SELECT event_id, user_id, event_type, ts, value, floor(epoch(ts))::BIGINT AS sec FROM events)"
+add("j_interval_pairs", lambda s, d: R.interval_pairs(_seconds(s, d), "event_id", "at", 60).groupBy("a").agg(F.count(F.lit(1)).alias("pairs")), f"SELECT p.event_id AS a, count(*)::BIGINT AS pairs FROM {_EV} p JOIN {_EV} q ON q.sec BETWEEN p.sec AND p.sec + 60 AND (p.sec < q.sec OR p.event_id < q.event_id) GROUP BY 1")
 
 
 def _asof(spark, sf):
@@ -115,25 +115,30 @@ def _asof(spark, sf):
 
 
 _T = "(SELECT list(DISTINCT event_type ORDER BY event_type) FROM events)"
-add("j_asof", _asof, f"WITH l AS (SELECT event_id, user_id, at FROM {_EV} WHERE event_type = {_T}[2]), r AS (SELECT user_id, at, max(event_id) AS other FROM {_EV} WHERE event_type = {_T}[1] GROUP BY 1, 2) SELECT event_id, other AS previous_event FROM l ASOF LEFT JOIN r ON l.user_id = r.user_id AND l.at >= r.at")
+add("j_asof", _asof, f"WITH l AS (SELECT event_id, user_id, sec FROM {_EV} ev WHERE event_type = {_T}[2]), r AS (SELECT user_id, sec, max(event_id) AS other FROM {_EV} ev WHERE event_type = {_T}[1] GROUP BY 1, 2) SELECT event_id, other AS previous_event FROM l ASOF LEFT JOIN r ON l.user_id = r.user_id AND l.sec >= r.sec")
 add("j_lateral_topk", on("chain", lambda g: R.top_neighbours(g, 3)), sql.on("chain", "SELECT src AS id, dst AS neighbour, place::INT AS place FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY degree DESC, dst) AS place FROM arcs JOIN deg ON id = dst) WHERE place <= 3"))
 
 # aggregations
 add("a_distinct_neighbours", lambda s, d: tables.load(s, d, "lineitem", ["l_partkey", "l_suppkey"]).groupBy("l_suppkey").agg(F.countDistinct("l_partkey").alias("parts"), F.count(F.lit(1)).alias("rows")), "SELECT l_suppkey, count(DISTINCT l_partkey)::BIGINT AS parts, count(*)::BIGINT AS rows FROM lineitem GROUP BY 1")
 add("a_approx_degree", lambda s, d: tables.load(s, d, "lineitem", ["l_partkey", "l_suppkey"]).groupBy("l_suppkey").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketched")))
 add("a_degree_hist", on("trade", lambda g: g.degrees.groupBy("degree").agg(F.count(F.lit(1)).alias("nodes"))), sql.on("trade", "SELECT degree, count(*)::BIGINT AS nodes FROM deg GROUP BY 1"))
-_BAND = F.floor(F.log2("degree")).cast("int").alias("band")
+
+
+def _band():
+    return F.floor(F.log2("degree")).cast("int").alias("band")
+
+
 _BAND_SQL = "floor(log2(degree))::INT AS band"
 _KIND_SQL = "['customer','part','supplier'][(id % 3 + 1)::INT] AS kind"
 
 
 def _cube(g):
-    t = C.clustering(g).select(R.node_kind(F.col("id")).alias("kind"), _BAND, "triangles")
+    t = C.clustering(g).select(R.node_kind(F.col("id")).alias("kind"), _band(), "triangles")
     return t.cube("kind", "band").agg(F.sum("triangles").alias("triangles"), F.count(F.lit(1)).alias("nodes"), F.grouping_id().cast("int").alias("level"))
 
 
 def _sets(g):
-    C.clustering(g).select(R.node_kind(F.col("id")).alias("kind"), _BAND, "triangles").createOrReplaceTempView("_nodes_of_sets")
+    C.clustering(g).select(R.node_kind(F.col("id")).alias("kind"), _band(), "triangles").createOrReplaceTempView("_nodes_of_sets")
     return g.edges.sparkSession.sql("SELECT kind, band, sum(triangles) AS triangles FROM _nodes_of_sets GROUP BY GROUPING SETS ((kind), (band), ())")
 
 
@@ -153,30 +158,60 @@ add("a_rollup_nation", _rollup, "SELECT r_name, n_name, count(*)::BIGINT AS cust
 add("a_load_percentiles", on("nationhub", lambda g: M.load_by_bucket(g, "ranked").agg(*[F.round(F.expr(f"percentile(work, {q})"), 4).alias(n) for n, q in (("p50", 0.5), ("p95", 0.95), ("p99", 0.99))])), sql.on("nationhub", f"SELECT round(quantile_cont(work, 0.5), 4) AS p50, round(quantile_cont(work, 0.95), 4) AS p95, round(quantile_cont(work, 0.99), 4) AS p99 FROM (SELECT {sql.affine('id')} % 200 AS bucket, sum(n * (n - 1) // 2)::BIGINT AS work FROM outs GROUP BY 1)"))
 add("a_top_pivot", on("trade", lambda g: M.out_degrees(g).agg(F.max_by("id", F.struct("n", -F.col("id"))).alias("id"), F.max("n").alias("n"))), sql.on("trade", "SELECT id, n FROM outs ORDER BY n DESC, id LIMIT 1"))
 add("a_corr", on("trade", lambda g: C.clustering(g).agg(F.round(F.corr("degree", "cc"), 5).alias("corr"), F.round(F.stddev_samp("cc"), 5).alias("sd"))), sql.on("trade", "SELECT round(corr(degree, cc), 5) AS corr, round(stddev_samp(cc), 5) AS sd FROM cl WHERE cc IS NOT NULL"))
-add("a_pivot_kind", on("trade", lambda g: g.degrees.select(R.node_kind(F.col("id")).alias("kind"), _BAND).groupBy("kind").pivot("band", list(range(3, 11))).count().na.fill(0).withColumnsRenamed({str(b): f"b{b}" for b in range(3, 11)})), sql.on("trade", f"SELECT kind, {', '.join(f'count(*) FILTER (band = {b})::BIGINT AS b{b}' for b in range(3, 11))} FROM (SELECT {_KIND_SQL}, {_BAND_SQL} FROM deg) GROUP BY kind"))
+add("a_pivot_kind", on("trade", lambda g: g.degrees.select(R.node_kind(F.col("id")).alias("kind"), _band()).groupBy("kind").pivot("band", list(range(3, 11))).count().na.fill(0).withColumnsRenamed({str(b): f"b{b}" for b in range(3, 11)})), sql.on("trade", f"SELECT kind, {', '.join(f'count(*) FILTER (band = {b})::BIGINT AS b{b}' for b in range(3, 11))} FROM (SELECT {_KIND_SQL}, {_BAND_SQL} FROM deg) GROUP BY kind"))
 add("a_having_common", on("chain", lambda g: pivot.full_wedges(g.edges).groupBy("a", "b").agg(F.count(F.lit(1)).alias("c")).filter("c >= 12")), sql.on("chain", "SELECT a.dst AS a, b.dst AS b, count(*)::BIGINT AS c FROM arcs a JOIN arcs b ON a.src = b.src AND a.dst < b.dst GROUP BY 1, 2 HAVING count(*) >= 12"))
 
 # windows, sorts, limits
-_DEG = Window.orderBy(F.col("degree"), "id")
-add("win_dense_rank_id", on("eventhub", lambda g: g.degrees.select("id", F.row_number().over(_DEG).cast("long").alias("place"))), sql.on("eventhub", "SELECT id, row_number() OVER (ORDER BY degree, id)::BIGINT AS place FROM deg"))
-_KW = Window.partitionBy("kind").orderBy(F.col("cc").desc_nulls_last())
-add("win_rank_cc", on("eventhub", lambda g: C.clustering(g).withColumn("kind", F.pmod("id", F.lit(3)).cast("int")).select("id", F.rank().over(_KW).alias("r"), F.dense_rank().over(_KW).alias("dr"))), sql.on("eventhub", "SELECT id, rank() OVER w::INT AS r, dense_rank() OVER w::INT AS dr FROM cl WINDOW w AS (PARTITION BY id % 3 ORDER BY cc DESC NULLS LAST)".replace("rank() OVER w::INT", "(rank() OVER w)::INT").replace("dense_(rank() OVER w)::INT", "(dense_rank() OVER w)::INT")))
+
+
+def _by_degree():
+    return Window.orderBy("degree", "id")
+
+
+add("win_dense_rank_id", on("eventhub", lambda g: g.degrees.select("id", F.row_number().over(_by_degree()).cast("long").alias("place"))), sql.on("eventhub", "SELECT id, row_number() OVER (ORDER BY degree, id)::BIGINT AS place FROM deg"))
+
+
+def _kind_by_cc():
+    return Window.partitionBy("kind").orderBy(F.col("cc").desc_nulls_last())
+
+
+add("win_rank_cc", on("eventhub", lambda g: C.clustering(g).withColumn("kind", F.pmod("id", F.lit(3)).cast("int")).select("id", F.rank().over(_kind_by_cc()).alias("r"), F.dense_rank().over(_kind_by_cc()).alias("dr"))), sql.on("eventhub", "SELECT id, rank() OVER w::INT AS r, dense_rank() OVER w::INT AS dr FROM cl WINDOW w AS (PARTITION BY id % 3 ORDER BY cc DESC NULLS LAST)".replace("rank() OVER w::INT", "(rank() OVER w)::INT").replace("dense_(rank() OVER w)::INT", "(dense_rank() OVER w)::INT")))
 add("win_chain_lead", W.chain, sql.RAW["chain"])
-add("win_degree_decile", on("eventhub", lambda g: g.degrees.select("id", F.ntile(10).over(_DEG).alias("decile"))), sql.on("eventhub", "SELECT id, (ntile(10) OVER (ORDER BY degree, id))::INT AS decile FROM deg"))
-_CC = Window.orderBy("cc")
-add("win_cc_cdf", on("eventhub", lambda g: C.clustering(g).filter("cc is not null").select("id", F.round(F.cume_dist().over(_CC), 6).alias("cd"), F.round(F.percent_rank().over(_CC), 6).alias("pr"))), sql.on("eventhub", "SELECT id, round(cume_dist() OVER w, 6) AS cd, round(percent_rank() OVER w, 6) AS pr FROM cl WHERE cc IS NOT NULL WINDOW w AS (ORDER BY cc)"))
+add("win_degree_decile", on("eventhub", lambda g: g.degrees.select("id", F.ntile(10).over(_by_degree()).alias("decile"))), sql.on("eventhub", "SELECT id, (ntile(10) OVER (ORDER BY degree, id))::INT AS decile FROM deg"))
+
+
+def _by_cc():
+    return Window.orderBy("cc")
+
+
+add("win_cc_cdf", on("eventhub", lambda g: C.clustering(g).filter("cc is not null").select("id", F.round(F.cume_dist().over(_by_cc()), 6).alias("cd"), F.round(F.percent_rank().over(_by_cc()), 6).alias("pr"))), sql.on("eventhub", "SELECT id, round(cume_dist() OVER w, 6) AS cd, round(percent_rank() OVER w, 6) AS pr FROM cl WHERE cc IS NOT NULL WINDOW w AS (ORDER BY cc)"))
 add("win_wedge_concentration", on("eventhub", M.wedge_concentration), sql.on("eventhub", "SELECT (row_number() OVER w)::INT AS place, id, round(sum(wd) OVER (ORDER BY degree DESC, id ROWS UNBOUNDED PRECEDING)::DOUBLE / (SELECT sum(degree * (degree - 1) // 2) FROM deg), 6) AS share FROM (SELECT id, degree, degree * (degree - 1) // 2 AS wd FROM deg) WINDOW w AS (ORDER BY degree DESC, id)"))
-_HOUR = Window.partitionBy("user_id").orderBy("at").rangeBetween(-3600, 0)
-add("win_event_range", lambda s, d: _seconds(s, d).select("event_id", F.count(F.lit(1)).over(_HOUR).alias("last_hour")), f"SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY at RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW)::BIGINT AS last_hour FROM {_EV}")
-_CUST = Window.partitionBy("o_custkey").orderBy("l_orderkey", "l_partkey", "l_suppkey").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-add("win_first_partner", lambda s, d: W.lines(s, d).select("o_custkey", F.first("l_suppkey").over(_CUST).alias("first"), F.last("l_suppkey").over(_CUST).alias("last"), F.nth_value("l_suppkey", 2).over(_CUST).alias("second")).distinct(), "SELECT DISTINCT o_custkey, first_value(l_suppkey) OVER w AS \"first\", last_value(l_suppkey) OVER w AS \"last\", nth_value(l_suppkey, 2) OVER w AS \"second\" FROM lineitem JOIN orders ON l_orderkey = o_orderkey WINDOW w AS (PARTITION BY o_custkey ORDER BY l_orderkey, l_partkey, l_suppkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+
+
+def _hour():
+    return Window.partitionBy("user_id").orderBy("at").rangeBetween(-3600, 0)
+
+
+add("win_event_range", lambda s, d: _seconds(s, d).select("event_id", F.count(F.lit(1)).over(_hour()).alias("last_hour")), f"SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY sec RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW)::BIGINT AS last_hour FROM {_EV} ev")
+
+
+def _customer():
+    return Window.partitionBy("o_custkey").orderBy("l_orderkey", "l_partkey", "l_suppkey").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+
+
+add("win_first_partner", lambda s, d: W.lines(s, d).select("o_custkey", F.first("l_suppkey").over(_customer()).alias("first"), F.last("l_suppkey").over(_customer()).alias("last"), F.nth_value("l_suppkey", 2).over(_customer()).alias("second")).distinct(), "SELECT DISTINCT o_custkey, first_value(l_suppkey) OVER w AS \"first\", last_value(l_suppkey) OVER w AS \"last\", nth_value(l_suppkey, 2) OVER w AS \"second\" FROM lineitem JOIN orders ON l_orderkey = o_orderkey WINDOW w AS (PARTITION BY o_custkey ORDER BY l_orderkey, l_partkey, l_suppkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 add("win_degree", on("chain", lambda g: g.arcs.select("src", "dst", F.count(F.lit(1)).over(Window.partitionBy("src")).alias("degree"))), sql.on("chain", "SELECT src, dst, count(*) OVER (PARTITION BY src)::BIGINT AS degree FROM arcs"))
 add("s_top_triangles", on("trade", lambda g: pivot.local_triangles(g).orderBy(F.col("triangles").desc(), "id").limit(10)), sql.on("trade", "SELECT id, triangles FROM loc ORDER BY triangles DESC, id LIMIT 10"))
 add("s_top_cc", on("copurchase", lambda g: C.clustering(g).orderBy(F.col("cc").desc_nulls_last(), "id").limit(10)), sql.on("copurchase", "SELECT id, degree, triangles, cc FROM cl ORDER BY cc DESC NULLS LAST, id LIMIT 10"))
 add("s_page", on("trade", lambda g: g.degrees.orderBy(F.col("degree").desc(), "id").offset(20).limit(10)), sql.on("trade", "SELECT id, degree FROM deg ORDER BY degree DESC, id LIMIT 10 OFFSET 20"))
 add("s_global_sort", on("chain", lambda g: g.degrees.orderBy("id")), sql.on("chain", "SELECT id, degree FROM deg ORDER BY id"))
-_TOPK = Window.partitionBy("kind").orderBy(F.col("degree").desc(), "id")
-add("s_topk_per_kind", on("trade", lambda g: g.degrees.withColumn("kind", R.node_kind(F.col("id"))).withColumn("place", F.row_number().over(_TOPK)).filter("place <= 5")), sql.on("trade", f"SELECT * FROM (SELECT id, degree, kind, (row_number() OVER (PARTITION BY kind ORDER BY degree DESC, id))::INT AS place FROM (SELECT id, degree, {_KIND_SQL} FROM deg)) WHERE place <= 5"))
+
+
+def _kind_by_degree():
+    return Window.partitionBy("kind").orderBy(F.col("degree").desc(), "id")
+
+
+add("s_topk_per_kind", on("trade", lambda g: g.degrees.withColumn("kind", R.node_kind(F.col("id"))).withColumn("place", F.row_number().over(_kind_by_degree())).filter("place <= 5")), sql.on("trade", f"SELECT * FROM (SELECT id, degree, kind, (row_number() OVER (PARTITION BY kind ORDER BY degree DESC, id))::INT AS place FROM (SELECT id, degree, {_KIND_SQL} FROM deg)) WHERE place <= 5"))
 
 # sets
 add("set_union_edges", lambda s, d: W.graph(s, d, "partsupp").edges.unionByName(W.graph(s, d, "chain").edges).distinct(), f"SELECT DISTINCT least(src, dst) AS u, greatest(src, dst) AS v FROM ({sql.RAW['partsupp']} UNION ALL {sql.RAW['chain']}) WHERE src <> dst")
