@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .queries import core, relational
+from .queries import core, relational, streams
 
-QUERIES = {**core.QUERIES, **relational.QUERIES}
-ORACLE = {**core.ORACLE, **relational.ORACLE}
+QUERIES = {**core.QUERIES, **relational.QUERIES, **streams.QUERIES}
+ORACLE = {**core.ORACLE, **relational.ORACLE, **streams.ORACLE}
