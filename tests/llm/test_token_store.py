@@ -2,6 +2,7 @@ import zlib
 
 import numpy as np
 from triadic import _tokenizer_assets as P
+import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
@@ -15,8 +16,9 @@ def lib():
 
 
 def test_encoder_equals_library(lib):
-    got = S.Encoder(P.path("byte_bpe_50k.json")).encode_all(HARD)
-    assert [np.frombuffer(b, "<u4").tolist() for b in got] == [lib.encode(t, add_special_tokens=False).ids for t in HARD]
+    texts = HARD * 2 + [x + "<|endoftext|>" + y for x in HARD for y in HARD[:5]]
+    flat, at = S.Encoder(P.path("byte_bpe_50k.json")).encode(pa.array(texts))
+    assert [flat[a:b].tolist() for a, b in zip(at[:-1], at[1:], strict=True)] == [lib.encode(t, add_special_tokens=False).ids for t in texts]
 
 
 def want(lib, rows):

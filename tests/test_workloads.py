@@ -1,6 +1,7 @@
 """Workload graphs: expected sizes and totals, bounds, and the shape of plans."""
 
 import re
+from collections import Counter
 
 import pytest
 
@@ -65,8 +66,14 @@ def test_plans(spark, sf):
 
 def test_k_core_and_diffs(spark, sf):
     g = W.graph(spark, sf, "eventhub").staged()
-    core = R.k_core(g, 15)
-    assert core.degrees.agg({"degree": "min"}).first()[0] >= 15
+    edges = {(r.u, r.v) for r in g.edges.collect()}
+    while True:  # peel by hand
+        d = Counter(x for e in edges for x in e)
+        kept = {(u, v) for u, v in edges if d[u] >= 8 and d[v] >= 8}
+        if kept == edges:
+            break
+        edges = kept
+    assert {(r.u, r.v) for r in R.k_core(g, 8).edges.collect()} == edges and edges
     assert R.diff_counts(pivot.local_triangles(g), parts.local_part_triples(g, 4)).count() == 0
     assert R.drop_hubs(g, 5).edges.count() < g.edges.count()
 
