@@ -25,7 +25,8 @@ def test_triangles_follow_new_edges(spark, tmp_path):
 
 
 def test_late_rows_are_dropped_and_restart_adds_nothing(spark, tmp_path):
-    frames = [[("2024-01-05 00:00", 1, 2)], [("2024-01-01 00:00", 5, 6), ("2024-01-05 01:00", 1, 3)], [("2024-01-09 00:00", 7, 8)], [("2024-01-12 00:00", 7, 8)]]
+    frames = [[("2024-01-05 00:00", 1, 2)], [("2024-01-05 01:00", 1, 3)], [("2024-01-01 00:00", 5, 6), ("2024-01-09 00:00", 7, 8)], [("2024-01-12 00:00", 7, 8)]]
+    # a batch drops what is behind the watermark with which the batch before it ran
     at = f"file://{tmp_path}"
     stream = written(spark, f"{at}/in", frames)
     out = S.to_files(S.window_graph(stream, "1 day"), f"{at}/out", f"{at}/cp")
