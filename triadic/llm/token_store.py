@@ -6,7 +6,7 @@ unsigned 32-bit), ``doc_keys``, ``doc_lengths`` and ``n_null`` (its documents in
 (32-bit fingerprints of keys), ``keys`` (64-bit), ``offsets`` and ``lengths`` (in ids; 64- and 32-bit). One lookup reads one displacement,
 one fingerprint and one offset, whatever the shard's size.
 
-*Writing.* Rows are dealt to ranges of the key, sorted within each, encoded and cut into shards of at most
+*Writing.* Rows are encoded in place, dealt to ranges of the key, sorted within each, and cut into shards of at most
 ``shard_tokens`` ids (or one document), so the shards in (part, shard) order hold the keys in ascending order.
 
 *Encoding.* Units between cuts that the pattern always makes are encoded by the tokenizers library and kept in a bounded
@@ -91,34 +91,51 @@ def make_shard(part: int, number: int, keys: list[int | None], packed: list[byte
     )
 
 
-def _write(path: str, end_id: int, shard_tokens: int):
+def _encode(path: str, end_id: int, cuts: np.ndarray):
+    """Each row's range of keys, and its ids with the end id, in two bytes an id where all fit: the first byte tells."""
+    schema = pa.schema([("part", pa.int32()), ("doc_id", pa.int64()), ("tie", pa.int64()), ("ids", pa.binary())])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
+        enc = encoder(path)
+        narrow = max(len(enc.width), end_id + 1) <= 1 << 16
+        head, kind = (b"2", "<u2") if narrow else (b"4", "<u4")
+        tail = np.array([end_id], kind).tobytes()
+        for s in T.slices(batches, "text", 1 << 20):
+            keys = s.column("doc_id")
+            part = np.searchsorted(cuts, keys.fill_null(np.iinfo(np.int64).min).to_numpy(), "right").astype(np.int32)
+            ids, offsets = enc.encode(s.column("text"))
+            raw, at = ids.astype(kind).tobytes(), (int(head) * offsets).tolist()
+            packed = pa.array([head + raw[a:b] + tail for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(part), keys, s.column("tie"), packed], schema=schema)
+
+    return run
 
-        part, number = TaskContext.get().partitionId(), 0
-        enc, tail = encoder(path), np.array([end_id], "<u4").tobytes()
+
+def _write(shard_tokens: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, number, held = -1, 0, 0
         keys: list[int | None] = []
         packed: list[bytes] = []
-        held = 0
 
         def flush() -> pa.RecordBatch:
             row = make_shard(part, number, keys, packed)
             return pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(row, _SHARD, strict=True)], schema=_SHARD)
 
-        for s in T.slices(batches, "text", 1 << 20):
-            ids, offsets = enc.encode(s.column("text"))
-            raw, offsets = ids.astype("<u4").tobytes(), (4 * offsets).tolist()
-            for i, k in enumerate(s.column("doc_id").to_pylist()):
-                b = raw[offsets[i] : offsets[i + 1]]
-                n = len(b) // 4 + 1
-                if keys and held + n > shard_tokens:
+        for batch in batches:
+            for p, k, b in zip(batch.column("part").to_pylist(), batch.column("doc_id").to_pylist(), batch.column("ids"), strict=True):
+                b = b.as_py()
+                b = np.frombuffer(b, "<u2" if b[:1] == b"2" else "<u4", offset=1).astype("<u4").tobytes()
+                n = len(b) // 4
+                if keys and (p != part or held + n > shard_tokens):
                     yield flush()
-                    number, held, keys, packed = number + 1, 0, [], []
+                    number, held, keys, packed = number + 1 if p == part else 0, 0, [], []
+                part = p
                 keys.append(k)
-                packed.append(b + tail)
+                packed.append(b)
                 held += n
         if keys:
             yield flush()
+        T.release()
 
     return run
 
@@ -129,13 +146,17 @@ def write(docs: DataFrame, path: str | None = None, tokenizer: str | None = None
         from triadic import _tokenizer_assets
 
         tokenizer = _tokenizer_assets.path("byte_bpe_50k.json")
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tie"), F.col("text").cast("string").alias("text"))
     n = buckets(rows, range_bytes, least=4)
-    dealt = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), F.xxhash64("text"))
-    shards = dealt.mapInArrow(_write(tokenizer, end_id, shard_tokens), SHARD)
+    # the ranges come from the keys alone: texts are encoded where they are, and only their ids are dealt
+    found = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 10 * n)).first()[0]
+    cuts = np.unique(np.array(found or [], np.int64))
+    ids = rows.mapInArrow(_encode(tokenizer, end_id, cuts), "part int, doc_id long, tie long, ids binary")
+    dealt = ids.repartition(n, "part").sortWithinPartitions("part", F.col("doc_id").asc_nulls_first(), "tie")
+    shards = dealt.mapInArrow(_write(shard_tokens), SHARD)
     if path is None:
-        return staged(shards, "tokens")
-    shards.write.parquet(path)
+        return staged(shards, "tokens", "zstd")
+    shards.write.option("compression", "zstd").parquet(path)
     return read(docs.sparkSession, path)
 
 
