@@ -18,7 +18,7 @@ sys.path.insert(0, HERE)
 os.environ["PYTHONPATH"] = os.pathsep.join(x for x in (HERE, os.environ.get("PYTHONPATH", "")) if x)
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
-MAX_FULL = 60_000_000
+MAX_FULL = 200_000_000
 # Student's t for 95 % and n - 1 degrees of freedom
 T95 = {2: 12.706, 3: 4.303, 4: 3.182, 5: 2.776}
 WORKLOADS = ("trade", "copurchase", "nationhub", "eventhub", "chain", "partsupp")

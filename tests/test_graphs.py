@@ -149,7 +149,7 @@ def test_weighted_counts_sum_to_the_total(spark, random_graph, rho):
 def test_waves_user_kernels_and_refusals(random_graph):
     g = random_graph
     want = local(pivot.local_triangles(g))
-    assert local(parts.local_part_waves(g, 6, 5)) == want
+    assert local(parts.local_part_waves(g, 6, 5)) == local(parts.local_part_triples(g, 1)) == want
 
     def slow(u, v):
         e = set(zip(u.tolist(), v.tolist(), strict=True))

@@ -96,6 +96,11 @@ def encode_ids(raw: DataFrame) -> tuple[DataFrame, DataFrame]:
     return coded.select(F.col("s").alias("src"), F.col("d").alias("dst")), words
 
 
+def decode_ids(df: DataFrame, words: DataFrame, column: str = "id", to: str = "name") -> DataFrame:
+    """df with the names that a dictionary of encode_ids gives its ids."""
+    return df.join(words.select(F.col("id").alias(column), F.col("name").alias(to)), column)
+
+
 def profile(raw: DataFrame) -> DataFrame:
     """nodes, directed_edges, undirected_edges (both directions of each), one row."""
     good = valid_edges(raw)

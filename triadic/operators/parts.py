@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from .graph import Graph, affine
 from .kernels import KERNELS
+from .pivot import local_triangles
 
 Kernel = Callable[[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray, np.ndarray]]
 MAX_GROUP = 50_000_000
@@ -153,7 +154,10 @@ def combined(counts: DataFrame, rho: int, first_only: bool = False) -> DataFrame
 
 
 def local_part_triples(g: Graph, rho: int, kernel: str | Kernel = "ranked", hash: str = "affine", seed: int = 0, dedupe: str = "weights", assign: str = "hash") -> DataFrame:
-    """id, triangles. dedupe 'weights' corrects repeats by exact weights, 'first' keeps a triangle in its least triple only."""
+    """id, triangles. dedupe 'weights' corrects repeats by exact weights, 'first' keeps a triangle in its least triple only.
+    rho 1 is no partition at all: the ranked method."""
+    if rho == 1:
+        return local_triangles(g)
     parts = balanced_parts(g, rho) if assign == "balanced" else None
     first = dedupe == "first"
     return combined(_counts(with_parts(g.edges, rho, hash, seed, parts), rho, kernel, first), rho, first)

@@ -298,7 +298,7 @@ add("sql_ranked", _sql_ranked, sql.on("chain", "SELECT count(*)::BIGINT AS trian
 def _weblink(spark, sf):
     coded, words = G.encode_ids(W.weblink(spark, sf))
     t = pivot.local_triangles(G.Graph.of(coded))
-    return t.join(words, "id").select("name", "triangles")
+    return G.decode_ids(t, words).select("name", "triangles")
 
 
 _WEB = "SELECT 'h:' || host AS src, 'r:' || href AS dst FROM pl UNION ALL SELECT 'h:' || host, 'p:' || page_id FROM pl UNION ALL SELECT 'r:' || href, 'p:' || page_id FROM pl"
