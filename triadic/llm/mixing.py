@@ -154,7 +154,8 @@ def mix(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int =
 
 def _pieces_taken(where: DataFrame, times: DataFrame, block: int) -> DataFrame:
     cut = pieces(where.select("row", "source", "start", "size"), block)
-    t = times.select(F.col("source").alias("_s"), F.col("block_no").alias("_b"), "times")
+    # the planner sees only the small plan that the slots unfold from: without the hint it would broadcast them
+    t = times.select(F.col("source").alias("_s"), F.col("block_no").alias("_b"), "times").hint("merge")
     return cut.join(t, (cut["block_no"] == t["_b"]) & cut["source"].eqNullSafe(t["_s"]))
 
 
@@ -162,7 +163,7 @@ def taken(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int
     """doc_id, source, size, source_size, target, taken: one row for each row of docs."""
     _, where, times = mix(docs, block, shard_slots, seed)
     got = _pieces_taken(where, times, block).groupBy("row").agg(F.sum(F.col("n_words") * F.col("times")).alias("taken"))
-    return where.join(got, "row", "left").select("doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
+    return where.join(got.hint("merge"), "row", "left").select("doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
 
 
 def mixed_documents(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11) -> DataFrame:
@@ -173,7 +174,7 @@ def mixed_documents(docs: DataFrame, block: int = 128, shard_slots: int = 4096,
     rows, where, times = mix(docs, block, shard_slots, seed, carry)
     piece = F.struct("from_word", "n_words", "times")
     got = _pieces_taken(where, times, block).groupBy("row").agg(F.array_sort(F.collect_list(piece)).alias("pieces"))
-    out = rows.join(got, "row").withColumn("pass", F.explode(F.sequence(F.lit(1).cast("long"), F.array_max(F.transform("pieces", lambda p: p["times"])))))
+    out = rows.join(got.hint("merge"), "row").withColumn("pass", F.explode(F.sequence(F.lit(1).cast("long"), F.array_max(F.transform("pieces", lambda p: p["times"])))))
     mine = F.filter("pieces", lambda p: p["times"] >= F.col("pass"))
     out = out.withColumn("mine", mine).withColumn("n_mine", F.aggregate("mine", F.lit(0).cast("long"), lambda a, p: a + p["n_words"]))
     text = F.col(f"_c{carry.index('text')}")
