@@ -10,7 +10,8 @@ and the traversal is array work. Every state's arcs sum to one.
 
 *Scale.* No model is gathered anywhere. Each slice of documents asks for what its own texts can meet: its distinct
 words and pairs go, packed by hash bucket, to the buckets that count them (the counts that the slice adds travel along),
-and the totals come back in the same order, so that each slice holds just its part of the automaton. A pair is counted in
+and the totals come back in the same order, so that each slice holds just its part of the automaton. (A slice is a run of rows of
+a partition; an input that isn't read from files as it is gets staged first, so that it is cut the same way twice.) A pair is counted in
 its first word's bucket, which then knows T; pairs after very frequent words would crowd there, so these few words (at
 most 2/share of them, by a pre-pass) are dealt by the second word, and their T is summed over buckets. All counts cover the whole corpus.
 
@@ -224,6 +225,8 @@ def _score(n_tokens: int, n_words: int, hot_types: np.ndarray, discount: float):
 def scores(docs: DataFrame, learn: Column, held_out: Column, discount: float = 0.75, hot_share: float = 1 / 2000, bucket_bytes: int = 4 << 20) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score: one row for each row of docs."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(learn, F.lit(False)).alias("learn"), F.coalesce(held_out, F.lit(False)).alias("held"))
+    if "Exchange" in rows._jdf.queryExecution().executedPlan().toString():
+        rows = staged(rows, "texts")  # slices are told by partition and place: both passes must see the same ones
     n = max(2, buckets(rows, bucket_bytes))
     often = rows.select("text").mapInArrow(_frequent(hot_share), "word long, n long, total long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
     often = staged(often, "often")
@@ -239,7 +242,7 @@ def scores(docs: DataFrame, learn: Column, held_out: Column, discount: float = 0
         a, b = T.unpack_ints(bytes(s.words)).tolist()
         n_tokens, n_words = n_tokens + a, n_words + b
         np.add.at(hot_types, T.unpack_ints(bytes(s.types)), T.unpack_ints(bytes(s.pairs)))
-    read = rows.select("doc_id", "text", "held").mapInArrow(_read(hot), _READ)
+    read = rows.mapInArrow(_read(hot), _READ)
     return read.groupBy("batch").cogroup(told.filter("batch >= 0").groupBy("batch")).applyInArrow(_score(n_tokens, n_words, hot_types, discount), _SCORES)
 
 
