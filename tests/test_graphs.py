@@ -71,6 +71,8 @@ def test_undefined_coefficients(spark):
     assert {r.id: r.cc for r in clustering.clustering(g, undefined="zero").collect()}[9] == 0.0
     assert clustering.clustering(g, undefined="drop").count() == 3
     assert {r.id: r.cc for r in clustering.clustering(g, "definition").collect()} == {r.id: r.cc for r in clustering.clustering(g, "part", rho=4).collect()} == cc
+    for budget in (1 << 50, 1):
+        assert {r.id: r.cc for r in clustering.clustering(g, "auto", shuffle_budget=budget).collect()} == cc
     with pytest.raises(ValueError):
         clustering.clustering(g, "other")
     assert clustering.cc_histogram(clustering.clustering(g)).collect()[0].nodes == 1  # 0 and 1 stay out

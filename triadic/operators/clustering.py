@@ -16,8 +16,14 @@ def coefficient(t, d):
 
 
 def clustering(g: Graph, method: str = "ranked", undefined: str = "null", **options) -> DataFrame:
-    """id, degree, triangles, cc of every node. method: 'ranked', 'intersect', 'full' (or 'definition'), 'part'.
+    """id, degree, triangles, cc of every node. method: 'ranked', 'intersect', 'full' (or 'definition'), 'part', or 'auto',
+    which asks the planner (``task_memory`` and ``shuffle_budget`` are its options).
     undefined: what a node of degree below 2 gets: 'null', 'zero' or 'drop'."""
+    if method == "auto":
+        from ..plans.planner import plan_triangles
+
+        plan = plan_triangles(g, **options)
+        method, options = plan.method, {"rho": plan.rho, "kernel": "sql"} if plan.method == "part" else {}
     if method in ("full", "definition"):
         local = local_full_pivot(g, **options)
     elif method == "part":
@@ -25,7 +31,7 @@ def clustering(g: Graph, method: str = "ranked", undefined: str = "null", **opti
     elif method in ("ranked", "intersect"):
         local = local_triangles(g, "join" if method == "ranked" else "intersect", **options)
     else:
-        raise ValueError("method must be ranked, intersect, full, definition or part")
+        raise ValueError("method must be auto, ranked, intersect, full, definition or part")
     out = g.degrees.join(local, "id", "left").select("id", "degree", F.coalesce("triangles", F.lit(0)).cast("long").alias("triangles"))
     out = out.withColumn("cc", coefficient(F.col("triangles"), F.col("degree")))
     if undefined == "zero":
