@@ -51,8 +51,7 @@ def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Byte-level BPE ids of each document, and whether they decode to its bytes."""
-    carry = ("text", "lang", "source")
-    out = bpe.decode(bpe.encode(docs, carry=carry), carry=carry)
+    out = bpe.round_trip(docs, carry=("text", "lang", "source"))
     same = F.col("decoded") == F.encode(F.coalesce("text", F.lit("")), "UTF-8")
     return out.select("doc_id", "lang", "source", F.size("ids").cast("long").alias("n_tokens"), "ids", same.alias("round_trip"))
 

@@ -34,8 +34,9 @@ def test_table(pair, spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     texts = {r.doc_id: r.text for r in docs.collect()}
     rows = B.decode(B.encode(docs)).collect()
-    assert len(rows) == len(texts)
-    for r in rows:
+    both = B.round_trip(docs, carry=("lang",)).collect()
+    assert len(rows) == len(both) == len(texts)
+    for r in rows + both:
         assert r.ids == pair[1].encode_ordinary(texts[r.doc_id]) and bytes(r.decoded).decode() == texts[r.doc_id]
 
 

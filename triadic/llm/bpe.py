@@ -27,8 +27,8 @@ from .perfect_hash import PerfectHash
 from .staging import carried, named
 from .units import UnitEncoder
 
-CACHED_UNITS = 400_000
-CACHED_PIECES = 150_000  # merged ones: units that differ by punctuation share them
+CACHED_UNITS = 700_000
+CACHED_PIECES = 300_000  # merged ones: units that differ by punctuation share them
 
 
 _SIDE = 20  # bits of an id in a pair
@@ -56,7 +56,11 @@ class Codec:
             self.bytes_of[i] = b
         self.width = np.array([len(b) for b in self.bytes_of])
         self.single = [ranks.get(bytes([b])) for b in range(256)]
-        # what two adjacent symbols merge to: every split of an entry into two entries
+        self.first = [-1] * (1 << 16)  # what two bytes merge to
+        for b, i in entries:
+            if len(b) == 2:
+                self.first[b[0] << 8 | b[1]] = i
+        # what two symbols merge to: every split of an entry into two entries
         self.pairs = {left << _SIDE | right: i for b, i in entries for k in range(1, len(b)) if (left := ranks.get(b[:k])) is not None and (right := ranks.get(b[k:])) is not None}
         self.seen: dict[bytes, list[int]] = {}
         self.encode = UnitEncoder(self._joined, self._alone, most=CACHED_UNITS).encode
@@ -70,28 +74,37 @@ class Codec:
         return out
 
     def merged(self, piece: bytes) -> list[int]:
-        """The second tier: the pair of least rank merges first, the leftmost among equals."""
-        n, pair = len(piece), self.pairs.get
-        symbol = [self.single[b] for b in piece]
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        heap = [r << _PLACE | i for i in range(n - 1) if (r := pair(symbol[i] << _SIDE | symbol[i + 1])) is not None]
+        """The second tier: the pair of least rank merges first, the leftmost among equals. rank[i] is that of the symbol
+        at i with the next one, -1 for none; a heap entry whose rank is no longer there has been overtaken."""
+        n, pair, first, single = len(piece), self.pairs.get, self.first, self.single
+        symbol = [single[b] for b in piece]
+        rank = [first[a << 8 | b] for a, b in zip(piece, piece[1:], strict=False)]
+        heap = [r << _PLACE | i for i, r in enumerate(rank) if r >= 0]
         heapify(heap)
+        rank.append(-1)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
         while heap:
             top = heappop(heap)
-            r, i = top >> _PLACE, top & _AT
-            j = after[i]
-            # the entry holds if its place still starts a symbol and the pair there merges to r
-            if symbol[i] < 0 or j >= n or pair(symbol[i] << _SIDE | symbol[j]) != r:
+            i = top & _AT
+            r = top >> _PLACE
+            if rank[i] != r:
                 continue
-            symbol[i], symbol[j] = r, -1
+            j = after[i]
+            symbol[i] = r
+            symbol[j] = rank[j] = -1
             k = after[i] = after[j]
+            q = -1
             if k < n:
                 before[k] = i
-                if (q := pair(r << _SIDE | symbol[k])) is not None:
+                q = pair(r << _SIDE | symbol[k], -1)
+                if q >= 0:
                     heappush(heap, q << _PLACE | i)
+            rank[i] = q
             h = before[i]
-            if h >= 0 and (q := pair(symbol[h] << _SIDE | r)) is not None:
-                heappush(heap, q << _PLACE | h)
+            if h >= 0:
+                q = rank[h] = pair(symbol[h] << _SIDE | r, -1)
+                if q >= 0:
+                    heappush(heap, q << _PLACE | h)
         return [x for x in symbol if x >= 0]
 
     def _ids(self, pieces: list[str]) -> np.ndarray:
@@ -152,7 +165,7 @@ def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None,
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = load(path, pattern)
-        for part in T.slices(batches, "text", 1 << 20):
+        for part in T.slices(batches, "text", 2 << 20):
             ids, offsets = codec.encode(part.column("text"))
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(ids.astype(np.int32))), *(part.column(c).cast(t) for c, t in fields)], schema=schema)
 
@@ -176,3 +189,24 @@ def decode(encoded: DataFrame, path: str | None = None, carry: tuple[str, ...] =
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("ids").cast(pa.list_(pa.int32())), pa.array(out, pa.binary()), *(part.column(c).cast(t) for c, t in fields)], schema=schema)
 
     return named(encoded.select("doc_id", "ids", *more).mapInArrow(run, "doc_id long, ids array<int>, decoded binary" + ddl), carry)
+
+
+def round_trip(docs: DataFrame, path: str | None = None, pattern: str | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, ids, decoded (binary, from the ids alone) and the columns to carry: encode and decode in one pass, so that
+    a task has one worker and the ids cross to it once."""
+    if path is None or pattern is None:
+        path, pattern = public()
+    more, ddl, fields = carried(docs, carry)
+    schema = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded", pa.binary()), *fields])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codec = load(path, pattern)
+        for part in T.slices(batches, "text", 2 << 20):
+            ids, offsets = codec.encode(part.column("text"))
+            at = offsets.tolist()
+            decoded = pa.array([codec.decode(ids[a:b].tolist()) for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())
+            lists = pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(ids.astype(np.int32)))
+            yield pa.RecordBatch.from_arrays([part.column("doc_id"), lists, decoded, *(part.column(c).cast(t) for c, t in fields)], schema=schema)
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *more)
+    return named(rows.mapInArrow(run, "doc_id long, ids array<int>, decoded binary" + ddl), carry)

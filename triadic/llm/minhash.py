@@ -83,7 +83,7 @@ def _sketch(shingle: int, bands: int, rows: int):
     schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("bands", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in T.slices(batches, "text", 4 << 20):
+        for part in T.slices(batches, "text", 2 << 20):
             found = sets(part.column("text"), shingle)
             full = [i for i, s in enumerate(found) if len(s)]
             keys: list[bytes | None] = [None] * len(found)
@@ -111,7 +111,7 @@ def _bands_of(n_buckets: int):
     shift = np.uint64(64 - (n_buckets.bit_length() - 1))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in T.slices(batches, "bands", 8 << 20):
+        for part in T.slices(batches, "bands", 4 << 20):
             _, raw = T.buffers(part.column("bands"))
             key = raw.view(np.uint64) if raw.flags.aligned and not raw.ctypes.data % 8 else np.frombuffer(raw.tobytes(), np.uint64)
             ids = part.column("rep").to_numpy()
@@ -205,7 +205,7 @@ def _with_items(shingle: int):
     schema = pa.schema([("rep", pa.int64()), ("grp", pa.int64()), ("items", pa.binary()), ("n_items", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in T.slices(batches, "text", 4 << 20):
+        for part in T.slices(batches, "text", 2 << 20):
             found = sets(part.column("text"), shingle)
             want = part.column("digest").to_pylist()
             keep = [i for i, s in enumerate(found) if digest(s) == want[i]]

@@ -70,9 +70,9 @@ def op9_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .bpe import decode, encode
+    from .bpe import round_trip
 
-    out = decode(encode(table(spark, sf_dir, "documents").select("doc_id", "text")))
+    out = round_trip(table(spark, sf_dir, "documents").select("doc_id", "text"))
     ids = F.array_join(F.col("ids").cast("array<string>"), ",")
     return out.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), F.sha2(ids, 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
