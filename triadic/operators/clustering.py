@@ -15,8 +15,9 @@ def coefficient(t, d):
     return F.try_divide((2 * t).cast("double"), F.nullif((d * (d - 1)), F.lit(0)).cast("double"))
 
 
-def clustering(g: Graph, method: str = "ranked", undefined: str = "null", **options) -> DataFrame:
-    """id, degree, triangles, cc of every node. method: 'ranked', 'intersect', 'full' (or 'definition'), 'part', or 'auto',
+def clustering(g: Graph, method: str = "intersect", undefined: str = "null", **options) -> DataFrame:
+    """id, degree, triangles, cc of every node. method: 'intersect' (ranked pivot closed by intersection, the fastest
+    measured), 'ranked' (closed by joining wedge rows), 'full' (or 'definition'), 'part', or 'auto',
     which asks the planner (``task_memory`` and ``shuffle_budget`` are its options).
     undefined: what a node of degree below 2 gets: 'null', 'zero' or 'drop'."""
     if method == "auto":

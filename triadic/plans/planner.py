@@ -43,7 +43,7 @@ def plan_triangles(g: Graph, task_memory: int = 1 << 30, bytes_per_edge: int = 6
     if black_box or 24 * ranked > shuffle_budget:
         method = "part"
     else:
-        method = "intersect" if ranked > 100 * m else "ranked"
+        method = "intersect" if ranked > 10 * m else "ranked"
     return Plan(method, rho, m, full, ranked, emitted(m, rho))
 
 

@@ -104,7 +104,7 @@ add("a_part_types", on("trade", lambda g: parts.part_types(g, 4)), sql.on("trade
 
 # coefficients
 add("m_clustering", on("trade", C.clustering), sql.on("trade", "SELECT id, degree, triangles, cc FROM cl"))
-add("m_clustering_intersect", on("copurchase", lambda g: C.clustering(g, "intersect")), sql.on("copurchase", "SELECT id, degree, triangles, cc FROM cl"))
+add("m_clustering_ranked", on("copurchase", lambda g: C.clustering(g, "ranked")), sql.on("copurchase", "SELECT id, degree, triangles, cc FROM cl"))
 add("m_clustering_part", on("nationhub", lambda g: C.clustering(g, "part", rho=5)), sql.on("nationhub", "SELECT id, degree, triangles, cc FROM cl"))
 add("m_clustering_def", on("chain", lambda g: C.clustering(g, "definition")), sql.on("chain", "SELECT id, degree, triangles, cc FROM cl"))
 add("m_avg_cc", over(["trade", "nationhub"], lambda g: C.average_clustering(C.clustering(g))), sql.each(["trade", "nationhub"], "SELECT '{name}' AS workload, round(avg(cc), 6) AS average_cc FROM {w}cl"))
