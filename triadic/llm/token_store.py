@@ -34,7 +34,7 @@ from .perfect_hash import PerfectHash
 from .staging import buckets, staged
 from .units import UnitEncoder
 
-CACHED_UNITS = 400_000
+CACHED_UNITS = 1_000_000
 SHARD = "part int, shard int, first_key long, last_key long, n_docs int, n_tokens long, payload binary, hash binary, prints binary, keys binary, offsets binary, lengths binary, doc_keys binary, doc_lengths binary, n_null int"
 _SHARD = pa.schema(
     [("part", pa.int32()), ("shard", pa.int32()), ("first_key", pa.int64()), ("last_key", pa.int64()), ("n_docs", pa.int32()), ("n_tokens", pa.int64())]
@@ -100,7 +100,7 @@ def _encode(path: str, end_id: int, cuts: np.ndarray):
         narrow = max(len(enc.width), end_id + 1) <= 1 << 16
         head, kind = (b"2", "<u2") if narrow else (b"4", "<u4")
         tail = np.array([end_id], kind).tobytes()
-        for s in T.slices(batches, "text", 1 << 20):
+        for s in T.slices(batches, "text", 2 << 20):
             keys = s.column("doc_id")
             part = np.searchsorted(cuts, keys.fill_null(np.iinfo(np.int64).min).to_numpy(), "right").astype(np.int32)
             ids, offsets = enc.encode(s.column("text"))
@@ -140,14 +140,14 @@ def _write(shard_tokens: int):
     return run
 
 
-def write(docs: DataFrame, path: str | None = None, tokenizer: str | None = None, end_id: int = 0, shard_tokens: int = 1 << 18, range_bytes: int = 16 << 20) -> DataFrame:
+def write(docs: DataFrame, path: str | None = None, tokenizer: str | None = None, end_id: int = 0, shard_tokens: int = 1 << 18, range_bytes: int = 4 << 20) -> DataFrame:
     """Write the store and return it as read back from its files. path None: a staged folder."""
     if tokenizer is None:
         from triadic import _tokenizer_assets
 
         tokenizer = _tokenizer_assets.path("byte_bpe_50k.json")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tie"), F.col("text").cast("string").alias("text"))
-    n = buckets(rows, range_bytes, least=4)
+    n = buckets(rows, range_bytes, least=8)
     # the ranges come from the keys alone: texts are encoded where they are, and only their ids are dealt
     found = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 10 * n)).first()[0]
     cuts = np.unique(np.array(found or [], np.int64))
