@@ -36,7 +36,7 @@ from . import textkit as T
 from .staging import buckets, staged
 
 START, END = (np.uint64(0x5C0FFEE5C0FFEE01), np.uint64(0x5C0FFEE5C0FFEE02))
-SLICE = 12 << 20
+SLICE = 6 << 20
 _WORD = 5  # bytes of a pair's second word
 _W40 = np.uint64((1 << 40) - 1)
 
@@ -222,7 +222,7 @@ def _score(n_tokens: int, n_words: int, hot_types: np.ndarray, discount: float):
     return run
 
 
-def scores(docs: DataFrame, learn: Column, held_out: Column, discount: float = 0.75, hot_share: float = 1 / 2000, bucket_bytes: int = 4 << 20) -> DataFrame:
+def scores(docs: DataFrame, learn: Column, held_out: Column, discount: float = 0.75, hot_share: float = 1 / 2000, bucket_bytes: int = 2 << 20) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score: one row for each row of docs."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(learn, F.lit(False)).alias("learn"), F.coalesce(held_out, F.lit(False)).alias("held"))
     if "Exchange" in rows._jdf.queryExecution().executedPlan().toString():
