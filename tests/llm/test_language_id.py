@@ -1,4 +1,5 @@
 import numpy as np
+from pyspark.sql import functions as F
 
 from triadic.llm import language_id as L
 
@@ -51,3 +52,16 @@ def test_edge_rows(spark):
     assert {r.lang_pred for r in L.predict(docs, None).collect()} == {"und"}
     assert L.train(docs.limit(0), L.remainder(4) != 2) is None
     assert L.predict(docs.limit(0), net).count() == 0
+
+
+def test_more_than_64_languages_are_learned(spark):
+    docs = spark.createDataFrame([(3 * i + j, f"word{j} of language {i:02}", f"l{i:02}") for i in range(70) for j in range(3)], "doc_id long, text string, lang string")
+    assert L.train(docs, F.lit(True), per_language=2, steps=1).languages == [f"l{i:02}" for i in range(70)]
+
+
+def test_copies_and_null_ids_in_the_sample(spark, monkeypatch):
+    monkeypatch.setattr(L, "fit", lambda samples: sorted(samples))
+    rows = [(7, "a text of many copies", "a")] * 200 + [(1, "abcdef", "a"), (None, "one", "b"), (None, "two", "b"), (None, "two", "b"), (9, "no label", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    assert L.train(docs, F.lit(True), per_language=2) == [(b"a text of many copies", "a"), (b"abcdef", "a"), (b"one", "b"), (b"two", "b")]
+    assert L.train(docs, F.lit(True), per_language=2, text_chars=6)[:2] == [(b"a text", "a"), (b"abcdef", "a")]

@@ -9,7 +9,9 @@ A byte's input vector holds the bias and the input weights of its class; bytes o
 keep their own. Nothing but the text enters a prediction.
 
 Training sample (a documented bound, the same at every size): at most ``per_language`` labelled documents of each language,
-those with the smallest hash of doc_id, and at most ``windows`` windows of each. A language is any non-null label.
+those with the smallest hash of doc_id (then of the text; rows equal in both are one document), of each the first ``text_chars`` characters, and of
+these at most ``windows`` windows. A language is any non-null label; all are learned, however many, so the driver holds
+at most ``per_language`` x ``text_chars`` characters for each.
 
 Defined cases: a text that is null or has no letter is ``und`` with score 0; without any labelled text every document is. Null and
 repeated doc_ids are rows of their own; extra columns are ignored; the label column is read in training only.
@@ -209,18 +211,19 @@ def fit(samples: list[tuple[bytes, str]], hidden: int = 12, window: int = 64, st
     return net
 
 
-def train(docs: DataFrame, learn: Column, per_language: int = 250, **options) -> Network | None:
-    """Fit on a bounded sample of the labelled rows that ``learn`` admits."""
+def train(docs: DataFrame, learn: Column, per_language: int = 250, text_chars: int = 4000, **options) -> Network | None:
+    """Fit on a bounded sample of each language's labelled rows that ``learn`` admits."""
     from pyspark.sql.window import Window
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"), learn.alias("learn"))
-    rows = rows.filter(F.col("learn") & F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
+    rows = rows.filter(F.col("learn") & F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}")).withColumn("tie", F.xxhash64("text"))
     h = F.xxhash64("doc_id", F.lit(17))
-    # ids first: the window (whose limit is pushed below its exchange) never holds texts
-    ids = rows.select("doc_id", "lang", h.alias("h")).withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy("h", "doc_id"))).filter(F.col("k") <= per_language)
-    picked = rows.join(F.broadcast(ids.select("doc_id", "lang").distinct()), ["doc_id", "lang"]).select("text", "lang")
+    # ids first: the window (whose limit is pushed below its exchange) never holds texts, and copies take one place
+    ids = rows.select("doc_id", "lang", "tie").distinct().withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy(h, "doc_id", "tie"))).filter(F.col("k") <= per_language)
+    ids = ids.select(F.col("doc_id").alias("id"), F.col("lang").alias("of"), F.col("tie").alias("same"))
+    picked = rows.join(F.broadcast(ids), F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("lang") == F.col("of")) & (F.col("tie") == F.col("same")))
     # the head of a very long text is sample enough to learn from; predictions read whole texts
-    got = picked.select(F.substring("text", 1, 4000).alias("text"), "lang").orderBy("lang", "text").limit(per_language * 64).collect()
+    got = picked.groupBy("lang", "doc_id", "tie").agg(F.min(F.substring("text", 1, text_chars)).alias("text")).select("text", "lang").collect()
     return fit([(r.text.encode("utf-8", "replace"), r.lang) for r in got], **options)
 
 
