@@ -46,3 +46,12 @@ def test_edge_rows(lib, spark):
     n = len(lib.encode("null key").ids) + 1
     assert got == [(-99, 0, n), (-2, n, 1), (5, n + 1, 2), (5, n + 3, 2), (9, n + 5, 1)]
     assert S.report(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_keys_beside_a_null_key_are_found(lib, spark, tmp_path):
+    rows = [(None, "null key"), (None, "another")] + [(3 * i, f"text {i}") for i in range(-2, 300)]  # more than ranges, so that the first one holds nulls and keys
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for name, size in (("one", 1 << 18), ("many", 1)):  # one shard, and one for each document
+        store = S.write(docs, f"file://{tmp_path}/{name}", shard_tokens=size)
+        want = {k: [*lib.encode(t, add_special_tokens=False).ids, 0] for k, t in rows[2:7] + rows[-2:]}
+        assert S.get(store, [-7, 1, *want]) == want

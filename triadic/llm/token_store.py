@@ -1,7 +1,7 @@
 """Token ids as binary shards with a perfect-hash index, written in key order.
 
 *File format.* A store is a folder of Parquet files (so that it can live wherever Spark writes); each row is a shard:
-``part`` and ``shard`` (order), ``first_key``, ``last_key``, ``n_docs``, ``n_tokens``, ``payload`` (raw ids, little-endian
+``part`` and ``shard`` (order), ``first_key`` and ``last_key`` (of its keys that are not null; null without any), ``n_docs``, ``n_tokens``, ``payload`` (raw ids, little-endian
 unsigned 32-bit), ``doc_keys``, ``doc_lengths`` and ``n_null`` (its documents in order; null keys come first), and the shard's index: ``hash`` (a minimal perfect hash of its keys), and by hash slot ``prints``
 (32-bit fingerprints of keys), ``keys`` (64-bit), ``offsets`` and ``lengths`` (in ids; 64- and 32-bit). One lookup reads one displacement,
 one fingerprint and one offset, whatever the shard's size.
@@ -86,7 +86,7 @@ def make_shard(part: int, number: int, keys: list[int | None], packed: list[byte
     by_slot[slot] = index
     prints = (key_hash(k[by_slot]) >> np.uint64(7)).astype("<u4")
     return (
-        part, number, keys[0], keys[-1], len(keys), int(length.sum()), b"".join(packed), ph.to_bytes(), prints.tobytes(), k[by_slot].astype("<i8").tobytes(),
+        part, number, int(k[real][0]) if real.any() else None, keys[-1], len(keys), int(length.sum()), b"".join(packed), ph.to_bytes(), prints.tobytes(), k[by_slot].astype("<i8").tobytes(),
         offset[by_slot].astype("<i8").tobytes(), length[by_slot].astype("<u4").tobytes(), T.pack_ints(k[real]), T.pack_ints(length), int((~real).sum()),
     )
 
