@@ -1,3 +1,4 @@
+import math
 import random
 
 import numpy as np
@@ -84,3 +85,19 @@ def test_big_impacts_use_integers(spark):
     got = collected(M.top_k(t, F.col("vec_id") == 0))
     a = 64 * 30_000_000
     assert got == {0: [(1, a * a + 64 * 128), (2, a * (a - 64))]}
+
+
+def test_every_finite_vector_takes_part(spark):
+    rnd = random.Random(4)
+    rows = [(i, [rnd.gauss(0, 0.3) for _ in range(6)]) for i in range(300)]
+    rows += [(300 + i, [rnd.choice((-1, 1)) * 10.0 ** rnd.choice((8, 9, 10, 30, 31, 300, 308))] + [rnd.gauss(0, 1) for _ in range(5)]) for i in range(40)]
+    rows += [(340 + i, [-1e30, 1.0, 0.0, 0.0, 0.0, float(i % 3)]) for i in range(10)]
+    t = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    v = {i: [math.floor(64 * z) if abs(z) < 1e300 else 64 * int(z) for z in x] for i, x in rows}
+    want = {}
+    for q in range(0, 350, 10):
+        s = sorted((-sum(a * b for a, b in zip(v[q], v[i], strict=True)), i) for i in v if i != q)[:20]
+        want[q] = [(i, min(max(-z, -(2**63)), 2**63 - 1)) for z, i in s]
+    assert collected(M.top_k(t, F.col("vec_id") % 10 == 0, shard_rows=120, every_finite=True)) == want
+    low = M.top_k(t.filter("vec_id in (0, 300) or vec_id >= 340"), F.col("vec_id") == 0, every_finite=True)
+    assert low.count() == 11

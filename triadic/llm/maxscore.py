@@ -8,8 +8,11 @@ Essential postings are traversed; of the rows met, those whose partial score and
 are probed in the remaining terms, in falling order of bound, and dropped once they can't compete. Nothing that can reach the threshold
 (ties included) is dropped, so the result is exact. Rows are traversed in blocks, so the threshold rises within a shard.
 
-Defined cases: vectors that are null, empty or hold null or non-finite components, or components whose scaled value is
-beyond 32 bits, take no part; zero vectors do. Rows that share a query's vec_id are its own; shorter
+Arithmetic is in doubles where they are exact, else in 64-bit integers, and for rows or queries too large for those in Python's integers. A score
+that no long holds reads as the nearest long; ranks follow the exact scores.
+
+Defined cases: vectors that are null, empty or hold null or non-finite components take no part; zero vectors do. Components whose scaled value is
+beyond 32 bits keep a row out too, unless ``every_finite`` is set. Rows that share a query's vec_id are its own; shorter
 vectors count as padded with zeros. Extra columns are ignored.
 """
 
@@ -23,6 +26,7 @@ from pyspark.sql import functions as F
 from . import vectors as V
 
 _EXACT = 1 << 52
+_LONG = bytearray(b"\x80")
 
 
 class Postings:
@@ -72,30 +76,65 @@ class Postings:
         return held_ids, held, read
 
 
-def _search(k: int):
-    schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64())])
+def _whole(v: np.ndarray, impacts: np.ndarray, scale: int) -> np.ndarray:
+    """Impacts as Python integers; where the product left the doubles, x itself is whole."""
+    out = np.empty(v.shape, object)
+    out.ravel()[:] = [int(y) if np.isfinite(y) else int(x) * scale for x, y in zip(v.ravel().tolist(), impacts.ravel().tolist(), strict=True)]
+    return out
+
+
+def _beyond(score: int) -> bytes | None:
+    """For a score that no long holds, bytes in the order of the scores; those of longs would be _LONG."""
+    if -(1 << 63) <= score < 1 << 63:
+        return None
+    n = (abs(score).bit_length() + 7) // 8
+    if score > 0:
+        return b"\xff" + n.to_bytes(2, "big") + score.to_bytes(n, "big")
+    return b"\x00" + (0xFFFF - n).to_bytes(2, "big") + ((1 << 8 * n) - 1 + score).to_bytes(n, "big")
+
+
+def _search(k: int, scale: int):
+    schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.int64()), ("beyond", pa.binary())])
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows or not right.num_rows:
             return schema.empty_table()
         rows, q = V.same_width(V.matrix(left.column("v")), V.matrix(right.column("q")))
-        if rows.shape[1] * max(1.0, np.abs(rows).max()) * max(1.0, np.abs(q).max()) >= _EXACT:
-            rows, q = rows.astype(np.int64), q.astype(np.int64)
-        shard = Postings(left.column("vec_id").to_numpy(), rows)
-        q_ids = right.column("query_id").to_numpy()
-        found = [shard.search(q[i], int(q_ids[i]), k)[:2] for i in range(len(q))]
-        return pa.Table.from_arrays([pa.array(np.repeat(q_ids, [len(f[0]) for f in found])), pa.array(np.concatenate([f[0] for f in found])), pa.array(np.concatenate([f[1] for f in found]).astype(np.int64))], schema=schema)
+        with np.errstate(over="ignore"):
+            x, y = np.floor(rows * scale), np.floor(q * scale)
+        most = np.sqrt(2.0**62 / rows.shape[1])  # below it sums stay within 64 bits
+        large, large_q = (np.abs(x) >= most).any(axis=1), (np.abs(y) >= most).any(axis=1)
+        ids, q_ids = left.column("vec_id").to_numpy(), right.column("query_id").to_numpy()
+        out = []
+        for a, b in ((False, False), (False, True), (True, False), (True, True)):
+            r, s = np.flatnonzero(large == a), np.flatnonzero(large_q == b)
+            if not len(r) or not len(s):
+                continue
+            if a or b:
+                impacts, asked = _whole(rows[r], x[r], scale), _whole(q[s], y[s], scale)
+            else:
+                impacts, asked = x[r], y[s]
+                if rows.shape[1] * max(1.0, np.abs(impacts).max()) * max(1.0, np.abs(asked).max()) >= _EXACT:
+                    impacts, asked = impacts.astype(np.int64), asked.astype(np.int64)
+            shard = Postings(ids[r], impacts)
+            for i, one in zip(q_ids[s].tolist(), asked, strict=True):
+                found, score, _ = shard.search(one, i, k)
+                score = [int(z) for z in score.tolist()]
+                fits = [min(max(z, -(1 << 63)), (1 << 63) - 1) for z in score]
+                out.append(pa.RecordBatch.from_arrays([pa.array([i] * len(found), pa.int64()), pa.array(found, pa.int64()), pa.array(fits, pa.int64()), pa.array([_beyond(z) for z in score], pa.binary())], schema=schema))
+        return pa.Table.from_batches(out, schema=schema).combine_chunks()
 
     return run
 
 
-def top_k(table: DataFrame, is_query: Column, k: int = 20, scale: int = 64, shard_rows: int = 16_384, block_rows: int = 20_000) -> DataFrame:
+def top_k(table: DataFrame, is_query: Column, k: int = 20, scale: int = 64, shard_rows: int = 16_384, block_rows: int = 20_000, every_finite: bool = False) -> DataFrame:
     """query_id, rank, vec_id, score for the rows (of the same table) that is_query picks."""
-    rows = V.clean(table).withColumn("v", F.transform("v", lambda x: F.floor(x * scale).cast("double")))
-    rows = rows.filter(~F.exists("v", lambda x: F.abs(x) >= float(1 << 31)))
+    rows = V.clean(table)
+    if not every_finite:
+        rows = rows.filter(~F.exists("v", lambda x: F.abs(F.floor(x * scale).cast("double")) >= float(1 << 31)))
     dealt, n = V.sharded(rows, shard_rows)
     queries = rows.filter(is_query).select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")).dropDuplicates(["query_id"])
     asked, n_blocks = V.to_all_shards(queries, n, block_rows)
     left = dealt.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
     keys = ["shard", "block"]
-    return V.merged(left.groupBy(*keys).cogroup(asked.groupBy(*keys)).applyInArrow(_search(k), V.HITS.format("long")), k)
+    return V.merged(left.groupBy(*keys).cogroup(asked.groupBy(*keys)).applyInArrow(_search(k, scale), V.HITS.format("long") + ", beyond binary"), k, F.coalesce("beyond", F.lit(_LONG)).desc())

@@ -59,7 +59,7 @@ def op3_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .maxscore import top_k
 
-    return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
+    return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0, every_finite=True)
 
 
 def op9_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:

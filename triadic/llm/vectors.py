@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -53,9 +53,9 @@ def to_all_shards(queries: DataFrame, n_shards: int, block_rows: int) -> tuple[D
     return q.withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(n_shards - 1)))), n_blocks
 
 
-def merged(hits: DataFrame, k: int) -> DataFrame:
-    """The k best of each query over all shards; ties to the smaller vec_id."""
-    w = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
+def merged(hits: DataFrame, k: int, *finer: Column) -> DataFrame:
+    """The k best of each query over all shards; ties go by the finer order, if any, then to the smaller vec_id."""
+    w = Window.partitionBy("query_id").orderBy(F.col("score").desc(), *finer, "vec_id")
     return hits.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
 
