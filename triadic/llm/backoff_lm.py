@@ -227,7 +227,7 @@ def scores(docs: DataFrame, learn: Column, held_out: Column, discount: float = 0
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(learn, F.lit(False)).alias("learn"), F.coalesce(held_out, F.lit(False)).alias("held"))
     if "Exchange" in rows._jdf.queryExecution().executedPlan().toString():
         rows = staged(rows, "texts")  # slices are told by partition and place: both passes must see the same ones
-    n = max(2, buckets(rows, bucket_bytes))
+    rows, n = buckets(rows, bucket_bytes)
     often = rows.select("text").mapInArrow(_frequent(hot_share), "word long, n long, total long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
     often = staged(often, "often")
     all_tokens = often.agg(F.sum("total")).first()[0] or 0

@@ -2,7 +2,8 @@
 
 A round points every node's larger neighbours at the smallest node it knows, then does the same among the smaller ones;
 rounds repeat until the edges no longer change (a logarithmic number in practice). The smallest node of a
-neighbourhood comes from a pre-aggregated minimum joined back, so a hub's rows may be spread over tasks.
+neighbourhood comes from a pre-aggregated minimum joined back by merge (it grows with the edges, so it is never broadcast),
+and adaptive execution may spread a hub's rows over tasks.
 """
 
 from __future__ import annotations
@@ -19,10 +20,10 @@ def _star(edges: DataFrame, larger: bool) -> DataFrame:
     if larger:
         both = edges.select(F.explode(F.array(F.struct(F.col("u").alias("n"), F.col("v").alias("m")), F.struct(F.col("v").alias("n"), F.col("u").alias("m")))).alias("e")).select("e.n", "e.m")
         least = both.groupBy("n").agg(F.least(F.min("m"), F.first("n")).alias("low"))
-        out = both.filter("m > n").join(least, "n").select(F.col("m").alias("u"), F.col("low").alias("v"))
+        out = both.filter("m > n").join(least.hint("merge"), "n").select(F.col("m").alias("u"), F.col("low").alias("v"))
     else:
         least = edges.groupBy("u").agg(F.min("v").alias("low"))
-        out = edges.join(least, "u").select(F.explode(F.array("u", "v")).alias("u"), F.col("low").alias("v"))
+        out = edges.join(least.hint("merge"), "u").select(F.explode(F.array("u", "v")).alias("u"), F.col("low").alias("v"))
     return out.filter("u > v").distinct()
 
 

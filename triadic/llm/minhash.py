@@ -6,16 +6,16 @@ as there are coordinates, round t + j sends every element to coordinate j, so ea
 that number of rounds at the latest, whatever the set's size. Rounds stop once a sketch is full, after about
 1 + t log t / n of them for n elements. Each coordinate agrees between two sets with their Jaccard similarity.
 
-*Classes.* Documents with equal sets form a class, found by a pre-aggregated group-by on a 128-bit digest of the set;
+*Classes.* Documents with equal sets form a class, found by a pre-aggregated group-by on a 128-bit digest of the set's hashes;
 only the smallest doc_id of a class goes on, so groups of exact copies cost nothing further.
 
 *Candidates.* Band hashes meet in buckets. A slice links equal bands among its own rows to its smallest row and sends one
 entry per band hash, so a hot band sends one entry per slice. Connected components of these links are the candidate groups:
 all rows of a group that could be similar are in the same one.
 
-*Verification on full sets.* A group is searched breadth first with exact set intersections: a row is compared with those not reached yet,
+*Verification on full sets.* A shingle is told by two independent 64-bit hashes. A group is searched breadth first with exact set intersections: a row is compared with those not reached yet,
 so a group of m copies of one text takes m comparisons and no pairs are emitted. Groups whose sets exceed
-``group_shingles`` are dealt over tasks: a few pivots are compared with all rows in chunks, and then all rows outside
+``group_shingles``, or whose rows times shingles exceed ``group_work``, are dealt over tasks: a few pivots are compared with all rows in chunks, and then all rows outside
 the largest component are compared with every row, which leaves out no pair across components.
 
 Defined cases: a text of fewer words than a shingle is one shingle; no words or null: the set is empty, the document its own component. A null
@@ -38,21 +38,26 @@ from .components import components
 from .staging import buckets, staged
 
 _FULL = np.iinfo(np.uint64).max
+_OTHER = 0x165667B19E3779F9  # seed of the second hashes of shingles
 
 
 def sets(column: pa.Array, shingle: int) -> list[np.ndarray]:
-    """Sorted distinct shingle hashes of each row."""
+    """Each row's distinct shingles as two rows of hashes, sorted by the first; the second is independent of it."""
     w = T.words(column, lower=True)
-    whole = T.grams(w.hash, shingle)
+    second = w.second()
+    whole, other = T.grams(w.hash, shingle), T.grams(second, shingle, _OTHER)
     out = []
-    for a, n in zip(w.first[:-1], w.counts, strict=True):
+    for a, n in zip(w.first[:-1].tolist(), w.counts.tolist(), strict=True):
         if n >= shingle:
-            out.append(np.unique(whole[a : a + n - shingle + 1]))
+            b = a + n - shingle + 1
+            order = np.argsort(whole[a:b])
+            found = np.stack([whole[a:b][order], other[a:b][order]])
+            out.append(found[:, T.runs(found[0])[:-1]])
         elif n:
-            # shorter runs use a base of their own: they never equal a full shingle
-            out.append(T.grams(w.hash[a : a + n], int(n), T.BASES[0] + 2 * int(n)))
+            # shorter runs use seeds of their own: they never equal a full shingle
+            out.append(np.stack([T.grams(w.hash[a : a + n], n, T.BASES[0] + 2 * n), T.grams(second[a : a + n], n, _OTHER + 2 * n)]))
         else:
-            out.append(np.zeros(0, np.uint64))
+            out.append(np.zeros((2, 0), np.uint64))
     return out
 
 
@@ -60,6 +65,10 @@ def digest(s: np.ndarray) -> bytes:
     return hashlib.blake2b(s.tobytes(), digest_size=16).digest()
 
 
+def unpacked(items: list[bytes]) -> list[np.ndarray]:
+    return [np.frombuffer(x, np.uint64).reshape(2, -1) for x in items]
+
+
 def sketches(found: list[np.ndarray], t: int) -> np.ndarray:
     """One row of t coordinates for each (non-empty) set."""
     size = np.array([len(s) for s in found])
@@ -85,10 +94,10 @@ def _sketch(shingle: int, bands: int, rows: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in T.slices(batches, "text", 2 << 20):
             found = sets(part.column("text"), shingle)
-            full = [i for i, s in enumerate(found) if len(s)]
+            full = [i for i, s in enumerate(found) if s.shape[1]]
             keys: list[bytes | None] = [None] * len(found)
             if full:
-                s = sketches([found[i] for i in full], bands * rows).reshape(len(full), bands, rows)
+                s = sketches([found[i][0] for i in full], bands * rows).reshape(len(full), bands, rows)
                 h = np.full((len(full), bands), np.uint64(1))
                 for r in range(rows):
                     h = T.mix(h * np.uint64(T.BASES[0]) + s[:, :, r])
@@ -97,7 +106,7 @@ def _sketch(shingle: int, bands: int, rows: int):
                 for k, i in enumerate(full):
                     keys[i] = h[k].tobytes()
             yield pa.RecordBatch.from_arrays(
-                [part.column("doc_id"), pa.array([len(x) for x in found], pa.int64()), pa.array([digest(x) if len(x) else None for x in found], pa.binary()), pa.array(keys, pa.binary())], schema=schema)
+                [part.column("doc_id"), pa.array([x.shape[1] for x in found], pa.int64()), pa.array([digest(x) if x.shape[1] else None for x in found], pa.binary()), pa.array(keys, pa.binary())], schema=schema)
 
     return run
 
@@ -160,15 +169,15 @@ def similar(common: np.ndarray, n: np.ndarray, m: np.ndarray | int, percent: int
 
 
 def _common(pivot: np.ndarray, item: np.ndarray, edges: np.ndarray) -> np.ndarray:
-    """How many of each segment's items are in the sorted pivot set; segments aren't empty."""
-    at = np.minimum(np.searchsorted(pivot, item), len(pivot) - 1)
-    return np.add.reduceat((pivot[at] == item).astype(np.int64), edges)
+    """How many of each segment's items are in the pivot's set, by both hashes; segments aren't empty."""
+    at = np.minimum(np.searchsorted(pivot[0], item[0]), pivot.shape[1] - 1)
+    return np.add.reduceat(((pivot[0][at] == item[0]) & (pivot[1][at] == item[1])).astype(np.int64), edges)
 
 
 def linked_groups(found: list[np.ndarray], percent: int) -> np.ndarray:
     """Component number of each set, by breadth-first search with exact comparisons."""
     n = len(found)
-    size = np.array([len(s) for s in found])
+    size = np.array([s.shape[1] for s in found])
     label = np.full(n, -1)
     for seed in range(n):
         if label[seed] >= 0:
@@ -180,7 +189,7 @@ def linked_groups(found: list[np.ndarray], percent: int) -> np.ndarray:
             rest = np.flatnonzero((label < 0) & (100 * np.minimum(size, size[p]) >= percent * np.maximum(size, size[p])))
             if not len(rest):
                 continue
-            item = np.concatenate([found[i] for i in rest])
+            item = np.concatenate([found[i] for i in rest], 1)
             edges = np.append(0, np.cumsum(size[rest])[:-1])
             hit = rest[similar(_common(found[p], item, edges), size[rest], size[p], percent)]
             label[hit] = seed
@@ -193,7 +202,7 @@ def _solve(percent: int):
 
     def run(table: pa.Table) -> pa.Table:
         reps = table.column("rep").to_numpy()
-        found = [np.frombuffer(x, np.uint64) for x in table.column("items").to_pylist()]
+        found = unpacked(table.column("items").to_pylist())
         order = np.argsort(reps, kind="stable")
         label = linked_groups([found[i] for i in order], percent)
         return pa.Table.from_arrays([pa.array(reps[order]), pa.array(reps[order][label])], schema=_EDGE)
@@ -211,7 +220,7 @@ def _with_items(shingle: int):
             keep = [i for i, s in enumerate(found) if digest(s) == want[i]]
             part = part.take(pa.array(keep, pa.int64()))
             yield pa.RecordBatch.from_arrays(
-                [part.column("rep"), part.column("grp"), pa.array([found[i].tobytes() for i in keep], pa.binary()), pa.array([len(found[i]) for i in keep], pa.int64())], schema=schema)
+                [part.column("rep"), part.column("grp"), pa.array([found[i].tobytes() for i in keep], pa.binary()), pa.array([found[i].shape[1] for i in keep], pa.int64())], schema=schema)
 
     return run
 
@@ -223,9 +232,9 @@ def _against(percent: int):
         out: list[tuple[int, int]] = []
         if members.num_rows and pivots.num_rows:
             reps = members.column("rep").to_numpy()
-            found = [np.frombuffer(x, np.uint64) for x in members.column("items").to_pylist()]
-            size = np.array([len(s) for s in found])
-            item, edges = np.concatenate(found), np.append(0, np.cumsum(size)[:-1])
+            found = unpacked(members.column("items").to_pylist())
+            size = np.array([s.shape[1] for s in found])
+            item, edges = np.concatenate(found, 1), np.append(0, np.cumsum(size)[:-1])
             parent: dict[int, int] = {}
 
             def root(x: int) -> int:
@@ -234,8 +243,8 @@ def _against(percent: int):
                 return x
 
             for p, s in zip(pivots.column("rep").to_pylist(), pivots.column("items").to_pylist(), strict=True):
-                pivot = np.frombuffer(s, np.uint64)
-                for x in reps[similar(_common(pivot, item, edges), size, len(pivot), percent)].tolist():
+                pivot = unpacked([s])[0]
+                for x in reps[similar(_common(pivot, item, edges), size, pivot.shape[1], percent)].tolist():
                     a, b = root(x), root(p)
                     if a != b:
                         parent[a] = b
@@ -277,11 +286,11 @@ def _large(rows: DataFrame, percent: int, group_shingles: int, n_pivots: int) ->
 
 
 def near_duplicates(
-    docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int = 32, rows: int = 4, bucket_bytes: int = 2 << 20, group_shingles: int = 4_000_000, n_pivots: int = 64
+    docs: DataFrame, shingle: int = 5, percent: int = 80, bands: int = 32, rows: int = 4, bucket_bytes: int = 2 << 20, group_shingles: int = 4_000_000, group_work: int = 2_000_000_000, n_pivots: int = 64
 ) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row for each row of docs."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    n = buckets(texts, bucket_bytes)
+    texts, n = buckets(texts, bucket_bytes)
     drawn = staged(texts.mapInArrow(_sketch(shingle, bands, rows), "doc_id long, n_shingles long, digest binary, bands binary"), "sketches")
     classes = drawn.filter("doc_id is not null and digest is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.any_value("bands").alias("bands"))
     classes = staged(classes, "classes")
@@ -291,8 +300,9 @@ def near_duplicates(
     members = classes.select("rep", "digest").join(grouped, "rep")
     members = texts.join(members, texts["doc_id"] == members["rep"]).select("rep", "grp", "digest", "text")
     members = staged(members.mapInArrow(_with_items(shingle), "rep long, grp long, items binary, n_items long"), "members")
-    weight = members.groupBy("grp").agg(F.sum("n_items").alias("weight"))
-    heavy = staged(weight.filter(F.col("weight") > group_shingles).select("grp"), "heavy")
+    weight = members.groupBy("grp").agg(F.sum("n_items").alias("weight"), F.count(F.lit(1)).alias("rows"))
+    # too large for a task's memory, or too much work for one where nothing is similar and every row meets every other
+    heavy = staged(weight.filter((F.col("weight") > group_shingles) | (F.col("rows") * F.col("weight") > group_work)).select("grp"), "heavy")
     solved = members.join(heavy, "grp", "left_anti").groupBy("grp").applyInArrow(_solve(percent), "a long, b long")
     solved = solved.select(F.col("a").alias("rep"), F.col("b").alias("component"))
     if not heavy.isEmpty():

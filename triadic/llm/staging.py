@@ -24,9 +24,12 @@ def named(df: DataFrame, carry: tuple[str, ...]) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; only where that is unset (tests), one of our own."""
+    """The folder in spark.checkpoint.dir. Only where that is unset and all tasks run in this process (tests), one of our own:
+    on a cluster a machine's own folder would lose what the others write."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         at = getattr(shared_folder, "own", None)
         if at is None:
             at = shared_folder.own = "file://" + tempfile.mkdtemp(prefix="staged-")
@@ -51,10 +54,17 @@ def input_bytes(df: DataFrame) -> int | None:
     return total if total < 1 << 60 else None
 
 
-def buckets(df: DataFrame, per_bucket: int, least: int = 16, most: int = 1 << 16) -> int:
-    """A power of two of hash buckets so that one holds about ``per_bucket`` bytes of the input's files."""
+def sized(df: DataFrame, name: str = "input") -> tuple[DataFrame, int]:
+    """df and the bytes of its files; a frame whose size the optimiser can't tell is staged first."""
     size = input_bytes(df)
     if size is None:
-        size = 64 * per_bucket
-    want = max(least, min(most, -(-size // per_bucket)))
-    return 1 << (want - 1).bit_length()
+        df = staged(df, name)
+        size = input_bytes(df) or 0
+    return df, size
+
+
+def buckets(df: DataFrame, per_bucket: int, least: int = 16) -> tuple[DataFrame, int]:
+    """df (see ``sized``) and a power of two of hash buckets, as many as keep one at about ``per_bucket`` bytes of the input's
+    files, however large that is."""
+    df, size = sized(df)
+    return df, 1 << (max(least, -(-size // per_bucket)) - 1).bit_length()

@@ -6,11 +6,11 @@ shift are equal too and both start at cover positions: hashing only |D| of every
 
 Plan (no pairs are formed, and no key's rows meet in one task unreduced):
 
-1. *Anchors.* Each slice of documents hashes its anchors. A hash that occurs twice within the slice is known to be
-   shared; only one entry per slice and hash travels on, packed with the others of its bucket into one row. So a hot
-   anchor sends one entry per slice, whatever its share of the rows. Buckets report entries that meet another slice's.
+1. *Anchors.* Each run of documents hashes its anchors. A hash that occurs twice within the run is known to be
+   shared; only one entry per run and hash travels on, packed with the others of its bucket into one row. So a hot
+   anchor sends one entry per run, whatever its share of the rows. Buckets report entries that meet another run's.
 2. *Extension.* Documents with shared anchors extend them to the windows that hold them at a shift below v, and hash
-   these windows in full (128 bits). The same exchange finds each window's first occurrence; all others are marked.
+   these windows in full, from two independent hashes of their words (96 bits of both together). The same exchange finds each window's first occurrence; all others are marked.
 3. *Cut.* Marked windows cover words; what is left is joined by single spaces.
 
 The texts are shuffled once (both joins on doc_id read the same exchange).
@@ -37,9 +37,10 @@ from .staging import buckets, carried, named
 COVERS = {3: (0, 1), 7: (0, 1, 3), 13: (0, 1, 3, 9), 21: (0, 1, 4, 14, 16)}
 
 KEY_BYTES = 6
+HELD = 1_000_000  # anchors
 _ENTRIES = "kind int, bucket int, doc_ids binary, keys binary, starts binary"
 _BACK_DDL = "home int, doc_ids binary, counts binary, values binary"
-_SECOND_BASE = 0x165667B19E3779F9
+_SECOND_SEED = 0x165667B19E3779F9
 
 
 def _by_bucket(bucket: np.ndarray) -> Iterator[tuple[int, slice]]:
@@ -103,7 +104,30 @@ def _anchor_keys(w: T.Words, period: int, window: int) -> tuple[np.ndarray, np.n
 def _anchors(n_buckets: int, period: int, window: int):
     shift = np.uint64(64 - (n_buckets.bit_length() - 1)) if n_buckets > 1 else None
 
+    def packed(doc: np.ndarray, key: np.ndarray) -> pa.RecordBatch:
+        order = np.argsort(key, kind="stable")
+        doc, key = doc[order], key[order]
+        edges = T.runs(key)
+        size = np.diff(edges)
+        lead = edges[:-1]
+        # a run among these is shared; its entry only tells others, hence no document
+        rows: list[tuple] = []
+        twice = np.repeat(size > 1, size)
+        for h, *back in _pack_back(doc[twice], _low(key[twice]).view(np.int64), n_buckets):
+            rows.append((1, h, *back))
+        k, d, once = key[lead], doc[lead], size == 1
+        bucket = (k >> shift).astype(np.int64) if shift is not None else np.zeros(len(k), np.int64)
+        for b, s in _by_bucket(bucket):
+            one, many = once[s], ~once[s]
+            # single entries first, with their documents; then the shared ones without
+            kk, dd = k[s], d[s][one]
+            by = np.argsort(dd, kind="stable")
+            rows.append((0, b, T.pack_ints(dd[by]), T.pack_keys(np.concatenate([kk[one][by], kk[many]]), KEY_BYTES), None))
+        return _rows(_OUT, rows)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        docs: list[np.ndarray] = []
+        keys: list[np.ndarray] = []
         for part in T.slices(batches, "text"):
             ids = part.column("doc_id")
             w = T.words(part.column("text"))
@@ -112,27 +136,13 @@ def _anchors(n_buckets: int, period: int, window: int):
             if ids.null_count:
                 live = np.repeat(ids.is_valid().to_numpy(zero_copy_only=False), w.counts)[at]
                 doc, key = doc[live], key[live]
-            if not len(key):
-                continue
-            order = np.argsort(key, kind="stable")
-            doc, key = doc[order], key[order]
-            edges = T.runs(key)
-            size = np.diff(edges)
-            lead = edges[:-1]
-            # a run within the slice is shared; its entry only tells other slices, hence no document
-            rows: list[tuple] = []
-            twice = np.repeat(size > 1, size)
-            for h, *back in _pack_back(doc[twice], _low(key[twice]).view(np.int64), n_buckets):
-                rows.append((1, h, *back))
-            k, d, once = key[lead], doc[lead], size == 1
-            bucket = (k >> shift).astype(np.int64) if shift is not None else np.zeros(len(k), np.int64)
-            for b, s in _by_bucket(bucket):
-                one, many = once[s], ~once[s]
-                # single entries first, with their documents; then the shared ones without
-                kk, dd = k[s], d[s][one]
-                by = np.argsort(dd, kind="stable")
-                rows.append((0, b, T.pack_ints(dd[by]), T.pack_keys(np.concatenate([kk[one][by], kk[many]]), KEY_BYTES), None))
-            yield _rows(_OUT, rows)
+            docs.append(doc)
+            keys.append(key)
+            if sum(map(len, keys)) >= HELD:  # several slices share their rows: more entries to a row, fewer for hot anchors
+                yield packed(np.concatenate(docs), np.concatenate(keys))
+                docs, keys = [], []
+        if sum(map(len, keys)):
+            yield packed(np.concatenate(docs), np.concatenate(keys))
 
     return run
 
@@ -188,7 +198,7 @@ def _extend(n_buckets: int, period: int, window: int):
             wanted = np.flatnonzero((np.cumsum(diff[:-1]) > 0) & (counts - pos >= window))
             if not len(wanted):
                 continue
-            h1, h2 = T.long_grams(w.hash, window, T.BASES[0])[wanted], T.long_grams(w.hash, window, _SECOND_BASE)[wanted]
+            h1, h2 = T.grams(w.hash, window)[wanted], T.grams(w.second(), window, _SECOND_SEED)[wanted]
             doc, start = ids[w.row_of()[wanted]], pos[wanted]
             order = np.lexsort((start, doc, h2, h1))
             h1, h2, doc, start = h1[order], h2[order], doc[order], start[order]
@@ -267,7 +277,7 @@ def repeated_windows(docs: DataFrame, window: int = 20, period: int = 13, bucket
     if period not in COVERS or window < period:
         raise ValueError(f"period must be one of {sorted(COVERS)} and at most the window")
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *more)
-    n = buckets(texts, bucket_bytes)
+    texts, n = buckets(texts, bucket_bytes)
     shared = texts.select("doc_id", "text").mapInArrow(_anchors(n, period, window), _ENTRIES).groupBy("bucket").applyInArrow(_meet_anchors(n), _BACK_DDL)
     shared = shared.groupBy("home").applyInArrow(_unpack_home, "doc_id long, marks binary")
     # a left join, as the last one: equal plans share the shuffled texts

@@ -9,6 +9,7 @@ very long text), not the partition.
 from __future__ import annotations
 
 import ctypes
+import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -16,31 +17,15 @@ import numpy as np
 import pyarrow as pa
 
 SLICE_BYTES = 4 << 20
-PIECE = 1 << 18
-BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
+LONG = 256  # bytes; longer ranges go to a library hash
+BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)  # seeds of the two independent hashes
 MASK = (1 << 64) - 1
 
 _SEP = np.zeros(256, bool)
 _SEP[[0x20, *range(0x09, 0x0E)]] = True
-_PLAIN = np.arange(1, 257, dtype=np.uint64)
-_LOWER = _PLAIN.copy()
+_LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-
-
-def powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """base**i and base**-i modulo 2**64 for i < n; base is odd, so it has an inverse."""
-    have = _powers.get(base)
-    if have is None or len(have[0]) < n:
-        size = max(PIECE, 1 << (n - 1).bit_length())
-        inverse = pow(base, -1, 1 << 64)
-        out = []
-        for b in (base, inverse):
-            a = np.full(size, b, np.uint64)
-            a[0] = 1
-            out.append(np.multiply.accumulate(a))
-        have = _powers[base] = (out[0], out[1])
-    return have[0][:n], have[1][:n]
+_FIRST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)  # masks of the first k of eight bytes
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -101,6 +86,7 @@ class Words:
     ends: np.ndarray
     first: np.ndarray  # index of each row's first word, and the end
     hash: np.ndarray | None
+    lower: bool = False
 
     @property
     def counts(self) -> np.ndarray:
@@ -112,43 +98,59 @@ class Words:
     def position(self) -> np.ndarray:
         return np.arange(len(self.starts)) - np.repeat(self.first[:-1], self.counts)
 
-
-def hash_ranges(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool, base: int) -> np.ndarray:
-    """Polynomial hashes of byte ranges in ascending order, piece by piece through prefix sums."""
-    table, out = _LOWER if lower else _PLAIN, np.zeros(len(starts), np.uint64)
-    at = 0
-    while at < len(starts):
-        upto = int(np.searchsorted(ends, starts[at] + PIECE, "right"))
-        if upto <= at:  # one word longer than a piece
-            total, lo, hi = 0, int(starts[at]), int(ends[at])
-            p, _ = powers(base, PIECE)
-            for k, a in enumerate(range(lo, hi, PIECE)):
-                part = table[data[a : min(hi, a + PIECE)]]
-                total += int((part * p[: len(part)]).sum(dtype=np.uint64)) * pow(base, k * PIECE, 1 << 64)
-            out[at] = total & MASK
-            at += 1
-            continue
-        lo, hi = int(starts[at]), int(ends[upto - 1])
-        p, ip = powers(base, hi - lo)
-        sums = np.zeros(hi - lo + 1, np.uint64)
-        np.cumsum(table[data[lo:hi]] * p, out=sums[1:])
-        s, e = starts[at:upto] - lo, ends[at:upto] - lo
-        out[at:upto] = (sums[e] - sums[s]) * ip[s]
-        at = upto
-    out += (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)
-    return mix(out)
+    def second(self) -> np.ndarray:
+        """Hashes of the words that are independent of the first ones."""
+        return hash_ranges(self.data, self.starts, self.ends, self.lower, BASES[1])
+
+
+def eights(data: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one number, zeros beyond the end."""
+    raw = np.append(data, np.zeros(8, np.uint8))
+    return np.ndarray((len(data) + 1,), "<u8", raw, strides=(1,))
+
+
+def hash_ranges(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower: bool, seed: int) -> np.ndarray:
+    """64-bit hashes of byte ranges: eight bytes at a time enter a state that a bijective finaliser mixes in between, so
+    that ranges of eight bytes at most never collide with others of their length, and no structure of longer ones cancels out
+    (as it would in a polynomial modulo 2**64). Ranges over LONG bytes go through BLAKE2."""
+    if lower:
+        data = _LOWER[data]
+    eight, size = eights(data), ends - starts
+    out = mix(size.astype(np.uint64) + np.uint64(seed))
+    for i in np.flatnonzero(size > LONG):
+        out[i] = int.from_bytes(hashlib.blake2b(data[starts[i] : ends[i]].tobytes(), digest_size=8, key=seed.to_bytes(8, "little")).digest(), "little")
+    todo = np.flatnonzero(size <= LONG)
+    at, left, state = starts[todo], size[todo], out[todo]
+    while len(todo):
+        state = mix(state ^ (eight[at] & _FIRST[np.minimum(left, 8)]))
+        on = left > 8
+        out[todo[~on]] = state[~on]
+        todo, at, left, state = todo[on], at[on] + 8, left[on] - 8, state[on]
+    return out
 
 
 #: Separators for runs of letters and digits: every other ASCII byte.
 NOT_ALNUM = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
 
 
-def words(column: pa.Array, lower: bool = False, hashed: bool = True, base: int = BASES[0], separators: np.ndarray = _SEP) -> Words:
+def same_ranges(a: np.ndarray, a_starts: np.ndarray, b: np.ndarray, b_starts: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Whether the ranges of equal size hold the same bytes; a and b are what ``eights`` gives."""
+    out = np.ones(len(size), bool)
+    todo, at, left = np.arange(len(size)), np.zeros(len(size), np.int64), size
+    while len(todo):
+        ok = ((a[a_starts[todo] + at] ^ b[b_starts[todo] + at]) & _FIRST[np.minimum(left, 8)]) == 0
+        out[todo[~ok]] = False
+        on = ok & (left > 8)
+        todo, at, left = todo[on], at[on] + 8, left[on] - 8
+    return out
+
+
+def words(column: pa.Array, lower: bool = False, hashed: bool = True, separators: np.ndarray = _SEP) -> Words:
     offsets, data = buffers(column)
     n = len(data)
     if n == 0:
         e = np.zeros(0, np.int64)
-        return Words(offsets, data, e, e, np.zeros(len(offsets), np.int64), np.zeros(0, np.uint64) if hashed else None)
+        return Words(offsets, data, e, e, np.zeros(len(offsets), np.int64), np.zeros(0, np.uint64) if hashed else None, lower)
     inside = ~separators[data]
     edge = np.zeros(n + 1, bool)
     edge[offsets] = True
@@ -158,31 +160,30 @@ def words(column: pa.Array, lower: bool = False, hashed: bool = True, base: int
     stop[:-1] &= ~inside[1:] | edge[1:n]
     starts, ends = np.flatnonzero(begin), np.flatnonzero(stop) + 1
     first = np.searchsorted(starts, offsets)
-    return Words(offsets, data, starts, ends, first, hash_ranges(data, starts, ends, lower, base) if hashed else None)
+    return Words(offsets, data, starts, ends, first, hash_ranges(data, starts, ends, lower, BASES[0]) if hashed else None, lower)
 
 
-def grams(h: np.ndarray, n: int, base: int = BASES[1]) -> np.ndarray:
-    """Hashes of all runs of n word hashes, at the run's first word; the caller masks runs that cross rows."""
-    m = len(h) - n + 1
-    if m <= 0:
-        return np.zeros(0, np.uint64)
-    out = h[:m].copy()
-    b = np.uint64(base)
-    for k in range(1, n):
-        out *= b
-        out += h[k : k + m]
-    return mix(out)
+def joined(a: np.ndarray, b: np.ndarray, seed: int = BASES[1]) -> np.ndarray:
+    """Hashes of sequences from those of their two parts, in order."""
+    return mix(a * np.uint64(seed | 1) + b)
 
 
-def long_grams(h: np.ndarray, n: int, base: int) -> np.ndarray:
-    """The same for large n, through prefix sums: three passes whatever n is."""
+def grams(h: np.ndarray, n: int, seed: int = BASES[1]) -> np.ndarray:
+    """Hashes of all runs of n word hashes, at the run's first word, put together from runs of 1, 2, 4, ... words; the
+    caller masks runs that cross rows."""
     m = len(h) - n + 1
     if m <= 0:
         return np.zeros(0, np.uint64)
-    p, ip = powers(base, len(h))
-    sums = np.zeros(len(h) + 1, np.uint64)
-    np.cumsum(h * p, out=sums[1:])
-    return mix((sums[n:] - sums[:m]) * ip[:m])
+    out, at, run, length = None, 0, h, 1
+    while True:
+        if n & length:
+            part = run[at : at + m]
+            out = part if out is None else joined(out, part, seed)
+            at += length
+        if 2 * length > n:
+            return out
+        run = joined(run[:-length], run[length:], seed)
+        length *= 2
 
 
 def pack_ints(a: np.ndarray) -> bytes:

@@ -147,7 +147,7 @@ def write(docs: DataFrame, path: str | None = None, tokenizer: str | None = None
 
         tokenizer = _tokenizer_assets.path("byte_bpe_50k.json")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tie"), F.col("text").cast("string").alias("text"))
-    n = buckets(rows, range_bytes, least=8)
+    rows, n = buckets(rows, range_bytes, least=8)
     # the ranges come from the keys alone: texts are encoded where they are, and only their ids are dealt
     found = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 10 * n)).first()[0]
     cuts = np.unique(np.array(found or [], np.int64))

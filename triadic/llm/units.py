@@ -6,8 +6,9 @@ encoding the units one by one equals encoding the text. Other texts, and texts w
 separators or an added token's string, are encoded whole.
 
 Units are found and hashed over the Arrow buffer; each distinct unit of a slice is looked up in a bounded cache of packed
-ids (by 64-bit hash, with the unit's length and first eight bytes compared), and only new units reach the encoder, many
-joined into one long text and told apart again by the bytes their ids stand for.
+ids, and only new units reach the encoder, many joined into one long text and told apart again by the bytes their ids stand
+for. A hash only proposes: the bytes of every unit are compared with those of the unit whose ids it gets. Units of more than
+``LONGEST`` bytes are encoded one by one and not kept.
 """
 
 from __future__ import annotations
@@ -27,6 +28,9 @@ _LEADS[[0xC2, 0xE1, 0xE2, 0xE3, *range(0x1C, 0x20)]] = True
 _WIDE = [c.encode() for c in "\x85\xa0                　"] + [bytes([b]) for b in range(0x1C, 0x20)]
 
 
+LONGEST = 256
+
+
 def ragged(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
     """The positions begin[i], begin[i] + 1, ... of each i in turn."""
     ends = np.cumsum(size)
@@ -93,9 +97,11 @@ class UnitEncoder:
         self.joined, self.alone, self.most = joined, alone, most
         self.special = [s.encode() for s in special or []]
         self.table = KeyTable(1 << (2 * most).bit_length())
-        self.keys, self.check = np.zeros(1024, np.uint64), np.zeros(1024, np.uint64)
+        self.keys, self.n_cached = np.zeros(1024, np.uint64), 0
         self.begin, self.size, self.hits = np.zeros(1024, np.int32), np.zeros(1024, np.int32), np.zeros(1024, np.int32)
-        self.values, self.used, self.n_cached = np.zeros(4096, np.uint32), 0, 0
+        self.values, self.used = np.zeros(4096, np.uint32), 0
+        self.text_begin, self.text_size = np.zeros(1024, np.int32), np.zeros(1024, np.int32)
+        self.text, self.text_used = np.zeros(4096, np.uint8), 0  # the units' bytes, with eight to spare
 
     def _turn(self) -> None:
         """Keep the units of more than one slice; if those are most, none."""
@@ -104,11 +110,13 @@ class UnitEncoder:
             keep = keep[:0]
         size = self.size[keep]
         values = self.values[ragged(self.begin[keep].astype(np.int64), size)]
+        text_size = self.text_size[keep]
+        text = self.text[ragged(self.text_begin[keep].astype(np.int64), text_size)]
         n = len(keep)
-        self.keys[:n], self.check[:n], self.size[:n], self.hits[:n] = self.keys[keep], self.check[keep], size, 0
-        self.begin[:n] = np.cumsum(size) - size
-        self.values[: len(values)] = values
-        self.used, self.n_cached = len(values), n
+        self.keys[:n], self.size[:n], self.hits[:n], self.text_size[:n] = self.keys[keep], size, 0, text_size
+        self.begin[:n], self.text_begin[:n] = np.cumsum(size) - size, np.cumsum(text_size) - text_size
+        self.values[: len(values)], self.text[: len(text)] = values, text
+        self.used, self.text_used, self.n_cached = len(values), len(text), n
         self.table = KeyTable(self.table.mask + 1)
         self.table.add(self.keys[:n], np.arange(n))
 
@@ -129,13 +137,14 @@ class UnitEncoder:
         starts = np.flatnonzero(cut)
         ends = np.append(starts[1:], len(data))
         row = np.searchsorted(offsets, starts, "right") - 1
-        alone = whole[row]
+        alone = whole[row] | (ends - starts > LONGEST)
         size = np.zeros(len(starts), np.int64)
         begin = np.zeros(len(starts), np.int64)
         plain = np.flatnonzero(~alone)
         if len(plain):
-            at = self._rows_of(data, starts[plain], ends[plain])
+            at, odd = self._rows_of(data, starts[plain], ends[plain])
             begin[plain], size[plain] = self.begin[at], self.size[at]
+            alone[plain[odd]] = True
         extra, values = self.used, [self.values[: self.used]]
         for u in np.flatnonzero(alone):
             ids = self.alone(data[starts[u] : ends[u]].tobytes().decode("utf-8", "replace"))
@@ -147,36 +156,42 @@ class UnitEncoder:
         per_row = np.bincount(row, size, n_rows).astype(np.int64)
         return out, np.append(0, np.cumsum(per_row))
 
-    def _rows_of(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        """Cache rows of the units, after adding those that are new."""
+    def _rows_of(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Cache rows of the units, after adding those that are new; and the units that another with their hash keeps out."""
+        eight, size = T.eights(data), ends - starts
         keys, first, inverse = np.unique(T.hash_ranges(data, starts, ends, False, T.BASES[0]), return_index=True, return_inverse=True)
-        starts, ends = starts[first], ends[first]
-        padded = np.append(data, np.zeros(8, np.uint8))
-        head = np.ndarray((len(data) + 1,), "<u8", padded.tobytes(), strides=(1,))[starts]
-        size = ends - starts
-        short = size < 8
-        head[short] &= (np.uint64(1) << (size[short].astype(np.uint64) * np.uint64(8))) - np.uint64(1)
-        check = head ^ T.mix(size.astype(np.uint64))
+        lead = first[inverse]
+        odd = np.flatnonzero((size != size[lead]) | ~T.same_ranges(eight, starts, eight, starts[lead], np.minimum(size, size[lead])))
+        starts, ends, size = starts[first], ends[first], size[first]
         at = self.table.find(keys)
-        new = at < 0
-        new[~new] = self.check[at[~new]] != check[~new]
-        new = np.flatnonzero(new)
+        found = np.flatnonzero(at >= 0)
+        row = at[found]
+        text = np.ndarray((len(self.text) - 7,), "<u8", self.text, strides=(1,))
+        same = self.text_size[row] == size[found]
+        same[same] = T.same_ranges(eight, starts[found[same]], text, self.text_begin[row[same]].astype(np.int64), size[found[same]])
+        at[found[~same]] = -1
+        new = np.flatnonzero(at < 0)
         if len(new):
             ids, n_ids = self._encode_new(data, starts[new], ends[new])
             a, b = self.n_cached, self.n_cached + len(new)
-            while b > len(self.check):
-                self.keys, self.check, self.begin, self.size, self.hits = (np.concatenate([x, np.zeros_like(x)]) for x in (self.keys, self.check, self.begin, self.size, self.hits))
+            while b > len(self.keys):
+                self.keys, self.begin, self.size, self.hits, self.text_begin, self.text_size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.keys, self.begin, self.size, self.hits, self.text_begin, self.text_size))
             while self.used + len(ids) > len(self.values):
                 self.values = np.concatenate([self.values, np.zeros_like(self.values)])
-            self.keys[a:b], self.check[a:b], self.size[a:b], self.hits[a:b] = keys[new], check[new], n_ids, 0
-            self.begin[a:b] = self.used + np.cumsum(n_ids) - n_ids
+            n_bytes = size[new]
+            while self.text_used + int(n_bytes.sum()) + 8 > len(self.text):
+                self.text = np.concatenate([self.text, np.zeros_like(self.text)])
+            self.keys[a:b], self.size[a:b], self.hits[a:b], self.text_size[a:b] = keys[new], n_ids, 0, n_bytes
+            self.begin[a:b], self.text_begin[a:b] = self.used + np.cumsum(n_ids) - n_ids, self.text_used + np.cumsum(n_bytes) - n_bytes
             self.values[self.used : self.used + len(ids)] = ids
             self.used += len(ids)
-            self.n_cached = b
+            upto = self.text_used + int(n_bytes.sum())
+            self.text[self.text_used : upto] = data[ragged(starts[new], n_bytes)]
+            self.text_used, self.n_cached = upto, b
             at[new] = np.arange(a, b)
             self.table.add(keys[new], at[new])
         self.hits[at] += 1
-        return at[inverse]
+        return at[inverse], odd
 
     def _encode_new(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, at_once: int = 2000) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all units in turn, and their numbers. Units that begin with a space and have no white space next to it or
