@@ -1,4 +1,7 @@
+import random
+
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -16,49 +19,67 @@ def close(a, b):
         assert a[d][:3] == b[d][:3] and np.allclose(a[d][3:], b[d][3:], rtol=1e-9), (d, a[d], b[d])
 
 
-@pytest.mark.parametrize("share", [1 / 2000, 1 / 30, 0.9])
-def test_table(spark, sf, share, monkeypatch):
+@pytest.mark.parametrize("share, order", [(1 / 2000, 3), (1 / 30, 4), (0.9, 2)])
+def test_table(spark, sf, share, order):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     rows = [(r.doc_id, r.text, r.train) for r in docs.select("*", (remainder(7) != 2).alias("train")).collect()]
-    df = L.scores(docs.repartition(3), remainder(7) != 2, remainder(7) == 2, hot_share=share, bucket_bytes=20_000)
-    close(got(df), L.brute_force([r[:2] for r in rows], {r[0] for r in rows if r[2]}))
+    df = L.scores(docs.repartition(3), remainder(7) != 2, remainder(7) == 2, order=order, hot_share=share, bucket_bytes=20_000)
+    close(got(df), L.Reference([r[:2] for r in rows], {r[0] for r in rows if r[2]}, order).scores())
     held = {r.doc_id: r for r in df.filter("held_out").collect()}
     assert held.keys() == {r[0] for r in rows if not r[2]}
     assert sum(r.score for r in held.values()) > sum(r.base_score for r in held.values())
 
 
-def test_states_sum_to_one():
-    rows = [(i, "a b a c b d"[: 3 + 2 * (i % 5)]) for i in range(10)]
-    words = ["a", "b", "c", "d", "end", "other"]
-    base = L.brute_force([*rows, (99, None)], set(range(10)))[99]
-    assert base[2] == sum(len(t.split()) + 1 for _, t in rows)
-    for h in ("a", "b"):
-        # the probability of each continuation is a difference of two scores
-        s = lambda t: L.brute_force([*rows, (50, t)], set(range(10)))[50]
-        total = 0.0
-        for w in words:
-            if w == "end":
-                total += 10 ** (s(h)[4] - _prefix(rows, [h]))
-            else:
-                total += 10 ** (_prefix(rows, [h, w]) - _prefix(rows, [h]))
-        assert abs(total - 1) < 1e-9
-
-
-def _prefix(rows, ws):
-    """log10 probability of a prefix: the score of the text less that of its end."""
-    from collections import Counter
-    from math import log10
-
-    read = [[w.encode() for w in t.split()] + ["end"] for _, t in rows]
-    one = Counter(w for r in read for w in r)
-    two = Counter(p for r in read for p in zip(["start", *r], r, strict=False))
-    ctx = Counter(h for h, _ in two.elements())
-    types = Counter(h for h, _ in two)
-    n, v, out = sum(one.values()), len(one), 0.0
-    for h, w in zip(["start"] + [x.encode() for x in ws], [x.encode() for x in ws], strict=False):
-        p1 = (one[w] + 1) / (n + v + 1)
-        out += log10(p1 if not ctx[h] else max(two[h, w] - 0.75, 0) / ctx[h] + 0.75 * types[h] / ctx[h] * p1)
-    return out
+def test_order_three_predicts_better_than_two(sf):
+    import pyarrow.parquet as pq
+
+    rows = list(zip(*(pq.read_table("/root/testdata/sf0.01/documents.parquet").column(c).to_pylist() for c in ("doc_id", "text")), strict=True))
+    import zlib
+
+    held = {d for d, _ in rows if zlib.crc32(str(d).encode()) % 7 == 2}
+    total = {}
+    for order in (2, 3):
+        r = L.Reference(rows, {d for d, _ in rows} - held, order).scores()
+        total[order] = sum(r[d][4] for d in held) / sum(r[d][0] for d in held)
+    assert total[3] > total[2]
+
+
+def small(order):
+    rnd = random.Random(3)
+    rows = [(i, " ".join(rnd.choice("abbcd") for _ in range(rnd.randrange(0, 9)))) for i in range(40)]
+    return rows, L.Reference(rows, set(range(30)), order)
+
+
+@pytest.mark.parametrize("order", [2, 3, 4])
+def test_states_sum_to_one(order):
+    rows, ref = small(order)
+    words = [*(w.encode() for w in "abcd"), "end", "other"]
+    for h in list(ref.context) + [(b"x", b"a"), (b"d", b"zz")]:
+        if "end" not in h:
+            assert abs(sum(ref.p(w, h) for w in words) - 1) < 1e-9
+
+
+@pytest.mark.parametrize("order", [2, 3, 4])
+def test_automaton_carries_its_state(order):
+    """Arcs and failure arcs against the definition: all states sum to one, and stretches of any length give the same scores."""
+    rows, ref = small(order)
+    trie = L.Trie.of(pa.array([t for _, t in rows]), order)
+    learn = np.array([i < 30 for i, _ in rows], float)
+    counts = [trie.counts(k, learn) for k in range(order)]
+    types = [np.bincount(trie.parent[k + 1][counts[k + 1] > 0], minlength=len(trie.word[k])) for k in range(order - 1)]
+    a = L.Automaton(trie, counts, types, ref.total, ref.kinds, 0.75)
+    want = [ref.scores()[i][4] for i, _ in rows]
+    for stretch in (order, 5, 256):
+        assert np.allclose(a.read(trie.number, trie.size, stretch), want)
+    words = np.flatnonzero(trie.vocab != L.START)
+    for state in range(len(a.fail)):
+        p = 10 ** a.step(np.full(len(words), state), words)[1]
+        unseen = 10 ** (a.fail_weight[state] if state else 0.0)
+        s = a.fail[state]
+        while s:
+            unseen *= 10 ** a.fail_weight[s]
+            s = a.fail[s]
+        assert abs(p.sum() + unseen / (ref.total + ref.kinds + 1) - 1) < 1e-9 and (a.code[1:] > a.code[:-1]).all()
 
 
 def test_edge_rows(spark):

@@ -1,21 +1,25 @@
-"""Language-model scores from a weighted backoff automaton of smoothed bigrams.
-
-*Model.* Each word seen in training is a state; the start of a text is one too. From state h a seen pair (h, w) is an arc of weight
-log10((c(hw) - D) / c(h) + a(h) p(w)); every state has a failure arc of weight log10 a(h), a(h) = D T(h) / c(h), to the root,
-whose arcs weigh log10 p(w), p(w) = (c(w) + 1) / (N + V + 1), any word included. D is the absolute discount, T(h) the number of
-distinct words seen after h. Reading a text from left to right takes an arc for each token, through the failure arc where
-the state has none, and moves to the token's state (to the root if training never saw it): the weights add
-up to the text's log10 probability. As a state is the last known word, the states of all tokens of a slice are known at once
-and the traversal is array work. Every state's arcs sum to one.
-
-*Scale.* No model is gathered anywhere. Each slice of documents asks for what its own texts can meet: its distinct
-words and pairs go, packed by hash bucket, to the buckets that count them (the counts that the slice adds travel along),
+"""Language-model scores from a weighted backoff automaton of smoothed n-grams.
+
+*Model.* A context h is a run of fewer than ``order`` tokens; every text has a start token before it (only ever part of contexts) and an
+end token behind it. With D the absolute discount, c the counts in training and T(h) the number of distinct tokens seen after h,
+p(w | h) = max(c(hw) - D, 0) / c(h) + a(h) p(w | h'), a(h) = D T(h) / c(h), where h' is h without its first token; below all contexts
+p(w) = (c(w) + 1) / (N + V + 1), any word included. A context that training never saw passes to h' at weight one.
+
+*Automaton.* Every context seen in training is a state, and so is the root. A seen n-gram hw is an arc of weight log10 p(w | h) to the
+longest state that ends it; every state has a failure arc of weight log10 a(h) to h'; the root has an arc for every word. A text
+is read once from left to right: the state is carried along, failure arcs are taken until one of the states on the way has an arc for
+the token, and the weights add up to the text's log10 probability. Many texts are read in step, as array work; a long text is
+read in stretches at once, each entered ``order - 1`` tokens early from the root, which leads to the same state. Every state's arcs sum
+to one.
+
+*Scale.* No model is gathered anywhere. Each slice of documents asks for what its own texts can meet: its distinct n-grams go as
+a trie, cut by hash buckets of their first words, to the buckets that count them (the counts that the slice adds travel along),
 and the totals come back in the same order, so that each slice holds just its part of the automaton. (A slice is a run of rows of
-a partition; an input that isn't read from files as it is gets staged first, so that it is cut the same way twice.) A pair is counted in
-its first word's bucket, which then knows T; pairs after very frequent words would crowd there, so these few words (at
-most 2/share of them, by a pre-pass) are dealt by the second word, and their T is summed over buckets. All counts cover the whole corpus.
+a partition; an input that isn't read from files as it is gets staged first, so that it is cut the same way twice.) N-grams after very
+frequent contexts would crowd in one bucket, so those few contexts (at most 2/share of each length, by a pre-pass) are cut off the tries: what
+follows them is dealt by the hash of the longer run, and their T is summed over buckets. All counts cover the whole corpus.
 
-Words are 64-bit hashes; in a bucket, a second word of a pair is told by 40 bits of its hash.
+Words are 64-bit hashes; below the first word of a bucket's trie, a word is told by 40 bits of its hash among those after the same run.
 
 Defined cases: null and empty texts are the end token alone; a null doc_id is not learned from unless ``learn`` says so;
 null and repeated doc_ids are rows of their own. Without training texts N and V are 0. Extra columns are ignored.
@@ -36,16 +40,14 @@ from . import textkit as T
 from .staging import buckets, staged
 
 START, END = (np.uint64(0x5C0FFEE5C0FFEE01), np.uint64(0x5C0FFEE5C0FFEE02))
-SLICE = 6 << 20
-_WORD = 5  # bytes of a pair's second word
+SLICE = 4 << 20
+_WORD = 5  # bytes of a word below the first
 _W40 = np.uint64((1 << 40) - 1)
 
-_ASK = "batch long, bucket int, words binary, word_counts binary, follows binary, pairs binary, pair_counts binary, hot binary, hot_pairs binary, hot_counts binary"
-_ASK_SCHEMA = pa.schema([("batch", pa.int64()), ("bucket", pa.int32())] + [(c, pa.binary()) for c in ("words", "word_counts", "follows", "pairs", "pair_counts", "hot", "hot_pairs", "hot_counts")])
-_TOLD = "batch long, bucket int, words binary, types binary, pairs binary, hot binary"
-_TOLD_SCHEMA = pa.schema([("batch", pa.int64()), ("bucket", pa.int32())] + [(c, pa.binary()) for c in ("words", "types", "pairs", "hot")])
-_READ = "batch long, doc_ids array<long>, held array<boolean>, sizes array<int>, tokens binary, hot binary"
-_READ_SCHEMA = pa.schema([("batch", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("sizes", pa.list_(pa.int32())), ("tokens", pa.binary()), ("hot", pa.binary())])
+_PACKED = "batch long, bucket int, data binary"
+_PACKED_SCHEMA = pa.schema([("batch", pa.int64()), ("bucket", pa.int32()), ("data", pa.binary())])
+_READ = "batch long, doc_ids array<long>, held array<boolean>, sizes array<int>, tokens binary, vocab binary"
+_READ_SCHEMA = pa.schema([("batch", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("sizes", pa.list_(pa.int32())), ("tokens", pa.binary()), ("vocab", pa.binary())])
 _SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
@@ -60,209 +62,383 @@ def _tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return out, size
 
 
-class Slice:
-    """A slice's vocabulary (sorted), its tokens as numbers in it, and its distinct pairs."""
-
-    def __init__(self, tokens: np.ndarray, size: np.ndarray, hot: np.ndarray):
-        self.size = size
-        self.vocab, self.number = np.unique(np.append(tokens, START), return_inverse=True)
-        start = int(self.number[-1])
-        self.number = self.number[:-1]
-        self.before = np.empty_like(self.number)
-        self.before[1:] = self.number[:-1]
-        self.before[np.cumsum(size) - size] = start
-        at = np.searchsorted(hot, self.vocab)
-        is_hot = np.zeros(len(self.vocab), bool)
-        is_hot[at < len(hot)] = hot[at[at < len(hot)]] == self.vocab[at < len(hot)]
-        self.hot_number = np.where(is_hot, at, -1)
-
-    def pairs(self) -> tuple[np.ndarray, np.ndarray]:
-        return np.unique(self.before * np.int64(len(self.vocab)) + self.number, return_inverse=True)
+class Trie:
+    """The n-grams of a slice's texts, the start token before each text. Level k holds the distinct runs of k + 1 tokens: ``parent`` is the
+    run less its last token (at level k - 1), ``word`` the number of its last token, ``key`` its hash, and ``at`` tells
+    for every place of the texts which run ends there, -1 where the text has too few tokens."""
+
+    def __init__(self, vocab: np.ndarray, number: np.ndarray, size: np.ndarray, order: int):
+        self.vocab, self.number, self.size, self.order = vocab, number, size, order
+        n, v = len(number) + len(size), np.int64(len(vocab))
+        first = np.cumsum(size) - size + np.arange(len(size))
+        token = np.ones(n, bool)
+        token[first] = False
+        seq = np.full(n, np.searchsorted(vocab, START), np.int64)
+        seq[token] = number
+        place = np.arange(n) - np.repeat(first, size + 1)
+        self.row = np.repeat(np.arange(len(size)), size + 1)
+        self.at, self.parent, self.word, self.key = [seq], [np.zeros(0, np.int64)], [np.arange(len(vocab))], [vocab]
+        for k in range(1, order):
+            has = np.flatnonzero(place >= k)
+            code, inverse = np.unique(self.at[-1][has - 1] * v + seq[has], return_inverse=True)
+            at = np.full(n, -1)
+            at[has] = inverse
+            self.at.append(at)
+            self.parent.append(code // v)
+            self.word.append(code % v)
+            self.key.append(T.joined(self.key[-1][self.parent[k]], vocab[self.word[k]]))
+
+    @classmethod
+    def of(cls, column: pa.Array, order: int) -> Trie:
+        tokens, size = _tokens(column)
+        vocab, number = np.unique(np.append(tokens, START), return_inverse=True)
+        return cls(vocab, number[:-1], size, order)
+
+    def counts(self, k: int, weight: np.ndarray | None = None) -> np.ndarray:
+        """How often each run of level k occurs, in rows of weight one."""
+        has = self.at[k] >= 0
+        return np.bincount(self.at[k][has], None if weight is None else weight[self.row[has]], len(self.word[k])).astype(np.int64)
+
+    def suffix(self, k: int) -> np.ndarray:
+        """Of each run of level k, the run without its first token, at level k - 1."""
+        has = self.at[k] >= 0
+        out = np.empty(len(self.word[k]), np.int64)
+        out[self.at[k][has]] = self.at[k - 1][has]
+        return out
+
+    def hot_numbers(self, hot: np.ndarray) -> list[np.ndarray]:
+        """For all levels but the last, the place of each run among the hot contexts, -1 for none."""
+        out = []
+        for key in self.key[:-1]:
+            at = np.minimum(np.searchsorted(hot, key), len(hot) - 1)
+            out.append(np.where(hot[at] == key, at, -1))
+        return out
+
+    def groups(self, hot_of: list[np.ndarray]) -> list[list[np.ndarray]]:
+        """Tries of which no part follows a hot context: group g has its roots at level g, in the order of their keys (all
+        words for g = 0, else the runs after hot contexts), and below each level those after runs that aren't hot, in these runs' order."""
+        out = []
+        for g in range(self.order):
+            roots = np.arange(len(self.vocab))
+            if g:
+                roots = np.flatnonzero(hot_of[g - 1][self.parent[g]] >= 0)
+                roots = roots[np.argsort(self.key[g][roots], kind="stable")]
+            levels = [roots]
+            for k in range(g + 1, self.order):
+                rank = np.full(len(self.word[k - 1]), -1)
+                rank[levels[-1]] = np.arange(len(levels[-1]))
+                rank[hot_of[k - 1] >= 0] = -1
+                above = rank[self.parent[k]]
+                kids = np.flatnonzero(above >= 0)
+                levels.append(kids[np.argsort(above[kids], kind="stable")])
+            out.append(levels)
+        return out
+
+
+def frame(parts: list[bytes]) -> bytes:
+    return b"".join(x for p in parts for x in (T.varint(len(p)), p))
+
+
+def unframe(data: bytes) -> list[bytes]:
+    out, at = [], 0
+    while at < len(data):
+        n, at = T.read_varint(data, at)
+        out.append(data[at : at + n])
+        at += n
+    return out
 
 
-def _read_slices(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[tuple[int, pa.RecordBatch, Slice]]:
+def _read_slices(batches: Iterator[pa.RecordBatch], order: int) -> Iterator[tuple[int, pa.RecordBatch, Trie]]:
     from pyspark import TaskContext
 
     part = TaskContext.get().partitionId()
     for k, s in enumerate(T.slices(batches, "text", SLICE)):
-        yield part << 24 | k, s, Slice(*_tokens(s.column("text")), hot)
+        yield part << 24 | k, s, Trie.of(s.column("text"), order)
 
 
-def _frequent(share: float):
-    """Words that make up at least half the share in a slice."""
-    schema = pa.schema([("word", pa.int64()), ("n", pa.int64()), ("total", pa.int64())])
+def _frequent(share: float, order: int):
+    """Contexts that make up at least half the share in a slice."""
+    schema = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("total", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for s in T.slices(batches, "text", SLICE):
-            tokens, _ = _tokens(s.column("text"))
-            word, n = np.unique(tokens, return_counts=True)
-            keep = n >= max(2, share / 2 * len(tokens))
-            yield pa.RecordBatch.from_arrays([pa.array(np.append(word[keep].view(np.int64), 0)), pa.array(np.append(n[keep], 0)), pa.array(np.append(np.zeros(keep.sum(), np.int64), len(tokens)))], schema=schema)
+            trie = Trie.of(s.column("text"), order - 1)
+            keys, counts = [np.zeros(1, np.int64)], [np.zeros(1, np.int64)]
+            for k in range(order - 1):
+                n = trie.counts(k)
+                often = n >= max(2, share / 2 * len(trie.number))
+                keys.append(trie.key[k][often].view(np.int64))
+                counts.append(n[often])
+            key = np.concatenate(keys)
+            yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.concatenate(counts)), pa.array(np.append(len(trie.number), np.zeros(len(key) - 1, np.int64)))], schema=schema)
 
     return run
 
 
-def _ask(n_buckets: int, hot: np.ndarray):
+def _ask(n_buckets: int, hot: np.ndarray, order: int):
+    """A row for each bucket that a slice has runs in. Its parts, for every group: the roots' keys, their contexts' hot numbers (but for group 0),
+    and for every level the words (but for the roots), the counts, and (but for the last) how many runs follow each."""
     shift = np.uint64(64 - (n_buckets.bit_length() - 1))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, s, sl in _read_slices(batches, hot):
-            learn = np.repeat(s.column("learn").fill_null(False).to_numpy(zero_copy_only=False), sl.size).astype(np.float64)
-            n = len(sl.vocab)
-            counts = np.bincount(sl.number, learn, n).astype(np.int64)
-            counts[np.searchsorted(sl.vocab, START)] = int(s.column("learn").fill_null(False).to_numpy(zero_copy_only=False).sum())
-            code, inverse = sl.pairs()
-            pair_counts = np.bincount(inverse, learn, len(code)).astype(np.int64)
-            first, second = code // n, code % n
-            hot_of = sl.hot_number[first]
-            plain = hot_of < 0
-            follows = np.bincount(first[plain], minlength=n)
-            bucket = (sl.vocab >> shift).astype(np.int64)
-            cut = np.searchsorted(bucket, np.arange(n_buckets + 1))
-            p_cut = np.searchsorted(bucket[first[plain]], np.arange(n_buckets + 1))
-            p_words, p_counts = (sl.vocab[second[plain]] & _W40), pair_counts[plain]
-            h = np.flatnonzero(~plain)
-            h = h[np.argsort(bucket[second[h]], kind="stable")]
-            h_cut = np.searchsorted(bucket[second[h]], np.arange(n_buckets + 1))
-            h_words, h_counts, h_of = (sl.vocab[second[h]] & _W40), pair_counts[h], hot_of[h]
-            rows = []
-            for b in range(n_buckets):
-                u, p, q = slice(cut[b], cut[b + 1]), slice(p_cut[b], p_cut[b + 1]), slice(h_cut[b], h_cut[b + 1])
-                if u.start < u.stop:
-                    rows.append((batch, b, sl.vocab[u].tobytes(), T.pack_ints(counts[u]), T.pack_ints(follows[u]), T.pack_keys(p_words[p], _WORD), T.pack_ints(p_counts[p]), T.pack_ints(h_of[q]), T.pack_keys(h_words[q], _WORD), T.pack_ints(h_counts[q])))
-            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(_ASK_SCHEMA)], schema=_ASK_SCHEMA)
+        for batch, s, trie in _read_slices(batches, order):
+            learn = s.column("learn").fill_null(False).to_numpy(zero_copy_only=False).astype(np.float64)
+            counts = [trie.counts(k, learn) for k in range(order)]
+            hot_of = trie.hot_numbers(hot)
+            parts = []  # (place of each bucket's cut, how to pack what lies between)
+            for g, levels in enumerate(trie.groups(hot_of)):
+                key = trie.key[g][levels[0]]
+                cut = np.searchsorted(key >> shift, np.arange(n_buckets + 1, dtype=np.uint64))
+                parts.append((cut, key, lambda a: a.tobytes()))
+                if g:
+                    parts.append((cut, hot_of[g - 1][trie.parent[g][levels[0]]], T.pack_ints))
+                for d, nodes in enumerate(levels):
+                    k = g + d
+                    if d:
+                        parts.append((cut, trie.vocab[trie.word[k][nodes]] & _W40, lambda a: T.pack_keys(a, _WORD)))
+                    parts.append((cut, counts[k][nodes], T.pack_ints))
+                    if k < order - 1:
+                        rank = np.full(len(trie.word[k]), -1)
+                        rank[nodes] = np.arange(len(nodes))
+                        follow = np.bincount(rank[trie.parent[k + 1][levels[d + 1]]], minlength=len(nodes))
+                        parts.append((cut, follow, T.pack_ints))
+                        cut = np.append(0, np.cumsum(follow))[cut]
+            some = np.flatnonzero(np.any([c[1:] > c[:-1] for c, _, _ in parts], axis=0))
+            rows = [frame([pack(a[c[b] : c[b + 1]]) for c, a, pack in parts]) for b in some.tolist()]
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(rows), batch)), pa.array(some.astype(np.int32)), pa.array(rows, pa.binary())], schema=_PACKED_SCHEMA)
+
+    return run
+
+
+def _count(order: int):
+    """One bucket: totals over all slices, told to each slice in the order of its question (for every group and level the counts,
+    and but for the last level the numbers of distinct tokens after); and a row (batch -1) with the bucket's tokens, its
+    distinct words, and the numbers of distinct tokens after hot contexts."""
+
+    def run(table: pa.Table) -> pa.Table:
+        batch = table.column("batch").to_pylist()
+        asked = [iter(unframe(x)) for x in table.column("data").to_pylist()]
+        told: list[list[bytes]] = [[] for _ in asked]
+        stats, hot_ids, hot_types = np.zeros(2, np.int64), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+
+        def every(read) -> list[np.ndarray]:
+            return [read(next(x)) for x in asked]
+
+        def tell(values: np.ndarray, size: list[int]) -> None:
+            at = 0
+            for t, n in zip(told, size, strict=True):
+                t.append(T.pack_ints(values[at : at + n]))
+                at += n
+
+        for g in range(order):
+            key, now = np.unique(np.concatenate(every(lambda b: np.frombuffer(b, np.uint64))), return_inverse=True)
+            hot = np.concatenate(every(T.unpack_ints)) if g else None
+            n, above, before = len(key), None, None
+            for d in range(order - g):
+                if d:
+                    word = np.concatenate(every(lambda b: T.unpack_keys(b, _WORD)))
+                    if n >= 1 << 24:
+                        raise ValueError(f"a bucket holds {n} runs of {g + d} tokens: make bucket_bytes smaller")
+                    code, inverse = np.unique(before.astype(np.uint64) << np.uint64(40) | word, return_inverse=True)
+                    above, n_above, up, now, n = (code >> np.uint64(40)).astype(np.int64), n, now, inverse, len(code)
+                counts = every(T.unpack_ints)
+                size = [len(c) for c in counts]
+                total = np.bincount(now, np.concatenate(counts), n).astype(np.int64)
+                if d:
+                    tell(np.bincount(above[total > 0], minlength=n_above)[up], sizes)
+                elif g == 0:
+                    real = key != START
+                    stats += [total[real].sum(), (total[real] > 0).sum()]
+                else:
+                    of = np.empty(n, np.int64)
+                    of[now] = hot
+                    which, types = np.unique(of[total > 0], return_counts=True)
+                    hot_ids.append(which)
+                    hot_types.append(types)
+                tell(total[now], size)
+                if g + d < order - 1:
+                    before, sizes = np.repeat(now, np.concatenate(every(T.unpack_ints))), size
+        rows = [frame([T.pack_ints(stats), T.pack_ints(np.concatenate(hot_ids)), T.pack_ints(np.concatenate(hot_types))]), *map(frame, told)]
+        bucket = table.column("bucket")[0].as_py()
+        return pa.Table.from_arrays([pa.array([-1, *batch], pa.int64()), pa.array([bucket] * len(rows), pa.int32()), pa.array(rows, pa.binary())], schema=_PACKED_SCHEMA)
 
     return run
 
 
-def _count(table: pa.Table) -> pa.Table:
-    """One bucket: totals over all slices, told to each slice in the order of its question; and a row (batch -1) with
-    the bucket's tokens, distinct words and the numbers of words seen after hot ones."""
-    ask = table.to_pylist()
-    words = [np.frombuffer(r["words"], np.uint64) for r in ask]
-    pairs = [T.unpack_keys(r["pairs"], _WORD) for r in ask]
-    hot_pairs = [T.unpack_keys(r["hot_pairs"], _WORD) for r in ask]
-    many = lambda c: np.concatenate([T.unpack_ints(r[c]) for r in ask])
-    word, at = np.unique(np.concatenate(words), return_inverse=True)
-    total = np.bincount(at, many("word_counts"), len(word)).astype(np.int64)
-
-    def summed(first: np.ndarray, second: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        key, inverse = np.unique(first.astype(np.uint64) << np.uint64(40) | second, return_inverse=True)
-        n = np.bincount(inverse, counts, len(key)).astype(np.int64)
-        return n[inverse], (key >> np.uint64(40)).astype(np.int64)[n > 0]
-
-    pair_total, seen = summed(np.repeat(at, many("follows")), np.concatenate(pairs), many("pair_counts"))
-    types = np.bincount(seen, minlength=len(word))
-    hot_total, hot_seen = summed(many("hot"), np.concatenate(hot_pairs), many("hot_counts"))
-    real = word != START
-    stats = np.array([total[real].sum(), (total[real] > 0).sum()])
-    which, n_types = np.unique(hot_seen, return_counts=True)
-    rows = [(-1, ask[0]["bucket"], T.pack_ints(stats), T.pack_ints(which), T.pack_ints(n_types), None)]
-    u = p = h = 0
-    for r, a, b, c in zip(ask, words, pairs, hot_pairs, strict=True):
-        mine = at[u : u + len(a)]
-        rows.append((r["batch"], r["bucket"], T.pack_ints(total[mine]), T.pack_ints(types[mine]), T.pack_ints(pair_total[p : p + len(b)]), T.pack_ints(hot_total[h : h + len(c)])))
-        u, p, h = u + len(a), p + len(b), h + len(c)
-    return pa.Table.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(_TOLD_SCHEMA)], schema=_TOLD_SCHEMA)
-
-
-def _read(hot: np.ndarray):
+def _totals(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, n): tokens (id -1), distinct words (-2), and by hot number the distinct tokens after a context."""
+    for b in batches:
+        for x in b.column("data").to_pylist():
+            stats, ids, types = map(T.unpack_ints, unframe(x))
+            yield pa.RecordBatch.from_arrays([pa.array(np.append([-1, -2], ids)), pa.array(np.append(stats, types))], ["id", "n"])
+
+
+def _read(order: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, s, sl in _read_slices(batches, hot):
+        for batch, s, trie in _read_slices(batches, 1):
             one = lambda a, t: pa.ListArray.from_arrays(pa.array([0, len(a)], pa.int32()), a.cast(t))
-            width = 3 if len(sl.vocab) < 1 << 24 else 4
+            width = next(k for k in (2, 3, 4) if len(trie.vocab) < 1 << 8 * k)
             yield pa.RecordBatch.from_arrays(
-                [pa.array([batch]), one(s.column("doc_id"), pa.int64()), one(s.column("held"), pa.bool_()), one(pa.array(sl.size), pa.int32()),
-                 pa.array([bytes([width]) + T.pack_keys(sl.number.astype(np.uint64), width)]), pa.array([np.append(np.searchsorted(sl.vocab, START), sl.hot_number).astype("<i4").tobytes()])], schema=_READ_SCHEMA)
+                [pa.array([batch]), one(s.column("doc_id"), pa.int64()), one(s.column("held"), pa.bool_()), one(pa.array(trie.size), pa.int32()),
+                 pa.array([bytes([width]) + T.pack_keys(trie.number.astype(np.uint64), width)]), pa.array([trie.vocab.tobytes()])], schema=_READ_SCHEMA)
 
     return run
 
 
-def _score(n_tokens: int, n_words: int, hot_types: np.ndarray, discount: float):
+class Automaton:
+    """The part of the automaton that a slice's texts can meet. State 0 is the root."""
+
+    def __init__(self, trie: Trie, counts: list[np.ndarray], types: list[np.ndarray], n_tokens: int, n_words: int, discount: float):
+        self.order, self.width = trie.order, np.int64(len(trie.vocab))
+        p = (counts[0] + 1.0) / (n_tokens + n_words + 1.0)
+        self.root = np.log10(p)
+        end = np.searchsorted(trie.vocab, END)
+        state, fail, weight, n = [], [np.zeros(1, np.int64)], [np.zeros(1)], 1
+        codes, weights, nexts = [np.full(1, -1)], [np.zeros(1)], [np.zeros(1, np.int64)]  # the first arc matches nothing
+        for k in range(trie.order):
+            suffix = trie.suffix(k) if k else None
+            if k:  # arcs, in the order of their states and words
+                c = counts[k - 1][trie.parent[k]]
+                below = p[suffix]
+                p = np.where(c > 0, (np.maximum(counts[k] - discount, 0) + discount * types[k - 1][trie.parent[k]] * below) / np.maximum(c, 1), below)
+                seen = counts[k] > 0
+                codes.append(state[k - 1][trie.parent[k][seen]] * self.width + trie.word[k][seen])
+                weights.append(np.log10(p[seen]))
+            if k < trie.order - 1:
+                known = np.flatnonzero((counts[k] > 0) & (trie.word[k] != end))
+                state.append(np.zeros(len(trie.word[k]), np.int64))
+                state[k][known] = n + np.arange(len(known))
+                fail.append(state[k - 1][suffix[known]] if k else np.zeros(len(known), np.int64))
+                weight.append(np.log10(discount * types[k][known] / counts[k][known]))
+                n += len(known)
+            if k:
+                nexts.append(state[k][seen] if k < trie.order - 1 else state[k - 1][suffix[seen]])
+        self.code, self.weight, self.next = map(np.concatenate, (codes, weights, nexts))
+        self.fail, self.fail_weight = np.concatenate(fail), np.concatenate(weight)
+        self.after_root = state[0] if state else np.zeros(len(trie.vocab), np.int64)
+        self.start = int(self.after_root[np.searchsorted(trie.vocab, START)])
+
+    def step(self, state: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Each state reads its word: (next states, weights)."""
+        total, out = np.zeros(len(state)), self.after_root[word]
+        todo, s = np.arange(len(state)), state
+        while True:
+            root = s == 0
+            total[todo[root]] += self.root[word[todo[root]]]
+            todo, s = todo[~root], s[~root]
+            if not len(todo):
+                return out, total
+            code = s * self.width + word[todo]
+            at = np.minimum(np.searchsorted(self.code, code), len(self.code) - 1)
+            hit = self.code[at] == code
+            total[todo[hit]] += self.weight[at[hit]]
+            out[todo[hit]] = self.next[at[hit]]
+            todo, s = todo[~hit], s[~hit]
+            total[todo] += self.fail_weight[s]
+            s = self.fail[s]
+
+    def read(self, number: np.ndarray, size: np.ndarray, stretch: int = 256) -> np.ndarray:
+        """log10 probability of each text, whose words' numbers follow one another."""
+        n_parts = -(-size // stretch)
+        owner = np.repeat(np.arange(len(size)), n_parts)
+        j = np.arange(len(owner)) - np.repeat(np.cumsum(n_parts) - n_parts, n_parts)
+        length = np.minimum(stretch, size[owner] - j * stretch)
+        by = np.argsort(-length, kind="stable")
+        owner, j, length = owner[by], j[by], length[by]
+        begin = (np.cumsum(size) - size)[owner] + j * stretch
+        state, score = np.where(j == 0, self.start, 0), np.zeros(len(owner))
+        later = np.flatnonzero(j)
+        for t in range(self.order - 1, 0, -1):
+            state[later] = self.step(state[later], number[begin[later] - t])[0]
+        for t in range(int(length.max(initial=0))):
+            n = int(np.searchsorted(-length, -t))
+            state[:n], w = self.step(state[:n], number[begin[:n] + t])
+            score[:n] += w
+        return np.bincount(owner, score, len(size))
+
+
+def _score(n_tokens: int, n_words: int, hot: np.ndarray, hot_types: np.ndarray, discount: float, order: int):
     schema = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
 
     def run(read: pa.Table, told: pa.Table) -> pa.Table:
         if not read.num_rows:
             return schema.empty_table()
         r = read.to_pylist()[0]
-        answers = sorted(told.to_pylist(), key=lambda x: x["bucket"])
-        join = lambda c: np.concatenate([T.unpack_ints(a[c]) for a in answers])
-        word, types, pair, hot_pair = join("words"), join("types"), join("pairs"), join("hot")
-        per_bucket = np.array([len(T.unpack_ints(a["words"])) for a in answers])
-        bucket = np.repeat(np.arange(len(answers)), per_bucket)
-        n, size = len(word), np.array(r["sizes"], np.int64)
-        number = T.unpack_keys(r["tokens"][1:], r["tokens"][0]).astype(np.int64)
-        start, *_ = head = np.frombuffer(r["hot"], "<i4")
-        hot_number = head[1:]
-        before = np.empty_like(number)
-        before[1:] = number[:-1]
-        before[np.cumsum(size) - size] = start
-        code, inverse = np.unique(before * n + number, return_inverse=True)
-        first, second = code // n, code % n
-        # arcs in the order in which they were asked for
-        plain = hot_number[first] < 0
-        arc = np.zeros(len(code), np.int64)
-        arc[plain] = pair
-        h = np.flatnonzero(~plain)
-        arc[h[np.argsort(bucket[second[h]], kind="stable")]] = hot_pair
-        is_hot = hot_number >= 0
-        types[is_hot] = hot_types[hot_number[is_hot]]
-        p1 = (word + 1.0) / (n_tokens + n_words + 1.0)
-        state = word[first] > 0
-        c = np.maximum(word[first], 1)
-        fail = np.where(state, discount * types[first] / c, 1.0)
-        p = np.where(arc > 0, (arc - discount) / c, 0.0) + fail * p1[second]
-        ends = np.cumsum(size) - size
-        add = lambda x: np.add.reduceat(x, ends)
-        base, score = np.log10(p1), np.log10(p)
+        told = told.sort_by("bucket")
+        answers = [iter(unframe(x)) for x in told.column("data").to_pylist()]
+        size = np.array(r["sizes"], np.int64)
+        trie = Trie(np.frombuffer(r["vocab"], np.uint64), T.unpack_keys(r["tokens"][1:], r["tokens"][0]).astype(np.int64), size, order)
+        counts, types = [np.zeros(len(w), np.int64) for w in trie.word], [np.zeros(len(w), np.int64) for w in trie.word]
+        hot_of = trie.hot_numbers(hot)
+        take = lambda: np.concatenate([T.unpack_ints(next(a)) for a in answers])
+        for g, levels in enumerate(trie.groups(hot_of)):  # answers come in the order in which they were asked for
+            for d, nodes in enumerate(levels):
+                if d:
+                    types[g + d - 1][levels[d - 1]] = take()
+                counts[g + d][nodes] = take()
+        for k, of in enumerate(hot_of):
+            types[k][of >= 0] = hot_types[of[of >= 0]]
+        a = Automaton(trie, counts, types, n_tokens, n_words, discount)
+        score = a.read(trie.number, size)
+        row = np.repeat(np.arange(len(size)), size)
+        base, known = np.bincount(row, a.root[trie.number], len(size)), np.bincount(row, counts[0][trie.number] > 0, len(size)).astype(np.int64)
         return pa.Table.from_arrays(
-            [pa.array(r["doc_ids"], pa.int64()), pa.array(r["held"], pa.bool_()), pa.array(size), pa.array(add((word > 0).astype(np.int64)[number])), pa.array(np.full(len(size), n_tokens)),
-             pa.array(add(base[number])), pa.array(add(score[inverse]))], schema=schema)
+            [pa.array(r["doc_ids"], pa.int64()), pa.array(r["held"], pa.bool_()), pa.array(size), pa.array(known), pa.array(np.full(len(size), n_tokens)), pa.array(base), pa.array(score)], schema=schema)
 
     return run
 
 
-def scores(docs: DataFrame, learn: Column, held_out: Column, discount: float = 0.75, hot_share: float = 1 / 2000, bucket_bytes: int = 2 << 20) -> DataFrame:
+def scores(docs: DataFrame, learn: Column, held_out: Column, order: int = 3, discount: float = 0.75, hot_share: float = 1 / 2000, bucket_bytes: int = 4 << 20) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score: one row for each row of docs."""
+    if order < 2:
+        raise ValueError("the order must be 2 or more")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(learn, F.lit(False)).alias("learn"), F.coalesce(held_out, F.lit(False)).alias("held"))
     if "Exchange" in rows._jdf.queryExecution().executedPlan().toString():
         rows = staged(rows, "texts")  # slices are told by partition and place: both passes must see the same ones
     rows, n = buckets(rows, bucket_bytes)
-    often = rows.select("text").mapInArrow(_frequent(hot_share), "word long, n long, total long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
+    often = rows.select("text").mapInArrow(_frequent(hot_share, order), "key long, n long, total long").groupBy("key").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
     often = staged(often, "often")
     all_tokens = often.agg(F.sum("total")).first()[0] or 0
-    # at most 2 / hot_share words reach half the share
-    found = [r.word for r in often.filter((F.col("n") > 0) & (F.col("n") >= hot_share / 2 * all_tokens)).collect()]
+    # at most 2 / hot_share contexts of each length reach half the share
+    found = [r.key for r in often.filter((F.col("n") > 0) & (F.col("n") >= hot_share / 2 * all_tokens)).collect()]
     hot = np.unique(np.append(np.array(found, np.int64).view(np.uint64), START))
-    hot = hot[hot != END]
-    told = staged(rows.mapInArrow(_ask(n, hot), _ASK).groupBy("bucket").applyInArrow(_count, _TOLD), "counts")
-    n_tokens = n_words = 0
-    hot_types = np.zeros(len(hot), np.int64)
-    for s in told.filter("batch = -1").select("words", "types", "pairs").toLocalIterator():  # a row for each bucket
-        a, b = T.unpack_ints(bytes(s.words)).tolist()
-        n_tokens, n_words = n_tokens + a, n_words + b
-        np.add.at(hot_types, T.unpack_ints(bytes(s.types)), T.unpack_ints(bytes(s.pairs)))
-    read = rows.mapInArrow(_read(hot), _READ)
-    return read.groupBy("batch").cogroup(told.filter("batch >= 0").groupBy("batch")).applyInArrow(_score(n_tokens, n_words, hot_types, discount), _SCORES)
-
-
-def brute_force(rows: list[tuple[int, str | None]], learn: set[int], discount: float = 0.75) -> dict[int, tuple]:
-    """The definition, token by token, on a small input: {doc_id: (n_tokens, n_known, train_tokens, base, score)}."""
-    read = {d: [bytes(c + 32 if 65 <= c <= 90 else c for c in w) for w in (t or "").encode().split()] + ["end"] for d, t in rows}
-    one, two, after = Counter(), Counter(), Counter()
-    for d in learn:
-        one.update(read[d])
-        two.update(zip(["start", *read[d]], read[d], strict=False))
-        after["start"] += 1
-    ctx = one + after
-    types = Counter(h for h, _ in two)
-    total, kinds = sum(one.values()), len(one)
-    out = {}
-    for d, ws in read.items():
-        base = score = 0.0
-        for h, w in zip(["start", *ws], ws, strict=False):
-            p1 = (one[w] + 1) / (total + kinds + 1)
-            p = p1 if not ctx[h] else max(two[h, w] - discount, 0) / ctx[h] + discount * types[h] / ctx[h] * p1
-            base, score = base + log10(p1), score + log10(p)
-        out[d] = (len(ws), sum(one[w] > 0 for w in ws), total, base, score)
-    return out
+    told = staged(rows.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order), _PACKED), "counts")
+    sums = {r.id: r.n for r in told.filter("batch = -1").mapInArrow(_totals, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()}
+    hot_types = np.array([sums.get(i, 0) for i in range(len(hot))], np.int64)
+    read = rows.mapInArrow(_read(order), _READ)
+    score = _score(sums.get(-1, 0), sums.get(-2, 0), hot, hot_types, discount, order)
+    return read.groupBy("batch").cogroup(told.filter("batch >= 0").groupBy("batch")).applyInArrow(score, _SCORES)
+
+
+class Reference:
+    """The definition, by dictionaries, on a small input: p(token, history) and the scores of texts."""
+
+    def __init__(self, rows: list[tuple[int, str | None]], learn: set[int], order: int = 3, discount: float = 0.75):
+        self.texts = {d: [bytes(c + 32 if 65 <= c <= 90 else c for c in w) for w in (t or "").encode().split()] + ["end"] for d, t in rows}
+        self.order, self.discount, self.seen, self.context, self.types = order, discount, Counter(), Counter(), Counter()
+        for d in learn:
+            s = ["start", *self.texts[d]]
+            for i in range(1, len(s)):
+                for k in range(min(order, i + 1)):
+                    self.seen[tuple(s[i - k : i + 1])] += 1
+        for run, n in self.seen.items():
+            self.context[run[:-1]] += n
+            self.types[run[:-1]] += 1
+        self.total, self.kinds = self.context[()], self.types[()]
+
+    def p(self, w, h: tuple) -> float:
+        h = h[max(0, len(h) - self.order + 1) :]
+        if not h:
+            return (self.seen[(w,)] + 1) / (self.total + self.kinds + 1)
+        below, c = self.p(w, h[1:]), self.context[h]
+        return below if not c else max(self.seen[(*h, w)] - self.discount, 0) / c + self.discount * self.types[h] / c * below
+
+    def scores(self) -> dict[int, tuple]:
+        """{doc_id: (n_tokens, n_known, train_tokens, base, score)}, token by token."""
+        out = {}
+        for d, ws in self.texts.items():
+            s = ["start", *ws]
+            base = sum(log10(self.p(w, ())) for w in ws)
+            score = sum(log10(self.p(s[i], tuple(s[max(0, i - self.order + 1) : i]))) for i in range(1, len(s)))
+            out[d] = (len(ws), sum(self.seen[(w,)] > 0 for w in ws), self.total, base, score)
+        return out

@@ -187,19 +187,42 @@ def grams(h: np.ndarray, n: int, seed: int = BASES[1]) -> np.ndarray:
 
 
 def pack_ints(a: np.ndarray) -> bytes:
-    """Integers as an offset and the narrowest unsigned type."""
+    """Integers in the narrowest unsigned type; after an offset (upper-case kind) where that makes them narrower or none negative."""
     if not len(a):
         return b""
-    base = int(a.min())
-    span = int(a.max()) - base
-    kind = next(k for k in "BHIQ" if span < 1 << (8 * np.dtype(k).itemsize))
+    base, top = int(a.min()), int(a.max())
+    narrow = lambda n: next(k for k in "BHIQ" if n < 1 << (8 * np.dtype(k).itemsize))
+    kind = narrow(top - base)
+    if base >= 0 and narrow(top) == kind:
+        return kind.lower().encode() + a.astype(kind).tobytes()
     return kind.encode() + base.to_bytes(8, "little", signed=True) + (a - base).astype(kind).tobytes()
 
 
 def unpack_ints(b: bytes) -> np.ndarray:
     if not b:
         return np.zeros(0, np.int64)
-    return np.frombuffer(b, chr(b[0]), offset=9).astype(np.int64) + int.from_bytes(b[1:9], "little", signed=True)
+    kind = chr(b[0])
+    if kind.islower():
+        return np.frombuffer(b, kind.upper(), offset=1).astype(np.int64)
+    return np.frombuffer(b, kind, offset=9).astype(np.int64) + int.from_bytes(b[1:9], "little", signed=True)
+
+
+def varint(n: int) -> bytes:
+    out = bytearray()
+    while n > 127:
+        out.append(n & 127 | 128)
+        n >>= 7
+    out.append(n)
+    return bytes(out)
+
+
+def read_varint(data: bytes, at: int) -> tuple[int, int]:
+    """The number at a place, and the place after it."""
+    n = shift = 0
+    while data[at] > 127:
+        n |= (data[at] & 127) << shift
+        shift, at = shift + 7, at + 1
+    return n | data[at] << shift, at + 1
 
 
 def pack_keys(k: np.ndarray, width: int) -> bytes:
