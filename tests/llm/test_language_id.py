@@ -60,8 +60,15 @@ def test_more_than_64_languages_are_learned(spark):
 
 
 def test_copies_and_null_ids_in_the_sample(spark, monkeypatch):
-    monkeypatch.setattr(L, "fit", lambda samples: sorted(samples))
+    monkeypatch.setattr(L, "fit", lambda samples, **options: sorted(samples))
     rows = [(7, "a text of many copies", "a")] * 200 + [(1, "abcdef", "a"), (None, "one", "b"), (None, "two", "b"), (None, "two", "b"), (9, "no label", None)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
     assert L.train(docs, F.lit(True), per_language=2) == [(b"a text of many copies", "a"), (b"abcdef", "a"), (b"one", "b"), (b"two", "b")]
-    assert L.train(docs, F.lit(True), per_language=2, text_chars=6)[:2] == [(b"a text", "a"), (b"abcdef", "a")]
+
+
+def test_windows_come_from_the_whole_text(spark, monkeypatch):
+    monkeypatch.setattr(L, "fit", lambda samples, **options: sorted(samples))
+    text = "".join(f"{i:08}" for i in range(9000)) + " letters"
+    docs = spark.createDataFrame([(1, text, "a")], "doc_id long, text string, lang string")
+    got = [int(p[:8]) for p, _ in L.train(docs, F.lit(True), windows=40)]
+    assert len(set(got)) == 40 and min(got) < 1800 and max(got) > 7200 and got == [int(p[:8]) for p, _ in L.train(docs, F.lit(True), windows=40)]

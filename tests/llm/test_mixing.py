@@ -56,6 +56,45 @@ def test_skewed_sources_and_nulls(spark):
     check(got, 0.1)
 
 
+def test_small_sources_land_on_their_targets(spark):
+    """A source of a few words, and one at its cap, beside one that fills many shards."""
+    rows = [(i, "w " * 300, "big") for i in range(400)] + [(1000, "x " * 100, "tiny"), (1001, "y " * 700, "small")] + [(2000 + i, "z " * 64, f"s{i}") for i in range(30)]
+    got = M.taken(spark.createDataFrame(rows, "doc_id long, text string, source string"), shard_slots=32).collect()
+    of = {}
+    for r in got:
+        size, _, took = of.get(r.source, (0, 0.0, 0))
+        of[r.source] = (size + r.size, r.target, took + r.taken)
+    for s, (size, target, took) in of.items():
+        assert abs(took - target) <= 128 and (target < 3 * size - 1 or took == 3 * size), (s, size, target, took)
+
+
+def test_shards_draw_from_all_slots(spark):
+    """Counts of a shard vary as draws without replacement do, and add up to each source's slots."""
+    plan = spark.createDataFrame([("a", 60_000, 48_000.0), ("b", 60_000, 12_000.0), (None, 600, 600.0)], "source string, source_size long, target double")
+    rows = M.slots(plan, 10, 60, 5).groupBy("shard", "source").count().collect()
+    total, by = {}, {}
+    for r in rows:
+        total[r.source] = total.get(r.source, 0) + r["count"]
+        by.setdefault(r.shard, {})[r.source] = r["count"]
+    assert total == {"a": 4800, "b": 1200, None: 60} and len(by) == 101
+    full = [c.get("b", 0) for s, c in by.items() if s < 101 and sum(c.values()) == 60]
+    n = len(full)
+    mean = sum(full) / n
+    var = sum((x - mean) ** 2 for x in full) / (n - 1)
+    p = 1200 / 6060
+    assert abs(mean - 60 * p) < 1 and 0.6 < var / (60 * p * (1 - p)) < 1.5
+
+
+def test_sums_in_ranges(spark, sf, monkeypatch):
+    """Sums over sources cut into ranges equal those of one range."""
+    docs = spark.createDataFrame([(i, "w " * (i % 17 + 1), None if i % 40 == 0 else f"s{i % 90}") for i in range(900)], "doc_id long, text string, source string")
+    key = lambda df: sorted((r.doc_id, r.target, r.taken) for r in df.collect())
+    one = key(M.taken(docs, block=4))
+    monkeypatch.setattr(M, "SOURCES", 20)
+    many = key(M.taken(docs, block=4))
+    assert [x[::2] for x in one] == [x[::2] for x in many] and all(abs(a[1] - b[1]) < 1e-6 for a, b in zip(one, many, strict=True))
+
+
 def test_empty(spark):
     assert M.taken(spark.createDataFrame([], "doc_id long, text string, source string")).count() == 0
     none = spark.createDataFrame([(1, None, "a"), (2, " ", None)], "doc_id long, text string, source string")

@@ -1,8 +1,11 @@
+import math
 import random
+import re
 
 import numpy as np
 import pyarrow as pa
 
+from triadic.llm import textkit as T
 from triadic.llm import toxicity as X
 from triadic.llm.language_id import remainder
 
@@ -54,6 +57,44 @@ def test_counterfactuals_spare_neutral_mentions():
     assert rates[1] < 0.5 * rates[0]
 
 
+def brute_score(text, model):
+    """Feature by feature, from a dictionary of weights."""
+    weights = dict(zip(model.ids.tolist(), model.weights.tolist(), strict=True))
+    one = lambda w, seed: int(T.hash_ranges(np.frombuffer(w, np.uint8), np.zeros(1, np.int64), np.array([len(w)]), False, seed)[0]) >> 32
+    found = set()
+    for w in re.findall(rb"[0-9A-Za-z\x80-\xff]+", (text or "").encode()):
+        w = bytes(c + 32 if 65 <= c <= 90 else c for c in w)
+        found |= {one(w, T.BASES[0])} | {one(w[:k], T.BASES[1]) for k in X.PREFIXES if len(w) > k}
+    return 1 / (1 + math.exp(-(model.bias + sum(weights.get(f, 0.0) for f in found))))
+
+
+def test_scores_against_brute_force(spark, sf):
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = X.train(docs, labels, remainder(5) != 0)
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    got = {r.doc_id: (r.score, r.predicted) for r in X.score(docs, model).collect()}
+    assert got.keys() == texts.keys() and len(model.ids) > 20
+    for d, t in texts.items():
+        want = brute_score(t, model)
+        assert abs(got[d][0] - want) < 1e-9 and got[d][1] == (want >= 0.5), d
+
+
+def test_counts_of_features_match_those_of_the_driver(spark, sf):
+    """The features kept by the counts taken in Spark are those that the fit would keep of all."""
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    rows = docs.join(labels.filter("toxic is not null"), "doc_id").filter(remainder(5) != 0).select("doc_id", "text", "toxic").orderBy("doc_id").collect()
+    a, b = X.train(docs, labels, remainder(5) != 0), X.fit(made([r.text for r in rows]), np.array([r.toxic for r in rows]))
+    assert (a.ids == b.ids).all() and np.allclose(a.weights, b.weights, atol=1e-6)
+
+
+def test_no_labels(spark):
+    docs = spark.createDataFrame([(1, "a text"), (2, None)], "doc_id long, text string")
+    m = X.train(docs, spark.createDataFrame([], "doc_id long, toxic int"), remainder(5) != 0)
+    assert [(r.score, r.predicted) for r in X.score(docs, m).collect()] == [(0.5, 1)] * 2
+    one = X.train(docs, spark.createDataFrame([(1, 0), (2, 0)], "doc_id long, toxic int"), remainder(5) != 99)
+    assert all(0 < r.score < 0.5 for r in X.score(docs, one).collect())
+
+
 def test_edge_rows(spark):
     docs = spark.createDataFrame([(None, "vile scum", "x"), (1, None, "x"), (1, "", "x"), (2, "vile scum " * 5000, None)], "doc_id long, text string, toxic string")
     labels = spark.createDataFrame([(1, 0), (None, 1), (7, 1), (2, None)], "doc_id long, toxic int")

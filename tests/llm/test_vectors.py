@@ -36,6 +36,44 @@ def test_recall_on_table(spark, sf):
         assert len(got[q]) == 20 and [s for _, s in got[q]] == sorted((s for _, s in got[q]), reverse=True)
 
 
+def test_recall_of_a_large_shard_with_outliers():
+    """One shard of 9,000 rows in loose clusters, searched as the query searches (ef 200, k 20): the graph is what finds them. A few vectors
+    a million times as long don't spoil it."""
+    import pyarrow as pa
+
+    rnd = np.random.default_rng(5)
+    v = rnd.standard_normal((60, 48))[rnd.integers(0, 60, 9000)] + 1.1 * rnd.standard_normal((9000, 48))
+    v /= np.sqrt((v * v).sum(axis=1))[:, None]
+    v[[17, 4000]] *= 1e6
+    v[8000] *= 1e200
+    table = pa.table({"shard": pa.array([0] * 9000, pa.int32()), "vec_id": np.arange(9000), "v": pa.array(v.tolist(), pa.list_(pa.float64()))})
+    shard = H.Shard(H._build_shard(16, 96)(table).to_pylist()[0])
+    assert len(shard.graph.x) == 8997
+    q = np.arange(0, 9000, 50)
+    hits = []
+    for i, ids, score in shard.search(q, v[q], 20, 200):
+        s = v @ v[i]
+        s[i] = -np.inf
+        hits.append(len(set(ids.tolist()) & set(np.argsort(-s, kind="stable")[:20].tolist())) / 20)
+        assert np.allclose(score, s[ids])
+    assert np.mean(hits) >= 0.9, np.mean(hits)
+
+
+def test_ragged_vectors_and_repeated_ids(spark):
+    rows = [(0, [1.0, 2.0]), (1, [1.0]), (2, [3.0, 1.0, 0.5, 2.0, 1.0]), (3, [0.5, 1.0, 1.0]), (4, [0.0, 0.0, 0.0, 0.0, 1.0]), (20, [1.0, 1.0, 1.0, 1.0, 4.0]), (20, [1.0, 5.0])]
+    t = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    wide = {i: np.pad(np.array(x), (0, 5 - len(x))) for i, x in reversed(rows)}  # of id 20 the least vector asks
+    for shard_rows in (1, 3, 100):
+        near, exact = collected(H.nearest(t, F.col("vec_id") % 20 == 0, shard_rows=shard_rows)), collected(M.top_k(t, F.col("vec_id") % 20 == 0, shard_rows=shard_rows))
+        for q in (0, 20):
+            own = sorted((-float(wide[q] @ np.pad(np.array(x), (0, 5 - len(x)))), i) for i, x in rows if i != q)
+            assert near[q] == [(i, -s) for s, i in own]
+            assert exact[q] == [(i, -int(s * 64 * 64)) for s, i in own]
+    none = spark.createDataFrame([(0, []), (1, [1.0]), (2, [])], "vec_id long, embedding array<double>")
+    assert collected(M.top_k(none, F.col("vec_id") == 0)) == {0: [(1, 0), (2, 0)]}
+    assert H.nearest(none, F.col("vec_id") == 0).count() == 0
+
+
 def test_recall_on_unequal_lengths_and_copies(spark):
     rnd = np.random.default_rng(8)
     rows = [(i, (rnd.standard_normal(16) * rnd.uniform(0.2, 3)).tolist()) for i in range(1500)]
@@ -66,8 +104,9 @@ def test_maxscore_is_exact(spark):
     rows += [(5000 + i, rows[20][1]) for i in range(100)] + [(6000, [0.0] * 12), (6001, [1e6] + [0.0] * 11), (6020, [-0.3] * 12), (6021, [1e30] * 12), (6040, None)]
     t = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
     got = collected(M.top_k(t, F.col("vec_id") % 20 == 0, shard_rows=1000))
-    want = brute([r for r in rows if r[0] not in (6021, 6040)], 20, 20, lambda x: np.floor(64 * x))
-    assert got == {q: [(i, int(s)) for i, s in x] for q, x in want.items()}
+    v = {i: [math.floor(64 * z) for z in x] for i, x in rows if x}
+    want = {q: sorted((-sum(a * b for a, b in zip(v[q], v[i], strict=True)), i) for i in v if i != q)[:20] for q in v if q % 20 == 0}
+    assert got == {q: [(i, min(max(-s, -(2**63)), 2**63 - 1)) for s, i in x] for q, x in want.items()}
 
 
 def test_postings_are_skipped():
@@ -98,6 +137,6 @@ def test_every_finite_vector_takes_part(spark):
     for q in range(0, 350, 10):
         s = sorted((-sum(a * b for a, b in zip(v[q], v[i], strict=True)), i) for i in v if i != q)[:20]
         want[q] = [(i, min(max(-z, -(2**63)), 2**63 - 1)) for z, i in s]
-    assert collected(M.top_k(t, F.col("vec_id") % 10 == 0, shard_rows=120, every_finite=True)) == want
-    low = M.top_k(t.filter("vec_id in (0, 300) or vec_id >= 340"), F.col("vec_id") == 0, every_finite=True)
+    assert collected(M.top_k(t, F.col("vec_id") % 10 == 0, shard_rows=120)) == want
+    low = M.top_k(t.filter("vec_id in (0, 300) or vec_id >= 340"), F.col("vec_id") == 0)
     assert low.count() == 11

@@ -14,8 +14,8 @@ to one.
 
 *Scale.* No model is gathered anywhere. Each slice of documents asks for what its own texts can meet: its distinct n-grams go as
 a trie, cut by hash buckets of their first words, to the buckets that count them (the counts that the slice adds travel along),
-and the totals come back in the same order, so that each slice holds just its part of the automaton. (A slice is a run of rows of
-a partition; an input that isn't read from files as it is gets staged first, so that it is cut the same way twice.) N-grams after very
+and the totals come back in the same order, so that each slice holds just its part of the automaton. Slices are staged as rows of word
+numbers: texts are cut into words once, and every pass sees the same slices, wherever it runs. N-grams after very
 frequent contexts would crowd in one bucket, so those few contexts (at most 2/share of each length, by a pre-pass) are cut off the tries: what
 follows them is dealt by the hash of the longer run, and their T is summed over buckets. All counts cover the whole corpus.
 
@@ -46,8 +46,8 @@ _W40 = np.uint64((1 << 40) - 1)
 
 _PACKED = "batch long, bucket int, data binary"
 _PACKED_SCHEMA = pa.schema([("batch", pa.int64()), ("bucket", pa.int32()), ("data", pa.binary())])
-_READ = "batch long, doc_ids array<long>, held array<boolean>, sizes array<int>, tokens binary, vocab binary"
-_READ_SCHEMA = pa.schema([("batch", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("sizes", pa.list_(pa.int32())), ("tokens", pa.binary()), ("vocab", pa.binary())])
+_SLICE = "batch long, doc_ids array<long>, held array<boolean>, learn array<boolean>, sizes array<int>, tokens binary, vocab binary"
+_SLICE_SCHEMA = pa.schema([("batch", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("learn", pa.list_(pa.bool_())), ("sizes", pa.list_(pa.int32())), ("tokens", pa.binary()), ("vocab", pa.binary())])
 _SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
@@ -148,12 +148,28 @@ def unframe(data: bytes) -> list[bytes]:
     return out
 
 
-def _read_slices(batches: Iterator[pa.RecordBatch], order: int) -> Iterator[tuple[int, pa.RecordBatch, Trie]]:
+def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     from pyspark import TaskContext
 
     part = TaskContext.get().partitionId()
     for k, s in enumerate(T.slices(batches, "text", SLICE)):
-        yield part << 24 | k, s, Trie.of(s.column("text"), order)
+        trie = Trie.of(s.column("text"), 1)
+        one = lambda a, t: pa.ListArray.from_arrays(pa.array([0, len(a)], pa.int32()), a.cast(t))
+        width = next(k for k in (2, 3, 4) if len(trie.vocab) < 1 << 8 * k)
+        tokens = bytes([width]) + T.pack_keys(trie.number.astype(np.uint64), width)
+        yield pa.RecordBatch.from_arrays(
+            [pa.array([part << 24 | k]), one(s.column("doc_id"), pa.int64()), one(s.column("held"), pa.bool_()), one(s.column("learn"), pa.bool_()), one(pa.array(trie.size), pa.int32()),
+             pa.array([tokens]), pa.array([trie.vocab.tobytes()])], schema=_SLICE_SCHEMA)
+
+
+def _trie(row: dict, order: int) -> Trie:
+    return Trie(np.frombuffer(row["vocab"], np.uint64), T.unpack_keys(row["tokens"][1:], row["tokens"][0]).astype(np.int64), np.array(row["sizes"], np.int64), order)
+
+
+def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+    for b in batches:
+        for i in range(b.num_rows):
+            yield b.slice(i, 1).to_pylist()[0]
 
 
 def _frequent(share: float, order: int):
@@ -161,8 +177,8 @@ def _frequent(share: float, order: int):
     schema = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("total", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for s in T.slices(batches, "text", SLICE):
-            trie = Trie.of(s.column("text"), order - 1)
+        for row in _rows(batches):
+            trie = _trie(row, order - 1)
             keys, counts = [np.zeros(1, np.int64)], [np.zeros(1, np.int64)]
             for k in range(order - 1):
                 n = trie.counts(k)
@@ -181,8 +197,8 @@ def _ask(n_buckets: int, hot: np.ndarray, order: int):
     shift = np.uint64(64 - (n_buckets.bit_length() - 1))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, s, trie in _read_slices(batches, order):
-            learn = s.column("learn").fill_null(False).to_numpy(zero_copy_only=False).astype(np.float64)
+        for row in _rows(batches):
+            batch, trie, learn = row["batch"], _trie(row, order), np.array(row["learn"], np.float64)
             counts = [trie.counts(k, learn) for k in range(order)]
             hot_of = trie.hot_numbers(hot)
             parts = []  # (place of each bucket's cut, how to pack what lies between)
@@ -273,18 +289,6 @@ def _totals(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(np.append([-1, -2], ids)), pa.array(np.append(stats, types))], ["id", "n"])
 
 
-def _read(order: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, s, trie in _read_slices(batches, 1):
-            one = lambda a, t: pa.ListArray.from_arrays(pa.array([0, len(a)], pa.int32()), a.cast(t))
-            width = next(k for k in (2, 3, 4) if len(trie.vocab) < 1 << 8 * k)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([batch]), one(s.column("doc_id"), pa.int64()), one(s.column("held"), pa.bool_()), one(pa.array(trie.size), pa.int32()),
-                 pa.array([bytes([width]) + T.pack_keys(trie.number.astype(np.uint64), width)]), pa.array([trie.vocab.tobytes()])], schema=_READ_SCHEMA)
-
-    return run
-
-
 class Automaton:
     """The part of the automaton that a slice's texts can meet. State 0 is the root."""
 
@@ -366,8 +370,8 @@ def _score(n_tokens: int, n_words: int, hot: np.ndarray, hot_types: np.ndarray,
         r = read.to_pylist()[0]
         told = told.sort_by("bucket")
         answers = [iter(unframe(x)) for x in told.column("data").to_pylist()]
-        size = np.array(r["sizes"], np.int64)
-        trie = Trie(np.frombuffer(r["vocab"], np.uint64), T.unpack_keys(r["tokens"][1:], r["tokens"][0]).astype(np.int64), size, order)
+        trie = _trie(r, order)
+        size = trie.size
         counts, types = [np.zeros(len(w), np.int64) for w in trie.word], [np.zeros(len(w), np.int64) for w in trie.word]
         hot_of = trie.hot_numbers(hot)
         take = lambda: np.concatenate([T.unpack_ints(next(a)) for a in answers])
@@ -393,21 +397,19 @@ def scores(docs: DataFrame, learn: Column, held_out: Column, order: int = 3, dis
     if order < 2:
         raise ValueError("the order must be 2 or more")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(learn, F.lit(False)).alias("learn"), F.coalesce(held_out, F.lit(False)).alias("held"))
-    if "Exchange" in rows._jdf.queryExecution().executedPlan().toString():
-        rows = staged(rows, "texts")  # slices are told by partition and place: both passes must see the same ones
     rows, n = buckets(rows, bucket_bytes)
-    often = rows.select("text").mapInArrow(_frequent(hot_share, order), "key long, n long, total long").groupBy("key").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
+    slices = staged(rows.mapInArrow(_slices, _SLICE), "slices", "zstd")
+    often = slices.mapInArrow(_frequent(hot_share, order), "key long, n long, total long").groupBy("key").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
     often = staged(often, "often")
     all_tokens = often.agg(F.sum("total")).first()[0] or 0
     # at most 2 / hot_share contexts of each length reach half the share
     found = [r.key for r in often.filter((F.col("n") > 0) & (F.col("n") >= hot_share / 2 * all_tokens)).collect()]
     hot = np.unique(np.append(np.array(found, np.int64).view(np.uint64), START))
-    told = staged(rows.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order), _PACKED), "counts")
+    told = staged(slices.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order), _PACKED), "counts")
     sums = {r.id: r.n for r in told.filter("batch = -1").mapInArrow(_totals, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()}
     hot_types = np.array([sums.get(i, 0) for i in range(len(hot))], np.int64)
-    read = rows.mapInArrow(_read(order), _READ)
     score = _score(sums.get(-1, 0), sums.get(-2, 0), hot, hot_types, discount, order)
-    return read.groupBy("batch").cogroup(told.filter("batch >= 0").groupBy("batch")).applyInArrow(score, _SCORES)
+    return slices.drop("learn").groupBy("batch").cogroup(told.filter("batch >= 0").groupBy("batch")).applyInArrow(score, _SCORES)
 
 
 class Reference:

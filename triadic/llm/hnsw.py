@@ -5,15 +5,17 @@ flat array of neighbour numbers (n_l x width, -1 for none). Nodes are inserted i
 all nodes before it, sees its own members by brute force, links to a diverse choice of what it found, and is
 linked back under the same choice. Searches of many queries run in lockstep, so the work is array work throughout.
 
-Inner products become nearness on a sphere by one more component that brings all vectors of a shard to equal length.
-Equal vectors are one node with a list of ids, so that large groups of copies neither flood the graph nor lose a tie.
+Inner products become nearness on a sphere by one more component that brings all vectors of a graph to equal length. Vectors far longer than
+the median (eight times; the tenth that is longest at most) would make all others look alike there: they stay out of the graph, and every
+query is compared with them. Equal vectors are one node with a list of ids, so that large groups of copies neither flood the graph nor lose a tie.
 
 All rows are indexed; each shard returns its best for each query, scored in double precision on the original vectors, and
-the shards' results are merged. Shards hold about ``shard_rows`` rows, so a build task's size is fixed; the graphs are staged as rows.
+the shards' results are merged. Shards grow with the square root of the rows up to a size of their own (``shard_bytes``), so a build task's size is bounded; the
+graphs are staged as rows.
 
 Defined cases: vectors that are null, empty, zero or hold null or non-finite components take no part, as queries or
-candidates; rows that share a query's vec_id are its own and no candidates for it; shorter vectors count as padded
-with zeros. Extra columns are ignored.
+candidates; rows that share a query's vec_id are its own and no candidates for it, and of such rows the one with the least vector asks; shorter
+vectors count as padded with zeros, whatever the shard. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -176,6 +178,23 @@ INDEX = "shard int, dims int, nodes binary, ids binary, id_counts binary, origin
 _INDEX = pa.schema([("shard", pa.int32()), ("dims", pa.int32())] + [(c, pa.binary()) for c in ("nodes", "ids", "id_counts", "original", "level_sizes", "neighbours")])
 
 
+def _on_sphere(v: np.ndarray) -> np.ndarray:
+    v = v / max(1e-300, np.abs(v).max(initial=0))  # squares neither overflow nor vanish
+    norm = (v * v).sum(axis=1)
+    most = norm.max(initial=0)
+    return (np.concatenate([v, np.sqrt(np.maximum(0, most - norm))[:, None]], 1) / np.sqrt(max(1e-300, most))).astype(np.float32)
+
+
+def _giants(v: np.ndarray) -> np.ndarray:
+    """Rows far longer than the median."""
+    top = np.abs(v).max(axis=1)  # of each row, so that squares neither overflow nor vanish
+    norm = np.sqrt(((v / top[:, None]) ** 2).sum(axis=1)) * top
+    out = norm > 8 * np.median(norm)
+    if out.sum() > len(v) // 10:
+        out &= norm > np.partition(norm, len(v) - 1 - len(v) // 10)[len(v) - 1 - len(v) // 10]
+    return out
+
+
 def _build_shard(m: int, ef: int):
     def run(table: pa.Table) -> pa.Table:
         ids, v = table.column("vec_id").to_numpy(), V.matrix(table.column("v"))
@@ -185,12 +204,12 @@ def _build_shard(m: int, ef: int):
         head = np.flatnonzero(new)
         counts = np.diff(np.append(head, len(ids)))
         v = v[head]
-        norm = (v * v).sum(axis=1)
-        scale = np.sqrt(norm.max())
-        x = (np.concatenate([v, np.sqrt(np.maximum(0, norm.max() - norm))[:, None]], 1) / scale).astype(np.float32)
-        graph, order = build(x, m, ef)
+        giant = _giants(v)
+        rest = np.flatnonzero(~giant)
+        graph, order = build(_on_sphere(v[rest]), m, ef)
+        nodes = np.append(rest[order], np.flatnonzero(giant))  # those of the graph first
         row = (
-            table.column("shard")[0].as_py(), v.shape[1], order.astype("<i4").tobytes(), ids.astype("<i8").tobytes(), counts.astype("<i4").tobytes(), v.tobytes(),
+            table.column("shard")[0].as_py(), v.shape[1], nodes.astype("<i4").tobytes(), ids.astype("<i8").tobytes(), counts.astype("<i4").tobytes(), v.tobytes(),
             np.array([a.shape for a in graph.levels], "<i4").tobytes(), b"".join(a.astype("<i4").tobytes() for a in graph.levels),
         )
         return pa.Table.from_arrays([pa.array([c], f.type) for c, f in zip(row, _INDEX, strict=True)], schema=_INDEX)
@@ -208,26 +227,27 @@ class Shard:
         ends = np.cumsum(counts)
         self.v, self.count, self.begin = v[order], counts[order], (ends - counts)[order]
         self.ids = np.frombuffer(row["ids"], "<i8")
-        norm = (self.v * self.v).sum(axis=1)
-        self.scale = np.sqrt(norm.max())
-        x = (np.concatenate([self.v, np.sqrt(np.maximum(0, norm.max() - norm))[:, None]], 1) / self.scale).astype(np.float32)
         flat, levels, at = np.frombuffer(row["neighbours"], "<i4"), [], 0
         for a, b in np.frombuffer(row["level_sizes"], "<i4").reshape(-1, 2).tolist():
             levels.append(flat[at : at + a * b].reshape(a, b).astype(np.int64))
             at += a * b
-        self.graph = Graph(x, levels)
+        self.graph = Graph(_on_sphere(self.v[: len(levels[0])]), levels)
 
     def search(self, q_ids: np.ndarray, q: np.ndarray, k: int, ef: int, batch: int = 128) -> list[tuple[int, np.ndarray, np.ndarray]]:
         """(query, vec_ids, scores) of the shard's best k other rows."""
         out = []
+        n, width = len(self.graph.x), self.graph.x.shape[1] - 1
         q, v = V.same_width(q, self.v)
-        n = len(v)
+        giants = np.arange(n, len(v))
         for i in range(0, len(q), batch):
             part = q[i : i + batch]
-            unit = np.pad(part / np.maximum(1e-300, np.sqrt((part * part).sum(axis=1)))[:, None], ((0, 0), (0, 1 + self.graph.x.shape[1] - 1 - part.shape[1]))).astype(np.float32)
+            # components that no vector of the shard has don't count in the graph
+            unit = np.zeros((len(part), width + 1), np.float32)
+            head = part[:, :width] / np.maximum(1e-300, np.abs(part[:, :width]).max(axis=1, initial=0))[:, None]
+            unit[:, : head.shape[1]] = head / np.maximum(1e-300, np.sqrt((head * head).sum(axis=1)))[:, None]
             _, nodes = self.graph.beam(unit, 0, self.graph.descend(unit, 0, n), min(ef, n), n)
             for j, found in enumerate(nodes):
-                found = found[found >= 0]
+                found = np.append(found[found >= 0], giants)
                 score = v[found] @ part[j]
                 # every node found stands for at most k + 1 of its ids, the smallest
                 c = np.minimum(self.count[found], k + 1)
@@ -240,11 +260,11 @@ class Shard:
         return out
 
 
-def index(table: DataFrame, shard_rows: int = 8192, m: int = 16, ef: int = 96) -> tuple[DataFrame, int]:
-    """The staged index, a row for each shard, and the number of shards."""
+def index(table: DataFrame, shard_rows: int | None = None, m: int = 16, ef: int = 96, shard_bytes: int = 32 << 20) -> tuple[DataFrame, int, int]:
+    """The staged index, a row for each shard, the number of shards, and the rows that a task holds at most."""
     rows = V.clean(table).filter(F.exists("v", lambda x: x != 0))
-    rows, n = V.sharded(rows, shard_rows)
-    return staged(rows.groupBy("shard").applyInArrow(_build_shard(m, ef), INDEX), "graphs"), n
+    rows, n, most = V.sharded(rows, shard_rows, shard_bytes)
+    return staged(rows.groupBy("shard").applyInArrow(_build_shard(m, ef), INDEX), "graphs"), n, most
 
 
 def _search(k: int, ef: int):
@@ -261,11 +281,11 @@ def _search(k: int, ef: int):
     return run
 
 
-def nearest(table: DataFrame, is_query: Column, k: int = 20, ef: int = 200, shard_rows: int = 8192, m: int = 16, ef_build: int = 96, block_rows: int = 20_000) -> DataFrame:
+def nearest(table: DataFrame, is_query: Column, k: int = 20, ef: int = 200, shard_rows: int | None = None, m: int = 16, ef_build: int = 96, block_rows: int | None = None) -> DataFrame:
     """query_id, rank, vec_id, score for the rows (of the same table) that is_query picks."""
-    graphs, n = index(table, shard_rows, m, ef_build)
-    queries = V.clean(table).filter(is_query & F.exists("v", lambda x: x != 0)).select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")).dropDuplicates(["query_id"])
-    asked, n_blocks = V.to_all_shards(queries, n, block_rows)
+    graphs, n, most = index(table, shard_rows, m, ef_build)
+    queries = V.asked(V.clean(table).filter(F.exists("v", lambda x: x != 0)), is_query)
+    asked, n_blocks = V.to_all_shards(queries, n, block_rows or most)
     left = graphs.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
     keys = ["shard", "block"]
     hits = left.groupBy(*keys).cogroup(asked.groupBy(*keys)).applyInArrow(_search(k, ef), V.HITS.format("double"))

@@ -9,9 +9,9 @@ A byte's input vector holds the bias and the input weights of its class; bytes o
 keep their own. Nothing but the text enters a prediction.
 
 Training sample (a documented bound, the same at every size): at most ``per_language`` labelled documents of each language,
-those with the smallest hash of doc_id (then of the text; rows equal in both are one document), of each the first ``text_chars`` characters, and of
-these at most ``windows`` windows. A language is any non-null label; all are learned, however many, so the driver holds
-at most ``per_language`` x ``text_chars`` characters for each.
+those with the smallest hash of doc_id (then of the text; rows equal in both are one document), and of each at most ``windows`` windows, drawn
+from its whole text. A language is any non-null label; all are learned, however many. The windows are cut where the texts are, so the driver
+holds at most ``per_language`` x ``windows`` x ``window`` bytes for each language, however long the texts.
 
 Defined cases: a text that is null or has no letter is ``und`` with score 0; without any labelled text every document is. Null and
 repeated doc_ids are rows of their own; extra columns are ignored; the label column is read in training only.
@@ -19,6 +19,7 @@ repeated doc_ids are rows of their own; extra columns are ignored; the label col
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -177,6 +178,13 @@ class Network:
         return total / size[:, None]
 
 
+def drawn(text: bytes, window: int, windows: int) -> list[bytes]:
+    """At most so many of a text's windows, the same ones each time."""
+    n = -(-len(text) // window)
+    some = range(n) if n <= windows else np.sort(np.random.default_rng(zlib.crc32(text)).choice(n, windows, replace=False)).tolist()
+    return [text[k * window : (k + 1) * window] for k in some]
+
+
 def fit(samples: list[tuple[bytes, str]], hidden: int = 12, window: int = 64, steps: int = 260, batch: int = 256, windows: int = 8, seed: int = 5, rate: float = 0.02) -> Network | None:
     """Train on (text, language) pairs: Adam over batches of windows drawn evenly from the languages."""
     samples = [s for s in samples if s[0]]
@@ -186,9 +194,8 @@ def fit(samples: list[tuple[bytes, str]], hidden: int = 12, window: int = 64, st
     rnd = np.random.default_rng(seed)
     rows, ys = [], []
     for text, y in sorted(samples):
-        n = -(-len(text) // window)
-        for k in range(n) if n <= windows else rnd.choice(n, windows, replace=False):
-            piece = np.frombuffer(text[k * window : (k + 1) * window], np.uint8).astype(np.int64)
+        for cut in drawn(text, window, windows):
+            piece = np.frombuffer(cut, np.uint8).astype(np.int64)
             rows.append(np.append(piece, np.full(window - len(piece), 256)))
             ys.append(languages.index(y))
     x, y = np.array(rows).T, np.array(ys)
@@ -211,7 +218,7 @@ def fit(samples: list[tuple[bytes, str]], hidden: int = 12, window: int = 64, st
     return net
 
 
-def train(docs: DataFrame, learn: Column, per_language: int = 250, text_chars: int = 4000, **options) -> Network | None:
+def train(docs: DataFrame, learn: Column, per_language: int = 250, window: int = 64, windows: int = 8, **options) -> Network | None:
     """Fit on a bounded sample of each language's labelled rows that ``learn`` admits."""
     from pyspark.sql.window import Window
 
@@ -222,9 +229,17 @@ def train(docs: DataFrame, learn: Column, per_language: int = 250, text_chars: i
     ids = rows.select("doc_id", "lang", "tie").distinct().withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy(h, "doc_id", "tie"))).filter(F.col("k") <= per_language)
     ids = ids.select(F.col("doc_id").alias("id"), F.col("lang").alias("of"), F.col("tie").alias("same"))
     picked = rows.join(F.broadcast(ids), F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("lang") == F.col("of")) & (F.col("tie") == F.col("same")))
-    # the head of a very long text is sample enough to learn from; predictions read whole texts
-    got = picked.groupBy("lang", "doc_id", "tie").agg(F.min(F.substring("text", 1, text_chars)).alias("text")).select("text", "lang").collect()
-    return fit([(r.text.encode("utf-8", "replace"), r.lang) for r in got], **options)
+    schema = pa.schema([("doc_id", pa.int64()), ("lang", pa.string()), ("tie", pa.int64()), ("number", pa.int32()), ("piece", pa.binary())])
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in T.slices(batches, "text"):
+            pieces = [drawn(x.encode("utf-8", "replace"), window, windows) for x in part.column("text").to_pylist()]
+            row = np.repeat(np.arange(len(pieces)), [len(x) for x in pieces])
+            same = part.select(["doc_id", "lang", "tie"]).take(pa.array(row))
+            yield pa.RecordBatch.from_arrays([*same.columns, pa.array([i for x in pieces for i in range(len(x))], pa.int32()), pa.array([y for x in pieces for y in x], pa.binary())], schema=schema)
+
+    got = picked.select("doc_id", "lang", "tie", "text").mapInArrow(cut, "doc_id long, lang string, tie long, number int, piece binary").distinct()
+    return fit([(bytes(r.piece), r.lang) for r in got.select("piece", "lang").collect()], window=window, windows=windows, **options)
 
 
 def predict(docs: DataFrame, net: Network | None, carry: tuple[str, ...] = ()) -> DataFrame:

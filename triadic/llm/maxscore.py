@@ -11,8 +11,10 @@ are probed in the remaining terms, in falling order of bound, and dropped once t
 Arithmetic is in doubles where they are exact, else in 64-bit integers, and for rows or queries too large for those in Python's integers. A score
 that no long holds reads as the nearest long; ranks follow the exact scores.
 
-Defined cases: vectors that are null, empty or hold null or non-finite components take no part; zero vectors do. Components whose scaled value is
-beyond 32 bits keep a row out too, unless ``every_finite`` is set. Rows that share a query's vec_id are its own; shorter
+Shards and query blocks are cut by memory, so a task's size is fixed, and the copies that are sent fall with that size.
+
+Defined cases: vectors that are null or hold null or non-finite components take no part; zero and empty vectors do (every score of an
+empty one is 0). Rows that share a query's vec_id are its own; of such rows the one with the least vector asks. Shorter
 vectors count as padded with zeros. Extra columns are ignored.
 """
 
@@ -102,7 +104,7 @@ def _search(k: int, scale: int):
         rows, q = V.same_width(V.matrix(left.column("v")), V.matrix(right.column("q")))
         with np.errstate(over="ignore"):
             x, y = np.floor(rows * scale), np.floor(q * scale)
-        most = np.sqrt(2.0**62 / rows.shape[1])  # below it sums stay within 64 bits
+        most = np.sqrt(2.0**62 / max(1, rows.shape[1]))  # below it sums stay within 64 bits
         large, large_q = (np.abs(x) >= most).any(axis=1), (np.abs(y) >= most).any(axis=1)
         ids, q_ids = left.column("vec_id").to_numpy(), right.column("query_id").to_numpy()
         out = []
@@ -114,7 +116,7 @@ def _search(k: int, scale: int):
                 impacts, asked = _whole(rows[r], x[r], scale), _whole(q[s], y[s], scale)
             else:
                 impacts, asked = x[r], y[s]
-                if rows.shape[1] * max(1.0, np.abs(impacts).max()) * max(1.0, np.abs(asked).max()) >= _EXACT:
+                if rows.shape[1] * max(1.0, np.abs(impacts).max(initial=0)) * max(1.0, np.abs(asked).max(initial=0)) >= _EXACT:
                     impacts, asked = impacts.astype(np.int64), asked.astype(np.int64)
             shard = Postings(ids[r], impacts)
             for i, one in zip(q_ids[s].tolist(), asked, strict=True):
@@ -127,14 +129,11 @@ def _search(k: int, scale: int):
     return run
 
 
-def top_k(table: DataFrame, is_query: Column, k: int = 20, scale: int = 64, shard_rows: int = 16_384, block_rows: int = 20_000, every_finite: bool = False) -> DataFrame:
+def top_k(table: DataFrame, is_query: Column, k: int = 20, scale: int = 64, shard_rows: int | None = None, shard_bytes: int = 64 << 20, block_rows: int | None = None) -> DataFrame:
     """query_id, rank, vec_id, score for the rows (of the same table) that is_query picks."""
     rows = V.clean(table)
-    if not every_finite:
-        rows = rows.filter(~F.exists("v", lambda x: F.abs(F.floor(x * scale).cast("double")) >= float(1 << 31)))
-    dealt, n = V.sharded(rows, shard_rows)
-    queries = rows.filter(is_query).select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")).dropDuplicates(["query_id"])
-    asked, n_blocks = V.to_all_shards(queries, n, block_rows)
+    dealt, n, most = V.sharded(rows, shard_rows, shard_bytes)
+    asked, n_blocks = V.to_all_shards(V.asked(rows, is_query), n, block_rows or most)
     left = dealt.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
     keys = ["shard", "block"]
     return V.merged(left.groupBy(*keys).cogroup(asked.groupBy(*keys)).applyInArrow(_search(k, scale), V.HITS.format("long") + ", beyond binary"), k, F.coalesce("beyond", F.lit(_LONG)).desc())

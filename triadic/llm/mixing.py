@@ -1,17 +1,17 @@
 """Mixing sources to target weights, in DataFrame functions only.
 
 Each source's words, in a fixed pseudorandom order of its documents, form one stream that is cut into blocks of
-``block`` words. The mix is a row of slots, one block each, dealt to output shards of ``shard_slots`` slots. Every shard
-draws how many of its slots each source gets: the whole part of its share, and a multinomial draw for the fractions that
-are left (so each shard's counts are multinomial in the remainder and the totals stay near the targets). The slots of a
-source are numbered over all shards; number k is block perm(k mod n) of pass k div n, where perm is a keyed
-permutation of the source's n block numbers (a swap-or-not shuffle: exact on any n, computed per number, without
-sorting). Joining slots and blocks by (source, block number) gives the mix. A source's slots end at three passes, so no
-document is taken more than three times.
+``block`` words. The mix is a row of slots, one block each, dealt to output shards of ``shard_slots`` slots. The shards' source counts
+are drawn without replacement from all slots together: a keyed permutation puts each slot in its place, so a shard's counts are a
+multinomial draw on the condition that the shards' counts add up to the slots that each source's target asks for (free multinomial
+counts would miss small targets by a third, and go beyond three passes of sources at their cap). The slots of a source
+are numbered; number k is block perm(k mod n) of pass k div n, where perm is a keyed permutation of the source's n block numbers (a
+swap-or-not shuffle: exact on any n, computed per number, without sorting). Joining slots and blocks by (source, block number) gives
+the mix. No source has slots beyond three passes, so no document is taken more than three times.
 
 Scale: the hot source isn't gathered anywhere. Prefix sums run within (source, part) groups of bounded size, where a
-part is a hash class of doc_id, and over the parts' sums; slots and blocks are joined by number. Only per-source
-rows (one for each distinct source) go through one task.
+part is a hash class of documents, and over the parts' sums; slots and blocks are joined by number. Sums over sources run in ranges of
+``SOURCES`` of them, so their number isn't bounded by a task either.
 
 Defined cases: a null text has size 0; documents of size 0 are taken 0 times; a null source is a source of its own,
 last in the order of weights; null and repeated doc_ids are rows of their own (repeated rows are each a document). With
@@ -24,26 +24,22 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .staging import input_bytes, staged
+from .staging import sized, staged
 
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (5, 2, 1)
 MOST = 3
+SOURCES = 200_000
 
 
 def size_of(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def unit(*parts: Column | int) -> Column:
-    """A repeatable number in [0, 1) from its parts."""
-    return F.pmod(F.xxhash64(*[F.lit(p) if isinstance(p, int) else p for p in parts]), F.lit(1 << 52)) / F.lit(float(1 << 52))
-
-
-def permuted(x: Column, n: Column, key: list[Column | int], rounds: int = 20) -> Column:
+def permuted(x: Column, n: Column, key: list[Column | int | str], rounds: int = 20) -> Column:
     """A pseudorandom permutation of 0..n-1 at x: each round mirrors x at a keyed point, or doesn't, by a keyed coin
     that both mirror images share."""
-    k = [F.lit(p) if isinstance(p, int) else p for p in key]
+    k = [p if isinstance(p, Column) else F.lit(p) for p in key]
 
     def one(at: Column, i: Column) -> Column:
         other = F.pmod(F.pmod(F.xxhash64(*k, i, F.lit(1)), n) - at, n)
@@ -52,32 +48,47 @@ def permuted(x: Column, n: Column, key: list[Column | int], rounds: int = 20) ->
     return F.aggregate(F.sequence(F.lit(1), F.lit(rounds)), x.cast("long"), one)
 
 
+def sums_before(rows: DataFrame, order: list[Column], sums: dict[str, Column]) -> DataFrame:
+    """rows with, for each name, the sum of its column over the rows that come before. Rows are cut into ranges of the
+    order; sums run within a range and over the ranges' totals."""
+    n = -(-rows.count() // SOURCES)
+    if n > 1:
+        rows = staged(rows.repartitionByRange(n, *order).withColumn("_range", F.spark_partition_id()), "ranges")
+    else:
+        rows = rows.withColumn("_range", F.lit(0))
+    zero = lambda c: F.coalesce(c, F.lit(0))
+    earlier = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    total = rows.groupBy("_range").agg(*[F.sum(c).alias(f"_{k}") for k, c in sums.items()])
+    total = total.select(F.col("_range").alias("_r"), *[zero(F.sum(f"_{k}").over(earlier)).alias(f"_{k}") for k in sums])  # a row for each range
+    within = Window.partitionBy("_range").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.select("*", *[zero(F.sum(c).over(within)).alias(k) for k, c in sums.items()])
+    rows = rows.join(F.broadcast(total), F.col("_range") == F.col("_r"))
+    return rows.withColumns({k: F.col(k) + F.col(f"_{k}") for k in sums}).drop("_range", "_r", *[f"_{k}" for k in sums])
+
+
 def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST) -> DataFrame:
     """sizes(source, source_size), one row a source -> source, source_size, target.
 
     Sources ask for their share by weight; none gets more than ``most`` times its size, and what it can't take goes to
     the others by weight. The final targets are min(most * size, rate * weight) for one rate; sorted by
     size over weight the capped sources come first, so the rate follows from running sums."""
-    by_name = Window.orderBy(F.col("source").isNull(), F.encode("source", "UTF-8"))
-    by_cap = Window.orderBy(F.col("source_size") / F.col("w"), F.col("w"), F.col("source").isNull(), "source")
-    before = by_cap.rowsBetween(Window.unboundedPreceding, -1)
-    everything = Window.partitionBy(F.lit(0))
-    pick = F.element_at(F.array(*[F.lit(w) for w in weights]), (F.pmod(F.row_number().over(by_name) - 1, F.lit(len(weights))) + 1).cast("int"))
-    t = sizes.withColumn("w", pick.cast("double"))
-    t = t.withColumn("total", F.sum("source_size").over(everything)).withColumn("w_all", F.sum("w").over(everything))
-    capped, w_gone = F.coalesce(F.sum("source_size").over(before), F.lit(0)) * most, F.coalesce(F.sum("w").over(before), F.lit(0.0))
-    t = t.withColumn("rate", (F.col("total") - capped) / (F.col("w_all") - w_gone))
+    nulls_last = F.col("source").isNull()
+    t = sums_before(sizes, [nulls_last, F.encode("source", "UTF-8")], {"place": F.lit(1)})
+    pick = F.element_at(F.array(*[F.lit(w) for w in weights]), (F.pmod(F.col("place"), F.lit(len(weights))) + 1).cast("int"))
+    t = t.withColumn("w", pick.cast("double")).drop("place")
+    t = sums_before(t, [F.col("source_size") / F.col("w"), F.col("w"), nulls_last, F.col("source")], {"capped": F.col("source_size"), "w_gone": F.col("w")})
+    every = sizes.agg(F.sum("source_size").alias("total")).crossJoin(t.agg(F.sum("w").alias("w_all")))  # one row
+    t = t.crossJoin(F.broadcast(every)).withColumn("rate", (F.col("total") - F.col("capped") * most) / (F.col("w_all") - F.col("w_gone")))
     # the first source whose cap isn't below its share by the rate fixes the rate; all before it are at their caps
     fits = F.col("source_size") * most >= F.col("rate") * F.col("w")
-    t = t.withColumn("rate", F.min(F.when(fits, F.struct(F.col("source_size") / F.col("w"), F.col("rate")))).over(everything)["rate"])
+    rate = t.filter(fits).agg(F.min(F.struct(F.col("source_size") / F.col("w"), F.col("rate")))["rate"].alias("fixed"))  # one row
     cap = (F.col("source_size") * most).cast("double")
-    return t.select("source", "source_size", "w", F.coalesce(F.least(cap, F.col("rate") * F.col("w")), cap).alias("target"))
+    return t.crossJoin(F.broadcast(rate)).select("source", "source_size", "w", F.coalesce(F.least(cap, F.col("fixed") * F.col("w")), cap).alias("target"))
 
 
-def parts_for(docs: DataFrame, part_bytes: int = 8 << 20) -> int:
+def parts_for(bytes_in: int, part_bytes: int = 8 << 20) -> int:
     """Hash classes of documents, so that one of a source holds at most a few thousand."""
-    n = input_bytes(docs)
-    return 16 if n is None else max(8, min(1 << 20, -(-n // part_bytes)))
+    return max(64, min(1 << 20, -(-bytes_in // part_bytes)))
 
 
 def placed(docs: DataFrame) -> DataFrame:
@@ -92,42 +103,21 @@ def placed(docs: DataFrame) -> DataFrame:
 
 def slots(plan: DataFrame, block: int, shard_slots: int, seed: int, most: int = MOST, tasks: int = 16) -> DataFrame:
     """plan(source, source_size, target) -> source, shard, pass, block_no: one row for each slot of the mix."""
-    everything = Window.partitionBy(F.lit(0))
     p = plan.filter("target > 0").withColumn("n_blocks", F.ceil(F.col("source_size") / block))
     # slots that a source should get: its last block is short, so it counts by its mean block
-    p = p.withColumn("want", F.col("target") * F.col("n_blocks") / F.col("source_size")).withColumn("n_slots", F.sum("want").over(everything))
-    p = p.withColumn("shards", F.greatest(F.lit(1), F.round(F.col("n_slots") / shard_slots)).cast("long")).withColumn("each", F.ceil(F.col("n_slots") / F.col("shards")))
-    order = Window.orderBy(F.col("source").isNull(), "source")
-    p = p.withColumn("share", F.col("want") / F.col("n_slots"))
-    # per shard: whole slots, and an interval of [0, 1) for the draws of the rest
-    p = p.withColumn("whole", F.floor(F.col("share") * F.col("each"))).withColumn("frac", F.col("share") * F.col("each") - F.col("whole"))
-    p = p.withColumn("rest", F.col("each") - F.sum("whole").over(everything)).withColumn("frac_all", F.greatest(F.sum("frac").over(everything), F.lit(1e-300)))
-    p = p.withColumn("hi", F.sum("frac").over(order) / F.col("frac_all"))
-    shards = p.agg(F.max("shards").alias("shards"), F.max("rest").alias("rest"), F.array_sort(F.collect_list(F.struct("hi", "source"))).alias("bounds"))
-    # a draw takes the first source whose interval ends above it
-    draws = (
-        shards.filter("shards > 0").select(F.explode(F.sequence(F.lit(0).cast("long"), F.col("shards") - 1)).alias("shard"), "rest", "bounds")
-        .filter("rest > 0").select("shard", "bounds", F.explode(F.sequence(F.lit(1).cast("long"), F.col("rest").cast("long"))).alias("draw"))
-        .withColumn("u", unit(seed, F.col("shard"), F.col("draw")))
-        .select("shard", F.coalesce(F.filter("bounds", lambda b: b["hi"] > F.col("u"))[0], F.element_at("bounds", -1))["source"].alias("source"))
-        .groupBy("shard", "source").agg(F.count(F.lit(1)).alias("drawn"))
-    )
-    whole = p.select("source", "whole", F.explode(F.sequence(F.lit(0).cast("long"), F.col("shards") - 1)).alias("shard"))
-    counts = (
-        whole.select("source", "shard", F.col("whole").alias("n")).unionByName(draws.select("source", "shard", F.col("drawn").alias("n")))
-        .groupBy("source", "shard").agg(F.sum("n").cast("long").alias("n")).filter("n > 0")
-    )
-    upto = Window.partitionBy("source").orderBy("shard")
-    counts = counts.withColumn("end", F.sum("n").over(upto)).withColumn("begin", F.col("end") - F.col("n"))
-    key = p.select(F.col("source").alias("_s"), "n_blocks")
-    counts = counts.join(key, counts["source"].eqNullSafe(key["_s"])).drop("_s")
-    # a source's slots end with its last pass
-    counts = counts.withColumn("end", F.least(F.col("end"), F.col("n_blocks") * most)).filter("begin < end")
+    want = F.round(F.col("target") * F.col("n_blocks") / F.col("source_size")).cast("long")
+    p = p.withColumn("n_slots", F.least(F.greatest(want, F.lit(1)), F.col("n_blocks") * most))
+    p = sums_before(p, [F.col("source").isNull(), F.col("source")], {"offset": F.col("n_slots")})
+    p = p.crossJoin(F.broadcast(p.agg(F.sum("n_slots").alias("all_slots"))))  # one row
     # the rows are few and small but each stands for many slots: deal them out before they unfold
-    counts = counts.select("source", "shard", "n_blocks", "begin", "end").repartition(tasks, "shard", "source")
-    out = counts.select("source", "shard", "n_blocks", F.explode(F.sequence(F.col("begin"), F.col("end") - 1)).alias("k"))
+    step = F.lit(1 << 16)
+    runs = p.select("source", "n_blocks", "n_slots", "offset", "all_slots", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("n_slots") - 1) / step))).alias("run"))
+    runs = runs.repartition(tasks, "source", "run")
+    k = F.explode(F.sequence(F.col("run") * step, F.least((F.col("run") + 1) * step, F.col("n_slots")) - 1)).alias("k")
     turn = F.floor(F.col("k") / F.col("n_blocks")).cast("long")
-    return out.select("source", "shard", turn.alias("pass"), permuted(F.col("k") % F.col("n_blocks"), F.col("n_blocks"), [seed, F.coalesce("source", F.lit("")), turn]).alias("block_no"))
+    shard = F.floor(permuted(F.col("offset") + F.col("k"), F.col("all_slots"), [seed, "shards"]) / shard_slots).cast("long")
+    number = permuted(F.col("k") % F.col("n_blocks"), F.col("n_blocks"), [seed, F.coalesce("source", F.lit("")), turn])
+    return runs.select("source", "n_blocks", "offset", "all_slots", k).select("source", shard.alias("shard"), turn.alias("pass"), number.alias("block_no"))
 
 
 def pieces(placed_docs: DataFrame, block: int) -> DataFrame:
@@ -142,10 +132,13 @@ def pieces(placed_docs: DataFrame, block: int) -> DataFrame:
 def mix(docs: DataFrame, block: int = 128, shard_slots: int = 4096, seed: int = 11, carry: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(rows, where, times): docs staged with a row number; each row's size, start and target; how often the mix takes
     each block of a source."""
-    parts = parts_for(docs)
-    rows = docs.select("doc_id", "source", size_of(F.col("text")).alias("size"), F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(parts)).cast("int").alias("part"), *[F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)])
+    docs, size = sized(docs)
+    parts = parts_for(size)
+    # rows that share a doc_id, or have none, are told apart by their text
+    part = F.pmod(F.xxhash64("doc_id", F.xxhash64("text"), F.lit(7)), F.lit(parts)).cast("int")
+    rows = docs.select("doc_id", "source", size_of(F.col("text")).alias("size"), part.alias("part"), *[F.col(c).alias(f"_c{i}") for i, c in enumerate(carry)])
     rows = staged(rows.withColumn("row", F.monotonically_increasing_id()), "sizes")
-    plan = staged(targets(rows.groupBy("source").agg(F.sum("size").alias("source_size"))).coalesce(1), "targets")
+    plan = staged(targets(staged(rows.groupBy("source").agg(F.sum("size").alias("source_size")), "sources")).drop("w"), "targets")
     times = slots(plan, block, shard_slots, seed, tasks=parts).groupBy("source", "block_no").agg(F.count(F.lit(1)).alias("times"))
     where = placed(rows.select("row", "doc_id", "source", "size", "part"))
     where = where.join(plan.select(F.col("source").alias("_s"), "source_size", "target"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s")

@@ -59,7 +59,7 @@ def op3_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .maxscore import top_k
 
-    return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0, every_finite=True)
+    return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
 
 
 def op9_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -128,7 +128,7 @@ ORACLE: dict[str, str] = {
         FROM d JOIN reach ON reach.a = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id GROUP BY d.doc_id""",
     "op8_top_k": """
         WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(64 * x::DOUBLE)) AS v FROM embeddings
-                   WHERE vec_id IS NOT NULL AND len(embedding) > 0
+                   WHERE vec_id IS NOT NULL AND embedding IS NOT NULL
                      AND len(list_filter(embedding, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0),
         s AS (SELECT q.vec_id AS query_id, c.vec_id AS vec_id, list_inner_product(q.v, c.v)::BIGINT AS score
               FROM v q, v c WHERE q.vec_id % 20 = 0 AND c.vec_id <> q.vec_id),

@@ -8,7 +8,9 @@ the squared change of the score is charged. So a term's own weight can't stand i
 a group aren't scored up.
 
 Training sample (a documented bound, the same at every size): at most ``most_docs`` labelled documents, those with the
-smallest hash of doc_id. Scores read every word of every text.
+smallest hash of doc_id, whole. Their features are counted where the texts are; the driver gets the counts of the ``most_features`` that tell
+the classes apart best, and each document's share of these, so what it holds is bounded however long the texts. Scores read
+every word of every text.
 
 Defined cases: null and empty texts get the score of no features; null and repeated doc_ids are rows of their own in
 scoring; labels that are null or without a document teach nothing; without both classes the score is the smoothed base
@@ -26,6 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textkit as T
+from .staging import staged
 
 # Terms for groups, by language and kind; terms of one row are swapped for each other.
 IDENTITY_TERMS = (
@@ -85,6 +88,12 @@ class Classifier:
         return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
+def class_gap(n1, n_all, pos: float, n: float, sqrt=np.sqrt):
+    """By how many standard errors a feature's rates differ between the classes: n1 of its n_all documents are toxic, pos of all n."""
+    p, q, both = (n1 + 0.5) / (pos + 1), (n_all - n1 + 0.5) / (n - pos + 1), (n_all + 1) / (n + 2)
+    return (p - q) / sqrt(both * (1 - both) * (1 / pos + 1 / (n - pos)))
+
+
 def fit(rows: list[np.ndarray], labels: np.ndarray, counterfactual: float = 1.0, ridge: float = 2e-4, z_least: float = 3.0, steps: int = 300, rate: float = 0.1) -> Classifier:
     """rows: sorted distinct features of each text."""
     y = np.asarray(labels, np.float64)
@@ -96,11 +105,7 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, counterfactual: float = 1.0,
     flat, owner = np.concatenate(rows), np.repeat(np.arange(n), size)
     ids, inv = np.unique(flat, return_inverse=True)
     n1, n_all = np.bincount(inv, y[owner], len(ids)), np.bincount(inv, minlength=len(ids)).astype(float)
-    p = (n1 + 0.5) / (pos + 1)
-    q = (n_all - n1 + 0.5) / (n - pos + 1)
-    both = (n_all + 1) / (n + 2)
-    z = (p - q) / np.sqrt(both * (1 - both) * (1 / pos + 1 / (n - pos)))
-    keep = (np.abs(z) >= z_least) & (n_all >= 3)
+    keep = (np.abs(class_gap(n1, n_all, pos, n)) >= z_least) & (n_all >= 3)
     groups = [[term_features(t) for t in g] for g in IDENTITY_TERMS]
     named = np.unique(np.concatenate([f for g in groups for f in g]))
     keep |= np.isin(ids, named)
@@ -141,7 +146,7 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, counterfactual: float = 1.0,
     return Classifier(ids, w, float(b))
 
 
-def train(docs: DataFrame, labels: DataFrame, learn: Column, most_docs: int = 8000, **options) -> Classifier:
+def train(docs: DataFrame, labels: DataFrame, learn: Column, most_docs: int = 8000, most_features: int = 100_000, z_least: float = 3.0, **options) -> Classifier:
     """Fit on a bounded sample of the labelled documents that ``learn`` (a condition on doc_id) admits."""
     schema = pa.schema([("doc_id", pa.int64()), ("toxic", pa.int32()), ("feats", pa.binary())])
     marks = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).filter(learn & F.col("doc_id").isNotNull() & F.col("toxic").isin(0, 1))
@@ -157,9 +162,35 @@ def train(docs: DataFrame, labels: DataFrame, learn: Column, most_docs: int = 80
             low = (pair & np.uint64(0xFFFFFFFF)).astype("<u4")
             yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("toxic"), pa.array([low[a:b].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)], pa.binary())], schema=schema)
 
-    got = rows.join(F.broadcast(ids), "doc_id").mapInArrow(run, "doc_id long, toxic int, feats binary").collect()
+    found = staged(rows.join(F.broadcast(ids), "doc_id").mapInArrow(run, "doc_id long, toxic int, feats binary"), "features")
+    n, pos = found.agg(F.count(F.lit(1)), F.coalesce(F.sum("toxic"), F.lit(0))).first()
+    kept = np.unique(np.concatenate([term_features(t) for g in IDENTITY_TERMS for t in g]))
+    if 0 < pos < n:
+        counts = found.mapInArrow(_counted, "feature long, n1 long, n_all long").groupBy("feature").agg(F.sum("n1").alias("n1"), F.sum("n_all").alias("n_all"))
+        gap = F.abs(class_gap(F.col("n1"), F.col("n_all"), float(pos), float(n), F.sqrt))
+        best = counts.filter((F.col("n_all") >= 3) & (gap >= z_least)).orderBy(gap.desc(), "feature").limit(most_features)
+        kept = np.union1d(kept, np.array([r.feature for r in best.select("feature").collect()], np.uint32))
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            feats = [np.frombuffer(x, "<u4") for x in b.column("feats").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("toxic"), pa.array([np.intersect1d(x, kept).astype("<u4").tobytes() for x in feats], pa.binary())], schema=schema)
+
+    got = found.mapInArrow(meet, "doc_id long, toxic int, feats binary").collect()
     got.sort(key=lambda r: (r.doc_id, bytes(r.feats)))
-    return fit([np.frombuffer(r.feats, "<u4") for r in got], np.array([r.toxic for r in got]), **options)
+    return fit([np.frombuffer(r.feats, "<u4") for r in got], np.array([r.toxic for r in got]), z_least=z_least, **options)
+
+
+def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of a batch of documents, each feature's toxic documents and all its documents."""
+    schema = pa.schema([("feature", pa.int64()), ("n1", pa.int64()), ("n_all", pa.int64())])
+    for b in batches:
+        for i in range(0, b.num_rows, 512):
+            part = b.slice(i, 512)
+            feats = [np.frombuffer(x, "<u4") for x in part.column("feats").to_pylist()]
+            ids, inv = np.unique(np.concatenate(feats), return_inverse=True)
+            toxic = np.repeat(part.column("toxic").to_numpy(), [len(x) for x in feats])
+            yield pa.RecordBatch.from_arrays([pa.array(ids.astype(np.int64)), pa.array(np.bincount(inv, toxic, len(ids)).astype(np.int64)), pa.array(np.bincount(inv, minlength=len(ids)))], schema=schema)
 
 
 def score(docs: DataFrame, model: Classifier) -> DataFrame:

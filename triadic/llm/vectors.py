@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from math import isqrt
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -16,7 +18,12 @@ def clean(table: DataFrame) -> DataFrame:
     v = F.col("embedding").cast("array<double>")
     t = table.select(F.col("vec_id").cast("long").alias("vec_id"), v.alias("v"))
     bad = F.exists("v", lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
-    return t.filter(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & (F.size("v") > 0) & ~bad)
+    return t.filter(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & ~bad)
+
+
+def asked(rows: DataFrame, is_query: Column) -> DataFrame:
+    """query_id, q: the queries. Of rows that share a vec_id the one with the least vector (component by component) asks."""
+    return rows.filter(is_query).groupBy(F.col("vec_id").alias("query_id")).agg(F.min("v").alias("q"))
 
 
 def matrix(column: pa.ChunkedArray, width: int | None = None) -> np.ndarray:
@@ -29,7 +36,7 @@ def matrix(column: pa.ChunkedArray, width: int | None = None) -> np.ndarray:
     size = np.diff(off)
     w = max(width or 0, int(size.max(initial=0)))
     if len(size) and (size == w).all():
-        return flat[off[0] : off[-1]].reshape(-1, w).astype(np.float64)
+        return flat[off[0] : off[-1]].reshape(len(size), w).astype(np.float64)
     out = np.zeros((len(size), w))
     row = np.repeat(np.arange(len(size)), size)
     out[row, np.arange(len(row)) - np.repeat(off[:-1] - off[0], size)] = flat[off[0] : off[-1]]
@@ -41,9 +48,13 @@ def same_width(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.pad(a, ((0, 0), (0, w - a.shape[1]))), np.pad(b, ((0, 0), (0, w - b.shape[1])))
 
 
-def sharded(rows: DataFrame, shard_rows: int) -> tuple[DataFrame, int]:
-    n = max(1, -(-rows.count() // shard_rows))
-    return rows.withColumn("shard", F.pmod(F.xxhash64("vec_id", F.lit(41)), F.lit(n)).cast("int")), n
+def sharded(rows: DataFrame, shard_rows: int | None, shard_bytes: int) -> tuple[DataFrame, int, int]:
+    """(rows with their shard, the number of shards, the rows that a task holds at most). Unless ``shard_rows`` is given, shards
+    grow with the square root of the rows until one holds ``shard_bytes``: queries meet every shard, so fewer shards mean fewer copies of them."""
+    n, width = rows.agg(F.count(F.lit(1)), F.max(F.size("v"))).first()
+    most = max(1024, shard_bytes // (8 * max(1, width or 1)))
+    n_shards = max(1, -(-n // (shard_rows or min(most, max(8192, 32 * isqrt(n))))))
+    return rows.withColumn("shard", F.pmod(F.xxhash64("vec_id", F.lit(41)), F.lit(n_shards)).cast("int")), n_shards, most
 
 
 def to_all_shards(queries: DataFrame, n_shards: int, block_rows: int) -> tuple[DataFrame, int]:
