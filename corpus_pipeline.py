@@ -31,10 +31,16 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates stays: five words, similarity 0.8 or more."""
-    found = minhash.near_duplicates(docs, shingle=5, percent=80)
-    gone = found.filter("doc_id is not null").groupBy("doc_id").agg(F.max("kept").alias("kept")).filter("not kept").select("doc_id")
-    return documents_of(docs.join(gone, "doc_id", "left_anti"))
+    """One document of each group of near-duplicates stays (five words, similarity 0.8 or more), that of the smallest doc_id. Rows count one
+    by one, whether their doc_ids repeat or are null; those without words are in no group."""
+    numbered = staged(docs.withColumn("row", F.monotonically_increasing_id()), "numbered")
+    found = minhash.near_duplicates(numbered.select(F.col("row").alias("doc_id"), "text"), shingle=5, percent=80).select(F.col("doc_id").alias("row"), "component_id", "kept")
+    found = staged(found, "groups")
+    several = found.filter("not kept").select("component_id").distinct()
+    members = found.join(several.hint("merge"), "component_id").join(numbered.select("row", "doc_id").hint("merge"), "row")
+    stays = members.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row"))["row"].alias("stays"))
+    gone = members.join(stays.hint("merge"), "component_id").filter("row <> stays").select("row")
+    return documents_of(numbered.join(gone.hint("merge"), "row", "left_anti"))
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
