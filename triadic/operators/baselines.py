@@ -18,7 +18,7 @@ def sampled(g: Graph, p: float, seed: int = 0) -> Graph:
     return Graph(g.edges.filter(coin(F.col("u"), F.col("v"), seed) < p))
 
 
-def estimate_total_sampled(g: Graph, p: float, seed: int = 0, closure: str = "join") -> DataFrame:
+def estimate_total_sampled(g: Graph, p: float, seed: int = 0, closure: str = "intersect") -> DataFrame:
     """p, sampled_triangles, estimate: exact on edges kept with probability p, divided by p cubed. A total only."""
     t = count_triangles(sampled(g, p, seed), closure)
     return t.select(F.lit(p).alias("p"), F.col("triangles").alias("sampled_triangles"), F.round(F.col("triangles") / F.lit(p) / F.lit(p) / F.lit(p), 3).alias("estimate"))
@@ -60,7 +60,7 @@ def count_sql_join(g: Graph) -> DataFrame:
 
 
 def relative_error(estimate: DataFrame, exact: DataFrame, value: str = "estimate", truth: str = "triangles") -> DataFrame:
-    """nodes, mean_error, max_error of per-node estimates against exact counts; nodes missing on a side count as 0 there."""
+    """nodes, mean_error, p95_error, max_error of per-node estimates against exact counts; nodes missing on a side count as 0 there."""
     j = exact.select("id", F.col(truth).alias("t")).join(estimate.select("id", F.col(value).alias("e")), "id", "full_outer")
     err = F.abs(F.coalesce("e", F.lit(0)) - F.coalesce("t", F.lit(0))) / F.greatest(F.coalesce("t", F.lit(0)), F.lit(1))
-    return j.select(err.alias("err")).agg(F.count(F.lit(1)).alias("nodes"), F.round(F.avg("err"), 4).alias("mean_error"), F.round(F.max("err"), 4).alias("max_error"))
+    return j.select(err.alias("err")).agg(F.count(F.lit(1)).alias("nodes"), F.round(F.avg("err"), 4).alias("mean_error"), F.round(F.expr("percentile(err, 0.95)"), 4).alias("p95_error"), F.round(F.max("err"), 4).alias("max_error"))

@@ -18,7 +18,7 @@ def coefficient(t, d):
 def clustering(g: Graph, method: str = "intersect", undefined: str = "null", **options) -> DataFrame:
     """id, degree, triangles, cc of every node. method: 'intersect' (ranked pivot closed by intersection, the fastest
     measured), 'ranked' (closed by joining wedge rows), 'full' (or 'definition'), 'part', or 'auto',
-    which asks the planner (``task_memory`` and ``shuffle_budget`` are its options).
+    which asks the planner (``task_memory`` and ``bytes_per_edge`` are its options).
     undefined: what a node of degree below 2 gets: 'null', 'zero' or 'drop'."""
     if method == "auto":
         from ..plans.planner import plan_triangles
@@ -30,7 +30,7 @@ def clustering(g: Graph, method: str = "intersect", undefined: str = "null", **o
     elif method == "part":
         local = local_part_triples(g, **options)
     elif method in ("ranked", "intersect"):
-        local = local_triangles(g, "join" if method == "ranked" else "intersect", **options)
+        local = local_triangles(g, "hash" if method == "ranked" else "intersect", **options)
     else:
         raise ValueError("method must be auto, ranked, intersect, full, definition or part")
     out = g.degrees.join(local, "id", "left").select("id", "degree", F.coalesce("triangles", F.lit(0)).cast("long").alias("triangles"))

@@ -8,7 +8,8 @@ import numpy as np
 BLOCK = 4_000_000
 
 
-def _ragged(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
+def ragged(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The positions begin[i], begin[i] + 1, ... of each i in turn."""
     ends = np.cumsum(size)
     return np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(begin - (ends - size), size)
 
@@ -37,7 +38,7 @@ def _closed(n: int, lo: np.ndarray, hi: np.ndarray, first: np.ndarray, end: np.n
         i = np.arange(at, max(at + 1, c) if at < len(todo) else at)
         at = int(i[-1]) + 1 if len(i) else at
         left = np.repeat(i, todo[i])
-        right = _ragged(i + 1, todo[i])
+        right = ragged(i + 1, todo[i])
         a, b = first[left], first[right]
         want = np.minimum(a, b) * np.int64(n) + np.maximum(a, b)
         k = np.minimum(np.searchsorted(code, want), len(code) - 1)

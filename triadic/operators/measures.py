@@ -3,15 +3,14 @@
 from __future__ import annotations
 
 from functools import reduce
-from itertools import combinations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .graph import Graph, affine, rank_edges
-from .parts import expand, with_parts
+from .parts import expand, triples_of_pairs, with_parts
 from .pivot import wedges
+from .ranges import running_share
 
 _PAIRS = "n * (n - 1) div 2"
 
@@ -57,22 +56,42 @@ def work_ratio(g: Graph) -> DataFrame:
     return m.crossJoin(w).select("m", "wedges", F.round(F.col("wedges") / F.pow(F.col("m").cast("double"), 1.5), 6).alias("ratio"))  # one row each
 
 
-def part_load(g: Graph, rho: int, hash: str = "affine", seed: int = 0) -> DataFrame:
+def part_loads(g: Graph, rhos: tuple[int, ...], hash: str = "affine", seed: int = 0) -> DataFrame:
     """rho, triples, max_edges, mean_edges, total_edges, predicted: edges per triple, from counts of part pairs; edges
-    aren't replicated. The triples are C(rho, 3) rows, and the pairs at most rho squared."""
-    p = with_parts(g.edges, rho, hash, seed).groupBy(F.least("pu", "pv").alias("i"), F.greatest("pu", "pv").alias("j")).agg(F.count(F.lit(1)).alias("n"))
-    rows = [((a * rho + b) * rho + c, i, j) for a, b, c in combinations(range(rho), 3) for i in (a, b, c) for j in (a, b, c) if i <= j]
-    keys = g.edges.sparkSession.createDataFrame(rows, "key long, i int, j int")
-    t = keys.join(F.broadcast(p), ["i", "j"], "left").groupBy("key").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"))
-    t = t.agg(F.count(F.lit(1)).alias("triples"), F.max("n").alias("max_edges"), F.sum("n").alias("total_edges"))
+    aren't replicated. One pass over the edges counts the pairs for all rhos; a rho has rho squared pairs at most."""
+    every = reduce(DataFrame.unionByName, [with_parts(g.edges, r, hash, seed).select(F.lit(r).alias("rho"), "pu", "pv") for r in rhos])
+    p = every.groupBy("rho", F.least("pu", "pv").alias("i"), F.greatest("pu", "pv").alias("j")).agg(F.count(F.lit(1)).alias("n"))
+    keys = reduce(DataFrame.unionByName, [triples_of_pairs(g.edges.sparkSession, r).filter("i <= j").select(F.lit(r).alias("rho"), "i", "j", F.explode("keys").alias("key")) for r in rhos])
+    t = keys.join(F.broadcast(p), ["rho", "i", "j"], "left").groupBy("rho", "key").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"))
+    t = t.groupBy("rho").agg(F.count(F.lit(1)).alias("triples"), F.max("n").alias("max_edges"), F.sum("n").alias("total_edges"))
     m = g.edges.agg(F.count(F.lit(1)).alias("m"))
-    return t.crossJoin(m).select(  # one row each
-        F.lit(rho).alias("rho"), "triples", "max_edges", F.round(F.col("total_edges") / F.col("triples"), 3).alias("mean_edges"), "total_edges", F.round(9.0 * F.col("m") / (rho * rho), 3).alias("predicted")
+    return t.crossJoin(m).select(  # m is one row
+        "rho", "triples", "max_edges", F.round(F.col("total_edges") / F.col("triples"), 3).alias("mean_edges"), "total_edges", F.round(9.0 * F.col("m") / (F.col("rho") * F.col("rho")), 3).alias("predicted")
     )
 
 
+def part_load(g: Graph, rho: int, hash: str = "affine", seed: int = 0) -> DataFrame:
+    return part_loads(g, (rho,), hash, seed)
+
+
+def tradeoff(g: Graph, rhos: tuple[int, ...], task_share: float) -> DataFrame:
+    """rho, disk (shuffled edges over m), memory (the largest task's share of m), fits (whether that is within a task's share): what more
+    parts cost and what they save."""
+    m = g.edges.agg(F.count(F.lit(1)).alias("m"))
+    memory = F.col("max_edges") / F.col("m")
+    return part_loads(g, rhos).crossJoin(m).select("rho", F.round(F.col("total_edges") / F.col("m"), 4).alias("disk"), F.round(memory, 4).alias("memory"), (memory <= task_share).alias("fits"))  # m is one row
+
+
+def shuffled_edges(g: Graph, rho: int) -> DataFrame:
+    """rho, rows, expected: the rows that the part method really shuffles, counted as they unfold, and what chance predicts for
+    edges whose ends are dealt independently."""
+    rows = expand(with_parts(g.edges, rho), rho, ()).agg(F.count(F.lit(1)).alias("rows"))
+    m = g.edges.agg(F.count(F.lit(1)).alias("m"))
+    return rows.crossJoin(m).select(F.lit(rho).alias("rho"), "rows", F.floor(F.lit(3 * (rho - 1) * (rho - 2)) * F.col("m") / (2 * rho)).alias("expected"))  # one row each
+
+
 def part_work(g: Graph, rho: int) -> DataFrame:
-    """rho, work, ratio_m15: ranked wedges inside all triples (ids order the nodes of a triple)."""
+    """rho, work, ratio_m15: ranked wedges inside all triples (degrees in the whole graph order the nodes of a triple)."""
     e = expand(with_parts(g.ranked.select(F.col("lo").alias("u"), F.col("hi").alias("v")), rho), rho)
     w = e.groupBy("key", "u").agg(F.count(F.lit(1)).alias("n")).agg(_sum(_PAIRS).alias("work"))
     m = g.edges.agg(F.count(F.lit(1)).alias("m"))
@@ -106,10 +125,8 @@ def degree_skew(g: Graph, top: int = 10) -> DataFrame:
 
 def wedge_concentration(g: Graph) -> DataFrame:
     """place, id, share: the running share of wedges held by the nodes of highest degree."""
-    w = g.degrees.withColumn("w", F.expr("degree * (degree - 1) div 2"))
-    order = Window.orderBy(F.col("degree").desc(), "id")
-    total = F.sum("w").over(Window.partitionBy(F.lit(0)))
-    return w.select(F.row_number().over(order).alias("place"), "id", F.round(F.sum("w").over(order.rowsBetween(Window.unboundedPreceding, 0)) / total, 6).alias("share"))
+    t = running_share(g.degrees, [F.col("degree").desc(), F.col("id")], F.expr("degree * (degree - 1) div 2"))
+    return t.select(F.col("place").cast("int").alias("place"), "id", F.round("share", 6).alias("share"))
 
 
 def over(graphs: dict[str, Graph], measure) -> DataFrame:

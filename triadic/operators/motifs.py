@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from itertools import combinations
 from math import comb
 
@@ -11,26 +12,40 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .graph import Graph, arcs
-from .parts import with_parts
-from .pivot import full_wedges, triangles
+from .kernels import ragged, ranked_pivot
+from .parts import part_of, with_parts
+from .pivot import MAX_FULL_WEDGES, guarded_wedges, triangles
 
 NODES = {"wedge": 3, "triangle": 3, "c4": 4, "k4": 4, "k23": 5}
+BLOCK = 2_000_000
 
 
-def common_neighbours(g: Graph) -> DataFrame:
-    """a < b with c > 0 common neighbours; the count is pre-aggregated before its shuffle."""
-    return full_wedges(g.edges).groupBy("a", "b").agg(F.count(F.lit(1)).alias("c"))
+def common_neighbours(g: Graph, max_wedges: int | None = MAX_FULL_WEDGES) -> DataFrame:
+    """a < b with c > 0 common neighbours; the count is pre-aggregated before its shuffle. All wedges are built: guarded."""
+    return guarded_wedges(g, max_wedges).groupBy("a", "b").agg(F.count(F.lit(1)).alias("c"))
 
 
-def count_k23(g: Graph) -> DataFrame:
+def count_k23(g: Graph, max_wedges: int | None = MAX_FULL_WEDGES) -> DataFrame:
     """Two nodes and any three of their common neighbours, induced or not."""
     c = F.sum(F.expr("c * (c - 1) * (c - 2) div 6"))
-    return common_neighbours(g).agg(F.coalesce(c, F.lit(0)).cast("long").alias("count"))
+    return common_neighbours(g, max_wedges).agg(F.coalesce(c, F.lit(0)).cast("long").alias("count"))
+
+
+def headed_wedges(g: Graph) -> DataFrame:
+    """head, far: the ends of wedges of which the head ranks above the pivot and the far end: sqrt(2m) heads at most for each of a
+    node's neighbours, so O(m ** 1.5) wedges whatever the degrees."""
+    r = g.ranked
+    up = r.select(F.col("lo").alias("pivot"), F.col("hi").alias("head"), F.col("hi_deg").alias("head_deg"))
+    down = r.select(F.col("hi").alias("pivot"), F.col("lo").alias("far"))  # the far end ranks below the pivot, hence below the head
+    side = r.select(F.col("lo").alias("pivot"), F.col("hi").alias("far"), F.col("hi_deg").alias("far_deg"))
+    below = (F.col("far_deg") < F.col("head_deg")) | ((F.col("far_deg") == F.col("head_deg")) & (F.col("far") < F.col("head")))
+    return up.join(down, "pivot").select("head", "far").unionByName(up.join(side, "pivot").filter(below).select("head", "far"))
 
 
 def count_c4(g: Graph) -> DataFrame:
-    """Cycles of four: each is seen from both of its diagonals."""
-    return common_neighbours(g).agg(F.expr("coalesce(sum(c * (c - 1) div 2), 0) div 2").cast("long").alias("count"))
+    """Cycles of four: each is seen once, from the node of highest rank, as two wedges to the opposite node."""
+    c = headed_wedges(g).groupBy("head", "far").agg(F.count(F.lit(1)).alias("c"))
+    return c.agg(F.expr("coalesce(sum(c * (c - 1) div 2), 0)").cast("long").alias("count"))
 
 
 def count_k4(g: Graph) -> DataFrame:
@@ -44,26 +59,69 @@ def count_wedges(g: Graph) -> DataFrame:
     return arcs(g.edges).groupBy("src").count().agg(F.coalesce(F.sum(F.expr("count * (count - 1) div 2")), F.lit(0)).cast("long").alias("count"))
 
 
-def occurrences(motif: str, u: np.ndarray, v: np.ndarray) -> np.ndarray:
-    """The motif's occurrences in a small subgraph, a row of nodes each."""
-    near: dict[int, set[int]] = {}
-    for a, b in zip(u.tolist(), v.tolist(), strict=True):
-        near.setdefault(a, set()).add(b)
-        near.setdefault(b, set()).add(a)
-    out: list[tuple[int, ...]] = []
+def _later(end: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All (i, j) with i < j < end[i], in blocks."""
+    todo = np.maximum(end - np.arange(len(end)) - 1, 0)
+    upto = np.cumsum(todo)
+    at = 0
+    while at < len(end):
+        stop = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + BLOCK, "right")))
+        i = np.arange(at, stop)
+        yield np.repeat(i, todo[i]), ragged(i + 1, todo[i])
+        at = stop
+
+
+def _has(code: np.ndarray, a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
+    want = np.minimum(a, b) * np.int64(n) + np.maximum(a, b)
+    return code[np.minimum(np.searchsorted(code, want), len(code) - 1)] == want
+
+
+def occurrences(motif: str, u: np.ndarray, v: np.ndarray) -> Iterator[np.ndarray]:
+    """The motif's occurrences in a small subgraph, in blocks of rows of nodes."""
+    if not len(u):
+        return
+    if motif == "triangle":
+        yield np.stack(ranked_pivot(u, v), 1)
+        return
+    ids, flat = np.unique(np.concatenate([u, v]), return_inverse=True)
+    n = len(ids)
+    a, b = flat[: len(u)], flat[len(u) :]
+    code = np.unique(np.minimum(a, b) * np.int64(n) + np.maximum(a, b))
+    lo, hi = code // n, code % n
+    if motif == "k4":
+        x, y, z = (np.searchsorted(ids, c) for c in ranked_pivot(u, v))
+        x, y, z = np.sort(np.stack([x, y, z]), axis=0)
+        begin, end = np.searchsorted(lo, z, "left"), np.searchsorted(lo, z, "right")
+        for s in range(0, len(x), 100_000):  # a fourth node above the largest
+            t = slice(s, s + 100_000)
+            k = np.repeat(np.arange(s, min(len(x), s + 100_000)), (end - begin)[t])
+            w = hi[ragged(begin[t], (end - begin)[t])]
+            ok = _has(code, x[k], w, n) & _has(code, y[k], w, n)
+            yield ids[np.stack([x[k][ok], y[k][ok], z[k][ok], w[ok]], 1)]
+        return
+    src, dst = np.concatenate([lo, hi]), np.concatenate([hi, lo])
+    o = np.lexsort((dst, src))
+    src, dst = src[o], dst[o]
+    wedge = [(src[i], dst[i], dst[j]) for i, j in _later(np.searchsorted(src, src, "right"))]
     if motif == "wedge":
-        out = [(p, a, b) for p, s in near.items() for a, b in combinations(sorted(s), 2)]
-    elif motif in ("triangle", "k4"):
-        for a, b in zip(np.minimum(u, v).tolist(), np.maximum(u, v).tolist(), strict=True):
-            third = sorted(c for c in near[a] & near[b] if c > b)
-            out += [(a, b, c) for c in third] if motif == "triangle" else [(a, b, c, d) for c, d in combinations(third, 2) if d in near[c]]
-    else:
-        k = 2 if motif == "c4" else 3
-        for a, b in combinations(sorted(near), 2):
-            for mid in combinations(sorted(near[a] & near[b]), k):
-                if k == 3 or a < mid[0]:
-                    out.append((a, b, *mid))
-    return np.array(out, np.int64).reshape(-1, NODES[motif])
+        for w in wedge:
+            yield ids[np.stack(w, 1)]
+        return
+    mid, p, q = (np.concatenate(c) for c in zip(*wedge, strict=True))
+    o = np.lexsort((mid, q, p))
+    mid, ends = mid[o], (p * np.int64(n) + q)[o]
+    last = np.searchsorted(ends, ends, "right")
+    for i, j in _later(last):
+        first, second = ends[i] // n, ends[i] % n
+        if motif == "c4":
+            once = first < mid[i]  # a cycle has two diagonals
+            yield ids[np.stack([first, second, mid[i], mid[j]], 1)[once]]
+            continue
+        more = last[j] - j - 1
+        for s in range(0, len(i), 200_000):
+            t = slice(s, s + 200_000)
+            k = np.repeat(np.arange(s, min(len(i), s + 200_000)), more[t])
+            yield ids[np.stack([first[k], second[k], mid[i[k]], mid[j[k]], mid[ragged(j[t] + 1, more[t])]], 1)]
 
 
 def count_motif(g: Graph, motif: str, rho: int) -> DataFrame:
@@ -75,15 +133,17 @@ def count_motif(g: Graph, motif: str, rho: int) -> DataFrame:
     schema = pa.schema([("d", pa.int32()), ("n", pa.int64())])
 
     def run(table: pa.Table) -> pa.Table:
-        u, v = table.column("u").to_numpy(), table.column("v").to_numpy()
-        part = dict(zip(np.concatenate([u, v]).tolist(), np.concatenate([table.column("pu").to_numpy(), table.column("pv").to_numpy()]).tolist(), strict=True))
-        d = [len({part[x] for x in row}) for row in occurrences(motif, u, v).tolist()]
-        n = np.bincount(d, minlength=h + 1)
+        n = np.zeros(h + 1, np.int64)
+        for rows in occurrences(motif, table.column("u").to_numpy(), table.column("v").to_numpy()):
+            p = np.sort(part_of(rows, rho), axis=1)
+            n += np.bincount(1 + (p[:, 1:] != p[:, :-1]).sum(axis=1), minlength=h + 1)
         return pa.Table.from_arrays([pa.array(np.arange(1, h + 1), pa.int32()), pa.array(n[1:])], schema=schema)
 
-    subsets = F.array(*[F.array(*[F.lit(x) for x in s]) for s in combinations(range(rho), h)])
-    holds = F.filter(subsets, lambda s: F.array_contains(s, F.col("pu")) & F.array_contains(s, F.col("pv")))
-    e = with_parts(g.edges, rho).select(F.explode(holds).alias("key"), "u", "v", "pu", "pv")
+    # which subsets hold a pair of parts: rho squared rows, each subset told by its parts' bits
+    rest = lambda have: combinations([x for x in range(rho) if x not in have], h - len(have))
+    rows = [(i, j, [sum(1 << x for x in {i, j, *more}) for more in rest({i, j})]) for i in range(rho) for j in range(rho)]
+    subsets = g.edges.sparkSession.createDataFrame(rows, "pu int, pv int, keys array<long>")
+    e = with_parts(g.edges, rho).join(F.broadcast(subsets), ["pu", "pv"]).select(F.explode("keys").alias("key"), "u", "v")
     s = e.groupBy("key").applyInArrow(run, "d int, n long").groupBy("d").agg(F.sum("n").alias("n"))
     weight = F.element_at(F.array(*[F.lit(comb(rho - d, h - d)) for d in range(1, h + 1)]), F.col("d"))
     return s.select((F.expr("n") / weight).cast("long").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("count")).select(F.lit(motif).alias("motif"), "count")

@@ -3,15 +3,15 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from itertools import combinations
+from itertools import combinations, groupby
 from math import comb
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .graph import Graph, affine
+from .graph import FACTOR, MODULUS, OFFSET, Graph, affine
 from .kernels import KERNELS
 from .pivot import local_triangles
 
@@ -24,6 +24,12 @@ def node_part(x: Column, rho: int, hash: str = "affine", seed: int = 0) -> Colum
     return F.pmod(h, F.lit(rho)).cast("int")
 
 
+def part_of(x: np.ndarray, rho: int, seed: int = 0) -> np.ndarray:
+    """The affine parts of ids in arrays: what a task needs so that parts aren't shuffled with the edges."""
+    a, b = (FACTOR + 2 * seed * 40503) % MODULUS or 1, (OFFSET + seed * 7919) % MODULUS
+    return ((x % MODULUS) * a + b) % MODULUS % rho
+
+
 def balanced_parts(g: Graph, rho: int, hubs: int = 1024) -> DataFrame:
     """id, part: the ``hubs`` nodes of highest degree dealt in turn, all others hashed."""
     from pyspark.sql.window import Window
@@ -52,16 +58,27 @@ def unpacked(key: Column, rho: int) -> list[Column]:
 
 
 def with_parts(edges: DataFrame, rho: int, hash: str = "affine", seed: int = 0, parts: DataFrame | None = None) -> DataFrame:
-    """u, v, pu, pv."""
+    """The columns of edges (u, v and others), pu, pv."""
     if parts is None:
-        return edges.select("u", "v", node_part(F.col("u"), rho, hash, seed).alias("pu"), node_part(F.col("v"), rho, hash, seed).alias("pv"))
+        return edges.select("*", node_part(F.col("u"), rho, hash, seed).alias("pu"), node_part(F.col("v"), rho, hash, seed).alias("pv"))
     p = parts
-    return edges.join(p.select(F.col("id").alias("u"), F.col("part").alias("pu")), "u").join(p.select(F.col("id").alias("v"), F.col("part").alias("pv")), "v").select("u", "v", "pu", "pv")
+    return edges.join(p.select(F.col("id").alias("u"), F.col("part").alias("pu")), "u").join(p.select(F.col("id").alias("v"), F.col("part").alias("pv")), "v")
+
+
+def triples_of_pairs(spark: SparkSession, rho: int, only: list[int] | None = None) -> DataFrame:
+    """i, j, keys: for each of the rho squared pairs of parts the packed triples that hold it (of those in ``only``, if given)."""
+    pairs = spark.range(rho * rho, numPartitions=1).select(F.floor(F.col("id") / rho).cast("int").alias("i"), F.pmod("id", F.lit(rho)).cast("int").alias("j"))
+    keys = triples_for(F.col("i"), F.col("j"), rho)
+    if only is not None:
+        keys = F.array_intersect(keys, F.array(*[F.lit(k) for k in only]).cast("array<bigint>"))
+    return pairs.select("i", "j", keys.alias("keys"))
 
 
-def expand(parted: DataFrame, rho: int) -> DataFrame:
-    """key, u, v, pu, pv: a row for each triple that holds the edge; about 1.5 rho rows an edge."""
-    return parted.select(F.explode(triples_for(F.col("pu"), F.col("pv"), rho)).alias("key"), "u", "v", "pu", "pv")
+def expand(parted: DataFrame, rho: int, carry: tuple[str, ...] = ("u", "v"), only: list[int] | None = None) -> DataFrame:
+    """key and the columns to carry: a row for each triple that holds the edge; about 1.5 rho rows an edge. Keys follow from the
+    parts alone, so they come from a broadcast table of rho squared rows."""
+    table = triples_of_pairs(parted.sparkSession, rho, only)
+    return parted.join(F.broadcast(table), (F.col("pu") == F.col("i")) & (F.col("pv") == F.col("j"))).select(F.explode("keys").alias("key"), *carry)
 
 
 def part_subgraph(g: Graph, rho: int, a: int, b: int, c: int) -> DataFrame:
@@ -96,8 +113,9 @@ def _least_triple(parts: np.ndarray, rho: int) -> np.ndarray:
 _COUNTS = pa.schema([("id", pa.int64()), ("t3", pa.int64()), ("t2", pa.int64()), ("t1", pa.int64())])
 
 
-def triangle_kernel(rho: int, kernel: Kernel, first_only: bool = False, max_group: int = MAX_GROUP):
-    """For applyInArrow: the edges of a triple -> id, t3, t2, t1, the node's triangles there by their distinct parts."""
+def triangle_kernel(rho: int, kernel: Kernel, first_only: bool = False, max_group: int = MAX_GROUP, seed: int = 0):
+    """For applyInArrow: the edges of a triple -> id, t3, t2, t1, the node's triangles there by their distinct parts. Edges without
+    pu and pv have affine parts."""
 
     def run(table: pa.Table) -> pa.Table:
         if table.num_rows > max_group:
@@ -106,10 +124,11 @@ def triangle_kernel(rho: int, kernel: Kernel, first_only: bool = False, max_grou
         x, y, z = kernel(u, v)
         if not len(x):
             return _COUNTS.empty_table()
-        ids = np.concatenate([u, v])
-        part = np.concatenate([table.column("pu").to_numpy(), table.column("pv").to_numpy()])
-        ids, first = np.unique(ids, return_index=True)
-        part = part[first]
+        ids, first = np.unique(np.concatenate([u, v]), return_index=True)
+        if "pu" in table.column_names:
+            part = np.concatenate([table.column("pu").to_numpy(), table.column("pv").to_numpy()])[first]
+        else:
+            part = part_of(ids, rho, seed)
         corner = np.searchsorted(ids, np.stack([x, y, z], 1))
         p = part[corner]
         if first_only:
@@ -124,21 +143,29 @@ def triangle_kernel(rho: int, kernel: Kernel, first_only: bool = False, max_grou
     return run
 
 
-def _counts(parted: DataFrame, rho: int, kernel: str | Kernel, first_only: bool = False) -> DataFrame:
+_COUNTS_DDL = "id long, t3 long, t2 long, t1 long"
+
+
+def _counts(g: Graph, rho: int, kernel: str | Kernel, first_only: bool = False, hash: str = "affine", seed: int = 0, parts: DataFrame | None = None) -> DataFrame:
     if rho < 3:
         raise ValueError("rho must be 3 or more: there is no triple of fewer parts")
     if kernel == "sql":
-        return _counts_sql(parted, rho)
+        return _counts_sql(g, rho, hash, seed, parts)
     k = KERNELS[kernel] if isinstance(kernel, str) else kernel
-    return expand(parted, rho).groupBy("key").applyInArrow(triangle_kernel(rho, k, first_only), "id long, t3 long, t2 long, t1 long")
-
-
-def _counts_sql(parted: DataFrame, rho: int) -> DataFrame:
-    """The ranked joins with the triple in every key: no Python, and groups may spill. Ids order the nodes of a triple."""
-    e = expand(parted, rho)
-    x = e.select("key", F.col("u").alias("x"), F.col("v").alias("y"), F.col("pu").alias("px"), F.col("pv").alias("py"))
-    y = e.select("key", F.col("u").alias("x"), F.col("v").alias("z"), F.col("pv").alias("pz"))
-    w = x.join(y, ["key", "x"]).filter("y < z")
+    carry = ("u", "v") if hash == "affine" and parts is None else ("u", "v", "pu", "pv")
+    e = expand(with_parts(g.edges, rho, hash, seed, parts), rho, carry)
+    return e.groupBy("key").applyInArrow(triangle_kernel(rho, k, first_only, seed=seed), _COUNTS_DDL)
+
+
+def _counts_sql(g: Graph, rho: int, hash: str = "affine", seed: int = 0, parts: DataFrame | None = None) -> DataFrame:
+    """The ranked joins with the triple in every key: no Python, and groups may spill. Edges point to the end of higher degree (in the
+    whole graph), so a hub pivots over few of its neighbours in every triple, as the method's bound on its total work asks."""
+    r = g.ranked.select(F.col("lo").alias("u"), F.col("hi").alias("v"), F.col("hi_deg").alias("deg"))
+    e = expand(with_parts(r, rho, hash, seed, parts), rho, ("u", "v", "deg", "pu", "pv"))
+    x = e.select("key", F.col("u").alias("x"), F.col("v").alias("y"), F.col("deg").alias("y_deg"), F.col("pu").alias("px"), F.col("pv").alias("py"))
+    z = e.select("key", F.col("u").alias("x"), F.col("v").alias("z"), F.col("deg").alias("z_deg"), F.col("pv").alias("pz"))
+    before = (F.col("y_deg") < F.col("z_deg")) | ((F.col("y_deg") == F.col("z_deg")) & (F.col("y") < F.col("z")))
+    w = x.join(z, ["key", "x"]).filter(before)
     t = w.join(e.select("key", F.col("u").alias("y"), F.col("v").alias("z")), ["key", "y", "z"])
     distinct = F.size(F.array_distinct(F.array("px", "py", "pz")))
     t = t.select(F.explode(F.array("x", "y", "z")).alias("id"), distinct.alias("d"))
@@ -160,7 +187,7 @@ def local_part_triples(g: Graph, rho: int, kernel: str | Kernel = "ranked", hash
         return local_triangles(g)
     parts = balanced_parts(g, rho) if assign == "balanced" else None
     first = dedupe == "first"
-    return combined(_counts(with_parts(g.edges, rho, hash, seed, parts), rho, kernel, first), rho, first)
+    return combined(_counts(g, rho, kernel, first, hash, seed, parts), rho, first)
 
 
 def count_part_triples(g: Graph, rho: int, **options) -> DataFrame:
@@ -169,30 +196,53 @@ def count_part_triples(g: Graph, rho: int, **options) -> DataFrame:
 
 def part_types(g: Graph, rho: int) -> DataFrame:
     """t3, t2, t1: triangles by the number of their distinct parts, after weighting."""
-    s = _counts(with_parts(g.edges, rho), rho, "ranked").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("t3", "t2", "t1")])
+    s = _counts(g, rho, "ranked").agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("t3", "t2", "t1")])
     return s.select(F.expr("t3 div 3").alias("t3"), F.expr(f"t2 div {3 * (rho - 2)}").alias("t2"), F.expr(f"t1 div {3 * comb(rho - 1, 2)}").alias("t1"))
 
 
+def wave_triples(rho: int, waves: int) -> list[list[tuple[int, int, int]]]:
+    """All triples of parts in so many waves (fewer, if there are fewer triples). Parts are gathered into blocks, and the triples of three blocks
+    stay together, so that a wave needs the pairs of few blocks only."""
+    blocks = next(b for b in range(1, rho + 1) if comb(b + 2, 3) >= waves or b == rho)
+    triples = sorted(combinations(range(rho), 3), key=lambda t: ([p * blocks // rho for p in t], t))
+    out: list[list[tuple[int, int, int]]] = [[] for _ in range(waves)]
+    done = 0
+    for _, same in groupby(triples, key=lambda t: [p * blocks // rho for p in t]):
+        some = list(same)
+        for t in some if len(some) * waves > 2 * len(triples) else [None]:
+            now = [t] if t else some
+            out[min(waves - 1, (2 * done + len(now)) * waves // (2 * len(triples)))] += now
+            done += len(now)
+    return [w for w in out if w]
+
+
+def wave_pairs(triples: list[tuple[int, int, int]]) -> list[tuple[int, int]]:
+    """The pairs of parts whose edges a wave reads."""
+    return sorted({(i, j) for t in triples for i in t for j in t if i <= j})
+
+
 def local_part_waves(g: Graph, rho: int, waves: int, kernel: str | Kernel = "ranked", path: str | None = None) -> DataFrame:
-    """The same in waves over edges stored once by their pair of parts: a wave reads the pairs that its triples hold
-    (partition pruning), so reading takes the place of one large shuffle, and a lost wave is repeated alone."""
+    """The same in waves over edges stored once by their pair of parts: a wave reads only the pairs that its triples hold
+    (partition pruning) and unfolds edges only to these triples, so reading takes the place of one large shuffle, and a lost wave is repeated
+    alone."""
     from functools import reduce
 
     from ..sources.staging import stage
 
     p = with_parts(g.edges, rho)
-    p = p.select("u", "v", "pu", "pv", F.least("pu", "pv").alias("pi"), F.greatest("pu", "pv").alias("pj"))
-    stored = stage(p, path, ["pi", "pj"])
-    triples = list(combinations(range(rho), 3))
+    stored = stage(p.select("u", "v", F.least("pu", "pv").alias("pi"), F.greatest("pu", "pv").alias("pj")), path, ["pi", "pj"])
+    k = KERNELS[kernel] if isinstance(kernel, str) else kernel
     done = []
-    for w in range(waves):
-        mine = triples[w::waves]
-        if not mine:
-            continue
-        pairs = sorted({(i, j) for t in mine for i in t for j in t if i <= j})
+    for mine in wave_triples(rho, waves):
         keys = [(a * rho + b) * rho + c for a, b, c in mine]
-        rows = stored.filter(F.struct("pi", "pj").isin([F.struct(F.lit(i), F.lit(j)) for i, j in pairs]) if len(pairs) < rho * (rho + 1) // 2 else F.lit(True))
-        e = expand(rows.select("u", "v", "pu", "pv"), rho).filter(F.col("key").isin(keys))
-        k = KERNELS[kernel] if isinstance(kernel, str) else kernel
-        done.append(stage(e.groupBy("key").applyInArrow(triangle_kernel(rho, k), "id long, t3 long, t2 long, t1 long")))
+        rows = wave_edges(stored, mine).select("u", "v", F.col("pi").alias("pu"), F.col("pj").alias("pv"))
+        done.append(stage(expand(rows, rho, only=keys).groupBy("key").applyInArrow(triangle_kernel(rho, k), _COUNTS_DDL)))
     return combined(reduce(DataFrame.unionByName, done), rho)
+
+
+def wave_edges(stored: DataFrame, triples: list[tuple[int, int, int]]) -> DataFrame:
+    """What a wave reads of edges stored by pi and pj: one condition on the folders for each first part."""
+    want = F.lit(False)
+    for i, pairs in groupby(wave_pairs(triples), key=lambda p: p[0]):
+        want = want | ((F.col("pi") == i) & F.col("pj").isin([j for _, j in pairs]))
+    return stored.filter(want)

@@ -26,11 +26,16 @@ def _guard(g: Graph, max_wedges: int) -> None:
         raise ValueError(f"the full method would build {n} wedges, more than {max_wedges}; use the ranked method")
 
 
-def local_full_pivot(g: Graph, max_wedges: int | None = MAX_FULL_WEDGES) -> DataFrame:
-    """id, triangles by the naive method: a pivot's closed wedges are its triangles. Guarded by the closed-form wedge count."""
+def guarded_wedges(g: Graph, max_wedges: int | None = MAX_FULL_WEDGES) -> DataFrame:
+    """All wedges, after a look at their number: a hub of degree d has d * (d - 1) / 2."""
     if max_wedges is not None:
         _guard(g, max_wedges)
-    closed = full_wedges(g.edges).join(g.edges.select(F.col("u").alias("a"), F.col("v").alias("b")), ["a", "b"], "left_semi")
+    return full_wedges(g.edges)
+
+
+def local_full_pivot(g: Graph, max_wedges: int | None = MAX_FULL_WEDGES) -> DataFrame:
+    """id, triangles by the naive method: a pivot's closed wedges are its triangles. Guarded by the closed-form wedge count."""
+    closed = guarded_wedges(g, max_wedges).join(g.edges.select(F.col("u").alias("a"), F.col("v").alias("b")), ["a", "b"], "left_semi")
     return closed.groupBy(F.col("pivot").alias("id")).agg(F.count(F.lit(1)).alias("triangles"))
 
 
@@ -41,11 +46,12 @@ def count_full_pivot(g: Graph, max_wedges: int | None = MAX_FULL_WEDGES) -> Data
 
 
 def wedges(ranked: DataFrame, shape: str = "join", strategy: str | None = None) -> DataFrame:
-    """Wedges whose pivot is their smallest node, in rank order: pivot, a, b."""
+    """Wedges whose pivot is their smallest node, in rank order: pivot, a, b. shape 'array' unfolds each pivot's sorted neighbours (a row
+    holds sqrt(2m) of them at most) and compares nothing; 'join' joins the edges with themselves."""
     if shape == "array":
-        pairs = F.transform("out", lambda p, i: F.struct(p["id"].alias("a"), F.slice("out", i + 2, F.size("out")).alias("rest")))
-        w = adjacency(ranked).select(F.col("lo").alias("pivot"), F.explode(pairs).alias("p")).select("pivot", "p.a", F.explode("p.rest").alias("q"))
-        return w.select("pivot", "a", F.col("q.id").alias("b"))
+        each = adjacency(ranked).select(F.col("lo").alias("pivot"), F.transform("out", lambda p: p["id"]).alias("out"))
+        each = each.select("pivot", F.posexplode("out").alias("i", "a"), "out")
+        return each.select("pivot", "a", F.explode(F.expr("slice(out, i + 2, size(out))")).alias("b"))
     x = ranked.select(F.col("lo").alias("pivot"), F.col("hi").alias("a"), F.col("hi_deg").alias("ad"))
     y = ranked.select(F.col("lo").alias("pivot"), F.col("hi").alias("b"), F.col("hi_deg").alias("bd"))
     if strategy:
@@ -84,8 +90,8 @@ def triangles_intersect(ranked: DataFrame) -> DataFrame:
     return suffix.join(other, "y").select("x", "y", F.explode(F.array_intersect("rest", "near")).alias("z"))
 
 
-def triangles(g: Graph, closure: str = "join") -> DataFrame:
-    return triangles_intersect(g.ranked) if closure == "intersect" else close(wedges(g.ranked), g.ranked, closure)
+def triangles(g: Graph, closure: str = "intersect") -> DataFrame:
+    return triangles_intersect(g.ranked) if closure == "intersect" else close(wedges(g.ranked, "array"), g.ranked, closure)
 
 
 def by_id(t: DataFrame) -> DataFrame:
@@ -93,7 +99,7 @@ def by_id(t: DataFrame) -> DataFrame:
     return t.select(s[0].alias("x"), s[1].alias("y"), s[2].alias("z"))
 
 
-def count_triangles(g: Graph, closure: str = "join") -> DataFrame:
+def count_triangles(g: Graph, closure: str = "intersect") -> DataFrame:
     return triangles(g, closure).agg(F.count(F.lit(1)).alias("triangles"))
 
 
@@ -102,7 +108,7 @@ def pivot_credits(g: Graph) -> DataFrame:
     return triangles(g).groupBy(F.col("x").alias("id")).agg(F.count(F.lit(1)).alias("credits"))
 
 
-def local_triangles(g: Graph, closure: str = "join") -> DataFrame:
+def local_triangles(g: Graph, closure: str = "intersect") -> DataFrame:
     """id, triangles for every node in one at least: all three corners are credited."""
     return triangles(g, closure).select(F.explode(F.array("x", "y", "z")).alias("id")).groupBy("id").agg(F.count(F.lit(1)).alias("triangles"))
 
@@ -115,9 +121,9 @@ def edge_support(g: Graph) -> DataFrame:
 
 
 def closed_wedges(g: Graph) -> DataFrame:
-    return wedges(g.ranked).join(g.ranked.select(F.col("lo").alias("a"), F.col("hi").alias("b")), ["a", "b"], "left_semi")
+    return wedges(g.ranked, "array").join(g.ranked.select(F.col("lo").alias("a"), F.col("hi").alias("b")), ["a", "b"], "left_semi")
 
 
-def open_wedges(g: Graph) -> DataFrame:
-    """All wedges whose ends aren't tied: pivot mediates between a < b."""
-    return full_wedges(g.edges).join(g.edges.select(F.col("u").alias("a"), F.col("v").alias("b")), ["a", "b"], "left_anti")
+def open_wedges(g: Graph, max_wedges: int | None = MAX_FULL_WEDGES) -> DataFrame:
+    """All wedges whose ends aren't tied: pivot mediates between a < b. Guarded like the full method."""
+    return guarded_wedges(g, max_wedges).join(g.edges.select(F.col("u").alias("a"), F.col("v").alias("b")), ["a", "b"], "left_anti")

@@ -27,7 +27,8 @@ def drop_hubs(g: Graph, k: int) -> Graph:
 
 
 def k_core(g: Graph, k: int, max_iter: int = 100) -> Graph:
-    """The largest subgraph with all degrees k or more; a round per layer, staged, with one count to the driver."""
+    """The largest subgraph with all degrees k or more; a round per layer, staged, with one count to the driver. A long chain peels by
+    a node a round: raise ``max_iter`` for those."""
     e = stage(g.edges)
     n = e.count()
     for _ in range(max_iter):

@@ -13,6 +13,9 @@ from ..operators.graph import Graph
 from ..operators.measures import wedge_count
 
 
+PYTHON_WEIGHT = 4  # measured: seconds per byte of the part method's kernel over those of the joins
+
+
 @dataclass(frozen=True)
 class Plan:
     method: str
@@ -34,26 +37,30 @@ def emitted(m: int, rho: int) -> int:
     return m * 3 * (rho - 1) * (rho - 2) // (2 * rho)
 
 
-def plan_triangles(g: Graph, task_memory: int = 1 << 30, bytes_per_edge: int = 64, shuffle_budget: int = 1 << 50, black_box: bool = False) -> Plan:
-    """Ranked pivot while its wedges fit the shuffle budget, by intersection when they are many to an edge; parts when a
-    kernel is asked for or the wedges don't fit. Reads three sums."""
-    m = g.edges.count()
-    full, ranked = wedge_count(g, "full").first()["wedges"], wedge_count(g, "ranked").first()["wedges"]
-    rho = choose_rho(m, bytes_per_edge, task_memory)
-    if black_box or 24 * ranked > shuffle_budget:
-        method = "part"
-    else:
-        method = "intersect" if ranked > 10 * m else "ranked"
-    return Plan(method, rho, m, full, ranked, emitted(m, rho))
+def figures(g: Graph, task_memory: int = 1 << 30, bytes_per_edge: int = 64) -> DataFrame:
+    """m, full_wedges, ranked_wedges, part_rho, part_edges, and what each method shuffles in bytes: one row, from three sums.
 
-
-def plan_table(g: Graph, task_edges: int = 100_000) -> DataFrame:
-    """m, full_wedges, ranked_wedges, part_rho, part_edges, choice: the planner's figures as one row, in SQL."""
+    Ranked pivot by joins ships its edges twice and each wedge as a row; by intersection the neighbour arrays, and 8 bytes a
+    wedge. Parts ship part_edges rows, which PYTHON_WEIGHT scales for the kernel that reads them outside the JVM."""
     m = g.edges.agg(F.count(F.lit(1)).alias("m"))
     t = m.crossJoin(wedge_count(g, "full").select(F.col("wedges").alias("full_wedges"))).crossJoin(wedge_count(g, "ranked").select(F.col("wedges").alias("ranked_wedges")))  # one row each
-    t = t.withColumn("part_rho", F.greatest(F.lit(3), F.ceil(3 * F.sqrt(F.col("m") * 2.0 / task_edges))).cast("int"))
+    rho = F.ceil(3 * F.sqrt(F.col("m") * F.lit(2.0 * bytes_per_edge / task_memory)))
+    t = t.withColumn("part_rho", F.greatest(F.lit(3), F.least(rho, F.floor(F.sqrt(F.col("m").cast("double"))))).cast("int"))
     t = t.withColumn("part_edges", F.floor(1.5 * (F.col("part_rho") - 1) * (F.col("part_rho") - 2) / F.col("part_rho") * F.col("m")).cast("long"))
-    return t.withColumn("choice", F.when(F.col("ranked_wedges") > 20 * F.col("m"), "intersect").otherwise("ranked"))
+    t = t.withColumn("ranked_bytes", 24 * F.col("m") + 24 * F.col("ranked_wedges")).withColumn("intersect_bytes", 48 * F.col("m") + 8 * F.col("ranked_wedges"))
+    return t.withColumn("part_bytes", 24 * PYTHON_WEIGHT * F.col("part_edges"))
+
+
+def plan_table(g: Graph, task_memory: int = 1 << 30, bytes_per_edge: int = 64) -> DataFrame:
+    """The planner's figures and its choice: the method that ships least."""
+    best = F.when(F.col("ranked_bytes") <= F.least("intersect_bytes", "part_bytes"), "ranked").when(F.col("intersect_bytes") <= F.col("part_bytes"), "intersect").otherwise("part")
+    return figures(g, task_memory, bytes_per_edge).withColumn("choice", best)
+
+
+def plan_triangles(g: Graph, task_memory: int = 1 << 30, bytes_per_edge: int = 64, black_box: bool = False) -> Plan:
+    """The row of ``plan_table``; with a kernel of the caller's own (black_box) always parts."""
+    r = plan_table(g, task_memory, bytes_per_edge).first()
+    return Plan("part" if black_box else r.choice, r.part_rho, r.m, r.full_wedges, r.ranked_wedges, r.part_edges)
 
 
 def plan_text(df: DataFrame) -> str:

@@ -17,7 +17,9 @@ from ..sources import workloads as W
 from . import sql
 
 ALL = ["trade", "copurchase", "nationhub", "eventhub", "partsupp", "coship", "chain"]
+EVERY = [*ALL, "weblink", "similar", "lollipop", "hubs"]
 RHOS = (4, 6, 8, 12)
+SWEEP = (4, 6, 8, 10, 13, 16, 20, 24, 28, 31)
 QUERIES: dict = {}
 ORACLE: dict = {}
 
@@ -54,7 +56,7 @@ add(
     sql.on("chain", "SELECT lo, count(*)::BIGINT AS out_degree, string_agg(hi::VARCHAR, ',' ORDER BY hi_deg, hi) AS neighbours FROM rk GROUP BY lo"),
 )
 add("g_induced", on("trade", lambda g: G.induced(g.edges, g.degrees.filter("id % 3 <> 2").select("id"))), sql.on("trade", "SELECT u, v FROM e WHERE u % 3 <> 2 AND v % 3 <> 2"))
-add("g_encode", lambda s, d: G.encode_ids(W.weblink(s, d))[0])
+add("g_encode", W.RAW["weblink"], f"WITH raw AS ({sql.RAW['weblink']}), ids AS (SELECT name, row_number() OVER (ORDER BY name) - 1 AS id FROM (SELECT src AS name FROM raw WHERE src <> dst UNION SELECT dst FROM raw WHERE src <> dst)) SELECT a.id AS src, b.id AS dst FROM raw JOIN ids a ON a.name = src JOIN ids b ON b.name = dst")
 add("meas_profile", lambda s, d: G.profile(W.chain(s, d)), sql.on("chain", "SELECT (SELECT count(*) FROM deg)::BIGINT AS nodes, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM raw WHERE src <> dst))::BIGINT AS directed_edges, (SELECT count(*) FROM arcs)::BIGINT AS undirected_edges"))
 
 # pivot methods
@@ -78,6 +80,8 @@ add("m_edge_support", on("copurchase", pivot.edge_support), sql.on("copurchase",
 add("m_part_total", on("trade", lambda g: parts.count_part_triples(g, 6)), sql.on("trade", _TOTAL))
 add("m_part_local", on("trade", lambda g: parts.local_part_triples(g, 6)), sql.on("trade", _LOCAL))
 add("m_part_first", on("trade", lambda g: parts.local_part_triples(g, 6, dedupe="first")), sql.on("trade", _LOCAL))
+for _w in ("nationhub", "eventhub"):
+    add(f"m_part_sqlkernel_{_w}", on(_w, lambda g: parts.local_part_triples(g, 6, kernel="sql")), sql.on(_w, _LOCAL))
 add("m_part_sqlkernel", on("chain", lambda g: parts.local_part_triples(g, 6, kernel="sql")), sql.on("chain", _LOCAL))
 add("m_part_kernel_full", on("chain", lambda g: parts.local_part_triples(g, 6, kernel="full")), sql.on("chain", _LOCAL))
 add("m_part_kernel_bitset", on("chain", lambda g: parts.local_part_triples(g, 6, kernel="bitset")), sql.on("chain", _LOCAL))
@@ -94,7 +98,7 @@ add("m_part_subgraph", on("trade", lambda g: parts.part_subgraph(g, 4, 0, 1, 3))
 
 def _multiplicity(g: G.Graph) -> DataFrame:
     t = pivot.triangles(g).select(F.size(F.array_distinct(F.array(*[parts.node_part(F.col(c), 4) for c in "xyz"]))).alias("distinct_parts"))
-    n = F.when(F.col("distinct_parts") == 3, 1).when(F.col("distinct_parts") == 2, 2).otherwise(3)
+    n = F.element_at(F.array(*[F.lit(parts.multiplicity(*p, 4)) for p in ((0, 0, 0), (0, 0, 1), (0, 1, 2))]), F.col("distinct_parts"))
     return t.groupBy("distinct_parts").agg(F.count(F.lit(1)).alias("triangles")).select("distinct_parts", n.cast("long").alias("multiplicity"), "triangles")
 
 
@@ -121,13 +125,19 @@ named = lambda m, f: lambda g: f(g).select(F.lit(m).alias("motif"), "count")  #
 add("m_k23", on("partsupp", named("k23", motifs.count_k23)), f"WITH {sql.steps(sql.RAW['partsupp'])}, {_COMMON} SELECT 'k23' AS motif, sum(c * (c - 1) * (c - 2) // 6)::BIGINT AS count FROM cn")
 add("m_c4", on("partsupp", named("c4", motifs.count_c4)), f"WITH {sql.steps(sql.RAW['partsupp'])}, {_COMMON} SELECT 'c4' AS motif, (sum(c * (c - 1) // 2) // 2)::BIGINT AS count FROM cn")
 add("m_k4", on("chain", named("k4", motifs.count_k4)), sql.on("chain", "SELECT 'k4' AS motif, count(*)::BIGINT AS count FROM tri JOIN e p ON p.u = x JOIN e q ON q.u = y AND q.v = p.v JOIN e r ON r.u = z AND r.v = p.v"))
-add("m_motif_parts", on("chain", lambda g: motifs.count_motif(g, "k4", 5)), ORACLE["m_k4"])
+add("m_c4_hubs", on("hubs", named("c4", motifs.count_c4)), f"WITH {sql.steps(sql.RAW['hubs'])}, {_COMMON} SELECT 'c4' AS motif, (sum(c * (c - 1) // 2) // 2)::BIGINT AS count FROM cn")
+add(
+    "m_motif_parts",
+    on("chain", lambda g: union([motifs.count_motif(g, "k4", 5), motifs.count_motif(g, "c4", 5), motifs.count_motif(g, "k23", 6), motifs.count_motif(g, "wedge", 4), motifs.count_motif(g, "triangle", 4)])),
+    f"WITH {sql.steps(sql.RAW['chain'])}, {_COMMON} SELECT 'k4' AS motif, count(*)::BIGINT AS count FROM tri JOIN e p ON p.u = x JOIN e q ON q.u = y AND q.v = p.v JOIN e r ON r.u = z AND r.v = p.v UNION ALL SELECT 'c4', (sum(c * (c - 1) // 2) // 2)::BIGINT FROM cn UNION ALL SELECT 'k23', sum(c * (c - 1) * (c - 2) // 6)::BIGINT FROM cn UNION ALL SELECT 'wedge', sum(degree * (degree - 1) // 2)::BIGINT FROM deg UNION ALL SELECT 'triangle', count(*)::BIGINT FROM tri",
+)
+_PLAN_GRAPHS = [*ALL, "lollipop", "hubs"]
 add(
     "m_plan",
-    over(ALL, planner.plan_table),
+    over(_PLAN_GRAPHS, lambda g: planner.plan_table(g, 1 << 24)),
     sql.each(
-        ALL,
-        "SELECT '{name}' AS workload, m, full_wedges, ranked_wedges, part_rho, floor(1.5 * (part_rho - 1) * (part_rho - 2) / part_rho * m)::BIGINT AS part_edges, CASE WHEN ranked_wedges > 20 * m THEN 'intersect' ELSE 'ranked' END AS choice FROM (SELECT m, full_wedges, ranked_wedges, greatest(3, ceil(3 * sqrt(m * 2.0 / 100000)))::INT AS part_rho FROM (SELECT (SELECT count(*) FROM {w}e)::BIGINT AS m, (SELECT sum(degree * (degree - 1) // 2) FROM {w}deg)::BIGINT AS full_wedges, (SELECT sum(n * (n - 1) // 2) FROM {w}outs)::BIGINT AS ranked_wedges))",
+        _PLAN_GRAPHS,
+        "SELECT '{name}' AS workload, *, CASE WHEN ranked_bytes <= least(intersect_bytes, part_bytes) THEN 'ranked' WHEN intersect_bytes <= part_bytes THEN 'intersect' ELSE 'part' END AS choice FROM (SELECT *, 24 * m + 24 * ranked_wedges AS ranked_bytes, 48 * m + 8 * ranked_wedges AS intersect_bytes, 96 * part_edges AS part_bytes FROM (SELECT *, floor(1.5 * (part_rho - 1) * (part_rho - 2) / part_rho * m)::BIGINT AS part_edges FROM (SELECT *, greatest(3, least(ceil(3 * sqrt(m * (128.0 / 16777216)::DOUBLE)), floor(sqrt(m))))::INT AS part_rho FROM (SELECT (SELECT count(*) FROM {w}e)::BIGINT AS m, (SELECT sum(degree * (degree - 1) // 2) FROM {w}deg)::BIGINT AS full_wedges, (SELECT coalesce(sum(n * (n - 1) // 2), 0) FROM {w}outs)::BIGINT AS ranked_wedges))))",
     ),
 )
 
@@ -152,16 +162,16 @@ add("b_hash_order", on("chain", lambda g: B.count_id_order(g, "hash")), sql.on("
 add("b_sql_join", on("chain", B.count_sql_join), sql.on("chain", _TOTAL))
 add(
     "c_error",
-    on("eventhub", lambda g: B.relative_error(B.estimate_local_minhash(g, _K), pivot.local_triangles(g)).select("nodes", F.round("mean_error", 2).alias("mean_error"))),
-    f"WITH {sql.steps(sql.RAW['eventhub'])}, {_MINHASH} SELECT count(*)::BIGINT AS nodes, round(round(avg(abs(coalesce(estimate, 0) - coalesce(triangles, 0)) / greatest(coalesce(triangles, 0), 1)), 4), 2) AS mean_error FROM loc FULL OUTER JOIN el ON el.id = loc.id",
+    on("eventhub", lambda g: B.relative_error(B.estimate_local_minhash(g, _K), pivot.local_triangles(g)).select("nodes", *[F.round(c, 2).alias(c) for c in ("mean_error", "p95_error", "max_error")])),
+    f"WITH {sql.steps(sql.RAW['eventhub'])}, {_MINHASH} SELECT count(*)::BIGINT AS nodes, round(round(avg(err), 4), 2) AS mean_error, round(round(quantile_cont(err, 0.95), 4), 2) AS p95_error, round(round(max(err), 4), 2) AS max_error FROM (SELECT abs(coalesce(estimate, 0) - coalesce(triangles, 0)) / greatest(coalesce(triangles, 0), 1) AS err FROM loc FULL OUTER JOIN el ON el.id = loc.id)",
 )
-add("c_error_exact", on("chain", lambda g: B.relative_error(parts.local_part_triples(g, 4), pivot.local_triangles(g), "triangles")), sql.on("chain", "SELECT count(*)::BIGINT AS nodes, 0.0::DOUBLE AS mean_error, 0.0::DOUBLE AS max_error FROM loc"))
+add("c_error_exact", on("chain", lambda g: B.relative_error(parts.local_part_triples(g, 4), pivot.local_triangles(g), "triangles")), sql.on("chain", "SELECT count(*)::BIGINT AS nodes, 0.0::DOUBLE AS mean_error, 0.0::DOUBLE AS p95_error, 0.0::DOUBLE AS max_error FROM loc"))
 
 # measures
 _FULL, _RANK = "(SELECT coalesce(sum(degree * (degree - 1) // 2), 0) FROM {w}deg)::BIGINT", "(SELECT coalesce(sum(n * (n - 1) // 2), 0) FROM {w}outs)::BIGINT"
 add("c_wedges", over(ALL, lambda g: union([M.wedge_count(g, "full"), M.wedge_count(g, "ranked")])), sql.each(ALL, f"SELECT '{{name}}' AS workload, method, wedges, (2 * wedges)::BIGINT AS wedges_ordered, (10 * wedges)::BIGINT AS bytes FROM (SELECT 'full' AS method, {_FULL} AS wedges UNION ALL SELECT 'ranked', {_RANK})"))
 add("c_reduction", over(ALL, M.reduction_factor), sql.each(ALL, f"SELECT '{{name}}' AS workload, \"full\", ranked, round(\"full\"::DOUBLE / ranked::DOUBLE, 4) AS factor FROM (SELECT {_FULL} AS \"full\", {_RANK} AS ranked)"))
-add("w_table2", QUERIES["c_reduction"], ORACLE["c_reduction"])
+add("w_table2", over(EVERY, M.reduction_factor), sql.each(EVERY, f"SELECT '{{name}}' AS workload, \"full\", ranked, round(\"full\"::DOUBLE / nullif(ranked, 0)::DOUBLE, 4) AS factor FROM (SELECT {_FULL} AS \"full\", {_RANK} AS ranked)"))
 add("c_pivot_load", over(ALL, M.max_pivot_load), sql.each(ALL, "SELECT '{name}' AS workload, mo AS max_out, floor(sqrt(2.0 * m))::BIGINT AS bound, mo * mo <= 2 * m AS ok FROM (SELECT (SELECT max(n) FROM {w}outs)::BIGINT AS mo, (SELECT count(*) FROM {w}e)::BIGINT AS m)"))
 add("c_closure_load", over(["chain", "nationhub"], M.max_closure_load), sql.each(["chain", "nationhub"], "SELECT '{name}' AS workload, (SELECT max(n) FROM (SELECT count(*) AS n FROM {w}rk p JOIN {w}rk q ON p.lo = q.lo AND (p.hi_deg < q.hi_deg OR (p.hi_deg = q.hi_deg AND p.hi < q.hi)) GROUP BY p.hi, q.hi))::BIGINT AS max_load"))
 add("c_work_ratio", over(ALL, M.work_ratio), sql.each(ALL, f"SELECT '{{name}}' AS workload, m, wedges, round(wedges / pow(m::DOUBLE, 1.5), 6) AS ratio FROM (SELECT (SELECT count(*) FROM {{w}}e)::BIGINT AS m, {_RANK} AS wedges)"))
@@ -180,10 +190,14 @@ def _rhos(select: str, rhos=RHOS) -> str:
     return f"WITH {sql.steps(sql.RAW['trade'])} SELECT {select} FROM ({' UNION ALL '.join('SELECT * FROM ' + _loads(r) for r in rhos)})"
 
 
-_load_table = on("trade", lambda g: union([M.part_load(g, r) for r in RHOS]))
-add("c_part_load", _load_table, _rhos("*"))
-add("c_part_total", lambda s, d: _load_table(s, d).select("rho", "triples", "total_edges"), _rhos("rho, triples, total_edges"))
-add("w_tradeoff", lambda s, d: _load_table(s, d).select("rho", "max_edges", "mean_edges", "total_edges"), _rhos("rho, max_edges, mean_edges, total_edges"))
+add("c_part_load", on("trade", lambda g: M.part_loads(g, RHOS)), _rhos("*"))
+add("w_tradeoff", on("trade", lambda g: M.tradeoff(g, SWEEP, 1 / 16)), _rhos("rho, round(total_edges::DOUBLE / (SELECT count(*) FROM e), 4) AS disk, round(max_edges::DOUBLE / (SELECT count(*) FROM e), 4) AS memory, max_edges::DOUBLE / (SELECT count(*) FROM e) <= 0.0625 AS fits", SWEEP))
+_ROWS = "SELECT {r} AS rho, (SELECT count(*) FROM (SELECT {p} AS p, {q} AS q FROM e) s JOIN (SELECT rho, key, i, j FROM pairs WHERE rho = {r}) pk ON pk.i = least(p, q) AND pk.j = greatest(p, q))::BIGINT AS \"rows\", (3 * ({r} - 1) * ({r} - 2) * (SELECT count(*) FROM e) // (2 * {r}))::BIGINT AS expected"
+add(
+    "c_part_total",
+    on("nationhub", lambda g: union([M.shuffled_edges(g, r) for r in (4, 9)])),
+    f"WITH {sql.steps(sql.RAW['nationhub'])}, pairs AS ({' UNION ALL '.join(f'SELECT {r} AS rho, * FROM (WITH {sql.triples(r)} SELECT key, i, j FROM pk)' for r in (4, 9))}) {' UNION ALL '.join(_ROWS.format(r=r, p=sql.part('u', r), q=sql.part('v', r)) for r in (4, 9))}",
+)
 
 
 def _work(rho: int) -> str:
@@ -193,13 +207,21 @@ def _work(rho: int) -> str:
 add("c_part_work", on("trade", lambda g: union([M.part_work(g, r) for r in (4, 8)])), f"WITH {sql.steps(sql.RAW['trade'])} SELECT * FROM {_work(4)} UNION ALL SELECT * FROM {_work(8)}")
 
 # experiments
-add("w_table1", lambda s, d: union([G.profile(W.RAW[w](s, d)).select(F.lit(w).alias("workload"), "*") for w in ALL]), sql.each(ALL, "SELECT '{name}' AS workload, (SELECT count(*) FROM {w}deg)::BIGINT AS nodes, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM {w}raw WHERE src <> dst))::BIGINT AS directed_edges, (SELECT count(*) FROM {w}arcs)::BIGINT AS undirected_edges"))
+add("w_table1", lambda s, d: union([G.profile(W.RAW[w](s, d).select("src", "dst")).select(F.lit(w).alias("workload"), "*") for w in EVERY]), sql.each(EVERY, "SELECT '{name}' AS workload, (SELECT count(*) FROM {w}deg)::BIGINT AS nodes, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM {w}raw WHERE src <> dst))::BIGINT AS directed_edges, (SELECT count(*) FROM {w}arcs)::BIGINT AS undirected_edges"))
 add("w_cc_hist", over(["trade", "copurchase"], lambda g: C.cc_histogram(C.clustering(g))), sql.each(["trade", "copurchase"], _BINS.replace("{name}", "'{name}' AS workload, ")))
 _BUCKET = f"({sql.affine('id')} % 200)::INT AS bucket"
 add("w_skew_full", on("nationhub", lambda g: M.load_by_bucket(g, "full")), sql.on("nationhub", f"SELECT {_BUCKET}, sum(degree * (degree - 1) // 2)::BIGINT AS work FROM deg GROUP BY 1"))
 add("w_skew_ranked", on("nationhub", lambda g: M.load_by_bucket(g, "ranked")), sql.on("nationhub", f"SELECT {_BUCKET}, sum(n * (n - 1) // 2)::BIGINT AS work FROM outs GROUP BY 1"))
 add("w_skew_part", on("nationhub", lambda g: M.part_load_by_bucket(g, 12)), f"WITH {sql.steps(sql.RAW['nationhub'])}, {sql.triples(12)} SELECT (key % 200)::INT AS bucket, count(*)::BIGINT AS work FROM (SELECT {sql.part('u', 12)} AS p, {sql.part('v', 12)} AS q FROM e) s JOIN pk ON pk.i = least(p, q) AND pk.j = greatest(p, q) GROUP BY 1")
-add("w_skew_summary", on("nationhub", lambda g: union([M.spread(M.load_by_bucket(g, m)).select(F.lit(m).alias("method"), "max_over_mean") for m in ("full", "ranked")])), sql.on("nationhub", f"SELECT 'full' AS method, round(max(w)::DOUBLE / avg(w), 4) AS max_over_mean FROM (SELECT {_BUCKET}, sum(degree * (degree - 1) // 2)::BIGINT AS w FROM deg GROUP BY 1) UNION ALL SELECT 'ranked', round(max(w)::DOUBLE / avg(w), 4) FROM (SELECT {_BUCKET}, sum(n * (n - 1) // 2)::BIGINT AS w FROM outs GROUP BY 1)"))
+_SPREAD = "round(max(work)::DOUBLE / avg(work), 4) AS max_over_mean, quantile_cont(work, 0.5) AS p50, round(quantile_cont(work, 0.99), 4) AS p99"
+
+
+def _skews(g: G.Graph) -> DataFrame:
+    loads = {"full": M.load_by_bucket(g, "full"), "ranked": M.load_by_bucket(g, "ranked"), "part": M.part_load_by_bucket(g, 12)}
+    return union([M.spread(w).select(F.lit(m).alias("method"), "max_over_mean", "p50", F.round("p99", 4).alias("p99")) for m, w in loads.items()])
+
+
+add("w_skew_summary", on("nationhub", _skews), " UNION ALL ".join(f"SELECT '{m}' AS method, {_SPREAD} FROM ({ORACLE['w_skew_' + m]})" for m in ("full", "ranked", "part")))
 
 
 def _sampling(g: G.Graph) -> DataFrame:

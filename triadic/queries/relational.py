@@ -9,7 +9,7 @@ from ..functions import udfs
 from ..operators import clustering as C
 from ..operators import graph as G
 from ..operators import measures as M
-from ..operators import parts, pivot
+from ..operators import motifs, parts, pivot, ranges
 from ..operators import relational as R
 from ..sources import staging, tables
 from ..sources import workloads as W
@@ -58,11 +58,11 @@ def _edge_list(spark, sf):
 
 def _from_query(spark, sf):
     tables.load(spark, sf, "lineitem", ["l_partkey", "l_suppkey"]).createOrReplaceTempView("_lines_of_query")
-    return tables.from_query(spark, "SELECT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM _lines_of_query WHERE l_partkey % 2 = 0").edges
+    return tables.from_query(spark, "SELECT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM _lines_of_query").edges
 
 
 add("src_edge_list", _edge_list, CORE["g_normalise"])
-add("src_query", _from_query, "SELECT DISTINCT least(2*l_partkey, 2*l_suppkey+1) AS u, greatest(2*l_partkey, 2*l_suppkey+1) AS v FROM lineitem WHERE l_partkey % 2 = 0")
+add("src_query", _from_query, "SELECT DISTINCT least(2*l_partkey, 2*l_suppkey+1) AS u, greatest(2*l_partkey, 2*l_suppkey+1) AS v FROM lineitem")
 add("sink_roundtrip", _roundtrip, sql.on("chain", "SELECT lo, hi, lo_deg, hi_deg FROM rk"))
 
 # filters
@@ -79,8 +79,10 @@ def _node(spark, sf):
 add("f_node", _node, sql.on("nationhub", f"SELECT u, v FROM e WHERE (u % 3 <> 0 OR u IN (SELECT 3*c_custkey FROM customer WHERE c_mktsegment = '{SEG}')) AND (v % 3 <> 0 OR v IN (SELECT 3*c_custkey FROM customer WHERE c_mktsegment = '{SEG}'))"))
 add("f_degree", on("eventhub", lambda g: R.degree_filter(g, 10, 100).edges), sql.on("eventhub", "SELECT u, v FROM e WHERE u IN (SELECT id FROM deg WHERE degree BETWEEN 10 AND 100) AND v IN (SELECT id FROM deg WHERE degree BETWEEN 10 AND 100)"))
 add("f_drop_hubs", on("eventhub", lambda g: R.drop_hubs(g, 5).edges), sql.on("eventhub", "SELECT u, v FROM e, (SELECT list(id) AS h FROM (SELECT id FROM deg ORDER BY degree DESC, id LIMIT 5)) WHERE NOT list_contains(h, u) AND NOT list_contains(h, v)"))
-add("f_k_core", lambda s, d: R.k_core(G.Graph.of(W.similar(s, d)), 2).degrees)
-add("f_ego", on("trade", lambda g: R.ego(g, 297).edges), sql.on("trade", "SELECT u, v FROM e WHERE (u = 297 OR u IN (SELECT dst FROM arcs WHERE src = 297)) AND (v = 297 OR v IN (SELECT dst FROM arcs WHERE src = 297))"))
+_CORE_ROUNDS = 12  # the twin peels so often; the query until nothing changes
+_PEEL = "".join(f", d{i} AS MATERIALIZED (SELECT id FROM (SELECT u AS id FROM e{i} UNION ALL SELECT v FROM e{i}) GROUP BY id HAVING count(*) >= 2), e{i + 1} AS MATERIALIZED (SELECT u, v FROM e{i} JOIN d{i} a ON a.id = u JOIN d{i} b ON b.id = v)" for i in range(_CORE_ROUNDS))
+add("f_k_core", lambda s, d: R.k_core(W.graph(s, d, "similar"), 2, 1000).degrees, f"WITH e0 AS MATERIALIZED ({sql.RAW['similar'].replace('SELECT src, dst FROM p', 'SELECT src AS u, dst AS v FROM p')}){_PEEL} SELECT id, count(*)::BIGINT AS degree FROM (SELECT u AS id FROM e{_CORE_ROUNDS} UNION ALL SELECT v FROM e{_CORE_ROUNDS}) GROUP BY id")
+add("f_ego", on("trade", lambda g: R.ego(g, 297).edges), f"WITH {sql.steps(sql.RAW['trade'])}, near AS MATERIALIZED (SELECT u + v - 297 AS id FROM e WHERE u = 297 OR v = 297 UNION ALL SELECT 297) SELECT u, v FROM e JOIN near a ON a.id = u JOIN near b ON b.id = v")
 add("f_kind", on("trade", lambda g: g.degrees.groupBy(R.node_kind(F.col("id")).alias("kind")).agg(F.count(F.lit(1)).alias("nodes"), F.sum("degree").alias("ends"))), sql.on("trade", "SELECT ['customer','part','supplier'][(id % 3 + 1)::INT] AS kind, count(*)::BIGINT AS nodes, sum(degree)::BIGINT AS ends FROM deg GROUP BY 1"))
 add("f_open_interval", on("nationhub", lambda g: C.open_interval(C.clustering(g))), sql.on("nationhub", "SELECT id, degree, triangles, cc FROM cl WHERE cc > 0 AND cc < 1"))
 add("f_nulls", lambda s, d: W.chain(s, d).agg(F.count_if(F.col("dst").isNull()).alias("no_successor"), F.count_if(F.col("src") == F.col("dst")).alias("loops"), F.count_if(F.col("src").eqNullSafe(F.col("dst"))).alias("same")), sql.on("chain", "SELECT count(*) FILTER (dst IS NULL)::BIGINT AS no_successor, count(*) FILTER (src = dst)::BIGINT AS loops, count(*) FILTER (src IS NOT DISTINCT FROM dst)::BIGINT AS same FROM raw"))
@@ -90,8 +92,9 @@ add("j_broadcast_degree", on("chain", lambda g: G.rank_edges(g.edges, strategy="
 add("j_wedge_merge", on("chain", lambda g: pivot.wedges(g.ranked, strategy="merge")), CORE["m_wedges"])
 add("j_closure_hash", on("chain", lambda g: pivot.triangles(g, "hash")), CORE["m_triangles"])
 add("j_rank_theta", on("eventhub", lambda g: pivot.wedges(g.ranked).groupBy("pivot").agg(F.count(F.lit(1)).alias("wedges"))), sql.on("eventhub", "SELECT id AS pivot, (n * (n - 1) // 2)::BIGINT AS wedges FROM outs WHERE n > 1"))
-_COS = "WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), p AS (SELECT a.vec_id AS src, b.vec_id AS dst, list_inner_product(a.e, b.e) / (sqrt(list_inner_product(a.e, a.e)) * sqrt(list_inner_product(b.e, b.e))) AS cosine FROM v a, v b WHERE a.vec_id < b.vec_id)"
-add("j_similar_pairs", lambda s, d: W.similar(s, d).select("src", "dst", F.round("cosine", 4).alias("cosine")), f"{_COS} SELECT src, dst, round(round(cosine, 6), 4) AS cosine FROM p WHERE round(cosine, 9) >= 0.3")
+_COS_ROUNDED = f"{sql.COSINE} SELECT src, dst, round(round(cosine, 6), 4) AS cosine FROM p WHERE round(cosine, 9) >= 0.3"
+add("j_similar_pairs", lambda s, d: W.similar_by_loop(s, d).select("src", "dst", F.round("cosine", 4).alias("cosine")), _COS_ROUNDED)
+add("j_similar_blocks", lambda s, d: W.similar(s, d, block=200).select("src", "dst", F.round("cosine", 4).alias("cosine")), _COS_ROUNDED)
 add("j_zero_nodes", on("nationhub", lambda g: C.clustering(g).filter("triangles = 0").select("id", "degree")), sql.on("nationhub", "SELECT id, degree FROM cl WHERE triangles = 0"))
 add("j_closed_semi", on("chain", lambda g: pivot.closed_wedges(g).groupBy("pivot").agg(F.count(F.lit(1)).alias("closed"))), sql.on("chain", f"SELECT t[1].i AS pivot, count(*)::BIGINT AS closed FROM ({sql.RANK_ORDER}) GROUP BY 1"))
 add("j_open_anti", on("eventhub", lambda g: pivot.open_wedges(g).groupBy("pivot").agg(F.count(F.lit(1)).alias("open"))), sql.on("eventhub", "SELECT id AS pivot, (degree * (degree - 1) // 2 - triangles)::BIGINT AS open FROM cl WHERE degree * (degree - 1) // 2 > triangles"))
@@ -107,20 +110,30 @@ add("j_interval_pairs", lambda s, d: R.interval_pairs(_seconds(s, d), "event_id"
 
 
 def _asof(spark, sf):
+    """Before every event of another type, the user's last event of the first type."""
     e = _seconds(spark, sf)
-    types = [r[0] for r in e.select("event_type").distinct().orderBy("event_type").limit(2).collect()]
-    left = e.filter(F.col("event_type") == types[1]).select("event_id", "user_id", "at")
-    right = e.filter(F.col("event_type") == types[0]).select("user_id", "at", F.col("event_id").alias("other")).groupBy("user_id", "at").agg(F.max("other").alias("other"))
+    first = e.agg(F.min("event_type").alias("first"))  # one row
+    e = e.crossJoin(F.broadcast(first))
+    left = e.filter(F.col("event_type") != F.col("first")).select("event_id", "user_id", "at")
+    right = e.filter(F.col("event_type") == F.col("first")).select("user_id", "at", F.col("event_id").alias("other")).groupBy("user_id", "at").agg(F.max("other").alias("other"))
     return R.asof_previous(left, right, "user_id", "at", "other").select("event_id", F.col("previous").alias("previous_event"))
 
 
-_T = "(SELECT list(DISTINCT event_type ORDER BY event_type) FROM events)"
-add("j_asof", _asof, f"WITH l AS (SELECT event_id, user_id, sec FROM {_EV} ev WHERE event_type = {_T}[2]), r AS (SELECT user_id, sec, max(event_id) AS other FROM {_EV} ev WHERE event_type = {_T}[1] GROUP BY 1, 2) SELECT event_id, other AS previous_event FROM l ASOF LEFT JOIN r ON l.user_id = r.user_id AND l.sec >= r.sec")
+_T = "(SELECT min(event_type) FROM events)"
+add("j_asof", _asof, f"WITH l AS (SELECT event_id, user_id, sec FROM {_EV} ev WHERE event_type <> {_T}), r AS (SELECT user_id, sec, max(event_id) AS other FROM {_EV} ev WHERE event_type = {_T} GROUP BY 1, 2) SELECT event_id, other AS previous_event FROM l ASOF LEFT JOIN r ON l.user_id = r.user_id AND l.sec >= r.sec")
 add("j_lateral_topk", on("chain", lambda g: R.top_neighbours(g, 3)), sql.on("chain", "SELECT src AS id, dst AS neighbour, place::INT AS place FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY degree DESC, dst) AS place FROM arcs JOIN deg ON id = dst) WHERE place <= 3"))
 
 # aggregations
 add("a_distinct_neighbours", lambda s, d: tables.load(s, d, "lineitem", ["l_partkey", "l_suppkey"]).groupBy("l_suppkey").agg(F.countDistinct("l_partkey").alias("parts"), F.count(F.lit(1)).alias("rows")), "SELECT l_suppkey, count(DISTINCT l_partkey)::BIGINT AS parts, count(*)::BIGINT AS rows FROM lineitem GROUP BY 1")
-add("a_approx_degree", lambda s, d: tables.load(s, d, "lineitem", ["l_partkey", "l_suppkey"]).groupBy("l_suppkey").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketched")))
+def _approx(spark, sf):
+    """Estimates against the exact number: within 10 % (five standard errors of 2 %), or within 1."""
+    g = tables.load(spark, sf, "lineitem", ["l_partkey", "l_suppkey"]).groupBy("l_suppkey")
+    t = g.agg(F.countDistinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("h"))
+    near = lambda c: F.abs(F.col(c) - F.col("parts")) <= F.greatest(F.lit(1.0), F.col("parts") * 0.1)
+    return t.select("l_suppkey", "parts", near("a").alias("approximate"), near("h").alias("sketched"))
+
+
+add("a_approx_degree", _approx, "SELECT l_suppkey, count(DISTINCT l_partkey)::BIGINT AS parts, true AS approximate, true AS sketched FROM lineitem GROUP BY 1")
 add("a_degree_hist", on("trade", lambda g: g.degrees.groupBy("degree").agg(F.count(F.lit(1)).alias("nodes"))), sql.on("trade", "SELECT degree, count(*)::BIGINT AS nodes FROM deg GROUP BY 1"))
 
 
@@ -158,17 +171,17 @@ add("a_rollup_nation", _rollup, "SELECT r_name, n_name, count(*)::BIGINT AS cust
 add("a_load_percentiles", on("nationhub", lambda g: M.load_by_bucket(g, "ranked").agg(*[F.round(F.expr(f"percentile(work, {q})"), 4).alias(n) for n, q in (("p50", 0.5), ("p95", 0.95), ("p99", 0.99))])), sql.on("nationhub", f"SELECT round(quantile_cont(work, 0.5), 4) AS p50, round(quantile_cont(work, 0.95), 4) AS p95, round(quantile_cont(work, 0.99), 4) AS p99 FROM (SELECT {sql.affine('id')} % 200 AS bucket, sum(n * (n - 1) // 2)::BIGINT AS work FROM outs GROUP BY 1)"))
 add("a_top_pivot", on("trade", lambda g: M.out_degrees(g).agg(F.max_by("id", F.struct("n", -F.col("id"))).alias("id"), F.max("n").alias("n"))), sql.on("trade", "SELECT id, n FROM outs ORDER BY n DESC, id LIMIT 1"))
 add("a_corr", on("trade", lambda g: C.clustering(g).agg(F.round(F.corr("degree", "cc"), 5).alias("corr"), F.round(F.stddev_samp("cc"), 5).alias("sd"))), sql.on("trade", "SELECT round(corr(degree, cc), 5) AS corr, round(stddev_samp(cc), 5) AS sd FROM cl WHERE cc IS NOT NULL"))
-add("a_pivot_kind", on("trade", lambda g: g.degrees.select(R.node_kind(F.col("id")).alias("kind"), _band()).groupBy("kind").pivot("band", list(range(3, 11))).count().na.fill(0).withColumnsRenamed({str(b): f"b{b}" for b in range(3, 11)})), sql.on("trade", f"SELECT kind, {', '.join(f'count(*) FILTER (band = {b})::BIGINT AS b{b}' for b in range(3, 11))} FROM (SELECT {_KIND_SQL}, {_BAND_SQL} FROM deg) GROUP BY kind"))
-add("a_having_common", on("chain", lambda g: pivot.full_wedges(g.edges).groupBy("a", "b").agg(F.count(F.lit(1)).alias("c")).filter("c >= 12")), sql.on("chain", "SELECT a.dst AS a, b.dst AS b, count(*)::BIGINT AS c FROM arcs a JOIN arcs b ON a.src = b.src AND a.dst < b.dst GROUP BY 1, 2 HAVING count(*) >= 12"))
+add("a_pivot_kind", on("trade", lambda g: g.degrees.select(R.node_kind(F.col("id")).alias("kind"), F.least(F.greatest(F.floor(F.log2("degree")), F.lit(3)), F.lit(10)).cast("int").alias("band")).groupBy("kind").pivot("band", list(range(3, 11))).count().na.fill(0).withColumnsRenamed({str(b): f"b{b}" for b in range(3, 11)})), sql.on("trade", f"SELECT kind, {', '.join(f'count(*) FILTER (band = {b})::BIGINT AS b{b}' for b in range(3, 11))} FROM (SELECT {_KIND_SQL}, least(greatest(floor(log2(degree)), 3), 10)::INT AS band FROM deg) GROUP BY kind"))
+add("a_having_common", on("chain", lambda g: motifs.common_neighbours(g).filter("c >= 3")), sql.on("chain", "SELECT a.dst AS a, b.dst AS b, count(*)::BIGINT AS c FROM arcs a JOIN arcs b ON a.src = b.src AND a.dst < b.dst GROUP BY 1, 2 HAVING count(*) >= 3"))
 
 # windows, sorts, limits
 
 
 def _by_degree():
-    return Window.orderBy("degree", "id")
+    return [F.col("degree"), F.col("id")]
 
 
-add("win_dense_rank_id", on("eventhub", lambda g: g.degrees.select("id", F.row_number().over(_by_degree()).cast("long").alias("place"))), sql.on("eventhub", "SELECT id, row_number() OVER (ORDER BY degree, id)::BIGINT AS place FROM deg"))
+add("win_dense_rank_id", on("eventhub", lambda g: ranges.places(g.degrees, _by_degree()).select("id", F.col("place").cast("long").alias("place"))), sql.on("eventhub", "SELECT id, row_number() OVER (ORDER BY degree, id)::BIGINT AS place FROM deg"))
 
 
 def _kind_by_cc():
@@ -177,14 +190,10 @@ def _kind_by_cc():
 
 add("win_rank_cc", on("eventhub", lambda g: C.clustering(g).withColumn("kind", F.pmod("id", F.lit(3)).cast("int")).select("id", F.rank().over(_kind_by_cc()).alias("r"), F.dense_rank().over(_kind_by_cc()).alias("dr"))), sql.on("eventhub", "SELECT id, rank() OVER w::INT AS r, dense_rank() OVER w::INT AS dr FROM cl WINDOW w AS (PARTITION BY id % 3 ORDER BY cc DESC NULLS LAST)".replace("rank() OVER w::INT", "(rank() OVER w)::INT").replace("dense_(rank() OVER w)::INT", "(dense_rank() OVER w)::INT")))
 add("win_chain_lead", W.chain, sql.RAW["chain"])
-add("win_degree_decile", on("eventhub", lambda g: g.degrees.select("id", F.ntile(10).over(_by_degree()).alias("decile"))), sql.on("eventhub", "SELECT id, (ntile(10) OVER (ORDER BY degree, id))::INT AS decile FROM deg"))
-
-
-def _by_cc():
-    return Window.orderBy("cc")
+add("win_degree_decile", on("eventhub", lambda g: ranges.tiles(g.degrees, _by_degree(), 10, "decile").select("id", "decile")), sql.on("eventhub", "SELECT id, (ntile(10) OVER (ORDER BY degree, id))::INT AS decile FROM deg"))
 
 
-add("win_cc_cdf", on("eventhub", lambda g: C.clustering(g).filter("cc is not null").select("id", F.round(F.cume_dist().over(_by_cc()), 6).alias("cd"), F.round(F.percent_rank().over(_by_cc()), 6).alias("pr"))), sql.on("eventhub", "SELECT id, round(cume_dist() OVER w, 6) AS cd, round(percent_rank() OVER w, 6) AS pr FROM cl WHERE cc IS NOT NULL WINDOW w AS (ORDER BY cc)"))
+add("win_cc_cdf", on("eventhub", lambda g: ranges.distribution(C.clustering(g).filter("cc is not null"), "cc").select("id", F.round("cd", 6).alias("cd"), F.round("pr", 6).alias("pr"))), sql.on("eventhub", "SELECT id, round(cume_dist() OVER w, 6) AS cd, round(percent_rank() OVER w, 6) AS pr FROM cl WHERE cc IS NOT NULL WINDOW w AS (ORDER BY cc)"))
 add("win_wedge_concentration", on("eventhub", M.wedge_concentration), sql.on("eventhub", "SELECT (row_number() OVER w)::INT AS place, id, round(sum(wd) OVER (ORDER BY degree DESC, id ROWS UNBOUNDED PRECEDING)::DOUBLE / (SELECT sum(degree * (degree - 1) // 2) FROM deg), 6) AS share FROM (SELECT id, degree, degree * (degree - 1) // 2 AS wd FROM deg) WINDOW w AS (ORDER BY degree DESC, id)"))
 
 
@@ -220,12 +229,14 @@ add("set_lost_edges", lambda s, d: year_graph(s, d, 1995).edges.subtract(year_gr
 
 
 def _bags(spark, sf):
-    a = W.partsupp(spark, sf)
-    return a.filter("src % 4 = 0").intersectAll(a.filter("dst % 3 = 0")).exceptAll(a.filter("src % 8 = 0"))
+    """Lines by part and supplier: of all of them those shipped from 1995 on, less as many as were shipped in 1996."""
+    i = tables.load(spark, sf, "lineitem", ["l_partkey", "l_suppkey", "l_shipdate"]).withColumn("year", F.year("l_shipdate"))
+    of = lambda rows: rows.select(W.kind("l_partkey", 0, 2).alias("src"), W.kind("l_suppkey", 1, 2).alias("dst"))
+    return of(i).intersectAll(of(i.filter("year >= 1995"))).exceptAll(of(i.filter("year = 1996")))
 
 
-_PS = sql.RAW["partsupp"]
-add("set_bag_ops", _bags, f"(SELECT * FROM ({_PS}) WHERE src % 4 = 0 INTERSECT ALL SELECT * FROM ({_PS}) WHERE dst % 3 = 0) EXCEPT ALL SELECT * FROM ({_PS}) WHERE src % 8 = 0")
+_LINES = "SELECT 2*l_partkey AS src, 2*l_suppkey+1 AS dst FROM lineitem"
+add("set_bag_ops", _bags, f"({_LINES} INTERSECT ALL {_LINES} WHERE year(l_shipdate) >= 1995) EXCEPT ALL {_LINES} WHERE year(l_shipdate) = 1996")
 
 
 # functions
@@ -301,5 +312,4 @@ def _weblink(spark, sf):
     return G.decode_ids(t, words).select("name", "triangles")
 
 
-_WEB = "SELECT 'h:' || host AS src, 'r:' || href AS dst FROM pl UNION ALL SELECT 'h:' || host, 'p:' || page_id FROM pl UNION ALL SELECT 'r:' || href, 'p:' || page_id FROM pl"
-add("g_weblink_triangles", _weblink, f"WITH pl AS (SELECT page_id, regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages), {sql.steps(_WEB)} SELECT id AS name, triangles FROM loc")
+add("g_weblink_triangles", _weblink, f"WITH {sql.steps(sql.RAW['weblink'])} SELECT id AS name, triangles FROM loc")

@@ -17,6 +17,11 @@ RAW = {
 }
 
 
+COSINE = "WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), p AS (SELECT a.vec_id AS src, b.vec_id AS dst, list_inner_product(a.e, b.e) / (sqrt(list_inner_product(a.e, a.e)) * sqrt(list_inner_product(b.e, b.e))) AS cosine FROM v a, v b WHERE a.vec_id < b.vec_id)"
+WEB = "SELECT 'h:' || host AS src, 'r:' || href AS dst FROM pl UNION ALL SELECT 'h:' || host, 'p:' || page_id FROM pl UNION ALL SELECT 'r:' || href, 'p:' || page_id FROM pl"
+PAGES = "pl AS (SELECT page_id, regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages)"
+
+
 def affine(x: str, seed: int = 0) -> str:
     a, b = (FACTOR + 2 * seed * 40503) % MODULUS or 1, (OFFSET + seed * 7919) % MODULUS
     return f"((({x} % {MODULUS}) * {a} + {b}) % {MODULUS})"
@@ -26,6 +31,12 @@ def part(x: str, rho: int) -> str:
     return f"({affine(x)} % {rho})::INT"
 
 
+RAW["weblink"] = f"WITH {PAGES} {WEB}"
+RAW["similar"] = f"{COSINE} SELECT src, dst FROM p WHERE round(cosine, 9) >= 0.3"
+RAW["lollipop"] = "SELECT a.i AS src, b.i AS dst FROM range(32) a(i), range(32) b(i) WHERE a.i < b.i UNION ALL SELECT i, i + 1 FROM range(31, 1023) p(i)"
+RAW["hubs"] = f"SELECT i AS src, {affine('i', 3)} % 10000 AS dst FROM range(10000) n(i) UNION ALL SELECT i, 10000 + h FROM range(10000) n(i), range(8) k(h) WHERE ({affine('(i * 8 + h)')} // 64) % 2 = 0"
+
+
 def steps(raw: str, p: str = "") -> str:
     """CTEs over raw edges: e (canonical), arcs, deg, rk (ranked), outs (ranked out-degrees), tri (by ids), loc (per node)."""
     return f"""

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import time
+import uuid
+
 from pyspark.sql import functions as F
 
 from ..sources import staging, tables
@@ -53,7 +56,24 @@ def _window_sql(hours: int, slide: int) -> str:
 
 
 add("st_edges", lambda s, d: S.to_files(_edges(s, d)).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.sum("dst").alias("total")), f"SELECT src, count(*)::BIGINT AS n, sum(dst)::BIGINT AS total FROM {_EDGES} GROUP BY src")
-add("st_dedupe", lambda s, d: S.to_files(S.dedupe(_edges(s, d)).select("src", "dst")), f"SELECT DISTINCT src, dst FROM {_EDGES}")
+def _thirds(spark, sf):
+    """The events in three files, days 1-10, 11-20 and 21 on, one a batch."""
+    cut = f"{staging.shared_folder(spark)}/events-thirds-{uuid.uuid4().hex}"
+    e = tables.load(spark, sf, "events")
+    day = F.dayofmonth("ts")
+    for i, part in enumerate((day <= 10, (day > 10) & (day <= 20), day > 20)):
+        e.filter(part).coalesce(1).sortWithinPartitions("ts").write.mode("append" if i else "overwrite").parquet(cut)
+        time.sleep(1.1)  # a stream takes files by their time, which may be in whole seconds
+    return S.edges(S.events(spark, cut, 1))
+
+
+# The second batch meets the state of the first; at its end the first one's edges leave, but for those within two horizons of its last event.
+_THIRDS = f"(SELECT src, dst, CASE WHEN day(ts) <= 10 THEN 1 WHEN day(ts) <= 20 THEN 2 ELSE 3 END AS b, ts FROM {_EDGES}) t"
+add(
+    "st_dedupe",
+    lambda s, d: S.to_files(S.dedupe(_thirds(s, d)).select("src", "dst")).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("times")),
+    f"WITH k AS (SELECT src, dst, min(ts) FILTER (b = 1) AS a, bool_or(b = 2) AS two, bool_or(b = 3) AS three FROM {_THIRDS} GROUP BY 1, 2), m AS (SELECT max(ts) AS last FROM {_THIRDS} WHERE b = 1) SELECT src, dst, ((a IS NOT NULL)::INT + (a IS NULL AND two)::INT + (three AND NOT (a IS NULL AND two) AND (a IS NULL OR a <= last - INTERVAL 2 HOUR))::INT)::BIGINT AS times FROM k, m",
+)
 add("st_tumbling", lambda s, d: _windows(s, d, "1 day"), _window_sql(24, 24))
 add("st_sliding", lambda s, d: _windows(s, d, "1 day", "6 hours"), _window_sql(24, 6))
 add(
@@ -67,7 +87,7 @@ add(
     lambda s, d: S.windowed_triangles(_hub(s, d)).select(F.unix_timestamp("start").alias("at"), "triangles"),
     f"WITH e AS (SELECT DISTINCT st, least(p.s, p.d) AS u, greatest(p.s, p.d) AS v FROM ({_HUB_DAY})) SELECT a.st AS \"at\", count(*)::BIGINT AS triangles FROM e a JOIN e b ON a.st = b.st AND a.u = b.u AND a.v < b.v JOIN e c ON c.st = a.st AND c.u = a.v AND c.v = b.v WHERE a.st + 86400 <= epoch({_CLOSED}) GROUP BY a.st",
 )
-add("st_incremental", lambda s, d: S.incremental_triangles(_hub(s, d, 3)), sql.on("eventhub", "SELECT id, triangles FROM loc"))
+add("st_incremental", lambda s, d: S.incremental_triangles(_hub(s, d, 6), 2), sql.on("eventhub", "SELECT id, triangles FROM loc"))
 add("st_degrees", lambda s, d: S.running_degrees(_edges(s, d, 3)), f"SELECT id, count(*)::BIGINT AS ends FROM (SELECT src AS id FROM {_EDGES} UNION ALL SELECT dst FROM {_EDGES}) GROUP BY id")
 
 

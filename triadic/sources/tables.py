@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators.graph import Graph, normalise
+from ..operators.graph import Graph, affine, normalise
 
 
 def load(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None = None) -> DataFrame:
@@ -58,6 +58,16 @@ def lollipop(spark: SparkSession, k: int) -> DataFrame:
     return clique(spark, k).unionByName(path(spark, k * k - k + 1, k - 1))
 
 
+def hubs(spark: SparkSession, n: int = 10_000, k: int = 8) -> DataFrame:
+    """k hubs that each know half of n nodes, and a chance edge for each node: the degrees of a follower graph, whose wedges are nearly
+    all at the hubs."""
+    i = F.col("id")
+    far = F.pmod(affine(i, 3), F.lit(n))
+    to_hubs = F.transform(F.sequence(F.lit(0), F.lit(k - 1)), lambda h: F.when(F.pmod(F.floor(affine(i * k + h) / 64), F.lit(2)) == 0, h + n))
+    ends = F.filter(F.concat(F.array(far), to_hubs.cast("array<bigint>")), lambda x: x.isNotNull() & (x != i))
+    return spark.range(n).select(i.alias("u"), F.explode(ends).alias("v"))
+
+
 def random_graph(spark: SparkSession, n: int, p: float, seed: int = 0) -> DataFrame:
     coin = F.pmod(F.xxhash64("u", "v", F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
     return spark.range(n).select(F.col("id").alias("u"), F.explode(F.sequence(F.col("id") + 1, F.lit(n).cast("long"))).alias("v")).filter(F.col("v") < n).filter(coin < p)

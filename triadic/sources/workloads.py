@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..operators.graph import Graph
+from ..operators.graph import Graph, encode_ids
+from . import tables
 from .tables import load
 
 
@@ -81,16 +84,60 @@ def weblink(spark: SparkSession, sf: str) -> DataFrame:
     return pages(spark, sf).select(F.inline(F.array(e(h, r), e(h, p), e(r, p))))
 
 
-def similar(spark: SparkSession, sf: str, least: float = 0.3) -> DataFrame:
-    """Pairs of vectors with a cosine of 0.3 or more: every pair is compared, in blocks that a nested loop joins."""
+def vectors(spark: SparkSession, sf: str) -> DataFrame:
+    """vec_id, e (array of double), n (its length)."""
     v = load(spark, sf, "embeddings", ["vec_id", "embedding"]).select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
-    v = v.withColumn("n", F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x)))
+    return v.withColumn("n", F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x)))
+
+
+def similar_by_loop(spark: SparkSession, sf: str, least: float = 0.3) -> DataFrame:
+    """Pairs of vectors with a cosine of 0.3 or more by a nested-loop join: the join itself is what this one shows."""
+    v = vectors(spark, sf)
     a, b = v.select(F.col("vec_id").alias("src"), F.col("e").alias("ea"), F.col("n").alias("na")), v.select(F.col("vec_id").alias("dst"), F.col("e").alias("eb"), F.col("n").alias("nb"))
     dot = F.aggregate(F.zip_with("ea", "eb", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     return a.join(b, F.col("src") < F.col("dst")).withColumn("cosine", dot / (F.col("na") * F.col("nb"))).filter(F.round("cosine", 9) >= least).select("src", "dst", F.round("cosine", 6).alias("cosine"))
 
 
-RAW = {"trade": trade, "copurchase": copurchase, "nationhub": nationhub, "eventhub": eventhub, "partsupp": partsupp, "coship": coship, "chain": chain}
+def similar(spark: SparkSession, sf: str, least: float = 0.3, block: int = 4096) -> DataFrame:
+    """src, dst, cosine: the same pairs, exactly, block against block: vectors are dealt to blocks that a task holds, each block
+    meets itself and every later one, and a pair of blocks is one matrix product. A block is sent once for each pair of
+    blocks that it is in, so tasks and bytes go with the square of the number of blocks, not of rows."""
+    v = vectors(spark, sf).filter("n > 0")
+    n = max(1, -(-v.count() // block))
+    v = v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(n)).cast("int"))
+    left = v.select("block", F.explode(F.sequence("block", F.lit(n - 1))).alias("other"), F.col("vec_id").alias("id"), F.transform("e", lambda x: x / F.col("n")).alias("unit"))
+    right = v.select(F.explode(F.sequence(F.lit(0), "block")).alias("block"), F.col("block").alias("other"), F.col("vec_id").alias("id"), F.transform("e", lambda x: x / F.col("n")).alias("unit"))
+    schema = pa.schema([("src", pa.int64()), ("dst", pa.int64()), ("cosine", pa.float64())])
+
+    def meet(a: pa.Table, b: pa.Table) -> pa.Table:
+        out = [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
+        if a.num_rows and b.num_rows:
+            (p, x), (q, y) = ((t.column("id").to_numpy(), np.array(t.column("unit").to_pylist())) for t in (a, b))
+            own = a.column("block")[0] == b.column("other")[0]
+            cosine = x @ y.T
+            i, j = np.nonzero((np.round(cosine, 9) >= least) & ((p[:, None] < q[None, :]) if own else True))
+            out = [np.minimum(p[i], q[j]), np.maximum(p[i], q[j]), np.round(cosine[i, j], 6)]
+        return pa.Table.from_arrays([pa.array(c) for c in out], schema=schema)
+
+    keys = ["block", "other"]
+    return left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(meet, "src long, dst long, cosine double")
+
+
+def coded_weblink(spark: SparkSession, sf: str) -> DataFrame:
+    return encode_ids(weblink(spark, sf))[0]
+
+
+def lollipop(spark: SparkSession, sf: str) -> DataFrame:
+    """A clique of 32 nodes with a path: the bound's tight example (the same at every scale)."""
+    return tables.lollipop(spark, 32).toDF("src", "dst")
+
+
+def hubs(spark: SparkSession, sf: str) -> DataFrame:
+    """Hubs whose degree grows with the graph, as in follower graphs (the same at every scale)."""
+    return tables.hubs(spark).toDF("src", "dst")
+
+
+RAW = {"trade": trade, "copurchase": copurchase, "nationhub": nationhub, "eventhub": eventhub, "partsupp": partsupp, "coship": coship, "chain": chain, "weblink": coded_weblink, "similar": similar, "lollipop": lollipop, "hubs": hubs}
 
 
 def graph(spark: SparkSession, sf: str, name: str) -> Graph:

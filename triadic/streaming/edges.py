@@ -38,7 +38,8 @@ def edges(ev: DataFrame) -> DataFrame:
 
 
 def dedupe(stream: DataFrame, horizon: str = "1 hour") -> DataFrame:
-    """Each edge once per horizon."""
+    """An edge again only after its horizon: repeats are dropped while the first one's state is kept, until the watermark has passed it by the
+    horizon."""
     return stream.withWatermark("ts", horizon).dropDuplicatesWithinWatermark(["src", "dst"])
 
 
@@ -56,11 +57,15 @@ def session_edges(ev: DataFrame, gap: str = "30 minutes", late: str = "1 hour")
 
 
 def triangles_by_window(window_edges: DataFrame) -> DataFrame:
-    """start, triangles of a batch of closed windows: ids order the nodes, the window is part of every key."""
+    """start, triangles of a batch of closed windows, by the ranked method: the window is part of every key, and each window's degrees order
+    its nodes, so its hubs don't pivot over all their neighbours."""
     e = window_edges.select("start", F.least("src", "dst").alias("u"), F.greatest("src", "dst").alias("v")).distinct()
-    a, b = e.select("start", F.col("u").alias("x"), F.col("v").alias("y")), e.select("start", F.col("u").alias("x"), F.col("v").alias("z"))
-    c = e.select("start", F.col("u").alias("y"), F.col("v").alias("z"))
-    return a.join(b, ["start", "x"]).filter("y < z").join(c, ["start", "y", "z"]).groupBy("start").agg(F.count(F.lit(1)).alias("triangles"))
+    d = e.select("start", F.explode(F.array("u", "v")).alias("id")).groupBy("start", "id").agg(F.count(F.lit(1)).alias("degree"))
+    end = lambda c: d.select("start", F.col("id").alias(c), F.struct("degree", "id").alias(f"{c}_rank"))
+    r = e.join(end("u"), ["start", "u"]).join(end("v"), ["start", "v"]).select("start", F.least("u_rank", "v_rank").alias("lo"), F.greatest("u_rank", "v_rank").alias("hi"))
+    a, b = r.select("start", F.col("lo").alias("x"), F.col("hi").alias("y")), r.select("start", F.col("lo").alias("x"), F.col("hi").alias("z"))
+    w = a.join(b, ["start", "x"]).filter(F.col("y") < F.col("z"))
+    return w.join(r.select("start", F.col("lo").alias("y"), F.col("hi").alias("z")), ["start", "y", "z"]).groupBy("start").agg(F.count(F.lit(1)).alias("triangles"))
 
 
 def interval_join(left: DataFrame, right: DataFrame, seconds: int, late: str = "1 hour") -> DataFrame:
@@ -118,27 +123,41 @@ def windowed_triangles(stream: DataFrame, size: str = "1 day") -> DataFrame:
 
 
 def _new_triangles(old: DataFrame, new: DataFrame) -> DataFrame:
-    """Triangles with a new edge, each once: by the first new one of its edges ab, ac, bc (a < b < c)."""
-    every = old.unionByName(new)
-
-    def term(ab: DataFrame, ac: DataFrame, bc: DataFrame) -> DataFrame:
-        x, y = ab.select(F.col("u").alias("a"), F.col("v").alias("b")), ac.select(F.col("u").alias("a"), F.col("v").alias("c"))
-        return x.join(y, "a").filter("b < c").join(bc.select(F.col("u").alias("b"), F.col("v").alias("c")), ["b", "c"]).select("a", "b", "c")
-
-    return term(new, every, every).unionByName(term(old, new, every)).unionByName(term(old, old, new))
-
-
-def incremental_triangles(stream: DataFrame) -> DataFrame:
-    """id, triangles after all batches: each batch adds the triangles that its new edges close, under its batch id."""
+    """Triangles with a new edge, each once. Starts from the new edges: the end of smaller degree lists its neighbours, and the third edge is
+    looked up. A triangle found from several of its new edges counts from the least of them."""
+    every = old.select("u", "v", F.lit(False).alias("new")).unionByName(new.select("u", "v", F.lit(True).alias("new")))
+    arcs = every.select(F.inline(F.array(F.struct(F.col("u").alias("s"), F.col("v").alias("t"), "new"), F.struct(F.col("v").alias("s"), F.col("u").alias("t"), "new"))))
+    degree = arcs.groupBy("s").agg(F.count(F.lit(1)).alias("n"))
+    end = lambda c: degree.select(F.col("s").alias(c), F.col("n").alias(f"n_{c}"))
+    found = new.join(end("u"), "u").join(end("v"), "v").select("u", "v", F.when(F.col("n_u") <= F.col("n_v"), F.col("u")).otherwise(F.col("v")).alias("s"))
+    found = found.join(arcs.withColumnsRenamed({"t": "w", "new": "new1"}), "s").filter("w <> u and w <> v").withColumn("far", F.col("u") + F.col("v") - F.col("s"))
+    found = found.withColumn("p", F.least("far", "w")).withColumn("q", F.greatest("far", "w"))
+    found = found.join(every.select(F.col("u").alias("p"), F.col("v").alias("q"), F.col("new").alias("new2")), ["p", "q"])
+    own, side, third = F.struct("u", "v"), F.struct(F.least("s", "w").alias("u"), F.greatest("s", "w").alias("v")), F.struct(F.col("p").alias("u"), F.col("q").alias("v"))
+    first = ~(F.col("new1") & (side < own)) & ~(F.col("new2") & (third < own))
+    return found.filter(first).select(F.col("u").alias("a"), F.col("v").alias("b"), F.col("w").alias("c"))
+
+
+COMPACT = 16
+
+
+def incremental_triangles(stream: DataFrame, compact: int = COMPACT) -> DataFrame:
+    """id, triangles after all batches: each batch adds the triangles that its new edges close, under its batch id. Every ``compact``
+    batches the edges so far are written as one folder, so that a batch reads few folders, however many came before."""
     spark = stream.sparkSession
+    ddl = "u bigint, v bigint"
 
     def each(df: DataFrame, batch: int, to: str) -> None:
-        known = spark.createDataFrame([], "u bigint, v bigint")
+        known = spark.createDataFrame([], ddl)
         if batch:
-            known = spark.read.schema("u bigint, v bigint").parquet(*[f"{to}/edges/batch={b}" for b in range(batch)])
+            last = (batch - 1) // compact * compact
+            folders = [f"{to}/edges/upto={last}"] if last else []
+            known = spark.read.schema(ddl).parquet(*folders, *[f"{to}/edges/batch={b}" for b in range(last + 1 if last else 0, batch)])
         new = normalise(df).join(known, ["u", "v"], "left_anti")
         new.write.mode("overwrite").parquet(f"{to}/edges/batch={batch}")
-        new = spark.read.schema("u bigint, v bigint").parquet(f"{to}/edges/batch={batch}")
+        new = spark.read.schema(ddl).parquet(f"{to}/edges/batch={batch}")
+        if batch and batch % compact == 0:
+            known.unionByName(new).write.mode("overwrite").parquet(f"{to}/edges/upto={batch}")
         t = _new_triangles(known, new).select(F.explode(F.array("a", "b", "c")).alias("id")).groupBy("id").agg(F.count(F.lit(1)).alias("triangles"))
         t.write.mode("overwrite").parquet(f"{to}/deltas/batch={batch}")
 
