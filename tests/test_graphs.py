@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from triadic.operators import baselines, clustering, kernels, measures, motifs, parts, pivot
+from triadic.operators import baselines, clustering, kernels, measures, motifs, parts, pivot, ranges
 from triadic.operators.graph import Graph, adjacency, degrees, encode_ids, normalise, profile, rank_edges, symmetrise
 from triadic.plans import planner
 from triadic.sources import tables
@@ -71,8 +71,8 @@ def test_undefined_coefficients(spark):
     assert {r.id: r.cc for r in clustering.clustering(g, undefined="zero").collect()}[9] == 0.0
     assert clustering.clustering(g, undefined="drop").count() == 3
     assert {r.id: r.cc for r in clustering.clustering(g, "definition").collect()} == {r.id: r.cc for r in clustering.clustering(g, "part", rho=4).collect()} == cc
-    for budget in (1 << 50, 1):
-        assert {r.id: r.cc for r in clustering.clustering(g, "auto", shuffle_budget=budget).collect()} == cc
+    for memory in (1 << 30, 64):
+        assert {r.id: r.cc for r in clustering.clustering(g, "auto", task_memory=memory).collect()} == cc
     with pytest.raises(ValueError):
         clustering.clustering(g, "other")
     assert clustering.cc_histogram(clustering.clustering(g)).collect()[0].nodes == 1  # 0 and 1 stay out
@@ -192,9 +192,9 @@ def test_motifs(spark, random_graph):
 def test_estimates_err_and_exact_methods_do_not(random_graph):
     g = random_graph
     exact = pivot.local_triangles(g)
-    assert tuple(baselines.relative_error(parts.local_part_triples(g, 5), exact, "triangles").first())[1:] == (0.0, 0.0)
+    assert tuple(baselines.relative_error(parts.local_part_triples(g, 5), exact, "triangles").first())[1:] == (0.0, 0.0, 0.0)
     err = baselines.relative_error(baselines.estimate_local_minhash(g, 64), exact).first()
-    assert 0 < err.mean_error < 0.6
+    assert 0 < err.mean_error < 0.6 and err.mean_error <= err.p95_error <= err.max_error
     t = baselines.estimate_total_sampled(g, 0.7).first()
     assert abs(t.estimate - one(pivot.count_triangles(g))) / one(pivot.count_triangles(g)) < 0.5
 
@@ -208,9 +208,75 @@ def test_string_ids(spark):
 
 def test_planner(spark, random_graph):
     assert planner.choose_rho(0, 64, 1) == 3 and planner.choose_rho(10**6, 64, 64 * 10**6) == 5 and planner.choose_rho(100, 64, 1) == 10
-    p = planner.plan_triangles(random_graph)
-    assert p.method == "ranked" and p.edges == random_graph.edges.count() and planner.plan_triangles(random_graph, black_box=True).method == "part"
-    assert planner.plan_triangles(random_graph, shuffle_budget=1).method == "part"
+    seen = set()
+    path, star, clique = Graph(tables.path(spark, 100)), Graph(tables.star(spark, 100)), Graph(tables.clique(spark, 60))
+    for g, memory in ((random_graph, 1 << 30), (random_graph, 1 << 10), (path, 1 << 30), (star, 1 << 30), (clique, 1 << 30), (clique, 1 << 12)):
+        p, row = planner.plan_triangles(g, memory), planner.plan_table(g, memory).first()
+        assert (p.method, p.rho, p.edges, p.full_wedges, p.ranked_wedges, p.part_edges) == (row.choice, row.part_rho, row.m, row.full_wedges, row.ranked_wedges, row.part_edges)
+        assert p.rho == planner.choose_rho(p.edges, 64, memory) and planner.plan_triangles(g, memory, black_box=True).method == "part"
+        assert clustering.clustering(g, "auto", task_memory=memory).count() == g.degrees.count()
+        seen.add(p.method)
+    assert seen == {"ranked", "intersect", "part"}
+
+
+def test_waves_read_only_their_pairs(spark, random_graph, tmp_path):
+    for rho, waves in ((6, 4), (8, 20), (16, 10), (31, 20), (5, 40)):
+        dealt = parts.wave_triples(rho, waves)
+        assert sorted(t for w in dealt for t in w) == sorted(combinations(range(rho), 3)) and len(dealt) <= waves
+        share = sum(len(parts.wave_pairs(w)) for w in dealt) / len(dealt) / (rho * (rho + 1) / 2)
+        assert share <= 0.6
+    from triadic.sources.staging import stage
+
+    p = parts.with_parts(random_graph.edges, 8)
+    stored = stage(p.select("u", "v", F.least("pu", "pv").alias("pi"), F.greatest("pu", "pv").alias("pj")), f"file://{tmp_path}/pairs", ["pi", "pj"])
+    for mine in parts.wave_triples(8, 20)[:3]:
+        rows = parts.wave_edges(stored, mine)
+        assert {(r.pi, r.pj) for r in rows.select("pi", "pj").distinct().collect()} <= set(parts.wave_pairs(mine))
+        text = planner.plan_text(rows)
+        assert "PartitionFilters: [" in text and "PartitionFilters: []" not in text and "DataFilters: []" in text  # folders are left out, not rows
+
+
+def test_hubs_do_not_pivot_in_the_sql_kernel(spark):
+    """A hub of least id: ranked by degree, no node of a triple pivots over more than a few neighbours."""
+    n = 300
+    g = graph(spark, [(0, i) for i in range(1, n)] + [(i, i % (n - 1) + 1) for i in range(1, n)])
+    want = local(pivot.local_triangles(g))
+    assert want[0] == n - 1 and local(parts.local_part_triples(g, 4, kernel="sql")) == want
+    text = planner.plan_text(parts.local_part_triples(g, 4, kernel="sql"))
+    assert "Python" not in text and "Arrow" not in text
+
+
+def test_hub_graph_has_the_published_kind_of_skew(spark):
+    g = Graph.of(tables.hubs(spark), "u", "v").staged()
+    r = measures.reduction_factor(g).first()
+    assert r.factor > 300 and measures.max_pivot_load(g).first().ok
+
+
+def test_windows_by_ranges(spark):
+    import pandas as pd
+
+    rnd = np.random.default_rng(1)
+    pdf = pd.DataFrame({"id": np.arange(503), "x": rnd.integers(0, 40, 503), "w": rnd.integers(0, 9, 503)})
+    df = spark.createDataFrame(pdf).repartition(5)
+    want = pdf.sort_values(["x", "id"]).reset_index(drop=True)
+    order = [F.col("x"), F.col("id")]
+    place = {r.id: r.place for r in ranges.places(df, order).collect()}
+    assert place == {i: k + 1 for k, i in enumerate(want.id)}
+    for n in (1, 7, 10, 600):
+        tile = {r.id: r.tile for r in ranges.tiles(df, order, n).collect()}
+        assert tile == {i: int(t) for t, part in enumerate(np.array_split(want.id.to_numpy(), n), 1) for i in part}
+    share = {r.id: r.share for r in ranges.running_share(df, order, F.col("w")).collect()}
+    assert all(abs(share[i] - s) < 1e-12 for i, s in zip(want.id, want.w.cumsum() / want.w.sum(), strict=True))
+    got = {r.id: (r.cd, r.pr) for r in ranges.distribution(df, "x").collect()}
+    rank, upto = pdf.x.rank(method="min"), pdf.x.rank(method="max")
+    assert all(abs(got[i][0] - upto[i] / 503) < 1e-12 and abs(got[i][1] - (rank[i] - 1) / 502) < 1e-12 for i in range(503))
+    assert ranges.places(df.limit(0), order).count() == 0
+
+
+def test_common_neighbours_are_guarded(random_graph):
+    for f in (motifs.common_neighbours, motifs.count_k23, pivot.open_wedges):
+        with pytest.raises(ValueError):
+            f(random_graph, 10)
 
 
 def test_files(spark, tmp_path, random_graph):
