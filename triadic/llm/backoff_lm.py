@@ -19,7 +19,8 @@ numbers: texts are cut into words once, and every pass sees the same slices, whe
 frequent contexts would crowd in one bucket, so those few contexts (at most 2/share of each length, by a pre-pass) are cut off the tries: what
 follows them is dealt by the hash of the longer run, and their T is summed over buckets. All counts cover the whole corpus.
 
-Words are 64-bit hashes; below the first word of a bucket's trie, a word is told by 40 bits of its hash among those after the same run.
+Words are 64-bit hashes; among those after the same run (which isn't a very frequent one) a word is told by 32 bits of its hash, from the
+third word of a run on by 24: equal ones share a count, which moves a weight a little and no base score.
 
 Defined cases: null and empty texts are the end token alone; a null doc_id is not learned from unless ``learn`` says so;
 null and repeated doc_ids are rows of their own. Without training texts N and V are 0. Extra columns are ignored.
@@ -40,9 +41,18 @@ from . import textkit as T
 from .staging import buckets, staged
 
 START, END = (np.uint64(0x5C0FFEE5C0FFEE01), np.uint64(0x5C0FFEE5C0FFEE02))
-SLICE = 4 << 20
-_WORD = 5  # bytes of a word below the first
-_W40 = np.uint64((1 << 40) - 1)
+SLICE = 3 << 20
+
+
+def _width(depth: int) -> int:
+    """Bytes that tell a word among those after the same run, by its depth below the first word of a bucket's trie."""
+    return 4 if depth == 1 else 3
+
+
+def _cut(words: np.ndarray, depth: int) -> np.ndarray:
+    return words & np.uint64((1 << 8 * _width(depth)) - 1)
+
+
 
 _PACKED = "batch long, bucket int, data binary"
 _PACKED_SCHEMA = pa.schema([("batch", pa.int64()), ("bucket", pa.int32()), ("data", pa.binary())])
@@ -170,6 +180,7 @@ def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
     for b in batches:
         for i in range(b.num_rows):
             yield b.slice(i, 1).to_pylist()[0]
+            T.release()
 
 
 def _frequent(share: float, order: int):
@@ -211,7 +222,7 @@ def _ask(n_buckets: int, hot: np.ndarray, order: int):
                 for d, nodes in enumerate(levels):
                     k = g + d
                     if d:
-                        parts.append((cut, trie.vocab[trie.word[k][nodes]] & _W40, lambda a: T.pack_keys(a, _WORD)))
+                        parts.append((cut, _cut(trie.vocab[trie.word[k][nodes]], d), lambda a, width=_width(d): T.pack_keys(a, width)))
                     parts.append((cut, counts[k][nodes], T.pack_ints))
                     if k < order - 1:
                         rank = np.full(len(trie.word[k]), -1)
@@ -252,11 +263,10 @@ def _count(order: int):
             n, above, before = len(key), None, None
             for d in range(order - g):
                 if d:
-                    word = np.concatenate(every(lambda b: T.unpack_keys(b, _WORD)))
-                    if n >= 1 << 24:
-                        raise ValueError(f"a bucket holds {n} runs of {g + d} tokens: make bucket_bytes smaller")
-                    code, inverse = np.unique(before.astype(np.uint64) << np.uint64(40) | word, return_inverse=True)
-                    above, n_above, up, now, n = (code >> np.uint64(40)).astype(np.int64), n, now, inverse, len(code)
+                    width = _width(d)
+                    word = np.concatenate(every(lambda b, width=width: T.unpack_keys(b, width)))
+                    code, inverse = np.unique(before.astype(np.uint64) << np.uint64(8 * width) | word, return_inverse=True)
+                    above, n_above, up, now, n = (code >> np.uint64(8 * width)).astype(np.int64), n, now, inverse, len(code)
                 counts = every(T.unpack_ints)
                 size = [len(c) for c in counts]
                 total = np.bincount(now, np.concatenate(counts), n).astype(np.int64)
@@ -275,6 +285,7 @@ def _count(order: int):
                 if g + d < order - 1:
                     before, sizes = np.repeat(now, np.concatenate(every(T.unpack_ints))), size
         rows = [frame([T.pack_ints(stats), T.pack_ints(np.concatenate(hot_ids)), T.pack_ints(np.concatenate(hot_types))]), *map(frame, told)]
+        T.release()
         bucket = table.column("bucket")[0].as_py()
         return pa.Table.from_arrays([pa.array([-1, *batch], pa.int64()), pa.array([bucket] * len(rows), pa.int32()), pa.array(rows, pa.binary())], schema=_PACKED_SCHEMA)
 
@@ -384,6 +395,7 @@ def _score(n_tokens: int, n_words: int, hot: np.ndarray, hot_types: np.ndarray,
             types[k][of >= 0] = hot_types[of[of >= 0]]
         a = Automaton(trie, counts, types, n_tokens, n_words, discount)
         score = a.read(trie.number, size)
+        T.release()
         row = np.repeat(np.arange(len(size)), size)
         base, known = np.bincount(row, a.root[trie.number], len(size)), np.bincount(row, counts[0][trie.number] > 0, len(size)).astype(np.int64)
         return pa.Table.from_arrays(
@@ -405,7 +417,7 @@ def scores(docs: DataFrame, learn: Column, held_out: Column, order: int = 3, dis
     # at most 2 / hot_share contexts of each length reach half the share
     found = [r.key for r in often.filter((F.col("n") > 0) & (F.col("n") >= hot_share / 2 * all_tokens)).collect()]
     hot = np.unique(np.append(np.array(found, np.int64).view(np.uint64), START))
-    told = staged(slices.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order), _PACKED), "counts")
+    told = staged(slices.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order), _PACKED), "counts", "zstd")
     sums = {r.id: r.n for r in told.filter("batch = -1").mapInArrow(_totals, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()}
     hot_types = np.array([sums.get(i, 0) for i in range(len(hot))], np.int64)
     score = _score(sums.get(-1, 0), sums.get(-2, 0), hot, hot_types, discount, order)
