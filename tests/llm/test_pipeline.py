@@ -72,3 +72,12 @@ def test_edge_rows(spark, sf):
         for name, stage in P.STAGES:
             out = staged(stage(spark, out, sf), name)
         assert (out.count() > 0) == (frame is docs)
+
+
+def test_near_dedup_counts_rows(spark, sf):
+    """Of a group one row stays, whether its rows share a doc_id, have none, or stand beside another document of that id."""
+    words = lambda k: " ".join(f"{k}{i}" for i in range(60))
+    rows = [(5, words("a")), (5, words("a")), (3, words("a") + " end"), (None, words("a")), (3, words("b")), (None, words("c")), (None, words("c")), (8, None), (8, None), (9, "")]
+    docs = spark.createDataFrame([(d, t, "en", "s", 0) for d, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = sorted((r.doc_id or -1, (r.text or "")[:2], len(r.text or "")) for r in dict(P.STAGES)["near_dedup"](spark, docs, sf).collect())
+    assert kept == sorted([(3, "a0", len(words("a") + " end")), (3, "b0", len(words("b"))), (-1, "c0", len(words("c"))), (8, "", 0), (8, "", 0), (9, "", 0)])
