@@ -1,8 +1,11 @@
 """Times the methods at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
-Every graph's edges and ranked edges are staged first (timed as prep_*), then each method counts the triangles of every
-node into a sink that keeps nothing. The naive method is left out where its closed-form wedge count passes MAX_FULL.
-BENCH_FULL=1 adds the sweep of rho with five runs and 95 % intervals, and task-time quantiles of the pivot step.
+Every graph's edges and ranked edges are staged first (timed as prep_*), and a small graph is run through all methods, so that none of
+them pays for the start. Then each method counts the triangles of every node into a sink that keeps nothing; the pivot methods run twice in
+turn and the lesser time counts. The naive method is left out where its closed-form wedge count passes MAX_FULL.
+
+Experiments on one small graph: time against rho, 4 to 31, means of five runs with 95 % intervals; run times of the tasks of each method's
+main step over 200 reducers; sampling against the exact total. BENCH_FULL=1 sweeps a second graph.
 """
 
 from __future__ import annotations
@@ -19,9 +22,10 @@ os.environ["PYTHONPATH"] = os.pathsep.join(x for x in (HERE, os.environ.get("PYT
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
 MAX_FULL = 200_000_000
+MANY = 50_000_000  # ranked wedges: such graphs run once
 # Student's t for 95 % and n - 1 degrees of freedom
 T95 = {2: 12.706, 3: 4.303, 4: 3.182, 5: 2.776}
-WORKLOADS = ("trade", "copurchase", "nationhub", "eventhub", "chain", "partsupp")
+WORKLOADS = ("trade", "copurchase", "nationhub", "eventhub", "chain", "partsupp", "coship", "hubs")
 RHO = 6
 
 
@@ -39,10 +43,11 @@ def interval(runs: list[float]) -> list[float]:
 
 def task_times(spark, df) -> dict[str, float]:
     """Quantiles of the run times of the tasks of a job's largest stage, in seconds."""
-    spark.sparkContext.setJobGroup("task-times", "")
+    group = f"task-times-{time.monotonic_ns()}"
+    spark.sparkContext.setJobGroup(group, "")
     run(df)
     jvm, best = spark.sparkContext._jsc.sc().statusStore(), []
-    for job in spark.sparkContext.statusTracker().getJobIdsForGroup("task-times"):
+    for job in spark.sparkContext.statusTracker().getJobIdsForGroup(group):
         for stage in spark.sparkContext.statusTracker().getJobInfo(job).stageIds:
             try:
                 tasks = jvm.taskList(stage, 0, 100_000)
@@ -64,35 +69,60 @@ def main() -> None:
         .config("spark.sql.shuffle.partitions", str(2 * CPUS)).config("spark.sql.adaptive.enabled", "true").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    from triadic.operators import clustering, measures, parts, pivot
+    from triadic.operators import baselines, clustering, measures, parts, pivot
     from triadic.sources import workloads
 
-    run(spark.range(1000).groupBy("id").count())
+    methods = {
+        "ranked": lambda g: pivot.local_triangles(g, "hash"),
+        "intersect": lambda g: pivot.local_triangles(g, "intersect"),
+        "part": lambda g: parts.local_part_triples(g, RHO),
+        "full": lambda g: pivot.local_full_pivot(g, None),
+    }
+    warm = workloads.graph(spark, SF, "lollipop").staged()
+    for f in methods.values():
+        run(f(warm))
     times: dict[str, float] = {}
     speedup: dict[str, dict[str, float]] = {}
+    graphs = {}
     for w in WORKLOADS:
         began = time.perf_counter()
-        g = workloads.graph(spark, SF, w).staged()
+        g = graphs[w] = workloads.graph(spark, SF, w).staged()
         times[f"prep_{w}"] = time.perf_counter() - began
-        times[f"ranked_{w}"] = run(pivot.local_triangles(g))
-        times[f"intersect_{w}"] = run(pivot.local_triangles(g, "intersect"))
-        times[f"part_{w}"] = run(parts.local_part_triples(g, RHO))
-        if measures.wedge_count(g, "full").first()["wedges"] <= MAX_FULL:
-            times[f"full_{w}"] = run(pivot.local_full_pivot(g, None))
+        few = measures.wedge_count(g, "full").first()["wedges"] <= MAX_FULL
+        turns = (("ranked", "intersect", "part"), ("part", "intersect", "ranked"))
+        for turn in turns if measures.wedge_count(g, "ranked").first()["wedges"] <= MANY else turns[:1]:
+            for m in turn:
+                times[f"{m}_{w}"] = min(times.get(f"{m}_{w}", float("inf")), run(methods[m](g)))
+        if few:
+            times[f"full_{w}"] = run(methods["full"](g))
             speedup[w] = {m: round(times[f"full_{w}"] / times[f"{m}_{w}"], 2) for m in ("ranked", "intersect", "part")}
         if w == "trade":
             times["clustering_trade"] = run(clustering.clustering(g))
-        if w in ("eventhub", "chain"):
-            for rho in (4, 8, 12, 16):
-                times[f"rho{rho}_{w}"] = run(parts.local_part_triples(g, rho))
     extra: dict = {"speedup_over_full": speedup}
-    if os.environ.get("BENCH_FULL"):
-        g = workloads.graph(spark, SF, "copurchase").staged()
-        extra["rho_sweep_copurchase"] = {rho: interval([run(parts.local_part_triples(g, rho)) for _ in range(5)]) for rho in (4, 6, 8, 12, 16, 24, 31)}
-        g = workloads.graph(spark, SF, "eventhub").staged()
-        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
-        spark.conf.set("spark.sql.shuffle.partitions", "200")
-        extra["task_times_eventhub"] = {"full": task_times(spark, pivot.full_wedges(g.edges)), "ranked": task_times(spark, pivot.wedges(g.ranked))}
+
+    # time against rho: a fall while subgraphs shrink to what a task handles, then a slow rise with the shuffle
+    for w in ("eventhub", "copurchase") if os.environ.get("BENCH_FULL") else ("eventhub",):
+        extra[f"rho_sweep_{w}"] = {rho: interval([run(parts.local_part_triples(graphs[w], rho)) for _ in range(5)]) for rho in (3, 4, 6, 8, 13, 20, 31)}
+
+    # sampling: a total only, with an error, against exact counts of every node
+    g = graphs["copurchase"]
+    exact = pivot.count_triangles(g).first()[0]
+    extra["sampling_copurchase"] = {}
+    for p in (0.1, 0.3, 0.5):
+        began = time.perf_counter()
+        got = baselines.estimate_total_sampled(g, p).first()["estimate"]
+        extra["sampling_copurchase"][p] = {"seconds": round(time.perf_counter() - began, 3), "rel_error": round(abs(got - exact) / exact, 4)}
+    extra["sampling_copurchase"]["full_seconds"] = round(times.get("full_copurchase", 0.0), 3)
+
+    # task times over 200 reducers
+    before = {k: spark.conf.get(k) for k in ("spark.sql.adaptive.enabled", "spark.sql.shuffle.partitions")}
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    spark.conf.set("spark.sql.shuffle.partitions", "200")
+    g = graphs["hubs"]
+    steps = {"full": pivot.full_wedges(g.edges), "ranked": pivot.wedges(g.ranked), "part": parts.local_part_triples(g, 12)}
+    extra["task_times_hubs"] = {m: task_times(spark, df) for m, df in steps.items()}
+    for k, v in before.items():
+        spark.conf.set(k, v)
     total = sum(times.values())
     print(json.dumps({"metric": "total_seconds", "value": round(total, 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in times.items()}, "sf": os.path.basename(SF.rstrip("/")), **extra}))
     spark.stop()
