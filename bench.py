@@ -101,7 +101,7 @@ def main() -> None:
     extra: dict = {"speedup_over_full": speedup}
 
     # time against rho: a fall while subgraphs shrink to what a task handles, then a slow rise with the shuffle
-    for w in ("eventhub", "copurchase") if os.environ.get("BENCH_FULL") else ("eventhub",):
+    for w in ("nationhub", "copurchase") if os.environ.get("BENCH_FULL") else ("nationhub",):
         extra[f"rho_sweep_{w}"] = {rho: interval([run(parts.local_part_triples(graphs[w], rho)) for _ in range(5)]) for rho in (3, 4, 6, 8, 13, 20, 31)}
 
     # sampling: a total only, with an error, against exact counts of every node
@@ -115,7 +115,8 @@ def main() -> None:
     extra["sampling_copurchase"]["full_seconds"] = round(times.get("full_copurchase", 0.0), 3)
 
     # task times over 200 reducers
-    before = {k: spark.conf.get(k) for k in ("spark.sql.adaptive.enabled", "spark.sql.shuffle.partitions")}
+    before = {k: spark.conf.get(k) for k in ("spark.sql.adaptive.enabled", "spark.sql.shuffle.partitions", "spark.sql.autoBroadcastJoinThreshold")}
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     spark.conf.set("spark.sql.adaptive.enabled", "false")
     spark.conf.set("spark.sql.shuffle.partitions", "200")
     g = graphs["hubs"]

@@ -298,3 +298,13 @@ def test_files(spark, tmp_path, random_graph):
     assert spark.read.parquet(f"{to}/cc").count() == g.degrees.count()
     for df, n in ((tables.star(spark, 5), 5), (tables.path(spark, 5), 4), (tables.bipartite(spark, 2, 3), 6), (tables.clique(spark, 5), 10)):
         assert df.count() == n
+
+
+def test_bounded_estimate(random_graph):
+    g = random_graph
+    total, m = one(pivot.count_triangles(g)), g.edges.count()
+    exact = baselines.estimate_bounded(g, m).first()
+    assert exact.estimate == exact.sampled_triangles == total == baselines.estimate_bounded(g, 10 * m).first().estimate
+    near = [baselines.estimate_bounded(g, 3 * m // 4, seed).first().estimate for seed in range(4)]
+    assert abs(np.mean(near) / total - 1) < 0.25
+    assert baselines.estimate_bounded(Graph(g.edges.limit(0)), 5).first().estimate == 0

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .graph import Graph, affine, arcs, rank_edges
+from .kernels import ranked_pivot
 from .pivot import close, count_triangles, wedges
 
 
@@ -24,6 +26,23 @@ def estimate_total_sampled(g: Graph, p: float, seed: int = 0, closure: str = "in
     return t.select(F.lit(p).alias("p"), F.col("triangles").alias("sampled_triangles"), F.round(F.col("triangles") / F.lit(p) / F.lit(p) / F.lit(p), 3).alias("estimate"))
 
 
+def estimate_bounded(g: Graph, kept: int, seed: int = 0) -> DataFrame:
+    """kept, sampled_triangles, estimate: what one machine of bounded memory can say. The ``kept`` edges of least hash go to one task, which
+    counts their triangles in arrays; the count is divided by the chance that three given edges are all kept. A total only."""
+    rank = affine(F.col("u"), seed) * 31 + affine(F.col("v"), seed + 1)
+    few = g.edges.orderBy(rank, "u", "v").limit(kept)
+
+    def count(table: pa.Table) -> pa.Table:
+        return pa.table({"t": pa.array([len(ranked_pivot(table.column("u").to_numpy(), table.column("v").to_numpy())[0])], pa.int64())})
+
+    t = few.withColumn("one", F.lit(1)).groupBy("one").applyInArrow(count, "t long").agg(F.coalesce(F.sum("t"), F.lit(0)).alias("sampled_triangles"))
+    m = g.edges.agg(F.count(F.lit(1)).alias("m"))
+    scale = F.lit(1.0)
+    for i in range(3):
+        scale = scale * (F.greatest(F.col("m") - i, F.lit(1)) / F.least(F.lit(max(1, kept - i)), F.greatest(F.col("m") - i, F.lit(1))))
+    return t.crossJoin(m).select(F.lit(kept).cast("long").alias("kept"), "sampled_triangles", F.round(F.col("sampled_triangles") * scale, 2).alias("estimate"))  # one row each
+
+
 def estimate_local_minhash(g: Graph, k: int = 16, seed: int = 0) -> DataFrame:
     """id, estimate: k min-hashes of each neighbourhood give the Jaccard similarity J of an edge's ends, hence
     J / (1 + J) * (du + dv) common neighbours; a node has half the sum over its edges."""

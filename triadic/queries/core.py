@@ -151,6 +151,10 @@ def _sample_sql(workload: str, p: float, head: str) -> str:
 
 
 add("b_edge_sample", on("copurchase", lambda g: B.estimate_total_sampled(g, 0.3)), _sample_sql("copurchase", 0.3, "0.3::DOUBLE AS p, t AS sampled_triangles, round(t / 0.3::DOUBLE / 0.3::DOUBLE / 0.3::DOUBLE, 3) AS estimate"))
+_KEPT = 30_000
+_FEW = f"SELECT u AS src, v AS dst FROM (SELECT DISTINCT least(src, dst) AS u, greatest(src, dst) AS v FROM ({sql.RAW['copurchase']}) WHERE src <> dst) ORDER BY {sql.affine('u')} * 31 + {sql.affine('v', 1)}, u, v LIMIT {_KEPT}"
+_CHANCE = " * ".join(f"((SELECT count(*) - {i} FROM ge)::DOUBLE / least({_KEPT - i}, (SELECT count(*) - {i} FROM ge)))" for i in range(3))
+add("b_bounded", on("copurchase", lambda g: B.estimate_bounded(g, _KEPT)), f"WITH {sql.steps(sql.RAW['copurchase'], 'g')}, {sql.steps(_FEW)} SELECT {_KEPT}::BIGINT AS kept, t AS sampled_triangles, round(t * (1.0::DOUBLE * {_CHANCE}), 2) AS estimate FROM (SELECT count(*)::BIGINT AS t FROM tri)")
 _K = 4
 _MINS = ", ".join(f"min({sql.affine('dst', 1 + i)}) AS s{i}" for i in range(_K))
 _SAME = " + ".join(f"(p.s{i} = q.s{i})::INT" for i in range(_K))
