@@ -55,3 +55,25 @@ def test_keys_beside_a_null_key_are_found(lib, spark, tmp_path):
         store = S.write(docs, f"file://{tmp_path}/{name}", shard_tokens=size)
         want = {k: [*lib.encode(t, add_special_tokens=False).ids, 0] for k, t in rows[2:7] + rows[-2:]}
         assert S.get(store, [-7, 1, *want]) == want
+
+
+def test_a_key_of_many_rows_and_null_keys_fill_several_ranges(spark, lib):
+    rows = [(7 if i % 3 else i, f"text number {i} of the many") for i in range(900)] + [(None, f"no key {i}") for i in range(300)] + [(7, "again")] * 5
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    store = S.write(docs, range_bytes=2000)
+    parts = {}
+    for r in S.documents(store).collect():
+        parts.setdefault(r.doc_id, set()).add(r.part)
+    assert len(parts[7]) > 3 and len(parts[None]) > 3
+    shards = sorted((r.part, r.shard, r.first_key, r.last_key) for r in store.select("part", "shard", "first_key", "last_key").collect())
+    keys = [k for _, _, a, b in shards for k in (a, b) if k is not None]
+    assert keys == sorted(keys) and all(a is None for _, _, a, _ in shards[: len(parts[None])])
+    got = S.report(docs, range_bytes=2000).collect()
+    crc = lambda t: zlib.crc32(np.array([*lib.encode(t, add_special_tokens=False).ids, 0], "<u4").tobytes())
+    key = lambda d: (d is not None, d)
+    assert sorted((key(r.doc_id), r.ids_crc32) for r in got) == sorted((key(d), crc(t)) for d, t in rows)
+    by_start = sorted(got, key=lambda r: r.start)
+    assert [r.start for r in by_start] == np.append(0, np.cumsum([r.n_tokens for r in by_start]))[:-1].tolist()
+    assert [key(r.doc_id) for r in by_start] == sorted(key(d) for d, _ in rows)
+    first = min((r for r in got if r.doc_id == 7), key=lambda r: r.start)
+    assert zlib.crc32(np.array(S.get(store, [7])[7], "<u4").tobytes()) == first.ids_crc32

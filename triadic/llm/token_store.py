@@ -7,13 +7,14 @@ unsigned 32-bit), ``doc_keys``, ``doc_lengths`` and ``n_null`` (its documents in
 one fingerprint and one offset, whatever the shard's size.
 
 *Writing.* Rows are encoded in place, dealt to ranges of the key, sorted within each, and cut into shards of at most
-``shard_tokens`` ids (or one document), so the shards in (part, shard) order hold the keys in ascending order.
+``shard_tokens`` ids (or one document), so the shards in (part, shard) order hold the keys in ascending order. Rows that share a key (or have none)
+and would fill more than a range are dealt to several by a hash of their texts.
 
 *Encoding.* Units between cuts that the pattern always makes are encoded by the tokenizers library and kept in a bounded
 cache; other texts go to the library whole (see ``units``).
 
 Defined cases: a null or empty text has only the end id. Null keys come first, are stored, but can't be looked up. Rows with
-a repeated key follow one another, ordered by a hash of the text; a lookup by the key finds the first of them in its shard. Extra columns are ignored.
+a repeated key follow one another, ordered by a hash of the text; a lookup by the key finds the first of them. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -91,8 +92,29 @@ def make_shard(part: int, number: int, keys: list[int | None], packed: list[byte
     )
 
 
-def _encode(path: str, end_id: int, cuts: np.ndarray):
-    """Each row's range of keys, and its ids with the end id, in two bytes an id where all fit: the first byte tells."""
+class Ranges:
+    """Ranges of (key, tie) in ascending order, from quantiles of the keys (in which a key of many rows repeats) and the share of null
+    keys, which come first."""
+
+    def __init__(self, quantiles: list[int], null_share: float):
+        n = len(quantiles) + 1
+        self.nulls = max(1, round(n * null_share)) if null_share else 0
+        self.cuts, times = np.unique(np.array(quantiles, np.int64), return_counts=True)
+        # rows below the first cut; from each cut on, the ranges of its own key if it fills several, then those of the keys up to the next cut
+        self.split = np.append(0, np.where(times > 1, times, 0))
+        self.first = self.nulls + np.append(0, np.cumsum(1 + self.split))[:-1]
+        self.size = self.nulls + int((1 + self.split).sum())
+
+    def of(self, keys: np.ndarray, null: np.ndarray, tie: np.ndarray) -> np.ndarray:
+        i = np.searchsorted(self.cuts, keys, "right")
+        own = np.append(np.zeros(1, bool), np.ones(len(self.cuts), bool))[i] & (keys == np.append(0, self.cuts)[i]) & (self.split[i] > 0)
+        place = lambda n: ((tie.view(np.uint64) ^ np.uint64(1 << 63)) >> np.uint64(32)) * n.astype(np.uint64) >> np.uint64(32)
+        out = self.first[i] + np.where(own, place(self.split[i]).astype(np.int64), self.split[i])
+        return np.where(null, place(np.full(len(keys), self.nulls)).astype(np.int64), out).astype(np.int32)
+
+
+def _encode(path: str, end_id: int, ranges: Ranges):
+    """Each row's range, and its ids with the end id, in two bytes an id where all fit: the first byte tells."""
     schema = pa.schema([("part", pa.int32()), ("doc_id", pa.int64()), ("tie", pa.int64()), ("ids", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -102,7 +124,7 @@ def _encode(path: str, end_id: int, cuts: np.ndarray):
         tail = np.array([end_id], kind).tobytes()
         for s in T.slices(batches, "text", 2 << 20):
             keys = s.column("doc_id")
-            part = np.searchsorted(cuts, keys.fill_null(np.iinfo(np.int64).min).to_numpy(), "right").astype(np.int32)
+            part = ranges.of(keys.fill_null(0).to_numpy(), keys.is_null().to_numpy(zero_copy_only=False), s.column("tie").to_numpy())
             ids, offsets = enc.encode(s.column("text"))
             raw, at = ids.astype(kind).tobytes(), (int(head) * offsets).tolist()
             packed = pa.array([head + raw[a:b] + tail for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())
@@ -149,10 +171,10 @@ def write(docs: DataFrame, path: str | None = None, tokenizer: str | None = None
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("tie"), F.col("text").cast("string").alias("text"))
     rows, n = buckets(rows, range_bytes, least=8)
     # the ranges come from the keys alone: texts are encoded where they are, and only their ids are dealt
-    found = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 10 * n)).first()[0]
-    cuts = np.unique(np.array(found or [], np.int64))
-    ids = rows.mapInArrow(_encode(tokenizer, end_id, cuts), "part int, doc_id long, tie long, ids binary")
-    dealt = ids.repartition(n, "part").sortWithinPartitions("part", F.col("doc_id").asc_nulls_first(), "tie")
+    found, total, null = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(1, n)], 10 * n), F.count(F.lit(1)), F.count_if(F.col("doc_id").isNull())).first()
+    ranges = Ranges(found or [], null / max(1, total))
+    ids = rows.mapInArrow(_encode(tokenizer, end_id, ranges), "part int, doc_id long, tie long, ids binary")
+    dealt = ids.repartition(ranges.size, "part").sortWithinPartitions("part", F.col("doc_id").asc_nulls_first(), "tie")
     shards = dealt.mapInArrow(_write(shard_tokens), SHARD)
     if path is None:
         return staged(shards, "tokens", "zstd")
@@ -192,7 +214,7 @@ def get(store: DataFrame, keys: list[int]) -> dict[int, list[int]]:
     for k in keys:
         can = can | ((F.col("first_key") <= k) & (F.col("last_key") >= k))
     out: dict[int, list[int]] = {}
-    for row in store.filter(can).toLocalIterator():
+    for row in store.filter(can).orderBy("part", "shard").toLocalIterator():
         s = Shard(row.asDict())
         for k in keys:
             if k not in out and (ids := s.get(k)) is not None:
