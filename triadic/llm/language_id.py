@@ -34,6 +34,7 @@ from .staging import carried, named
 
 _LETTER = regex.compile(r"\p{L}")
 UNKNOWN = "und"
+SALTS = 64
 
 
 def _sigmoid(x: np.ndarray) -> np.ndarray:
@@ -225,8 +226,11 @@ def train(docs: DataFrame, learn: Column, per_language: int = 250, window: int =
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"), learn.alias("learn"))
     rows = rows.filter(F.col("learn") & F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}")).withColumn("tie", F.xxhash64("text"))
     h = F.xxhash64("doc_id", F.lit(17))
-    # ids first: the window (whose limit is pushed below its exchange) never holds texts, and copies take one place
-    ids = rows.select("doc_id", "lang", "tie").distinct().withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy(h, "doc_id", "tie"))).filter(F.col("k") <= per_language)
+    # ids first: the windows (whose limit is pushed below their exchange) never hold texts, and copies take one place; a language's ids are
+    # picked in SALTS parts before they meet, so no task holds those of a frequent one
+    ids = rows.select("doc_id", "lang", "tie").distinct().withColumn("salt", F.pmod(F.xxhash64("doc_id", "tie", F.lit(19)), F.lit(SALTS)))
+    for part in (["lang", "salt"], ["lang"]):
+        ids = ids.withColumn("k", F.row_number().over(Window.partitionBy(*part).orderBy(h, "doc_id", "tie"))).filter(F.col("k") <= per_language)
     ids = ids.select(F.col("doc_id").alias("id"), F.col("lang").alias("of"), F.col("tie").alias("same"))
     picked = rows.join(F.broadcast(ids), F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("lang") == F.col("of")) & (F.col("tie") == F.col("same")))
     schema = pa.schema([("doc_id", pa.int64()), ("lang", pa.string()), ("tie", pa.int64()), ("number", pa.int32()), ("piece", pa.binary())])
