@@ -41,7 +41,7 @@ from . import textkit as T
 from .staging import buckets, staged
 
 START, END = (np.uint64(0x5C0FFEE5C0FFEE01), np.uint64(0x5C0FFEE5C0FFEE02))
-SLICE = 3 << 20
+SLICE = 4 << 20
 
 
 def _width(depth: int) -> int:
@@ -145,11 +145,21 @@ class Trie:
         return out
 
 
+def squeezed(data: bytes) -> bytes:
+    return T.varint(len(data)) + pa.compress(data, "zstd", asbytes=True)
+
+
+def unsqueezed(data: bytes) -> bytes:
+    n, at = T.read_varint(data, 0)
+    return pa.decompress(data[at:], n, "zstd", asbytes=True)
+
+
 def frame(parts: list[bytes]) -> bytes:
-    return b"".join(x for p in parts for x in (T.varint(len(p)), p))
+    return squeezed(b"".join(x for p in parts for x in (T.varint(len(p)), p)))
 
 
 def unframe(data: bytes) -> list[bytes]:
+    data = unsqueezed(data)
     out, at = [], 0
     while at < len(data):
         n, at = T.read_varint(data, at)
@@ -165,15 +175,25 @@ def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for k, s in enumerate(T.slices(batches, "text", SLICE)):
         trie = Trie.of(s.column("text"), 1)
         one = lambda a, t: pa.ListArray.from_arrays(pa.array([0, len(a)], pa.int32()), a.cast(t))
-        width = next(k for k in (2, 3, 4) if len(trie.vocab) < 1 << 8 * k)
-        tokens = bytes([width]) + T.pack_keys(trie.number.astype(np.uint64), width)
+        # words by falling count, and their numbers byte by byte: the high bytes are nearly all the same
+        by = np.argsort(-np.bincount(trie.number, minlength=len(trie.vocab)), kind="stable")
+        place = np.empty(len(by), np.int64)
+        place[by] = np.arange(len(by))
+        width = next(k for k in (1, 2, 3, 4) if len(by) <= 1 << 8 * k)
+        tokens = bytes([width]) + squeezed(np.ascontiguousarray(place[trie.number].astype("<u4").view(np.uint8).reshape(-1, 4)[:, :width].T).tobytes())
         yield pa.RecordBatch.from_arrays(
             [pa.array([part << 24 | k]), one(s.column("doc_id"), pa.int64()), one(s.column("held"), pa.bool_()), one(s.column("learn"), pa.bool_()), one(pa.array(trie.size), pa.int32()),
-             pa.array([tokens]), pa.array([trie.vocab.tobytes()])], schema=_SLICE_SCHEMA)
+             pa.array([tokens]), pa.array([trie.vocab[by].tobytes()])], schema=_SLICE_SCHEMA)
 
 
 def _trie(row: dict, order: int) -> Trie:
-    return Trie(np.frombuffer(row["vocab"], np.uint64), T.unpack_keys(row["tokens"][1:], row["tokens"][0]).astype(np.int64), np.array(row["sizes"], np.int64), order)
+    vocab = np.frombuffer(row["vocab"], np.uint64)
+    planes = np.frombuffer(unsqueezed(row["tokens"][1:]), np.uint8).reshape(row["tokens"][0], -1)
+    place = sum(p.astype(np.int64) << 8 * k for k, p in enumerate(planes))
+    by = np.argsort(vocab)
+    number = np.empty(len(by), np.int64)
+    number[by] = np.arange(len(by))
+    return Trie(vocab[by], number[place], np.array(row["sizes"], np.int64), order)
 
 
 def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
