@@ -19,7 +19,7 @@ numbers: texts are cut into words once, and every pass sees the same slices, whe
 frequent contexts would crowd in one bucket, so those few contexts (at most 2/share of each length, by a pre-pass) are cut off the tries: what
 follows them is dealt by the hash of the longer run, and their T is summed over buckets. All counts cover the whole corpus.
 
-Words are 64-bit hashes; among those after the same run (which isn't a very frequent one) a word is told by 32 bits of its hash, from the
+Words are 64-bit hashes (a bucket's number stands for the first four bits at least); among those after the same run (which isn't a very frequent one) a word is told by 32 bits of its hash, from the
 third word of a run on by 24: equal ones share a count, which moves a weight a little and no base score.
 
 Defined cases: null and empty texts are the end token alone; a null doc_id is not learned from unless ``learn`` says so;
@@ -41,7 +41,8 @@ from . import textkit as T
 from .staging import buckets, staged
 
 START, END = (np.uint64(0x5C0FFEE5C0FFEE01), np.uint64(0x5C0FFEE5C0FFEE02))
-SLICE = 4 << 20
+SLICE = 6 << 20
+_KEY = 7  # bytes of a root's hash within a bucket, which tells the highest bits
 
 
 def _width(depth: int) -> int:
@@ -236,7 +237,7 @@ def _ask(n_buckets: int, hot: np.ndarray, order: int):
             for g, levels in enumerate(trie.groups(hot_of)):
                 key = trie.key[g][levels[0]]
                 cut = np.searchsorted(key >> shift, np.arange(n_buckets + 1, dtype=np.uint64))
-                parts.append((cut, key, lambda a: a.tobytes()))
+                parts.append((cut, key, lambda a: T.pack_keys(a, _KEY)))
                 if g:
                     parts.append((cut, hot_of[g - 1][trie.parent[g][levels[0]]], T.pack_ints))
                 for d, nodes in enumerate(levels):
@@ -257,13 +258,13 @@ def _ask(n_buckets: int, hot: np.ndarray, order: int):
     return run
 
 
-def _count(order: int):
+def _count(order: int, start_bucket: int):
     """One bucket: totals over all slices, told to each slice in the order of its question (for every group and level the counts,
     and but for the last level the numbers of distinct tokens after); and a row (batch -1) with the bucket's tokens, its
     distinct words, and the numbers of distinct tokens after hot contexts."""
 
     def run(table: pa.Table) -> pa.Table:
-        batch = table.column("batch").to_pylist()
+        batch, bucket = table.column("batch").to_pylist(), table.column("bucket")[0].as_py()
         asked = [iter(unframe(x)) for x in table.column("data").to_pylist()]
         told: list[list[bytes]] = [[] for _ in asked]
         stats, hot_ids, hot_types = np.zeros(2, np.int64), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
@@ -278,7 +279,7 @@ def _count(order: int):
                 at += n
 
         for g in range(order):
-            key, now = np.unique(np.concatenate(every(lambda b: np.frombuffer(b, np.uint64))), return_inverse=True)
+            key, now = np.unique(np.concatenate(every(lambda b: T.unpack_keys(b, _KEY))), return_inverse=True)
             hot = np.concatenate(every(T.unpack_ints)) if g else None
             n, above, before = len(key), None, None
             for d in range(order - g):
@@ -293,7 +294,7 @@ def _count(order: int):
                 if d:
                     tell(np.bincount(above[total > 0], minlength=n_above)[up], sizes)
                 elif g == 0:
-                    real = key != START
+                    real = key != T.unpack_keys(T.pack_keys(np.array([START]), _KEY), _KEY)[0] if bucket == start_bucket else np.ones(n, bool)
                     stats += [total[real].sum(), (total[real] > 0).sum()]
                 else:
                     of = np.empty(n, np.int64)
@@ -306,7 +307,6 @@ def _count(order: int):
                     before, sizes = np.repeat(now, np.concatenate(every(T.unpack_ints))), size
         rows = [frame([T.pack_ints(stats), T.pack_ints(np.concatenate(hot_ids)), T.pack_ints(np.concatenate(hot_types))]), *map(frame, told)]
         T.release()
-        bucket = table.column("bucket")[0].as_py()
         return pa.Table.from_arrays([pa.array([-1, *batch], pa.int64()), pa.array([bucket] * len(rows), pa.int32()), pa.array(rows, pa.binary())], schema=_PACKED_SCHEMA)
 
     return run
@@ -437,7 +437,7 @@ def scores(docs: DataFrame, learn: Column, held_out: Column, order: int = 3, dis
     # at most 2 / hot_share contexts of each length reach half the share
     found = [r.key for r in often.filter((F.col("n") > 0) & (F.col("n") >= hot_share / 2 * all_tokens)).collect()]
     hot = np.unique(np.append(np.array(found, np.int64).view(np.uint64), START))
-    told = staged(slices.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order), _PACKED), "counts", "zstd")
+    told = staged(slices.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order, int(START) >> 65 - n.bit_length()), _PACKED), "counts", "zstd")
     sums = {r.id: r.n for r in told.filter("batch = -1").mapInArrow(_totals, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()}
     hot_types = np.array([sums.get(i, 0) for i in range(len(hot))], np.int64)
     score = _score(sums.get(-1, 0), sums.get(-2, 0), hot, hot_types, discount, order)
