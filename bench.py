@@ -101,8 +101,8 @@ def main() -> None:
     extra: dict = {"speedup_over_full": speedup}
 
     # time against rho: a fall while subgraphs shrink to what a task handles, then a slow rise with the shuffle
-    for w in ("nationhub", "copurchase") if os.environ.get("BENCH_FULL") else ("nationhub",):
-        extra[f"rho_sweep_{w}"] = {rho: interval([run(parts.local_part_triples(graphs[w], rho)) for _ in range(5)]) for rho in (3, 4, 6, 8, 13, 20, 31)}
+    for w in ("eventhub", "nationhub") if os.environ.get("BENCH_FULL") else ("eventhub",):
+        extra[f"rho_sweep_{w}"] = {rho: interval([run(parts.local_part_triples(graphs[w], rho)) for _ in range(5)]) for rho in (3, 4, 8, 13, 20, 31)}
 
     # sampling: a total only, with an error, against exact counts of every node
     g = graphs["copurchase"]
