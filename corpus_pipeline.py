@@ -33,7 +33,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates stays (five words, similarity 0.8 or more), that of the smallest doc_id. Rows count one
     by one, whether their doc_ids repeat or are null; those without words are in no group."""
-    numbered = staged(docs.withColumn("row", F.monotonically_increasing_id()), "numbered")
+    numbered = staged(docs.withColumn("row", F.monotonically_increasing_id()), "numbered", "zstd")
     found = minhash.near_duplicates(numbered.select(F.col("row").alias("doc_id"), "text"), shingle=5, percent=80).select(F.col("doc_id").alias("row"), "component_id", "kept")
     found = staged(found, "groups")
     several = found.filter("not kept").select("component_id").distinct()
