@@ -1,4 +1,5 @@
 import random
+import time
 
 import numpy as np
 import pyarrow as pa
@@ -7,6 +8,7 @@ from pyspark.sql import functions as F
 
 from triadic.llm import backoff_lm as L
 from triadic.llm.language_id import remainder
+from triadic.llm.staging import _FREE, staged
 
 
 def got(df):
@@ -91,3 +93,56 @@ def test_edge_rows(spark):
     assert L.scores(docs.limit(0), F.lit(True), F.lit(False)).count() == 0
     none = L.scores(docs, F.lit(False), F.lit(True)).collect()
     assert {x.train_tokens for x in none} == {0} and all(x.score == 0 and x.n_known == 0 for x in none)
+
+
+def shuffled(spark):
+    files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+    files = [files.apply(i) for i in range(files.size())]
+    return {f.getName(): f.length() for f in files if f.getName().startswith("shuffle_")}
+
+
+def test_questions_leave_the_disk_once_answered(spark, sf, monkeypatch):
+    """Seen at once when the answers are staged, before the driver may happen to collect its garbage."""
+    docs, left = spark.read.parquet(f"{sf}/documents.parquet"), {}
+    setting = spark.conf.get(_FREE, None)
+
+    def watched(df, name, *args, **kw):
+        before, out = shuffled(spark), staged(df, name, *args, **kw)
+        for _ in range(20):
+            left[name] = sum(n for f, n in shuffled(spark).items() if f not in before)
+            if not left[name]:
+                break
+            time.sleep(0.1)
+        return out
+
+    monkeypatch.setattr(L, "staged", watched)
+    df = L.scores(docs, remainder(7) != 2, remainder(7) == 2)
+    assert left["counts"] == 0 and spark.conf.get(_FREE, None) == setting
+    assert df.count() == docs.count()
+
+
+def test_codes_of_words():
+    rnd = np.random.default_rng(1)
+    common, rare = (rnd.integers(0, 1 << 63, n).astype(np.uint64) for n in (3000, 3000))
+    vocab = np.unique(np.concatenate((common[::2], rare)))
+    for depth in (1, 2, 3):
+        codes = L._codes(vocab, common, depth)
+        known = np.isin(vocab, common)
+        assert (common[codes[known].astype(int)] == vocab[known]).all() and (codes[~known] >= len(common)).all()
+        for some in (codes, codes[:5], codes[known], codes[~known], codes[:0]):
+            data = L.pack_codes(some, len(common), depth)
+            assert (L.unpack_codes(data, len(common), depth) == some).all()
+        often = codes[known][rnd.zipf(1.3, 20_000) % known.sum()]
+        assert len(L.pack_codes(often, len(common), depth)) < 2 * len(often)  # hashes take three or four bytes each
+
+
+def test_commonest_words_are_bounded(spark):
+    words = spark.createDataFrame([(k, 1 + 1000 // (k + 1)) for k in range(500)], "key long, n long")
+    assert L._commonest(words, 500).tolist()[:3] == [0, 1, 2] and len(L._commonest(words, 500)) == 500
+    assert 0 < len(L._commonest(words, 60)) <= 60
+    assert len(L._commonest(words, 0)) == len(L._commonest(words.limit(0), 9)) == 0
+
+
+@pytest.mark.parametrize("data", [b"", b"ab", b"a" * 5000, bytes(range(256)) * 2])
+def test_squeezed(data):
+    assert L.unsqueezed(L.squeezed(data)) == data

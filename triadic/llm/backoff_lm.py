@@ -19,8 +19,9 @@ numbers: texts are cut into words once, and every pass sees the same slices, whe
 frequent contexts would crowd in one bucket, so those few contexts (at most 2/share of each length, by a pre-pass) are cut off the tries: what
 follows them is dealt by the hash of the longer run, and their T is summed over buckets. All counts cover the whole corpus.
 
-Words are 64-bit hashes (a bucket's number stands for the first four bits at least); among those after the same run (which isn't a very frequent one) a word is told by 32 bits of its hash, from the
-third word of a run on by 24: equal ones share a count, which moves a weight a little and no base score.
+Words are 64-bit hashes (a bucket's number stands for the first four bits at least); among those after the same run (which isn't a very frequent one) a common word (of at most ``COMMON``,
+by a pre-pass) is told by its place in a table, any other by 32 bits of its hash, from the third word of a run on by 24: equal ones share a count, which moves a weight a little and no
+base score. Answers are what the other slices add. The questions are deleted once their answers are staged.
 
 Defined cases: null and empty texts are the end token alone; a null doc_id is not learned from unless ``learn`` says so;
 null and repeated doc_ids are rows of their own. Without training texts N and V are 0. Extra columns are ignored.
@@ -42,6 +43,7 @@ from .staging import buckets, staged
 
 START, END = (np.uint64(0x5C0FFEE5C0FFEE01), np.uint64(0x5C0FFEE5C0FFEE02))
 SLICE = 6 << 20
+COMMON = 1 << 15  # words that questions name by their place in a table, at most
 _KEY = 7  # bytes of a root's hash within a bucket, which tells the highest bits
 
 
@@ -50,10 +52,31 @@ def _width(depth: int) -> int:
     return 4 if depth == 1 else 3
 
 
-def _cut(words: np.ndarray, depth: int) -> np.ndarray:
-    return words & np.uint64((1 << 8 * _width(depth)) - 1)
+def _codes(vocab: np.ndarray, common: np.ndarray, depth: int) -> np.ndarray:
+    """Of each word its place among the common ones; of any other the low bytes of its hash, behind all places."""
+    by = np.argsort(common)
+    at = np.minimum(np.searchsorted(common[by], vocab), len(common) - 1)
+    rare = np.uint64(len(common)) + (vocab & np.uint64((1 << 8 * _width(depth)) - 1))
+    return np.where(common[by][at] == vocab, by[at].astype(np.uint64), rare)
 
 
+def pack_codes(codes: np.ndarray, n_common: int, depth: int) -> bytes:
+    """Places byte by byte (one place for all rare words), then the rare words' bytes."""
+    place = np.minimum(codes, np.uint64(n_common)).astype("<u2").view(np.uint8)
+    low, high = squeezed(place[::2].tobytes()), squeezed(place[1::2].tobytes())
+    return T.varint(len(low)) + low + T.varint(len(high)) + high + T.pack_keys(codes[codes >= n_common] - np.uint64(n_common), _width(depth))
+
+
+def unpack_codes(data: bytes, n_common: int, depth: int) -> np.ndarray:
+    planes, at = [], 0
+    for _ in range(2):
+        n, at = T.read_varint(data, at)
+        planes.append(np.frombuffer(unsqueezed(data[at : at + n]), np.uint8).astype(np.uint64))
+        at += n
+    out = planes[0] | planes[1] << np.uint64(8)
+    out[out == n_common] += T.unpack_keys(data[at:], _width(depth))
+    return out
+
 
 _PACKED = "batch long, bucket int, data binary"
 _PACKED_SCHEMA = pa.schema([("batch", pa.int64()), ("bucket", pa.int32()), ("data", pa.binary())])
@@ -147,12 +170,14 @@ class Trie:
 
 
 def squeezed(data: bytes) -> bytes:
-    return T.varint(len(data)) + pa.compress(data, "zstd", asbytes=True)
+    """The size, doubled and one more if what follows isn't compressed, as in few bytes."""
+    out = pa.compress(data, "zstd", asbytes=True) if len(data) > 128 else data
+    return T.varint(2 * len(data)) + out if len(out) < len(data) else T.varint(2 * len(data) + 1) + data
 
 
 def unsqueezed(data: bytes) -> bytes:
     n, at = T.read_varint(data, 0)
-    return pa.decompress(data[at:], n, "zstd", asbytes=True)
+    return data[at:] if n & 1 else pa.decompress(data[at:], n >> 1, "zstd", asbytes=True)
 
 
 def frame(parts: list[bytes]) -> bytes:
@@ -205,8 +230,8 @@ def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
 
 
 def _frequent(share: float, order: int):
-    """Contexts that make up at least half the share in a slice."""
-    schema = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("total", pa.int64())])
+    """Contexts that make up at least half the share in a slice, and its common words, whatever they precede."""
+    schema = pa.schema([("word", pa.bool_()), ("key", pa.int64()), ("n", pa.int64()), ("total", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for row in _rows(batches):
@@ -217,13 +242,31 @@ def _frequent(share: float, order: int):
                 often = n >= max(2, share / 2 * len(trie.number))
                 keys.append(trie.key[k][often].view(np.int64))
                 counts.append(n[often])
+            n = trie.counts(0)
+            often = n >= max(2, len(trie.number) / (2 * COMMON))
+            keys.append(trie.vocab[often].view(np.int64))
+            counts.append(n[often])
             key = np.concatenate(keys)
-            yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.concatenate(counts)), pa.array(np.append(len(trie.number), np.zeros(len(key) - 1, np.int64)))], schema=schema)
+            word = np.arange(len(key)) >= len(key) - len(keys[-1])
+            yield pa.RecordBatch.from_arrays([pa.array(word), pa.array(key), pa.array(np.concatenate(counts)), pa.array(np.append(len(trie.number), np.zeros(len(key) - 1, np.int64)))], schema=schema)
 
     return run
 
 
-def _ask(n_buckets: int, hot: np.ndarray, order: int):
+def _commonest(words: DataFrame, most: int) -> np.ndarray:
+    """The words whose counts reach the least power of 2^(1/8) that at most so many reach, by falling count: the driver gets no more."""
+    words = words.withColumn("power", F.floor(F.log2("n") * 8))
+    least, n = None, 0
+    for r in sorted(words.groupBy("power").count().collect(), reverse=True):
+        n += r["count"]
+        if n > most:
+            break
+        least = r.power
+    found = [] if least is None else sorted((-r.n, r.key) for r in words.filter(F.col("power") >= least).collect())
+    return np.array([k for _, k in found], np.int64).view(np.uint64)
+
+
+def _ask(n_buckets: int, hot: np.ndarray, common: np.ndarray, order: int):
     """A row for each bucket that a slice has runs in. Its parts, for every group: the roots' keys, their contexts' hot numbers (but for group 0),
     and for every level the words (but for the roots), the counts, and (but for the last) how many runs follow each."""
     shift = np.uint64(64 - (n_buckets.bit_length() - 1))
@@ -233,6 +276,7 @@ def _ask(n_buckets: int, hot: np.ndarray, order: int):
             batch, trie, learn = row["batch"], _trie(row, order), np.array(row["learn"], np.float64)
             counts = [trie.counts(k, learn) for k in range(order)]
             hot_of = trie.hot_numbers(hot)
+            codes = {w: _codes(trie.vocab, common, d) for d in range(1, order) for w in [_width(d)]}
             parts = []  # (place of each bucket's cut, how to pack what lies between)
             for g, levels in enumerate(trie.groups(hot_of)):
                 key = trie.key[g][levels[0]]
@@ -243,7 +287,7 @@ def _ask(n_buckets: int, hot: np.ndarray, order: int):
                 for d, nodes in enumerate(levels):
                     k = g + d
                     if d:
-                        parts.append((cut, _cut(trie.vocab[trie.word[k][nodes]], d), lambda a, width=_width(d): T.pack_keys(a, width)))
+                        parts.append((cut, codes[_width(d)][trie.word[k][nodes]], lambda a, d=d: pack_codes(a, len(common), d)))
                     parts.append((cut, counts[k][nodes], T.pack_ints))
                     if k < order - 1:
                         rank = np.full(len(trie.word[k]), -1)
@@ -258,9 +302,9 @@ def _ask(n_buckets: int, hot: np.ndarray, order: int):
     return run
 
 
-def _count(order: int, start_bucket: int):
-    """One bucket: totals over all slices, told to each slice in the order of its question (for every group and level the counts,
-    and but for the last level the numbers of distinct tokens after); and a row (batch -1) with the bucket's tokens, its
+def _count(order: int, start_bucket: int, n_common: int):
+    """One bucket: totals over all slices, told to each slice, less what the slice itself adds, in the order of its question (for every
+    group and level the counts, and but for the last level the numbers of distinct tokens after); and a row (batch -1) with the bucket's tokens, its
     distinct words, and the numbers of distinct tokens after hot contexts."""
 
     def run(table: pa.Table) -> pa.Table:
@@ -281,18 +325,18 @@ def _count(order: int, start_bucket: int):
         for g in range(order):
             key, now = np.unique(np.concatenate(every(lambda b: T.unpack_keys(b, _KEY))), return_inverse=True)
             hot = np.concatenate(every(T.unpack_ints)) if g else None
-            n, above, before = len(key), None, None
+            n, above, before = len(key), None, None  # before: of each question the one it follows
             for d in range(order - g):
                 if d:
-                    width = _width(d)
-                    word = np.concatenate(every(lambda b, width=width: T.unpack_keys(b, width)))
-                    code, inverse = np.unique(before.astype(np.uint64) << np.uint64(8 * width) | word, return_inverse=True)
-                    above, n_above, up, now, n = (code >> np.uint64(8 * width)).astype(np.int64), n, now, inverse, len(code)
+                    bits = np.uint64(8 * _width(d) + 1)
+                    word = np.concatenate(every(lambda b, d=d: unpack_codes(b, n_common, d)))
+                    code, inverse = np.unique(now[before].astype(np.uint64) << bits | word, return_inverse=True)
+                    above, n_above, up, now, n = (code >> bits).astype(np.int64), n, now, inverse, len(code)
                 counts = every(T.unpack_ints)
-                size = [len(c) for c in counts]
-                total = np.bincount(now, np.concatenate(counts), n).astype(np.int64)
+                size, own = [len(c) for c in counts], np.concatenate(counts)
+                total = np.bincount(now, own, n).astype(np.int64)
                 if d:
-                    tell(np.bincount(above[total > 0], minlength=n_above)[up], sizes)
+                    tell(np.bincount(above[total > 0], minlength=n_above)[up] - np.bincount(before[own > 0], minlength=len(up)), sizes)
                 elif g == 0:
                     real = key != T.unpack_keys(T.pack_keys(np.array([START]), _KEY), _KEY)[0] if bucket == start_bucket else np.ones(n, bool)
                     stats += [total[real].sum(), (total[real] > 0).sum()]
@@ -302,9 +346,9 @@ def _count(order: int, start_bucket: int):
                     which, types = np.unique(of[total > 0], return_counts=True)
                     hot_ids.append(which)
                     hot_types.append(types)
-                tell(total[now], size)
+                tell(total[now] - own, size)
                 if g + d < order - 1:
-                    before, sizes = np.repeat(now, np.concatenate(every(T.unpack_ints))), size
+                    before, sizes = np.repeat(np.arange(len(now)), np.concatenate(every(T.unpack_ints))), size
         rows = [frame([T.pack_ints(stats), T.pack_ints(np.concatenate(hot_ids)), T.pack_ints(np.concatenate(hot_types))]), *map(frame, told)]
         T.release()
         return pa.Table.from_arrays([pa.array([-1, *batch], pa.int64()), pa.array([bucket] * len(rows), pa.int32()), pa.array(rows, pa.binary())], schema=_PACKED_SCHEMA)
@@ -403,14 +447,16 @@ def _score(n_tokens: int, n_words: int, hot: np.ndarray, hot_types: np.ndarray,
         answers = [iter(unframe(x)) for x in told.column("data").to_pylist()]
         trie = _trie(r, order)
         size = trie.size
-        counts, types = [np.zeros(len(w), np.int64) for w in trie.word], [np.zeros(len(w), np.int64) for w in trie.word]
+        learn = np.array(r["learn"], np.float64)
+        counts = [trie.counts(k, learn) for k in range(order)]
+        types = [np.bincount(trie.parent[k + 1][counts[k + 1] > 0], minlength=len(trie.word[k])) for k in range(order - 1)]
         hot_of = trie.hot_numbers(hot)
         take = lambda: np.concatenate([T.unpack_ints(next(a)) for a in answers])
         for g, levels in enumerate(trie.groups(hot_of)):  # answers come in the order in which they were asked for
             for d, nodes in enumerate(levels):
                 if d:
-                    types[g + d - 1][levels[d - 1]] = take()
-                counts[g + d][nodes] = take()
+                    types[g + d - 1][levels[d - 1]] += take()
+                counts[g + d][nodes] += take()
         for k, of in enumerate(hot_of):
             types[k][of >= 0] = hot_types[of[of >= 0]]
         a = Automaton(trie, counts, types, n_tokens, n_words, discount)
@@ -431,17 +477,19 @@ def scores(docs: DataFrame, learn: Column, held_out: Column, order: int = 3, dis
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(learn, F.lit(False)).alias("learn"), F.coalesce(held_out, F.lit(False)).alias("held"))
     rows, n = buckets(rows, bucket_bytes)
     slices = staged(rows.mapInArrow(_slices, _SLICE), "slices", "zstd")
-    often = slices.mapInArrow(_frequent(hot_share, order), "key long, n long, total long").groupBy("key").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
-    often = staged(often, "often")
+    often = slices.mapInArrow(_frequent(hot_share, order), "word boolean, key long, n long, total long").groupBy("word", "key").agg(F.sum("n").alias("n"), F.sum("total").alias("total"))
+    often = staged(often, "often", free=True)
     all_tokens = often.agg(F.sum("total")).first()[0] or 0
     # at most 2 / hot_share contexts of each length reach half the share
-    found = [r.key for r in often.filter((F.col("n") > 0) & (F.col("n") >= hot_share / 2 * all_tokens)).collect()]
+    found = [r.key for r in often.filter(~F.col("word") & (F.col("n") > 0) & (F.col("n") >= hot_share / 2 * all_tokens)).collect()]
     hot = np.unique(np.append(np.array(found, np.int64).view(np.uint64), START))
-    told = staged(slices.mapInArrow(_ask(n, hot, order), _PACKED).groupBy("bucket").applyInArrow(_count(order, int(START) >> 65 - n.bit_length()), _PACKED), "counts", "zstd")
+    common = np.append(_commonest(often.filter("word"), COMMON - 1), START)
+    asked = slices.mapInArrow(_ask(n, hot, common, order), _PACKED)
+    told = staged(asked.groupBy("bucket").applyInArrow(_count(order, int(START) >> 65 - n.bit_length(), len(common)), _PACKED), "counts", "zstd", free=True)
     sums = {r.id: r.n for r in told.filter("batch = -1").mapInArrow(_totals, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()}
     hot_types = np.array([sums.get(i, 0) for i in range(len(hot))], np.int64)
     score = _score(sums.get(-1, 0), sums.get(-2, 0), hot, hot_types, discount, order)
-    return slices.drop("learn").groupBy("batch").cogroup(told.filter("batch >= 0").groupBy("batch")).applyInArrow(score, _SCORES)
+    return slices.groupBy("batch").cogroup(told.filter("batch >= 0").groupBy("batch")).applyInArrow(score, _SCORES)
 
 
 class Reference:
