@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from triadic.operators import lists, measures, pivot
+from triadic.operators import baselines, lists, measures, pivot
 from triadic.operators.graph import Graph, normalise
 from triadic.sources import tables
 
@@ -39,3 +39,11 @@ def test_open_pairs_of_a_hub(hub, dense):
     assert {r.pivot: r.open for r in pivot.open_counts(hub).collect()} == {0: 20_100 * 20_099 // 2 - 1}
     rows = {r.pivot: r["count"] for r in pivot.open_wedges(dense).groupBy("pivot").count().collect()}
     assert {r.pivot: r.open for r in pivot.open_counts(dense).collect()} == rows
+
+
+def test_brute_force_builds_no_wedge_rows(hub, dense):
+    for f in (baselines.count_bruteforce, baselines.count_id_order, lambda g: baselines.count_id_order(g, "hash"), lambda g: baselines.count_id_order(g, "degree")):
+        t = f(dense)
+        assert t.first()["triangles"] == pivot.count_triangles(dense).first()["triangles"]
+        assert "Join" not in t._jdf.queryExecution().toString()
+    assert baselines.count_bruteforce(hub).first()["triangles"] == 1
