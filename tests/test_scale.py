@@ -1,11 +1,12 @@
 """Graphs whose wedges are too many for rows, and groups too large for a task."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from triadic.operators import baselines, lists, measures, pivot
+from triadic.operators import baselines, lists, measures, motifs, pivot
 from triadic.operators.graph import Graph, normalise
-from triadic.sources import tables
+from triadic.sources import tables, workloads
 
 
 @pytest.fixture(scope="module")
@@ -47,3 +48,20 @@ def test_brute_force_builds_no_wedge_rows(hub, dense):
         assert t.first()["triangles"] == pivot.count_triangles(dense).first()["triangles"]
         assert "Join" not in t._jdf.queryExecution().toString()
     assert baselines.count_bruteforce(hub).first()["triangles"] == 1
+
+
+def test_common_neighbours_of_a_hub(spark, hub, monkeypatch):
+    assert motifs.count_k23(hub).first()["count"] == 0
+    g = Graph(tables.bipartite(spark, 2, 1_000)).staged()
+    monkeypatch.setattr(motifs, "WAVE_BYTES", 1)  # several waves
+    assert motifs.count_k23(g).first()["count"] == 1_000 * 999 * 998 // 6
+    assert motifs.count_k23(Graph(g.edges.limit(0))).first()["count"] == 0
+
+
+def test_loop_join_works_in_blocks(spark, tmp_path):
+    rng = np.random.default_rng(1)
+    rows = [(i, x.tolist()) for i, x in enumerate(rng.normal(size=(300, 8)))] + [(300, [0.0] * 8), (301, None)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>").write.parquet(f"file://{tmp_path}/embeddings.parquet")
+    key = lambda df: sorted((r.src, r.dst, r.cosine) for r in df.collect())
+    loop = workloads.similar_by_loop(spark, f"file://{tmp_path}", block=64)
+    assert "NestedLoop" in loop._jdf.queryExecution().toString() and key(loop) == key(workloads.similar(spark, f"file://{tmp_path}")) != []
