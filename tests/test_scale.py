@@ -1,10 +1,12 @@
 """Graphs whose wedges are too many for rows, and groups too large for a task."""
 
+import tracemalloc
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from triadic.operators import baselines, lists, measures, motifs, pivot
+from triadic.operators import baselines, kernels, lists, measures, motifs, pivot
 from triadic.operators.graph import Graph, normalise
 from triadic.sources import tables, workloads
 
@@ -65,3 +67,36 @@ def test_loop_join_works_in_blocks(spark, tmp_path):
     key = lambda df: sorted((r.src, r.dst, r.cosine) for r in df.collect())
     loop = workloads.similar_by_loop(spark, f"file://{tmp_path}", block=64)
     assert "NestedLoop" in loop._jdf.queryExecution().toString() and key(loop) == key(workloads.similar(spark, f"file://{tmp_path}")) != []
+
+
+def peak(f) -> int:
+    tracemalloc.start()
+    try:
+        f()
+        return tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+
+
+def test_bits_of_a_large_sparse_subgraph():
+    """A ring of 30,000 nodes with chords to the next but one: a square of bytes would take 900 MB."""
+    i = np.arange(30_000)
+    u, v = np.concatenate([i, i]), np.concatenate([(i + 1) % 30_000, (i + 2) % 30_000])
+    assert peak(lambda: kernels.bitset(u, v)) < 100 << 20
+    assert len(kernels.bitset(u, v)[0]) == 30_000
+
+
+def test_bits_in_blocks_of_columns(monkeypatch):
+    u, v = np.triu_indices(40, 1)
+    monkeypatch.setattr(kernels, "COLUMNS", 7)
+    t = {tuple(sorted(x)) for x in zip(*map(np.ndarray.tolist, kernels.bitset(u, v)), strict=True)}
+    assert len(t) == len(kernels.bitset(u, v)[0]) == 9_880
+
+
+@pytest.mark.parametrize("motif", ["c4", "k23", "wedge"])
+def test_occurrences_come_in_blocks(motif):
+    """4,000 nodes of degree 74: 10.8 million wedges, of 24 bytes each."""
+    i = np.arange(4_000)
+    u, v = np.repeat(i, 37), np.concatenate([(x + 1 + np.arange(37)) % 4_000 for x in i])
+    blocks = motifs.occurrences(motif, u, v)
+    assert peak(lambda: [next(blocks) for _ in range(3)]) < 200 << 20
