@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from triadic.operators import baselines, kernels, lists, measures, motifs, pivot
+from triadic.operators import baselines, clustering, kernels, lists, measures, motifs, parts, pivot
 from triadic.operators.graph import Graph, normalise
 from triadic.sources import tables, workloads
 
@@ -100,3 +100,17 @@ def test_occurrences_come_in_blocks(motif):
     u, v = np.repeat(i, 37), np.concatenate([(x + 1 + np.arange(37)) % 4_000 for x in i])
     blocks = motifs.occurrences(motif, u, v)
     assert peak(lambda: [next(blocks) for _ in range(3)]) < 200 << 20
+
+
+def test_waves_take_more_parts_where_a_triple_would_be_too_large(dense, monkeypatch):
+    want = {r.id: r.triangles for r in pivot.local_triangles(dense).collect()}
+    seen = []
+    monkeypatch.setattr(parts, "triangle_kernel", lambda rho, k, f=parts.triangle_kernel: seen.append(rho) or f(rho, k, max_group=150))
+    got = {r.id: r.triangles for r in parts.local_part_waves(dense, 6, 4, most=150).collect()}
+    assert got == want and len(seen) > 4 and min(seen) > 6
+
+
+def test_coefficients_by_lists(spark, dense):
+    g = Graph(dense.edges, spark.range(85).toDF("id"))
+    rows = lambda m: sorted(map(tuple, clustering.clustering(g, m).collect()))
+    assert rows("lists") == rows("intersect")
