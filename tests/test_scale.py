@@ -114,3 +114,35 @@ def test_coefficients_by_lists(spark, dense):
     g = Graph(dense.edges, spark.range(85).toDF("id"))
     rows = lambda m: sorted(map(tuple, clustering.clustering(g, m).collect()))
     assert rows("lists") == rows("intersect")
+
+
+def shuffled(spark) -> int:
+    sc = spark.sparkContext._jsc.sc()
+    sc.listenerBus().waitUntilEmpty()
+    return sc.statusStore().executorList(True).head().totalShuffleWrite()
+
+
+def test_sql_kernel_gives_the_shorter_list(spark):
+    """600 nodes of 60 neighbours among 120, and a hub of all: 1.1 million wedges, but the lists of the 120 hold the hub alone."""
+    pairs = [(x, 1_000 + (7 * x + k) % 120) for x in range(600) for k in range(60)]
+    g = Graph.of(spark.createDataFrame(pairs + [(x, 5_000) for x in [*range(600), *range(1_000, 1_120)]], "src long, dst long")).staged()
+    threshold = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as for large graphs
+    try:
+        before = shuffled(spark)
+        got = {r.id: r.triangles for r in parts.local_part_triples(g, 6, kernel="sql").collect()}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
+    assert got == {**dict.fromkeys(range(600), 60), **dict.fromkeys(range(1_000, 1_120), 300), 5_000: 36_000}
+    assert shuffled(spark) - before < 12 << 20
+
+
+def test_sql_kernel_in_waves(dense, monkeypatch):
+    want = {r.id: r.triangles for r in pivot.local_triangles(dense).collect()}
+    seen = []
+    monkeypatch.setattr(parts, "WAVE_ROWS", 1)
+    monkeypatch.setattr(parts, "_wave_sql", lambda *a, f=parts._wave_sql: seen.append(a[2]) or f(*a))
+    for options in ({}, {"hash": "xx64", "seed": 3}, {"assign": "balanced"}):
+        seen.clear()
+        assert {r.id: r.triangles for r in parts.local_part_triples(dense, 4, kernel="sql", **options).collect()} == want
+        assert len(seen) > 1 and sum(map(len, seen)) == len({t for w in seen for t in w}) == 4
